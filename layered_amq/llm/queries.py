@@ -36,6 +36,12 @@ def op5_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_report(docs, train(default_sample(docs)))
 
 
+def op6_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffixes import passage_digests
+
+    return passage_digests(documents(spark, sf_dir))
+
+
 def op7_wordpiece_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .wordpiece import wordpiece_counts
 
@@ -59,6 +65,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ogg": op1_ogg,
     "op3_byte_bpe": op3_byte_bpe,
     "op5_secrets": op5_secrets,
+    "op6_passages": op6_passages,
     "op7_wordpiece_counts": op7_wordpiece_counts,
     "op8_quality": op8_quality,
     "op10_packing": op10_packing,

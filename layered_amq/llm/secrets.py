@@ -138,7 +138,10 @@ def secret_spans(df: DataFrame, table: list[float], threshold: float = THRESHOLD
 
 def _listed(*kinds: str) -> Column:
     """kind:start:end by start, then kind as listed, comma-joined."""
-    all_spans = F.concat(*[F.transform(k, lambda m, i=i, k=k: F.struct(m["start"].alias("start"), F.lit(i).alias("rank"), m["end"].alias("end"), F.lit(k).alias("kind"))) for i, k in enumerate(kinds)])
+    def tagged(rank: int, kind: str) -> Column:
+        return F.transform(kind, lambda m: F.struct(m["start"].alias("start"), F.lit(rank).alias("rank"), m["end"].alias("end"), F.lit(kind).alias("kind")))
+
+    all_spans = F.concat(*[tagged(i, k) for i, k in enumerate(kinds)])
     return F.concat_ws(",", F.transform(F.array_sort(all_spans), lambda m: F.concat_ws(":", m["kind"], m["start"].cast("string"), m["end"].cast("string"))))
 
 
