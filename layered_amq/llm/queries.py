@@ -21,6 +21,12 @@ def op1_ogg(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ogg_digests(documents(spark, sf_dir))
 
 
+def op2_block_names(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .blocks import exact_groups
+
+    return exact_groups(documents(spark, sf_dir))
+
+
 def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from layered_amq import _tokenizer_assets
 
@@ -63,6 +69,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ogg": op1_ogg,
+    "op2_block_names": op2_block_names,
     "op3_byte_bpe": op3_byte_bpe,
     "op5_secrets": op5_secrets,
     "op6_passages": op6_passages,
@@ -71,4 +78,12 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_packing": op10_packing,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op2_block_names": """
+        WITH d AS (
+            SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents
+        ), g AS (SELECT t, max(doc_id) AS keep_id, count(*) AS group_size FROM d GROUP BY t)
+        SELECT d.doc_id, g.keep_id, g.group_size, d.doc_id IS NOT DISTINCT FROM g.keep_id AS kept, sha256(d.t) AS text_sha256
+        FROM d JOIN g USING (t)
+    """,
+}
