@@ -35,6 +35,12 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_digests(documents(spark, sf_dir), _vocabulary("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op4_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .lines import line_report
+
+    return line_report(documents(spark, sf_dir))
+
+
 def op5_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .secrets import default_sample, secret_report, train
 
@@ -71,6 +77,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ogg": op1_ogg,
     "op2_block_names": op2_block_names,
     "op3_byte_bpe": op3_byte_bpe,
+    "op4_lines": op4_lines,
     "op5_secrets": op5_secrets,
     "op6_passages": op6_passages,
     "op7_wordpiece_counts": op7_wordpiece_counts,
