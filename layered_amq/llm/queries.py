@@ -67,6 +67,12 @@ def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_scores(docs, train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
 
 
+def op9_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .jaccard import jaccard_components
+
+    return jaccard_components(documents(spark, sf_dir))
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack_documents
 
@@ -82,6 +88,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_passages": op6_passages,
     "op7_wordpiece_counts": op7_wordpiece_counts,
     "op8_quality": op8_quality,
+    "op9_jaccard": op9_jaccard,
     "op10_packing": op10_packing,
 }
 
