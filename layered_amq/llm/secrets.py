@@ -6,8 +6,9 @@ identifiers: a run whose mean log-likelihood ratio per step is at least `thresho
 of kind `random`, unless it overlaps a base span.
 
 Both models are trained from labelled samples (sample string, label int: 1 random, 0 ordinary).
-The default sample is digests in several alphabets for 1, and the words of about `SAMPLE_DOCS`
-documents (a fixed share by a hash of the id) that no base pattern hits for 0.
+The default sample is digests in several alphabets for 1, and for 0 the words, and pairs of
+words joined as identifiers, of about `SAMPLE_DOCS` documents (a fixed share by a hash of the
+id) that no base pattern hits.
 
 Offsets are in code points, ends exclusive. Defined results: null or empty text has no spans;
 repeated rows give repeated results; an empty table gives an empty result.
@@ -31,12 +32,13 @@ ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST = 8, 16, 32
 #: Runs judged by the models.
 RUN_LEAST = 20
 RUN = rf"[A-Za-z0-9+/_-]{{{RUN_LEAST},}}"
-THRESHOLD = 0.5
+THRESHOLD = 2.75
 SAMPLE_DOCS = 2_000
 SAMPLE_RANDOM = 4_000
 #: Characters beyond these share one class, number 0.
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_-"
 SIZE = len(ALPHABET) + 1
+KINDS = ("assign", "access", "hex", "random")
 
 
 def _matches(text: str, pattern: str, hint: str | None = None) -> Column:
@@ -76,14 +78,12 @@ def base_spans(df: DataFrame, text: str = "text") -> DataFrame:
     })
 
 
-def _code(word: Column, at: Column) -> Column:
-    return F.instr(F.lit(ALPHABET), F.substring(word, at, F.lit(1)))
-
-
 def steps(word: Column) -> Column:
     """Table indexes (from 0) of a string's adjacent character pairs."""
-    pairs = F.sequence(F.lit(1), F.length(word) - 1)
-    return F.when(F.length(word) > 1, F.transform(pairs, lambda i: _code(word, i) * SIZE + _code(word, i + 1))).otherwise(F.expr("cast(array() as array<int>)"))
+    codes = F.transform(F.split(word, ""), lambda c: F.instr(F.lit(ALPHABET), c))
+    n = F.length(word) - 1
+    pairs = F.zip_with(F.slice(codes, F.lit(1), n), F.slice(codes, F.lit(2), n), lambda a, b: a * SIZE + b)
+    return F.when(n > 0, pairs).otherwise(F.expr("cast(array() as array<int>)"))
 
 
 def default_sample(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_random: int = SAMPLE_RANDOM) -> DataFrame:
@@ -100,7 +100,11 @@ def default_sample(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_rando
     )
     share = 1_000_000 * sample_docs // max(1, docs.count())
     chosen = base_spans(docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < share)).where((F.size("assign") == 0) & (F.size("access") == 0) & (F.size("hex") == 0))
-    words = chosen.select(F.explode(F.regexp_extract_all("text", F.lit(r"[A-Za-z0-9+/_-]{4,}"), 0)).alias("sample"), F.lit(0).alias("label"))
+    found = chosen.select(F.regexp_extract_all("text", F.lit(r"[A-Za-z0-9+/_-]{2,}"), 0).alias("w"))
+    nxt = F.slice(F.col("w"), F.lit(2), F.greatest(F.size("w") - 1, F.lit(0)))
+    both = F.slice(F.col("w"), F.lit(1), F.size(nxt))
+    forms = [F.col("w"), F.zip_with(both, nxt, lambda a, b: F.concat(F.lower(a), F.initcap(b))), F.zip_with(both, nxt, lambda a, b: F.concat(a, F.lit("_"), b)), F.zip_with(both, nxt, lambda a, b: F.upper(F.concat(a, F.lit("_"), b)))]
+    words = found.select(F.explode(F.concat(*forms)).alias("sample"), F.lit(0).alias("label"))
     return random.unionByName(words.select("sample", "label"))
 
 
@@ -127,15 +131,22 @@ def ratio(word: Column, table: list[float]) -> Column:
     return total / F.greatest(F.length(word) - 1, F.lit(1))
 
 
-def secret_spans(df: DataFrame, table: list[float], threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, text, and one array of (start, end, kind) for each kind: assign, access, hex, random."""
-    docs = base_spans(keyed_text(df, id_col, text_col)).withColumn("runs", _matches("text", RUN))
-    base = F.concat("assign", "access", "hex")
-    clear = lambda r: ~F.exists(F.col("base"), lambda b: (b["start"] < r["end"]) & (r["start"] < b["end"]))
-    docs = docs.withColumn("base", base)
+def mark_spans(docs: DataFrame, table: list[float], threshold: float = THRESHOLD) -> DataFrame:
+    """Adds one array of (start, end, found) for each kind to a frame with a text column that has no nulls."""
+    docs = base_spans(docs).withColumn("runs", _matches("text", RUN))
+    docs = docs.withColumn("base", F.concat("assign", "access", "hex"))
+
+    def clear(r: Column) -> Column:
+        return ~F.exists(F.col("base"), lambda b: (b["start"] < r["end"]) & (r["start"] < b["end"]))
+
     return docs.withColumn("random", F.filter("runs", lambda r: clear(r) & (ratio(r["found"], table) >= threshold))).drop("runs", "base")
 
 
+def secret_spans(df: DataFrame, table: list[float], threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, text, and the spans of each kind: assign, access, hex, random."""
+    return mark_spans(keyed_text(df, id_col, text_col), table, threshold)
+
+
 def _listed(*kinds: str) -> Column:
     """kind:start:end by start, then kind as listed, comma-joined."""
     def tagged(rank: int, kind: str) -> Column:
@@ -150,23 +161,32 @@ def secret_report(df: DataFrame, table: list[float], threshold: float = THRESHOL
     found = secret_spans(df, table, threshold, id_col, text_col)
     return found.select(
         "doc_id",
-        *[F.size(k).cast("long").alias(f"n_{k}") for k in ("assign", "access", "hex", "random")],
+        *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS],
         F.sha2(_listed("assign", "access", "hex"), 256).alias("base_sha256"),
-        _listed("assign", "access", "hex", "random").alias("spans"),
+        _listed(*KINDS).alias("spans"),
     )
 
 
-def redact(df: DataFrame, table: list[float], threshold: float = THRESHOLD, mark: str = "[secret]", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, text with every span replaced by `mark`; overlapping spans become one."""
-    found = secret_spans(df, table, threshold, id_col, text_col)
-    spans = F.array_sort(F.concat(*[F.transform(k, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"))) for k in ("assign", "access", "hex", "random")]))
+def redact_column(df: DataFrame, table: list[float], threshold: float = THRESHOLD, mark: str = "[secret]", text_col: str = "text") -> DataFrame:
+    """All columns of `df`, each span of its text replaced by `mark`; spans that touch become one.
+
+    A null text comes out empty. A count of characters in `n_chars` follows the text.
+    """
+    others = [c for c in df.columns if c != text_col]
+    through = df.select(F.coalesce(F.col(text_col), F.lit("")).alias("text"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(others)])
+    found = mark_spans(through, table, threshold)
+    spans = F.array_sort(F.concat(*[F.transform(k, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"))) for k in KINDS]))
     cut = F.aggregate(
         F.col("all"),
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda acc, m: F.struct(
             F.greatest(acc["at"], m["end"]).alias("at"),
-            F.when(m["start"] >= acc["at"], F.concat(acc["out"], F.substring("text", acc["at"] + 1, m["start"] - acc["at"]), F.lit(mark))).otherwise(acc["out"]).alias("out"),
+            F.when((m["start"] > acc["at"]) | (F.length(acc["out"]) == 0), F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, m["start"] - acc["at"]), F.lit(mark))).otherwise(acc["out"]).alias("out"),
         ),
-        lambda acc: F.concat(acc["out"], F.substring("text", acc["at"] + 1, F.length("text"))),
+        lambda acc: F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, F.length("text"))),
     )
-    return found.withColumn("all", spans).select("doc_id", F.when(F.size("all") > 0, cut).otherwise(F.col("text")).alias("text"))
+    out = found.withColumn("all", spans).withColumn("new", F.when(F.size("all") > 0, cut).otherwise(F.col("text")))
+    if "n_chars" in others:
+        at = f"c{others.index('n_chars')}"
+        out = out.withColumn(at, F.when(F.size("all") > 0, F.length("new").cast(df.schema["n_chars"].dataType)).otherwise(F.col(at)))
+    return out.select(*[F.col("new").alias(c) if c == text_col else F.col(f"c{others.index(c)}").alias(c) for c in df.columns])
