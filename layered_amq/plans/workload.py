@@ -57,6 +57,8 @@ def running(df: DataFrame, order: list[Column], value: Column, out: str, rank: s
     kind = df.withColumn("_value", value).schema["_value"].dataType.simpleString()
     if kind == "int":
         kind = "bigint"
+    if kind == "double":
+        rows = [(p, float(t), c) for p, t, c in rows]
     offsets = df.sparkSession.createDataFrame(rows, f"_part int, _base {kind}, _before long")
     inside = Window.partitionBy("_part").orderBy(*order)
     got = dealt.join(F.broadcast(offsets), "_part").withColumn(out, F.col("_base") + F.sum("_value").over(inside.rowsBetween(Window.unboundedPreceding, 0)))
