@@ -31,10 +31,19 @@ def deal(records: np.ndarray, key: str, buckets: int) -> Iterator[pa.RecordBatch
     cuts = np.flatnonzero(np.diff(to)) + 1
     starts = np.concatenate([[0], cuts])
     ends = np.concatenate([cuts, [len(to)]])
-    payload = [records[a:b].tobytes() for a, b in zip(starts, ends, strict=True)]
+    payload = [_planes(records[a:b]) for a, b in zip(starts, ends, strict=True)]
     yield pa.RecordBatch.from_arrays([pa.array(to[starts].astype(np.int32)), pa.array(payload, pa.binary())], names=["bucket", "payload"])
 
 
+def _planes(records: np.ndarray) -> bytes:
+    """Records byte by byte of all: bytes that are mostly equal lie together, and shrink when shuffled."""
+    return records.view(np.uint8).reshape(len(records), records.itemsize).T.tobytes()
+
+
+def _records(payload, dtype: np.dtype) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(payload, np.uint8).reshape(dtype.itemsize, -1).T).reshape(-1).view(dtype)
+
+
 def gather(df: DataFrame, dtype: np.dtype, answer: Callable[[list[np.ndarray]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
     """answer(batches of one bucket) for every bucket."""
 
@@ -46,7 +55,7 @@ def gather(df: DataFrame, dtype: np.dtype, answer: Callable[[list[np.ndarray]],
                     if held:
                         yield from answer(held)
                     bucket, held = b, []
-                held.append(np.frombuffer(payload.as_buffer(), dtype))
+                held.append(_records(payload.as_buffer(), dtype))
         if held:
             yield from answer(held)
 

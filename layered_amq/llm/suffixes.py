@@ -3,7 +3,7 @@
 Which bytes go: each byte covered by a 100-byte string that also starts earlier, in a document
 of smaller id or earlier in the same one. Overlaps count; strings are judged on the input.
 
-Suffixes are sampled by content: of the 24-byte strings inside a 100-byte string, the one with
+Suffixes are sampled by content: of the 40-byte strings inside a 100-byte string, the one with
 the least hash is its anchor, so equal 100-byte strings have equal anchors at equal places.
 Neighbouring starts with one anchor make a run; a run is known by its anchor and by a
 fingerprint of the text that its 100-byte strings cover.
@@ -40,7 +40,7 @@ from .common import keyed_text, materialise, slices
 from .packed import SCHEMA, bucket_count, deal, gather
 
 LENGTH = 100
-ANCHOR = 24
+ANCHOR = 40
 WINDOW = LENGTH - ANCHOR + 1
 NULL_ID = -(1 << 63)
 
@@ -48,8 +48,11 @@ _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _BYTES = np.random.Generator(np.random.PCG64(20240229)).integers(1, 1 << 63, 256, dtype=np.uint64)
 
-RUN = np.dtype([("anchor", "<u8"), ("print", "<u8"), ("doc", "<i8"), ("run", "<u4")])
-START = np.dtype([("string", "<u8"), ("doc", "<i8"), ("at", "<u4")])
+#: key: of a run, its anchor and text; of a start, its 100-byte string. at: the run's number, or the start.
+#: seen: an earlier place is in the same batch. to: the value by which an entry is dealt.
+RUN = np.dtype([("to", "<u8"), ("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("seen", "u1")])
+START = np.dtype([("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("seen", "u1")])
+PIECE = 512 << 10
 WHOLE, SHARED = 1, 2
 
 
@@ -78,7 +81,7 @@ class Text:
         for w in (1, 2, 4, 8, 16, 32):
             h[2 * w] = h[w][:-w] * _power(w) + h[w][w:]
         self.h64, self.h4, self.h32 = h[64], h[4], h[32]
-        grams = _mix(h[16][: n - ANCHOR + 1] * _power(8) + h[8][16 : 16 + n - ANCHOR + 1])
+        grams = _mix(h[32][: n - ANCHOR + 1] * _power(8) + h[8][32 : 32 + n - ANCHOR + 1])
         self.grams = grams
         at = np.arange(len(grams), dtype=np.uint64)
         low = (grams >> _U(24) << _U(24)) | at
@@ -106,35 +109,59 @@ class Text:
     def runs(self, ids: np.ndarray) -> np.ndarray:
         out = np.zeros(len(self.first), RUN)
         if len(out):
-            out["anchor"] = self.grams[self.place]
+            # Anchors are least hashes; mixed again, they spread over all buckets.
+            out["to"] = _mix(self.grams[self.place] + _U(1))
             shape = (self.place - self.first) * 128 + (self.last - self.first)
-            out["print"] = _mix(self.strings(self.first) * _U(3) + self.strings(self.last) * _U(0x94D049BB133111EB) + shape.astype(np.uint64))
+            text = _mix(self.strings(self.first) * _U(3) + self.strings(self.last) * _U(0x94D049BB133111EB) + shape.astype(np.uint64))
+            out["key"] = _mix(text + out["to"])
             out["doc"] = ids[self.doc]
-            out["run"] = np.arange(len(out)) - np.searchsorted(self.doc, self.doc)
+            out["at"] = np.arange(len(out)) - np.searchsorted(self.doc, self.doc)
         return out
 
 
 class IndexFamily:
-    """Sorted levels of entries, each with its first place; levels of one size class merge."""
+    """Sorted levels of entries, each key with its first place; levels of one size class merge."""
 
-    def __init__(self, keys: tuple[str, ...], place: tuple[str, str]):
-        self.keys, self.order, self.levels = keys, (*place[::-1], *keys[::-1]), []
-
-    def first_of(self, entries: np.ndarray) -> np.ndarray:
-        """Sorted by key, one entry for each key: that of the first place."""
-        entries = entries[np.lexsort([entries[k] for k in self.order])]
-        new = np.ones(len(entries), bool)
-        new[1:] = np.logical_or.reduce([entries[k][1:] != entries[k][:-1] for k in self.keys])
-        return entries[new]
+    def __init__(self):
+        self.levels: list[np.ndarray] = []
 
     def add(self, batch: np.ndarray) -> None:
-        self.levels.append(self.first_of(batch))
+        self.levels.append(first_places(batch))
         while len(self.levels) > 1 and len(self.levels[-2]) < 2 * len(self.levels[-1]):
             b, a = self.levels.pop(), self.levels.pop()
-            self.levels.append(self.first_of(np.concatenate([a, b])))
+            self.levels.append(first_places(np.concatenate([a, b])))
 
     def merged(self) -> np.ndarray:
-        return self.first_of(np.concatenate(self.levels)) if len(self.levels) > 1 else self.levels[0]
+        return first_places(np.concatenate(self.levels)) if len(self.levels) > 1 else self.levels[0]
+
+
+def met_before(entries: np.ndarray, to: str) -> np.ndarray:
+    """A batch's entries by key, all but the first of each marked as seen and dealt by document instead.
+
+    They need no answer from elsewhere, so however often a batch has a key, it sends it once.
+    """
+    entries = entries[np.argsort(entries["key"], kind="stable")]
+    same = entries["key"][1:] == entries["key"][:-1]
+    if same.any():
+        met = np.flatnonzero(np.append(same, False) | np.append(False, same))
+        part = entries[met]
+        entries[met] = part[np.lexsort((part["at"], part["doc"], part["key"]))]
+        seen = np.append(False, same) & np.append(False, _later(entries[1:], entries[:-1]))
+        entries["seen"] = seen
+        entries[to][seen] = _mix(entries["doc"][seen].astype(np.uint64))
+    return entries
+
+
+def first_places(entries: np.ndarray) -> np.ndarray:
+    """Sorted by key, one entry for each: that of the first place. Places are ordered only where keys meet."""
+    entries = entries[np.argsort(entries["key"], kind="stable")]
+    same = entries["key"][1:] == entries["key"][:-1]
+    if not same.any():
+        return entries
+    met = np.flatnonzero(np.append(same, False) | np.append(False, same))
+    part = entries[met]
+    entries[met] = part[np.lexsort((part["at"], part["doc"], part["key"]))]
+    return entries[np.append(True, ~same)]
 
 
 def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, list[bytes]]]:
@@ -147,14 +174,14 @@ def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, list
 def _deal_runs(buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, raws in _texts(batches):
-            for lo, hi in _pieces(raws):
-                runs = Text(raws[lo:hi]).runs(ids[lo:hi])
-                yield from deal(runs, "anchor", buckets)
+            runs = [Text(raws[lo:hi]).runs(ids[lo:hi]) for lo, hi in _pieces(raws)]
+            if runs:
+                yield from deal(met_before(np.concatenate(runs), "to"), "to", buckets)
 
     return run
 
 
-def _pieces(raws: list[bytes], limit: int = 8 << 20) -> Iterator[tuple[int, int]]:
+def _pieces(raws: list[bytes], limit: int = PIECE) -> Iterator[tuple[int, int]]:
     """Ranges of documents of about `limit` bytes together."""
     lo, held = 0, 0
     for i, r in enumerate(raws):
@@ -175,40 +202,41 @@ def _by_doc(doc: np.ndarray, values: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(doc[starts]), pa.array([values[a:b].tobytes() for a, b in zip(starts, ends, strict=True)], pa.binary())], names=["doc", "marks"])
 
 
-def _judge_runs(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-    """Marks of runs: repeated as a whole, or first of their fingerprint where the anchor has others."""
-    family = IndexFamily(("anchor", "print"), ("doc", "run"))
+def _first(batches: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The merged family of a bucket's batches; its other entries, with each one's place in the family; those seen before."""
+    family, new = IndexFamily(), []
     for b in batches:
-        family.add(b)
-    first = family.merged()
-    alone = np.ones(len(first), bool)
-    same = first["anchor"][1:] == first["anchor"][:-1]
-    alone[1:] &= ~same
-    alone[:-1] &= ~same
-    every = np.concatenate(batches)
-    every = every[np.lexsort((every["run"], every["doc"], every["print"], every["anchor"]))]
-    new = np.ones(len(every), bool)
-    new[1:] = (every["anchor"][1:] != every["anchor"][:-1]) | (every["print"][1:] != every["print"][:-1])
-    group = np.cumsum(new) - 1
-    where = first[group]
-    is_first = (every["doc"] == where["doc"]) & (every["run"] == where["run"])
-    status = np.where(~is_first, WHOLE, np.where(alone[group], 0, SHARED)).astype(np.uint64)
+        new.append(b[b["seen"] == 0])
+        family.add(new[-1])
+    first, every, seen = family.merged(), np.concatenate(new), np.concatenate([b[b["seen"] == 1] for b in batches])
+    return first, every, np.searchsorted(first["key"], every["key"]), seen
+
+
+def _later(every: np.ndarray, first: np.ndarray) -> np.ndarray:
+    return (every["doc"] != first["doc"]) | (every["at"] != first["at"])
+
+
+def _judge_runs(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """Marks of runs: repeated as a whole, or first of their text where the anchor has others."""
+    first, every, group, seen = _first(batches)
+    order = np.argsort(first["to"], kind="stable")
+    anchor = first["to"][order]
+    same = anchor[1:] == anchor[:-1]
+    shared = np.empty(len(first), bool)
+    shared[order] = np.append(same, False) | np.append(False, same)
+    status = np.where(_later(every, first[group]), WHOLE, np.where(shared[group], SHARED, 0)) if len(first) else np.zeros(0)
+    every, status = np.concatenate([every, seen]), np.append(status, np.full(len(seen), WHOLE)).astype(np.uint64)
     told = status > 0
     if told.any():
-        yield _by_doc(every["doc"][told], (status[told] << _U(32)) | every["run"][told].astype(np.uint64))
+        yield _by_doc(every["doc"][told], (status[told] << _U(32)) | every["at"][told].astype(np.uint64))
 
 
 def _judge_starts(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
     """Starts whose string has an earlier place."""
-    family = IndexFamily(("string",), ("doc", "at"))
-    for b in batches:
-        family.add(b)
-    first = family.merged()
-    every = np.concatenate(batches)
-    where = first[np.searchsorted(first["string"], every["string"])]
-    later = (every["doc"] != where["doc"]) | (every["at"] != where["at"])
-    if later.any():
-        yield _by_doc(every["doc"][later], every["at"][later].astype("<u4"))
+    first, every, group, seen = _first(batches)
+    again = np.concatenate([every[_later(every, first[group])] if len(first) else every, seen])
+    if len(again):
+        yield _by_doc(again["doc"], again["at"].astype("<u4"))
 
 
 def _unpack(marks: list[bytes] | None, dtype: str) -> np.ndarray:
@@ -232,13 +260,13 @@ def _deal_starts(buckets: int):
                 first, size = text.first[wanted], text.last[wanted] - text.first[wanted] + 1
                 at = np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
                 part = np.zeros(len(at), START)
-                part["string"], part["doc"], part["at"] = text.strings(at), doc, at
+                part["key"], part["doc"], part["at"] = text.strings(at), doc, at
                 held.append(part)
                 if sum(map(len, held)) > 500_000:
-                    yield from deal(np.concatenate(held), "string", buckets)
+                    yield from deal(met_before(np.concatenate(held), "key"), "key", buckets)
                     held = []
             if held:
-                yield from deal(np.concatenate(held), "string", buckets)
+                yield from deal(met_before(np.concatenate(held), "key"), "key", buckets)
 
     return run
 
