@@ -104,7 +104,8 @@ def _screen(buckets: int, words: int, percent: int):
                 token.append(s)
                 doc.append(np.full(len(s), i, np.int64))
                 size.append(np.full(len(s), int(np.log(max(1, n)) / _CLASS), np.uint8))
-            token, doc, size = np.concatenate(token), np.concatenate(doc), np.concatenate(size)
+            # The least shingles are low hashes; mixed again, they spread over all buckets.
+            token, doc, size = _mix(np.concatenate(token) + _U(1)), np.concatenate(doc), np.concatenate(size)
             if not len(token):
                 continue
             order = np.lexsort((doc, size, token))
