@@ -29,17 +29,18 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship_package
 from .bitset import bloom_of, in_bloom
-from .common import keyed_text, materialise, slices
+from .common import keyed_text, materialise, parts
 from .packed import SCHEMA, bucket_count, deal, gather
 
 EDITS = 2
 LEAST = 12
 LEAST_NEAR = 24
+LINES = 500
 NULL_ID = -(1 << 63)
 
 _U = np.uint64
 PLACE = np.dtype([("key", "<u8"), ("rest", "<u8"), ("doc", "<i8"), ("no", "<u4"), ("size", "<u4"), ("seen", "u1")])
-ENTRY = np.dtype([("segment", "<u8"), ("line", "<u8"), ("sketch", "<u8"), ("probe", "u1")])
+ENTRY = np.dtype([("segment", "<u8"), ("line", "<u8"), ("sketch", "<u4"), ("probe", "u1")])
 PAIR = "a long, b long"
 
 
@@ -54,15 +55,14 @@ def digest(line: str) -> bytes:
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple[int, int, str, bytes]]]:
-    """(doc, number, line, digest) of the lines long enough, from about 4 MB of text at a time."""
-    for batch in batches:
-        for part in slices(batch, limit=4 << 20):
-            yield [
-                (NULL_ID if doc is None else doc, no, line, digest(line))
-                for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True)
-                for no, line in enumerate(text.split("\n"))
-                if len(line) >= LEAST
-            ]
+    """(doc, number, line, digest) of the lines long enough, from about 2 MB of text at a time."""
+    for part in parts(batches, limit=2 << 20):
+        yield [
+            (NULL_ID if doc is None else doc, no, line, digest(line))
+            for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True)
+            for no, line in enumerate(text.split("\n"))
+            if len(line) >= LEAST
+        ]
 
 
 def _deal_places(buckets: int):
@@ -132,11 +132,11 @@ class Segments:
                 setattr(Segments, name, np.multiply.accumulate(powers))
         letter = _mix(code + _U(1))
         self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(letter * Segments._up[: n - 1])])
-        bit = _U(1) << (_mix(letter[:-1] * _U(3) + letter[1:]) >> _U(58)) if n > 2 else np.zeros(0, np.uint64)
+        bit = _U(1) << (_mix(letter[:-1] * _U(3) + letter[1:]) >> _U(59)) if n > 2 else np.zeros(0, np.uint64)
         # Pairs across a line's end belong to no line.
         bit = np.append(bit, _U(0))
         bit[self.begin + self.size - 1] = 0
-        self.sketch = np.bitwise_xor.reduceat(bit, self.begin)
+        self.sketch = np.bitwise_xor.reduceat(bit, self.begin).astype(np.uint32)
 
     def hashes(self, which: np.ndarray, begin: np.ndarray, length: np.ndarray, size: np.ndarray, segment: int) -> np.ndarray:
         a = self.begin[which] + begin
@@ -174,7 +174,10 @@ def _deal_entries(buckets: int, edits: int):
             if not first:
                 continue
             both = np.frombuffer(b"".join(first), "<u8").reshape(-1, 2)
-            yield from deal(segment_entries(list(first.values()), both[:, 0] ^ _mix(both[:, 1]), edits), "segment", buckets)
+            names, texts = both[:, 0] ^ _mix(both[:, 1]), list(first.values())
+            # A few hundred lines at a time: the hashes of that many letters fit a core's cache.
+            steps = range(0, len(texts), LINES)
+            yield from deal(np.concatenate([segment_entries(texts[i : i + LINES], names[i : i + LINES], edits) for i in steps]), "segment", buckets)
 
     return run
 
@@ -274,7 +277,7 @@ def _wanted_lines(bits, size: int):
 
 def _verify(edits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in parts(batches, 2):
             keep = [within(x, y, edits) for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
             yield batch.filter(pa.array(keep, pa.bool_())).select(["a", "b"])
 
@@ -314,7 +317,7 @@ def line_marks(docs: DataFrame, edits: int = EDITS) -> DataFrame:
 def _zip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The text column (second) compressed, as it is to be shuffled."""
     pack = zstandard.ZstdCompressor(level=3)
-    for batch in batches:
+    for batch in parts(batches):
         z = [None if t is None else pack.compress(t.encode("utf-8", "surrogatepass")) for t in batch.column(1).to_pylist()]
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(z, pa.binary()), *batch.columns[2:]], names=batch.schema.names)
 
@@ -322,13 +325,13 @@ def _zip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(key, z, exact, near, ...) to (key, text, n_lines, n_exact, n_near, ...)."""
     unzip = zstandard.ZstdDecompressor()
-    for batch in batches:
+    for batch in parts(batches, limit=2 << 20):
         texts, lines, exact, near = [], [], [], []
         for z, e, n in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3)), strict=True):
-            parts = (unzip.decompress(z).decode("utf-8", "surrogatepass") if z else "").split("\n")
+            whole = (unzip.decompress(z).decode("utf-8", "surrogatepass") if z else "").split("\n")
             gone = {*(e or ()), *(n or ())}
-            texts.append("\n".join(x for i, x in enumerate(parts) if i not in gone))
-            lines.append(len(parts))
+            texts.append("\n".join(x for i, x in enumerate(whole) if i not in gone))
+            lines.append(len(whole))
             exact.append(len(e or ()))
             near.append(len(n or ()))
         cols = [batch.column(0), pa.array(texts, pa.string()), *(pa.array(x, pa.int64()) for x in (lines, exact, near)), *batch.columns[4:]]
@@ -348,7 +351,8 @@ def dedup_lines(df: DataFrame, edits: int = EDITS, id_col: str = "doc_id", text_
     types = {f"c{i}": df.schema[c].dataType.simpleString() for i, c in enumerate(others)}
     listed = "".join(f", {k} {v}" for k, v in types.items())
     zipped = through.mapInArrow(_zip, f"key long, z binary{listed}")
-    joined = zipped.join(marks.withColumnRenamed("doc", "key"), "key", "left").select("key", "z", "exact", "near", *types)
+    # Marks grow with the documents, so they aren't broadcast even where they would fit.
+    joined = zipped.join(marks.withColumnRenamed("doc", "key").hint("merge"), "key", "left").select("key", "z", "exact", "near", *types)
     out = joined.mapInArrow(_apply, f"key long, text string, n_lines long, n_exact long, n_near long{listed}")
     back = [F.col("text").alias(c) if c == text_col else F.col(f"c{others.index(c)}").alias(c) for c in df.columns]
     return out.select(*back, "n_lines", "n_exact", "n_near")
