@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keyed_text, materialise, slices
+from .common import keyed_text, materialise, parts
 
 BLOCK = 4096
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -46,27 +46,26 @@ def _cut(block: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pack, number = zstandard.ZstdCompressor(level=3, write_content_size=True), TaskContext.get().partitionId() << 33
         place = number
-        for batch in batches:
-            for part in slices(batch):
-                first: dict[bytes, int] = {}
-                ids, shas, uses = part.column(0).to_pylist(), [], []
-                for text in part.column(1).to_pylist():
-                    raw = normalised(text)
-                    shas.append(hashlib.sha256(raw).hexdigest())
-                    mine = []
-                    for i in range(0, max(1, len(raw)), block):
-                        b = raw[i : i + block]
-                        if (at := first.get(b)) is None:
-                            at = first[b] = place
-                            place += 1
-                        mine.append(at)
-                    uses.append(mine)
-                n, m = len(ids), len(first)
-                yield pa.RecordBatch.from_arrays([
-                    pa.array([*range(number, number + n), *[None] * m], pa.int64()), pa.array([*ids, *[None] * m], pa.int64()), pa.array([*shas, *[None] * m], pa.string()), pa.array([*uses, *[None] * m], pa.list_(pa.int64())),
-                    pa.array([*[None] * n, *first.values()], pa.int64()), pa.array([*[None] * n, *map(pack.compress, first)], pa.binary()),
-                ], names=["row", "doc_id", "sha", "uses", "place", "content"])
-                number += n
+        for part in parts(batches):
+            first: dict[bytes, int] = {}
+            ids, shas, uses = part.column(0).to_pylist(), [], []
+            for text in part.column(1).to_pylist():
+                raw = normalised(text)
+                shas.append(hashlib.sha256(raw).hexdigest())
+                mine = []
+                for i in range(0, max(1, len(raw)), block):
+                    b = raw[i : i + block]
+                    if (at := first.get(b)) is None:
+                        at = first[b] = place
+                        place += 1
+                    mine.append(at)
+                uses.append(mine)
+            n, m = len(ids), len(first)
+            yield pa.RecordBatch.from_arrays([
+                pa.array([*range(number, number + n), *[None] * m], pa.int64()), pa.array([*ids, *[None] * m], pa.int64()), pa.array([*shas, *[None] * m], pa.string()), pa.array([*uses, *[None] * m], pa.list_(pa.int64())),
+                pa.array([*[None] * n, *first.values()], pa.int64()), pa.array([*[None] * n, *map(pack.compress, first)], pa.binary()),
+            ], names=["row", "doc_id", "sha", "uses", "place", "content"])
+            number += n
 
     return run
 

@@ -6,6 +6,8 @@ names) are ignored, and a null text is the empty text.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -62,14 +64,29 @@ def map_rows(df: DataFrame, fn: Callable[[list, list], dict], schema: str, id_co
     arrow = to_arrow_schema(spark_schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in slices(batch):
-                out = fn(part.column(0).to_pylist(), part.column(1).to_pylist())
-                yield pa.RecordBatch.from_arrays([pa.array(out[f.name], f.type) for f in arrow], schema=arrow)
+        for part in parts(batches):
+            out = fn(part.column(0).to_pylist(), part.column(1).to_pylist())
+            yield pa.RecordBatch.from_arrays([pa.array(out[f.name], f.type) for f in arrow], schema=arrow)
 
     return keyed_text(df, id_col, text_col).mapInArrow(run, spark_schema)
 
 
+def parts(batches: Iterator[pa.RecordBatch], column: int = 1, limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """Slices of all batches. Freed memory goes back after each, as workers live on between tasks."""
+    for batch in batches:
+        for part in slices(batch, column, limit):
+            yield part
+            del part
+            tidy()
+
+
+def tidy() -> None:
+    """Give freed memory of this process back to the system."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(AttributeError, OSError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def slices(batch: pa.RecordBatch, column: int = 1, limit: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch by rows so that each slice has about `limit` bytes of text, or one row."""
     n = batch.num_rows
@@ -80,7 +97,7 @@ def slices(batch: pa.RecordBatch, column: int = 1, limit: int = 8 << 20) -> Iter
         return
     import pyarrow.compute as pc
 
-    sizes = pc.binary_length(batch.column(column)).to_pylist()
+    sizes = pc.binary_length(pc.fill_null(batch.column(column), "") if pa.types.is_string(batch.schema.types[column]) else batch.column(column)).to_pylist()
     start, held = 0, 0
     for i, size in enumerate(sizes):
         if held and held + (size or 0) > limit:

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bitset import bloom_of, in_bloom
-from .common import keyed_text, materialise, slices
+from .common import keyed_text, materialise, parts
 from .components import connected_components
 from .packed import SCHEMA, bucket_count
 
@@ -39,7 +39,7 @@ WORDS = 5
 PERCENT = 80
 SKETCH = 1 << 22
 NULL_ID = -(1 << 63)
-CACHE = 400_000
+CACHE = 200_000
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _U = np.uint64
 _CLASS = np.log(1.05)
@@ -83,9 +83,9 @@ def _ceil(n: int, percent: int) -> int:
 
 
 def _docs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int], list[str]]]:
-    for batch in batches:
-        for part in slices(batch):
-            yield [NULL_ID if i is None else i for i in part.column(0).to_pylist()], part.column(1).to_pylist()
+    for part in parts(batches):
+        yield [NULL_ID if i is None else i for i in part.column(0).to_pylist()], part.column(1).to_pylist()
+    _WORDS.clear()
 
 
 def _screen(buckets: int, words: int, percent: int):
@@ -218,7 +218,7 @@ def _zip_wanted(bits, size: int):
 def _sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unzip = zstandard.ZstdDecompressor()
-        for batch in batches:
+        for batch in parts(batches, limit=2 << 20):
             sets = [shingles(unzip.decompress(z).decode("utf-8", "surrogatepass"), words).tobytes() for z in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["doc", "tokens"])
 
@@ -258,7 +258,7 @@ def _prefixes(shared, percent: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         classes = np.frombuffer(shared.value, np.uint8)
-        for batch in batches:
+        for batch in parts(batches):
             out: list[list] = [[], [], [], []]
             for raw in batch.column(1).to_pylist():
                 tokens = np.frombuffer(raw, "<u8")
@@ -274,7 +274,7 @@ def _prefixes(shared, percent: int):
 
 def _linked(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in parts(batches, 2):
             keep = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 a, b = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import keyed_text, slices
+from .common import keyed_text, parts
 
 TOKENS, SEGMENTS = 2048, 64
 WINDOW = 512
@@ -172,14 +172,13 @@ def pack_documents(df: DataFrame, path: str, tokens: int = TOKENS, segments: int
             return pa.RecordBatch.from_arrays(cols + [pa.array([p.astype(np.int32) for p in part], pa.list_(pa.int32()))] * with_ids, names=names + ["ids"] * with_ids)
 
         rows: list[tuple] = []
-        for batch in batches:
-            for part in slices(batch):
-                for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    ids = np.append(encode(text), np.array([end_id], "<u4"))
-                    rows.extend(packer.add(doc, ids))
-                if rows:
-                    yield table(rows)
-                    rows = []
+        for part in parts(batches):
+            for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+                ids = np.append(encode(text), np.array([end_id], "<u4"))
+                rows.extend(packer.add(doc, ids))
+            if rows:
+                yield table(rows)
+                rows = []
         rows.extend(packer.finish())
         if rows:
             yield table(rows)

@@ -23,13 +23,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship_package
-from .common import keyed_text, map_rows
+from .common import keyed_text, map_rows, parts
 
 BITS = 18
 MAX_ROWS = 12_000
 THRESHOLD = 0.3
 WORDS = re.compile(r"\w+|[^\w\s]+")
-CACHE = 400_000
+CACHE = 200_000
 
 
 class _Hashes(dict):
@@ -100,7 +100,7 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", max_ro
     chosen = training_ids(labels, label_col, max_rows)
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in parts(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([features(t, bits).astype("<u4").tobytes() for t in b.column(1).to_pylist()], pa.binary()), b.column(2)], names=["doc_id", "at", "label"])
 
     def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -135,8 +135,9 @@ def keep_quality(docs: DataFrame, weights: np.ndarray, threshold: float = THRESH
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in parts(batches, at):
             keep = [score(shared.value, features(t or "", bits)) >= threshold for t in b.column(at).to_pylist()]
             yield b.filter(pa.array(keep, pa.bool_()))
+        _HASHES.clear()
 
     return docs.mapInArrow(run, docs.schema)
