@@ -11,9 +11,12 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass, replace
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.hashing import digest
 from ..functions.metrics import check_layers
 from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, build_bloom, contains, counting_rows, counting_update, merge, plan_bloom, words_literal
 
@@ -141,12 +144,7 @@ def predicate(key: Column, lf: LayeredFilter) -> Column:
 
 
 def _probe_arrow(df: DataFrame, key: str, lf: LayeredFilter) -> DataFrame:
-    import numpy as np
-    import pandas as pd
-
     shapes = [(f.n_bits, f.n_hashes, f.seed, f.family) for f in lf.layers]
-    from ..functions.hashing import digest
-
     words = df.sparkSession.sparkContext.broadcast([np.array([w & (1 << 64) - 1 for w in f.words], np.uint64) for f in lf.layers])
 
     @F.pandas_udf("accepted boolean, layers_probed int, decided_by int")
