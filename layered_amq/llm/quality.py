@@ -1,7 +1,7 @@
 """Quality classifier: hashed word n-grams, logistic regression, follow-the-regularised-leader.
 
-A text's features are the hashed words and adjacent word pairs that it has, each with the
-same weight and length one together. Words are runs of word characters or of punctuation, in
+A text's features are its hashed words and adjacent word pairs, weighted by the logarithm of
+one plus their count and scaled to length one. Words are runs of word characters or of punctuation, in
 their own case. Training is sequential over a sample of labelled rows of at most `max_rows`
 (a fixed share of the labelled rows by a hash of the id, so the same rows at any partitioning)
 and runs in one task; scoring is a sparse dot product per row.
@@ -45,18 +45,23 @@ class _Hashes(dict):
 _HASHES = _Hashes()
 
 
-def features(text: str, bits: int = BITS) -> np.ndarray:
-    """The distinct feature numbers of a text, ascending."""
+def features(text: str, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct feature numbers of a text, ascending, and their counts."""
     get = _HASHES.__getitem__
     h = np.array([get(w) for w in WORDS.findall(text)], dtype=np.uint32)
     pairs = h[:-1] * np.uint32(0x9E3779B1) ^ (h[1:] * np.uint32(0x85EBCA6B) + np.uint32(0x27D4EB2F))
-    return np.unique(np.concatenate([h * np.uint32(0xC2B2AE35), pairs]) >> np.uint32(32 - bits))
+    return np.unique(np.concatenate([h * np.uint32(0xC2B2AE35), pairs]) >> np.uint32(32 - bits), return_counts=True)
+
+
+def values(counts: np.ndarray) -> np.ndarray:
+    x = np.log1p(counts)
+    return x / np.sqrt(x @ x) if len(x) else x
 
 
 class Ftrl:
     """Follow the regularised leader, one row at a time; the last weight is the bias."""
 
-    def __init__(self, size: int, alpha: float = 2.0, beta: float = 1.0, l1: float = 0.001, l2: float = 0.01):
+    def __init__(self, size: int, alpha: float = 5.0, beta: float = 1.0, l1: float = 0.001, l2: float = 0.0):
         self.z, self.n = np.zeros(size + 1), np.zeros(size + 1)
         self.alpha, self.beta, self.l1, self.l2 = alpha, beta, l1, l2
 
@@ -65,10 +70,8 @@ class Ftrl:
         shrunk = np.sign(z) * self.l1 - z
         return np.where(np.abs(z) <= self.l1, 0.0, shrunk / ((self.beta + np.sqrt(n)) / self.alpha + self.l2))
 
-    def learn(self, at: np.ndarray, label: int) -> None:
-        at = np.append(at, len(self.z) - 1)
-        x = np.full(len(at), 1 / np.sqrt(max(1, len(at) - 1)))
-        x[-1] = 1.0
+    def learn(self, at: np.ndarray, counts: np.ndarray, label: int) -> None:
+        at, x = np.append(at, len(self.z) - 1), np.append(values(counts), 1.0)
         w = self.weights(at)
         g = (1 / (1 + np.exp(-np.clip(w @ x, -30, 30))) - label) * x
         n = self.n[at]
@@ -76,9 +79,9 @@ class Ftrl:
         self.n[at] = n + g * g
 
 
-def score(w: np.ndarray, at: np.ndarray) -> float:
-    dot = w[-1] + (w[at].sum(dtype=np.float64) / np.sqrt(len(at)) if len(at) else 0.0)
-    return float(1 / (1 + np.exp(-np.clip(dot, -30, 30))))
+def score(w: np.ndarray, at: np.ndarray, counts: np.ndarray) -> float:
+    """The chance of label 1: a sparse dot product."""
+    return float(1 / (1 + np.exp(-np.clip(w[-1] + w[at] @ values(counts), -30, 30))))
 
 
 def held_out(id_col: Column) -> Column:
@@ -101,14 +104,15 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", max_ro
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in parts(batches):
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([features(t, bits).astype("<u4").tobytes() for t in b.column(1).to_pylist()], pa.binary()), b.column(2)], names=["doc_id", "at", "label"])
+            found = [np.stack(features(t, bits)).astype("<u4").tobytes() for t in b.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(found, pa.binary()), b.column(2)], names=["doc_id", "at", "label"])
 
     def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = sorted((zlib.crc32(str(i).encode()), i, at, label) for b in batches for i, at, label in zip(*(c.to_pylist() for c in b.columns), strict=True))
         model = Ftrl(1 << bits)
         for _ in range(epochs):
             for _, _, at, label in rows:
-                model.learn(np.frombuffer(at, "<u4"), label)
+                model.learn(*np.frombuffer(at, "<u4").reshape(2, -1), label)
         yield pa.RecordBatch.from_arrays([pa.array([model.weights().astype("<f4").tobytes()], pa.binary())], names=["w"])
 
     sample = keyed_text(docs).join(F.broadcast(chosen), "doc_id").mapInArrow(hashed, "doc_id long, at binary, label int")
@@ -122,7 +126,7 @@ def quality_scores(docs: DataFrame, weights: np.ndarray, threshold: float = THRE
 
     def run(ids, texts):
         w = shared.value
-        return {"doc_id": ids, "score": [score(w, features(t, bits)) for t in texts]}
+        return {"doc_id": ids, "score": [score(w, *features(t, bits)) for t in texts]}
 
     out = map_rows(docs, run, "doc_id long, score double", id_col, text_col)
     return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
@@ -136,7 +140,7 @@ def keep_quality(docs: DataFrame, weights: np.ndarray, threshold: float = THRESH
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in parts(batches, at):
-            keep = [score(shared.value, features(t or "", bits)) >= threshold for t in b.column(at).to_pylist()]
+            keep = [score(shared.value, *features(t or "", bits)) >= threshold for t in b.column(at).to_pylist()]
             yield b.filter(pa.array(keep, pa.bool_()))
         _HASHES.clear()
 
