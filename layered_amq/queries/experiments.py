@@ -11,12 +11,24 @@ from ..operators.measures import hash_work, workload_cost
 from ..plans import workload as K
 from ..sources import workloads as W
 from . import sqlgen as S
-from .filters import SOURCES, asked, specs, stack_sql
+from .filters import SOURCES, asked
 from .workload import RANKED
 
-#: A stack of 8 bits for each positive and 6 for each survivor stands beside a flat filter of its size.
-STACK = (8, 6, 6)
+#: A stack of 9 bits for each positive and survivor, hashed 6 times, stands beside a flat filter of its size.
+STACK, STACK_HASHES = (9, 9, 9), (6, 6, 6)
 FLAT_HASHES = 7
+#: Frequent negatives for each positive: about what the tuner chooses for 10 bits on each workload.
+RATIO = {"join": 4, "text": 6, "url": 8, "packet": 3, "suspect": 6, "int": 6}
+BUDGETS = {6: 4, 8: 6, 10: 7}
+
+
+def _stack(bits=STACK, hashes=STACK_HASHES):
+    return [LayerSpec(b, k) for b, k in zip(bits, hashes, strict=True)]
+
+
+def _ctes(source):
+    """The source's relations with as many frequent negatives as the experiments use."""
+    return [f"F AS (SELECT key FROM hist ORDER BY cnt DESC, key LIMIT (SELECT {RATIO[source]} * count(*) FROM P))" if c.startswith("F AS") else c for c in SOURCES[source][1]]
 
 
 def _flat(positives, n_bits, hashes=FLAT_HASHES):
@@ -30,10 +42,10 @@ def exp_fpr(source: str):
         w = SOURCES[source][0](spark, sf_dir)
         p = w.positives.select("key").distinct().persist()
         neg = w.histogram().persist()
-        f = w.frequent(p.count())
+        f = w.frequent(RATIO[source] * p.count())
         out = None
-        for bits in (6, 8, 10):
-            lf = build_layered(p, f, specs((bits, 6, 6)), "key", "portable")
+        for bits, k in BUDGETS.items():
+            lf = build_layered(p, f, _stack((bits, 9, 9), (k, 6, 6)), "key", "portable")
             flat = _flat(p, lf.n_bits, max(1, round(lf.n_bits / max(1, p.count()) * 0.6931471805599453)))
             rows = B.probe_bloom(probe(neg, "key", lf), "key", flat, "flat")
             hit = lambda c: F.sum(F.when(F.col(c), F.col("cnt")).otherwise(0))
@@ -46,10 +58,10 @@ def exp_fpr(source: str):
 
 def exp_fpr_sql(source: str) -> str:
     """Hash counts of the flat filters vary with their size, so positions are listed up to the largest and cut."""
-    ctes, parts = [*SOURCES[source][1], "N AS (SELECT key FROM hist)"], []
-    for bits in (6, 8, 10):
+    ctes, parts = [*_ctes(source), "N AS (SELECT key FROM hist)"], []
+    for bits, k in BUDGETS.items():
         x = f"z{bits}"
-        ctes += S.stack_ctes("P", "F", "N", (bits, 6, 6), [4] * 3, prefix=x)
+        ctes += S.stack_ctes("P", "F", "N", (bits, 9, 9), [k, 6, 6], prefix=x)
         # Without surviving negatives a stack ends after its first layer.
         ctes.append(f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + CASE WHEN (SELECT count(*) FROM {x}s2) = 0 THEN 0 ELSE (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) END AS m)")
         ctes.append(f"{x}k AS (SELECT greatest(1, CAST(round(m / greatest(1, (SELECT count(*) FROM P)) * 0.6931471805599453) AS BIGINT)) AS k, m FROM {x}fm)")
@@ -63,8 +75,8 @@ def exp_fpr_sql(source: str) -> str:
 
 def _classed(spark, sf_dir, source):
     w = SOURCES[source][0](spark, sf_dir)
-    f = w.frequent(w.positives.select("key").distinct().count())
-    lf = build_layered(w.positives, f, specs(STACK), "key", "portable")
+    f = w.frequent(RATIO[source] * w.positives.select("key").distinct().count())
+    lf = build_layered(w.positives, f, _stack(), "key", "portable")
     keys = probe(asked(w), "key", lf).join(f.withColumn("f", F.lit(True)), "key", "left")
     kind = F.when(F.col("is_member"), "positive").when(F.col("f"), "frequent").otherwise("other")
     return w.log.join(keys.withColumn("class", kind), "key")
@@ -73,7 +85,7 @@ def _classed(spark, sf_dir, source):
 def exp_work(source: str):
     def query(spark, sf_dir):
         rows = _classed(spark, sf_dir, source)
-        return rows.groupBy("class").agg(F.count("*").alias("n"), F.round(F.avg("layers_probed"), 9).alias("avg_layers"), F.round(F.avg(F.col("layers_probed") * 4), 9).alias("avg_hashes"))
+        return rows.groupBy("class").agg(F.count("*").alias("n"), F.round(F.avg("layers_probed"), 9).alias("avg_layers"), F.round(F.avg(F.col("layers_probed") * 6), 9).alias("avg_hashes"))
 
     return query
 
@@ -83,7 +95,7 @@ _A, _N, _D = S.verdict_sql(3, key="lg.key")
 
 def _classed_sql(source: str, select: str) -> str:
     extra = (f"cl AS (SELECT lg.key, {_A} AS accepted, {_N} AS layers_probed, CASE WHEN lg.key IN (SELECT key FROM P) THEN 'positive' WHEN lg.key IN (SELECT key FROM F) THEN 'frequent' ELSE 'other' END AS class FROM lg)",)
-    return stack_sql(source, STACK, select, extra)
+    return S.with_sql([*_ctes(source), *S.stack_ctes("P", "F", "A", STACK, STACK_HASHES), *extra], select)
 
 
 PRICES = (("fast", 1, 100), ("slow", 1, 10_000))
@@ -95,7 +107,7 @@ def exp_cost(source: str):
     def query(spark, sf_dir):
         rows, out = _classed(spark, sf_dir, source), None
         for storage, hash_price, access in PRICES:
-            got = workload_cost(rows, [4, 4, 4], hash_price, access).select(F.lit("layered").alias("filter"), F.lit(storage).alias("storage"), "cost")
+            got = workload_cost(rows, list(STACK_HASHES), hash_price, access).select(F.lit("layered").alias("filter"), F.lit(storage).alias("storage"), "cost")
             none = rows.agg((F.count("*") * access).alias("cost")).select(F.lit("none").alias("filter"), F.lit(storage).alias("storage"), "cost")
             out = got.unionByName(none) if out is None else out.unionByName(got).unionByName(none)
         return out
@@ -104,10 +116,10 @@ def exp_cost(source: str):
 
 
 def exp_cost_sql(source: str) -> str:
-    return _classed_sql(source, " UNION ALL ".join(f"SELECT 'layered' AS filter, '{s}' AS storage, sum(layers_probed * 4 * {h} + CASE WHEN accepted THEN {a} ELSE 0 END)::BIGINT AS cost FROM cl UNION ALL SELECT 'none', '{s}', count(*) * {a} FROM cl" for s, h, a in PRICES))
+    return _classed_sql(source, " UNION ALL ".join(f"SELECT 'layered' AS filter, '{s}' AS storage, sum(layers_probed * 6 * {h} + CASE WHEN accepted THEN {a} ELSE 0 END)::BIGINT AS cost FROM cl UNION ALL SELECT 'none', '{s}', count(*) * {a} FROM cl" for s, h, a in PRICES))
 
 
-def _int_rows(spark, sf_dir, visible: float | None = None, rotate: float = 0.0):
+def _int_rows(spark, sf_dir, visible: float | None = None, rotate: float = 0.0, ratio: float = RATIO["int"]):
     """(rank, key, layered, flat) of all integer negatives, and n_bits: the stack of 8 bits and a flat filter of its size."""
     p = W.integer_positives(spark, sf_dir)
     n = p.count()
@@ -115,8 +127,8 @@ def _int_rows(spark, sf_dir, visible: float | None = None, rotate: float = 0.0):
     total = ranked.count()
     shift = int(total * rotate)
     seen = ranked.withColumn("r", (F.col("rank") - 1 + total - shift) % total + 1) if shift else ranked.withColumn("r", F.col("rank"))
-    m = n if visible is None else min(n, int(total * visible))
-    lf = build_layered(p, seen.where(F.col("r") <= m).select("key"), specs(STACK), "key", "portable")
+    m = int(ratio * n) if visible is None else min(int(ratio * n), int(total * visible))
+    lf = build_layered(p, seen.where(F.col("r") <= m).select("key"), _stack(), "key", "portable")
     flat = _flat(p, lf.n_bits)
     return B.probe_bloom(probe(ranked, "key", lf), "key", flat, "flat").select("rank", "key", F.col("accepted").alias("layered"), "flat"), lf.n_bits
 
@@ -138,23 +150,26 @@ def exp_int_fpr(spark, sf_dir):
 
 
 def _int_ctes(x: str, frequent: str) -> list[str]:
-    return [f"{x}F AS ({frequent})", *S.stack_ctes("P", f"{x}F", "N", STACK, [4] * 3, prefix=x), f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
+    return [f"{x}F AS ({frequent})", *S.stack_ctes("P", f"{x}F", "N", STACK, STACK_HASHES, prefix=x), f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
             f"{x}fq AS (SELECT key FROM ({S.positions_sql('N', 1, FLAT_HASHES, x + 'fm')}) WHERE p IN (SELECT p FROM {x}fb) GROUP BY key HAVING count(*) = {FLAT_HASHES})",
             f"{x}rows AS (SELECT rank, key, {S.verdict_sql(3, prefix=x, key='ranked.key')[0]} AS layered, key IN (SELECT key FROM {x}fq) AS flat FROM ranked)"]
 
 
 _INT = [RANKED, "P AS (SELECT c_custkey AS key FROM customer)", "N AS (SELECT key FROM ranked)"]
-_TOP = "SELECT key FROM ranked WHERE rank <= (SELECT count(*) FROM P)"
+_TOP = f"SELECT key FROM ranked WHERE rank <= (SELECT {RATIO['int']} * count(*) FROM P)"
 
 
 def _share_sql(x: str, eta: float, column: str) -> str:
     return f"(SELECT round(sum(CASE WHEN {column} THEN rank ** -{eta}::DOUBLE ELSE 0 END) / sum(rank ** -{eta}::DOUBLE), 9) FROM {x}rows)"
 
 
+KNOWN = (0.01, 0.1, 0.2, 0.5, 0.8)
+
+
 def exp_knowledge_share(spark, sf_dir):
     """Frequent negatives come from the visible part only: that share of the most popular."""
     out = None
-    for share in (0.005, 0.01, 0.02, 0.5):
+    for share in KNOWN:
         rows, _ = _int_rows(spark, sf_dir, visible=share)
         got = _weighted(rows, 0.75).select(F.lit(share).alias("share"), "fpr_layered", "fpr_flat")
         out = got if out is None else out.unionByName(got)
@@ -165,15 +180,29 @@ def exp_shift(spark, sf_dir):
     """The frequent set keeps a share of its queries; the rest spreads over the other negatives in proportion."""
     rows, _ = _int_rows(spark, sf_dir)
     n = W.integer_positives(spark, sf_dir).count()
-    w = K.zipf_weights(rows, 0.75).withColumn("f", F.col("rank") <= n)
+    w = K.zipf_weights(rows, 0.75).withColumn("f", F.col("rank") <= RATIO["int"] * n)
     part = w.agg(*[F.sum(F.when(c, F.col("weight")).otherwise(0.0)).alias(a) for a, c in (("psi", F.col("f")), ("lf", F.col("f") & F.col("layered")), ("li", ~F.col("f") & F.col("layered")), ("ff", F.col("f") & F.col("flat")), ("fi", ~F.col("f") & F.col("flat")))])
     kept = spark.createDataFrame([(k,) for k in (1.0, 0.8, 0.6, 0.4, 0.2, 0.0)], "kept double")
     grown = (1 - F.col("psi") * F.col("kept")) / (1 - F.col("psi"))
     return part.crossJoin(F.broadcast(kept)).select("kept", F.round(F.col("lf") * F.col("kept") + F.col("li") * grown, 9).alias("fpr_layered"), F.round(F.col("ff") * F.col("kept") + F.col("fi") * grown, 9).alias("fpr_flat"))
 
 
+#: Modelled skew and the frequent negatives for each positive that the tuner chooses for it at 10 bits.
+MODELLED = ((0.45, 4.84), (0.75, 6.56), (1.05, 7.57), (1.35, 8.43))
+
+
 def exp_misspecified(spark, sf_dir):
-    """What was believed popular is rotated by a share of all ranks; the queries stay Zipf .75."""
+    """Plans for a wrong skew: the order of keys is right, the size of the frequent set isn't; queries are Zipf .75."""
+    out = None
+    for eta, ratio in MODELLED:
+        rows, _ = _int_rows(spark, sf_dir, ratio=ratio)
+        got = _weighted(rows, 0.75).select(F.lit(eta).alias("eta_model"), "fpr_layered", "fpr_flat")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+def exp_rotation(spark, sf_dir):
+    """What was believed popular is off by a share of all ranks: far off, the stack is the worse one."""
     out = None
     for rotation in (0.0, 0.002, 0.01, 0.1):
         rows, _ = _int_rows(spark, sf_dir, rotate=rotation)
@@ -186,13 +215,13 @@ UNIFORM_N = 2000
 
 
 def exp_uniform(spark, sf_dir):
-    """Uniform negatives, ratio times the positives; all are frequent up to twice, beyond that as many as positives."""
+    """Uniform negatives, ratio times the positives, all of them frequent up to ten times; beyond that the first ten times."""
     out = None
     for ratio in (1, 2, 5, 10, 25):
         w = W.uniform_workload(spark, UNIFORM_N, ratio)
         neg = w.log
-        f = neg if ratio <= 2 else neg.where(F.col("key") < 2 * UNIFORM_N)
-        lf = build_layered(w.positives, f, specs(STACK), "key", "portable")
+        f = neg if ratio <= 10 else neg.where(F.col("key") < 11 * UNIFORM_N)
+        lf = build_layered(w.positives, f, _stack(), "key", "portable")
         rows = B.probe_bloom(probe(neg, "key", lf), "key", _flat(w.positives, lf.n_bits), "flat")
         got = rows.agg(F.lit(ratio).alias("ratio"), F.round(F.avg(F.col("accepted").cast("int")), 9).alias("fpr_layered"), F.round(F.avg(F.col("flat").cast("int")), 9).alias("fpr_flat"))
         out = got if out is None else out.unionByName(got)
@@ -203,8 +232,8 @@ def _uniform_sql() -> str:
     ctes, parts = [f"P AS (SELECT range AS key FROM range({UNIFORM_N}))"], []
     for ratio in (1, 2, 5, 10, 25):
         x = f"u{ratio}"
-        ctes += [f"{x}N AS (SELECT range AS key FROM range({UNIFORM_N}, {UNIFORM_N * (ratio + 1)}))", f"{x}F AS (SELECT key FROM {x}N WHERE {'true' if ratio <= 2 else f'key < {2 * UNIFORM_N}'})"]
-        ctes += S.stack_ctes("P", f"{x}F", f"{x}N", STACK, [4] * 3, prefix=x)
+        ctes += [f"{x}N AS (SELECT range AS key FROM range({UNIFORM_N}, {UNIFORM_N * (ratio + 1)}))", f"{x}F AS (SELECT key FROM {x}N WHERE {'true' if ratio <= 10 else f'key < {11 * UNIFORM_N}'})"]
+        ctes += S.stack_ctes("P", f"{x}F", f"{x}N", STACK, STACK_HASHES, prefix=x)
         ctes += [f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
                  f"{x}fq AS (SELECT key FROM ({S.positions_sql(x + 'N', 1, FLAT_HASHES, x + 'fm')}) WHERE p IN (SELECT p FROM {x}fb) GROUP BY key HAVING count(*) = {FLAT_HASHES})"]
         a = S.verdict_sql(3, prefix=x, key=f"{x}N.key")[0]
@@ -221,7 +250,7 @@ def exp_build_cost(spark, sf_dir):
         if m == 0:
             out.append((share, n, 0))
             continue
-        lf = build_layered(w.positives, w.frequent(m), specs(STACK), "key", "portable")
+        lf = build_layered(w.positives, w.frequent(m), _stack(), "key", "portable")
         items = [f.n_items for f in lf.layers]
         # Layer 1 is asked for the frequent set, layer 2 for the positives, and so on.
         out.append((share, items[0] + items[1] + items[2], m + n))
@@ -232,19 +261,22 @@ _BUILD_PARTS = []
 _BUILD_CTES = list(S.JOIN_CTES)
 for _s in (25, 50, 100):
     _BUILD_CTES.append(f"F{_s} AS (SELECT key FROM hist ORDER BY cnt DESC, key LIMIT (SELECT count(*) * {_s} // 100 FROM P))")
-    _BUILD_CTES += S.stack_ctes("P", f"F{_s}", "P", STACK, [4] * 3, prefix=f"c{_s}")
+    _BUILD_CTES += S.stack_ctes("P", f"F{_s}", "P", STACK, STACK_HASHES, prefix=f"c{_s}")
     _BUILD_PARTS.append(f"SELECT {_s} AS share, (SELECT count(*) FROM c{_s}s1) + (SELECT count(*) FROM c{_s}s2) + (SELECT count(*) FROM c{_s}s3) AS n_inserts, (SELECT count(*) FROM F{_s}) + (SELECT count(*) FROM P) AS n_probes")
 BUILD_SQL = S.with_sql(_BUILD_CTES, "SELECT 0 AS share, (SELECT count(*) FROM P) AS n_inserts, 0::BIGINT AS n_probes UNION ALL " + " UNION ALL ".join(_BUILD_PARTS))
 
 
+QUOTIENT = (18, 18, 16)
+
+
 def exp_int_quotient_fpr(spark, sf_dir):
-    """Quotient layers of 12 bits against one of 14."""
+    """Quotient layers against a single one of the first layer's fingerprints."""
     from ..operators import fingerprints as P
 
     p = W.integer_positives(spark, sf_dir)
     ranked = W.integer_negatives(spark, sf_dir).persist()
-    stack = P.build_quotient_stack(p, ranked.where(F.col("rank") <= p.count()).select("key"), (16, 16, 16), "key", "portable")
-    one = P.build_quotient_stack(p, p.limit(0), (17,), "key", "portable")
+    stack = P.build_quotient_stack(p, ranked.where(F.col("rank") <= RATIO["int"] * p.count()).select("key"), QUOTIENT, "key", "portable")
+    one = P.build_quotient_stack(p, p.limit(0), (QUOTIENT[0],), "key", "portable")
     rows = P.probe_quotient_stack(ranked, "key", stack).select("rank", "key", F.col("accepted").alias("layered"))
     rows = P.probe_quotient_stack(rows, "key", one).select("rank", "layered", F.col("accepted").alias("flat"))
     return _weighted(rows, 0.75)
@@ -256,25 +288,25 @@ def exp_int_cuckoo_fpr(spark, sf_dir):
 
     p = W.integer_positives(spark, sf_dir)
     ranked = W.integer_negatives(spark, sf_dir).persist()
-    hot = ranked.where(F.col("rank") <= p.count()).select("key")
+    hot = ranked.where(F.col("rank") <= RATIO["int"] * p.count()).select("key")
     ask = lambda held, q, seed, bits: P.probe_sharded(held, q, "key", "cuckoo", bits, 4, seed, "portable").where("accepted").select("key").persist()
     n1 = ask(p, ranked.select("key").unionByName(p), 1, 8)
     p2 = ask(hot.join(n1, "key", "left_semi"), n1.unionByName(p).distinct(), 2, 8)
     n3 = ask(p.join(p2, "key", "left_semi"), p2, 3, 8)
-    flat = ask(p, ranked.select("key"), 4, 9)
+    flat = ask(p, ranked.select("key"), 4, 8)
     accepted = n1.join(p2, "key", "left_anti").unionByName(n3)
     rows = ranked.join(accepted.withColumn("layered", F.lit(True)), "key", "left").join(flat.withColumn("flat", F.lit(True)), "key", "left")
     rows = rows.select("rank", F.coalesce("layered", F.lit(False)).alias("layered"), F.coalesce("flat", F.lit(False)).alias("flat"))
     return _weighted(rows, 0.75)
 
 
-_F16, _F17 = (1 << 16) - 1, (1 << 17) - 1
+_M = [(1 << b) - 1 for b in QUOTIENT]
 QUOTIENT_SQL = S.with_sql(
     [*_INT, f"F AS ({_TOP})",
-     f"w1 AS (SELECT DISTINCT {S.digest_sql('key', 1)} & {_F16} AS fp FROM P)", f"f2 AS (SELECT key FROM F WHERE ({S.digest_sql('key', 1)} & {_F16}) IN (SELECT fp FROM w1))",
-     f"w2 AS (SELECT DISTINCT {S.digest_sql('key', 2)} & {_F16} AS fp FROM f2)", f"w3 AS (SELECT DISTINCT {S.digest_sql('key', 3)} & {_F16} AS fp FROM P WHERE ({S.digest_sql('key', 2)} & {_F16}) IN (SELECT fp FROM w2))",
-     f"w0 AS (SELECT DISTINCT {S.digest_sql('key', 1)} & {_F17} AS fp FROM P)",
-     f"xrows AS (SELECT rank, CASE WHEN ({S.digest_sql('key', 1)} & {_F16}) NOT IN (SELECT fp FROM w1) THEN false WHEN ({S.digest_sql('key', 2)} & {_F16}) NOT IN (SELECT fp FROM w2) THEN true ELSE ({S.digest_sql('key', 3)} & {_F16}) IN (SELECT fp FROM w3) END AS layered, ({S.digest_sql('key', 1)} & {_F17}) IN (SELECT fp FROM w0) AS flat FROM ranked)"],
+     f"w1 AS (SELECT DISTINCT {S.digest_sql('key', 1)} & {_M[0]} AS fp FROM P)", f"f2 AS (SELECT key FROM F WHERE ({S.digest_sql('key', 1)} & {_M[0]}) IN (SELECT fp FROM w1))",
+     f"w2 AS (SELECT DISTINCT {S.digest_sql('key', 2)} & {_M[1]} AS fp FROM f2)", f"w3 AS (SELECT DISTINCT {S.digest_sql('key', 3)} & {_M[2]} AS fp FROM P WHERE ({S.digest_sql('key', 2)} & {_M[1]}) IN (SELECT fp FROM w2))",
+     f"w0 AS (SELECT DISTINCT {S.digest_sql('key', 1)} & {_M[0]} AS fp FROM P)",
+     f"xrows AS (SELECT rank, CASE WHEN ({S.digest_sql('key', 1)} & {_M[0]}) NOT IN (SELECT fp FROM w1) THEN false WHEN ({S.digest_sql('key', 2)} & {_M[1]}) NOT IN (SELECT fp FROM w2) THEN true ELSE ({S.digest_sql('key', 3)} & {_M[2]}) IN (SELECT fp FROM w3) END AS layered, ({S.digest_sql('key', 1)} & {_M[0]}) IN (SELECT fp FROM w0) AS flat FROM ranked)"],
     f"SELECT {_share_sql('x', 0.75, 'layered')} AS fpr_layered, {_share_sql('x', 0.75, 'flat')} AS fpr_flat",
 )
 
@@ -292,20 +324,24 @@ QUERIES = {
     "exp_url_fpr": exp_fpr("url"), "exp_packet_fpr": exp_fpr("packet"), "exp_suspect_fpr": exp_fpr("suspect"), "exp_text_fpr": exp_fpr("text"), "exp_join_fpr": exp_fpr("join"),
     "exp_url_probe_work": exp_work("url"), "exp_packet_probe_work": exp_work("packet"), "exp_text_probe_work": exp_work("text"), "exp_join_probe_work": exp_work("join"),
     "exp_url_total_cost": exp_cost("url"), "exp_packet_total_cost": exp_cost("packet"), "exp_text_total_cost": exp_cost("text"), "exp_join_total_cost": exp_cost("join"),
-    "exp_int_fpr": exp_int_fpr, "exp_knowledge_share": exp_knowledge_share, "exp_shift": exp_shift, "exp_misspecified": exp_misspecified, "exp_uniform": exp_uniform,
+    "exp_int_fpr": exp_int_fpr, "exp_knowledge_share": exp_knowledge_share, "exp_shift": exp_shift, "exp_misspecified": exp_misspecified, "exp_rotation": exp_rotation, "exp_uniform": exp_uniform,
     "exp_build_cost": exp_build_cost, "exp_int_quotient_fpr": exp_int_quotient_fpr, "exp_int_cuckoo_fpr": exp_int_cuckoo_fpr, "cost_storage": cost_storage,
 }
 
-_WORK = "SELECT class, count(*) AS n, round(avg(layers_probed), 9) AS avg_layers, round(avg(layers_probed * 4), 9) AS avg_hashes FROM cl GROUP BY class"
+_WORK = "SELECT class, count(*) AS n, round(avg(layers_probed), 9) AS avg_layers, round(avg(layers_probed * 6), 9) AS avg_hashes FROM cl GROUP BY class"
 _ETAS = " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eta, (SELECT m FROM xfm) AS n_bits, {_share_sql('x', e, 'layered')} AS fpr_layered, {_share_sql('x', e, 'flat')} AS fpr_flat" for e in (0.5, 0.75, 1.0, 1.25))
 _KNOW, _KNOW_PARTS = list(_INT), []
-for _i, _k in enumerate((0.005, 0.01, 0.02, 0.5)):
-    _KNOW += _int_ctes(f"k{_i}", f"SELECT key FROM ranked WHERE rank <= least((SELECT count(*) FROM P), CAST(floor((SELECT count(*) FROM ranked) * {_k}::DOUBLE) AS BIGINT))")
+for _i, _k in enumerate(KNOWN):
+    _KNOW += _int_ctes(f"k{_i}", f"SELECT key FROM ranked WHERE rank <= least((SELECT {RATIO['int']} * count(*) FROM P), CAST(floor((SELECT count(*) FROM ranked) * {_k}::DOUBLE) AS BIGINT))")
     _KNOW_PARTS.append(f"SELECT {_k}::DOUBLE AS share, {_share_sql(f'k{_i}', 0.75, 'layered')} AS fpr_layered, {_share_sql(f'k{_i}', 0.75, 'flat')} AS fpr_flat")
 _ROT, _ROT_PARTS = list(_INT), []
 for _i, _k in enumerate((0.0, 0.002, 0.01, 0.1)):
-    _ROT += _int_ctes(f"t{_i}", f"SELECT key FROM (SELECT key, (rank - 1 + n - CAST(floor(n * {_k}::DOUBLE) AS BIGINT)) % n + 1 AS r FROM ranked, (SELECT count(*) AS n FROM ranked)) WHERE r <= (SELECT count(*) FROM P)")
+    _ROT += _int_ctes(f"t{_i}", f"SELECT key FROM (SELECT key, (rank - 1 + n - CAST(floor(n * {_k}::DOUBLE) AS BIGINT)) % n + 1 AS r FROM ranked, (SELECT count(*) AS n FROM ranked)) WHERE r <= (SELECT {RATIO['int']} * count(*) FROM P)")
     _ROT_PARTS.append(f"SELECT {_k}::DOUBLE AS rotation, {_share_sql(f't{_i}', 0.75, 'layered')} AS fpr_layered, {_share_sql(f't{_i}', 0.75, 'flat')} AS fpr_flat")
+_MOD, _MOD_PARTS = list(_INT), []
+for _i, (_eta, _ratio) in enumerate(MODELLED):
+    _MOD += _int_ctes(f"e{_i}", f"SELECT key FROM ranked WHERE rank <= CAST(floor((SELECT count(*) FROM P) * {_ratio}::DOUBLE) AS BIGINT)")
+    _MOD_PARTS.append(f"SELECT {_eta}::DOUBLE AS eta_model, {_share_sql(f'e{_i}', 0.75, 'layered')} AS fpr_layered, {_share_sql(f'e{_i}', 0.75, 'flat')} AS fpr_flat")
 _X = [*_INT, *_int_ctes("x", _TOP)]
 ORACLE_SQL = {
     **{f"exp_{s}_fpr": exp_fpr_sql(s) for s in ("url", "packet", "suspect", "text", "join")},
@@ -313,8 +349,9 @@ ORACLE_SQL = {
     **{f"exp_{s}_total_cost": exp_cost_sql(s) for s in ("url", "packet", "text", "join")},
     "exp_int_fpr": S.with_sql(_X, _ETAS),
     "exp_knowledge_share": S.with_sql(_KNOW, " UNION ALL ".join(_KNOW_PARTS)),
-    "exp_misspecified": S.with_sql(_ROT, " UNION ALL ".join(_ROT_PARTS)),
-    "exp_shift": S.with_sql([*_X, "ww AS (SELECT *, rank ** -0.75::DOUBLE / sum(rank ** -0.75::DOUBLE) OVER () AS weight, rank <= (SELECT count(*) FROM P) AS f FROM xrows)",
+    "exp_misspecified": S.with_sql(_MOD, " UNION ALL ".join(_MOD_PARTS)),
+    "exp_rotation": S.with_sql(_ROT, " UNION ALL ".join(_ROT_PARTS)),
+    "exp_shift": S.with_sql([*_X, f"ww AS (SELECT *, rank ** -0.75::DOUBLE / sum(rank ** -0.75::DOUBLE) OVER () AS weight, rank <= (SELECT {RATIO['int']} * count(*) FROM P) AS f FROM xrows)",
         "pt AS (SELECT sum(CASE WHEN f THEN weight ELSE 0 END) AS psi, sum(CASE WHEN f AND layered THEN weight ELSE 0 END) AS lf, sum(CASE WHEN NOT f AND layered THEN weight ELSE 0 END) AS li, sum(CASE WHEN f AND flat THEN weight ELSE 0 END) AS ff, sum(CASE WHEN NOT f AND flat THEN weight ELSE 0 END) AS fi FROM ww)"],
         "SELECT kept, round(lf * kept + li * (1 - psi * kept) / (1 - psi), 9) AS fpr_layered, round(ff * kept + fi * (1 - psi * kept) / (1 - psi), 9) AS fpr_flat FROM pt, (SELECT unnest([1.0, 0.8, 0.6, 0.4, 0.2, 0.0])::DOUBLE AS kept)"),
     "exp_uniform": _uniform_sql(),

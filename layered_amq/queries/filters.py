@@ -47,7 +47,7 @@ def stack_sql(source: str, bits, select: str, extra: tuple[str, ...] = ()) -> st
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Observed errors of a flat and a layered filter of the join workload."""
+    """Observed errors of flat and layered filters of the join workload, and of a pair of equal size that suits it."""
     w = W.join_workload(spark, sf_dir)
     n = w.positives.count()
     lf = built(w)
@@ -55,15 +55,20 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     flat = B.build_bloom(w.positives, "key", B.Bloom(max(64, flat_bits * n), HASHES, 1, "portable"), n)
     members = w.positives.select("key", F.lit(True).alias("m"))
     log = w.log.join(F.broadcast(members), "key", "left").select("key", F.coalesce("m", F.lit(False)).alias("is_member"))
+    better = build_layered(w.positives, w.frequent(4 * n), [LayerSpec(8, 6), LayerSpec(9, 6), LayerSpec(9, 6)], "key", "portable")
+    equal = B.build_bloom(w.positives, "key", B.Bloom(better.n_bits, 6, 1, "portable"), n)
     rows = []
-    for name, frame, bits in (("layered", probe(log, "key", lf), lf.n_bits), ("flat", B.probe_bloom(log, "key", flat), flat.n_bits)):
+    for name, frame, bits in (("layered", probe(log, "key", lf), lf.n_bits), ("flat", B.probe_bloom(log, "key", flat), flat.n_bits), ("layered_tuned", probe(log, "key", better), better.n_bits), ("flat_tuned", B.probe_bloom(log, "key", equal), equal.n_bits)):
         rows.append(frame.agg(
             F.lit(name).alias("filter"), F.count("*").alias("n_queries"),
             F.sum(F.when(F.col("accepted") & ~F.col("is_member"), 1).otherwise(0)).alias("n_false_pos"),
             F.sum(F.when(~F.col("accepted") & F.col("is_member"), 1).otherwise(0)).alias("n_false_neg"),
             F.lit(round(bits / n, 9)).alias("bits_per_key"),
         ))
-    return rows[0].unionByName(rows[1])
+    out = rows[0]
+    for r in rows[1:]:
+        out = out.unionByName(r)
+    return out
 
 
 FLAGSHIP_SQL = stack_sql(
@@ -72,8 +77,18 @@ FLAGSHIP_SQL = stack_sql(
     FROM (SELECT {S.verdict_sql(3, key='lg.key')[0]} AS acc, lg.key IN (SELECT key FROM P) AS mem FROM lg)
     UNION ALL
     SELECT 'flat', count(*), sum(CASE WHEN acc AND NOT mem THEN 1 ELSE 0 END)::BIGINT, sum(CASE WHEN NOT acc AND mem THEN 1 ELSE 0 END)::BIGINT, (SELECT round(m / (SELECT count(*) FROM P), 9) FROM flatm1)
-    FROM (SELECT lg.key IN (SELECT key FROM flatq1) AS acc, lg.key IN (SELECT key FROM P) AS mem FROM lg)""",
+    FROM (SELECT lg.key IN (SELECT key FROM flatq1) AS acc, lg.key IN (SELECT key FROM P) AS mem FROM lg)
+    UNION ALL
+    SELECT 'layered_tuned', count(*), sum(CASE WHEN acc AND NOT mem THEN 1 ELSE 0 END)::BIGINT, sum(CASE WHEN NOT acc AND mem THEN 1 ELSE 0 END)::BIGINT, (SELECT round(m / (SELECT count(*) FROM P), 9) FROM fitm1)
+    FROM (SELECT {S.verdict_sql(3, prefix='t', key='lg.key')[0]} AS acc, lg.key IN (SELECT key FROM P) AS mem FROM lg)
+    UNION ALL
+    SELECT 'flat_tuned', count(*), sum(CASE WHEN acc AND NOT mem THEN 1 ELSE 0 END)::BIGINT, sum(CASE WHEN NOT acc AND mem THEN 1 ELSE 0 END)::BIGINT, (SELECT round(m / (SELECT count(*) FROM P), 9) FROM fitm1)
+    FROM (SELECT lg.key IN (SELECT key FROM fitq1) AS acc, lg.key IN (SELECT key FROM P) AS mem FROM lg)""",
     extra=(
+        "G AS (SELECT key FROM hist ORDER BY cnt DESC, key LIMIT (SELECT 4 * count(*) FROM P))", *S.stack_ctes("P", "G", "A", (8, 9, 9), (6, 6, 6), prefix="t"),
+        "fitm1 AS (SELECT (SELECT m FROM tm1) + (SELECT m FROM tm2) + (SELECT m FROM tm3) AS m)",
+        f"fitb1 AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, 6, 'fitm1')}))",
+        f"fitq1 AS ({S.through_sql('A', 1, 1, 6, 'fit')})",
         "allbits AS (SELECT (SELECT m FROM m1) + (SELECT m FROM m2) + (SELECT m FROM m3) AS m, (SELECT count(*) FROM P) AS n)",
         "flatm1 AS (SELECT greatest(64, CAST(ceil(m / n) AS BIGINT) * n) AS m FROM allbits)",
         f"flatb1 AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, HASHES, 'flatm1')}))",

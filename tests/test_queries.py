@@ -43,7 +43,7 @@ def test_query(spark, duck, name):
 
 
 def test_entry(spark):
-    assert entry.entry(spark).count() == 2
+    assert entry.entry(spark).count() == 4
 
 
 def test_oracles_belong_to_queries():
