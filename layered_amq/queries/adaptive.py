@@ -143,7 +143,7 @@ def _learn(prefix: str, log: str, p: str = "P", since: int = -1) -> list[str]:
         f"{x}b1 AS (SELECT DISTINCT p FROM ({S.positions_sql(p, 1, 4, x + 'm1')}))",
         f"{x}q1 AS ({S.through_sql(x + 'A', 1, 1, 4, x)})",
         f"{x}first AS (SELECT key, min(seq) AS first FROM {log} WHERE key IN (SELECT key FROM {x}q1) GROUP BY key)",
-        f"{x}act AS (SELECT max(first) AS done FROM (SELECT first FROM {x}first ORDER BY first LIMIT {CAPACITY}))",
+        f"{x}act AS (SELECT CASE WHEN count(*) = {CAPACITY} THEN max(first) END AS done FROM (SELECT first FROM {x}first ORDER BY first LIMIT {CAPACITY}))",
         f"{x}s2 AS (SELECT key FROM {x}first WHERE first <= (SELECT done FROM {x}act))",
         f"{x}m2 AS (SELECT greatest(64, 6 * count(*)) AS m FROM {x}s2)",
         f"{x}b2 AS (SELECT DISTINCT p FROM ({S.positions_sql(x + 's2', 2, 4, x + 'm2')}))",
@@ -152,7 +152,7 @@ def _learn(prefix: str, log: str, p: str = "P", since: int = -1) -> list[str]:
         f"{x}b3 AS (SELECT DISTINCT p FROM ({S.positions_sql(x + 's3', 3, 4, x + 'm3')}))",
         f"{x}q2 AS ({S.through_sql(x + 'q1', 2, 2, 4, x)})",
         f"{x}q3 AS ({S.through_sql(x + 'q2', 3, 3, 4, x)})",
-        f"{x}served AS (SELECT seq, key, CASE WHEN seq <= done THEN 'collect' ELSE 'serve' END AS phase, key IN (SELECT key FROM {x}q1) AND (seq <= done OR key NOT IN (SELECT key FROM {x}q2) OR key IN (SELECT key FROM {x}q3)) AS is_fp FROM {log}, {x}act)",
+        f"{x}served AS (SELECT seq, key, CASE WHEN done IS NULL OR seq <= done THEN 'collect' ELSE 'serve' END AS phase, key IN (SELECT key FROM {x}q1) AND (done IS NULL OR seq <= done OR key NOT IN (SELECT key FROM {x}q2) OR key IN (SELECT key FROM {x}q3)) AS is_fp FROM {log}, {x}act)",
     ]
 
 

@@ -80,7 +80,7 @@ def _sharded_sql() -> str:
         inside = lambda rel: f"(SELECT key FROM {rel} WHERE {S.digest_sql('key', 7919)} % {SHARDS} = {s})"
         ctes += [f"P{s} AS {inside('P')}", f"F{s} AS {inside('F')}", f"A{s} AS {inside('A')}"]
         ctes += S.stack_ctes(f"P{s}", f"F{s}", f"A{s}", (4, 6, 6), [4] * 3, prefix=f"z{s}")
-        a, n, d = S.verdict_sql(3, prefix=f"z{s}")
+        a, n, d = S.verdict_sql(3, prefix=f"z{s}", stops=False)
         parts.append(f"SELECT a.key, {a} AS accepted, {n} AS layers_probed, {d} AS decided_by FROM A{s} a")
     return S.with_sql(ctes, " UNION ALL ".join(parts))
 
@@ -195,7 +195,7 @@ _W_BAND = "CASE WHEN cnt >= 15 THEN 2 WHEN cnt >= 8 THEN 1 ELSE 0 END"
 ORACLE_SQL = {
     "quotient_build": S.with_sql(S.JOIN_CTES, f"SELECT fp >> {REMAINDER} AS quotient, fp & {(1 << REMAINDER) - 1} AS remainder, count(*) AS cnt FROM (SELECT {_fp(BITS, 1)} AS fp FROM P) GROUP BY ALL"),
     "quotient_probe": S.with_sql(S.JOIN_CTES, f"SELECT key, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P) AS accepted, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P WHERE key % 2 = 0) AS after_delete FROM A"),
-    "layered_quotient_probe": S.with_sql(_Q, "SELECT a.key, " + ", ".join(f"{x} AS {n}" for x, n in zip(S.verdict_sql(3)[::2], ("accepted", "decided_by"), strict=True)) + " FROM A a"),
+    "layered_quotient_probe": S.with_sql(_Q, "SELECT a.key, " + ", ".join(f"{x} AS {n}" for x, n in zip(S.verdict_sql(3, stops=False)[::2], ("accepted", "decided_by"), strict=True)) + " FROM A a"),
     "cuckoo_probe": S.with_sql([*S.JOIN_CTES, _MB, f"ps AS ({_pair('P', 1, 'mb')})", f"qs AS ({_pair('A', 1, 'mb')})"], "SELECT key, (fp, pair) IN (SELECT fp, pair FROM ps) AS accepted FROM qs"),
     "xor_probe": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n_members, 0::BIGINT AS n_false_neg, true AS rate_ok FROM A WHERE key IN (SELECT key FROM P)"),
     "layered_sharded_probe": _sharded_sql(),

@@ -62,8 +62,7 @@ def exp_fpr_sql(source: str) -> str:
     for bits, k in BUDGETS.items():
         x = f"z{bits}"
         ctes += S.stack_ctes("P", "F", "N", (bits, 9, 9), [k, 6, 6], prefix=x)
-        # Without surviving negatives a stack ends after its first layer.
-        ctes.append(f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + CASE WHEN (SELECT count(*) FROM {x}s2) = 0 THEN 0 ELSE (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) END AS m)")
+        ctes.append(f"{x}fm AS (SELECT {S.size_sql(x)} AS m)")
         ctes.append(f"{x}k AS (SELECT greatest(1, CAST(round(m / greatest(1, (SELECT count(*) FROM P)) * 0.6931471805599453) AS BIGINT)) AS k, m FROM {x}fm)")
         at = lambda rel: f"SELECT key, ((d & 1073741823) + i * ((d >> 30) | 1)) % m AS p, k FROM (SELECT key, {S.digest_sql('key', 1)} AS d FROM {rel}), range(64) t(i), {x}k WHERE i < k"
         ctes.append(f"{x}fb AS (SELECT DISTINCT p FROM ({at('P')}))")
@@ -150,7 +149,7 @@ def exp_int_fpr(spark, sf_dir):
 
 
 def _int_ctes(x: str, frequent: str) -> list[str]:
-    return [f"{x}F AS ({frequent})", *S.stack_ctes("P", f"{x}F", "N", STACK, STACK_HASHES, prefix=x), f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
+    return [f"{x}F AS ({frequent})", *S.stack_ctes("P", f"{x}F", "N", STACK, STACK_HASHES, prefix=x), f"{x}fm AS (SELECT {S.size_sql(x)} AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
             f"{x}fq AS (SELECT key FROM ({S.positions_sql('N', 1, FLAT_HASHES, x + 'fm')}) WHERE p IN (SELECT p FROM {x}fb) GROUP BY key HAVING count(*) = {FLAT_HASHES})",
             f"{x}rows AS (SELECT rank, key, {S.verdict_sql(3, prefix=x, key='ranked.key')[0]} AS layered, key IN (SELECT key FROM {x}fq) AS flat FROM ranked)"]
 
@@ -234,7 +233,7 @@ def _uniform_sql() -> str:
         x = f"u{ratio}"
         ctes += [f"{x}N AS (SELECT range AS key FROM range({UNIFORM_N}, {UNIFORM_N * (ratio + 1)}))", f"{x}F AS (SELECT key FROM {x}N WHERE {'true' if ratio <= 10 else f'key < {11 * UNIFORM_N}'})"]
         ctes += S.stack_ctes("P", f"{x}F", f"{x}N", STACK, STACK_HASHES, prefix=x)
-        ctes += [f"{x}fm AS (SELECT (SELECT m FROM {x}m1) + (SELECT m FROM {x}m2) + (SELECT m FROM {x}m3) AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
+        ctes += [f"{x}fm AS (SELECT {S.size_sql(x)} AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
                  f"{x}fq AS (SELECT key FROM ({S.positions_sql(x + 'N', 1, FLAT_HASHES, x + 'fm')}) WHERE p IN (SELECT p FROM {x}fb) GROUP BY key HAVING count(*) = {FLAT_HASHES})"]
         a = S.verdict_sql(3, prefix=x, key=f"{x}N.key")[0]
         parts.append(f"SELECT {ratio} AS ratio, round(avg(CASE WHEN {a} THEN 1.0::DOUBLE ELSE 0.0 END), 9) AS fpr_layered, round(avg(CASE WHEN key IN (SELECT key FROM {x}fq) THEN 1.0::DOUBLE ELSE 0.0 END), 9) AS fpr_flat FROM {x}N")
@@ -253,7 +252,7 @@ def exp_build_cost(spark, sf_dir):
         lf = build_layered(w.positives, w.frequent(m), _stack(), "key", "portable")
         items = [f.n_items for f in lf.layers]
         # Layer 1 is asked for the frequent set, layer 2 for the positives, and so on.
-        out.append((share, items[0] + items[1] + items[2], m + n))
+        out.append((share, sum(items), m + n))
     return spark.createDataFrame(out, "share int, n_inserts long, n_probes long")
 
 

@@ -86,10 +86,10 @@ FLAGSHIP_SQL = stack_sql(
     FROM (SELECT lg.key IN (SELECT key FROM fitq1) AS acc, lg.key IN (SELECT key FROM P) AS mem FROM lg)""",
     extra=(
         "G AS (SELECT key FROM hist ORDER BY cnt DESC, key LIMIT (SELECT 4 * count(*) FROM P))", *S.stack_ctes("P", "G", "A", (8, 9, 9), (6, 6, 6), prefix="t"),
-        "fitm1 AS (SELECT (SELECT m FROM tm1) + (SELECT m FROM tm2) + (SELECT m FROM tm3) AS m)",
+        f"fitm1 AS (SELECT {S.size_sql('t')} AS m)",
         f"fitb1 AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, 6, 'fitm1')}))",
         f"fitq1 AS ({S.through_sql('A', 1, 1, 6, 'fit')})",
-        "allbits AS (SELECT (SELECT m FROM m1) + (SELECT m FROM m2) + (SELECT m FROM m3) AS m, (SELECT count(*) FROM P) AS n)",
+        f"allbits AS (SELECT {S.size_sql()} AS m, (SELECT count(*) FROM P) AS n)",
         "flatm1 AS (SELECT greatest(64, CAST(ceil(m / n) AS BIGINT) * n) AS m FROM allbits)",
         f"flatb1 AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, HASHES, 'flatm1')}))",
         f"flatq1 AS ({S.through_sql('A', 1, 1, HASHES, 'flat')})",
@@ -222,7 +222,7 @@ def layered_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _insert_ctes() -> list[str]:
     ctes = [*S.JOIN_CTES, "E AS (SELECT key FROM P WHERE key % 2 = 0)", "O AS (SELECT key FROM P WHERE key % 2 = 1)", *S.stack_ctes("E", "F", "E", THREE, [HASHES] * 3, prefix="e")]
     ctes.append(f"o2 AS ({S.through_sql('O', 2, 2, HASHES, 'e')})")
-    ctes += ["m1 AS (SELECT * FROM em1)", "m2 AS (SELECT * FROM em2)", "m3 AS (SELECT * FROM em3)", "b2 AS (SELECT p FROM eb2)"]
+    ctes += ["m1 AS (SELECT * FROM em1)", "m2 AS (SELECT * FROM em2)", "m3 AS (SELECT * FROM em3)", "b2 AS (SELECT p FROM eb2)", "s2 AS (SELECT key FROM es2)"]
     ctes.append(f"b1 AS (SELECT p FROM eb1 UNION SELECT p FROM ({S.positions_sql('O', 1, HASHES, 'em1')}))")
     ctes.append(f"b3 AS (SELECT p FROM eb3 UNION SELECT p FROM ({S.positions_sql('o2', 3, HASHES, 'em3')}))")
     for i, q in ((1, "A"), (2, "q1"), (3, "q2")):
@@ -240,7 +240,7 @@ def layered_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _delete_ctes() -> list[str]:
     ctes = [*S.JOIN_CTES, *S.stack_ctes("P", "F", "P", THREE, [HASHES] * 3, prefix="e"), "kept AS (SELECT key FROM P WHERE key % 2 = 0)"]
     ctes.append(f"kept2 AS ({S.through_sql('kept', 2, 2, HASHES, 'e')})")
-    ctes += ["m1 AS (SELECT * FROM em1)", "m2 AS (SELECT * FROM em2)", "m3 AS (SELECT * FROM em3)", "b2 AS (SELECT p FROM eb2)"]
+    ctes += ["m1 AS (SELECT * FROM em1)", "m2 AS (SELECT * FROM em2)", "m3 AS (SELECT * FROM em3)", "b2 AS (SELECT p FROM eb2)", "s2 AS (SELECT key FROM es2)"]
     ctes.append(f"b1 AS (SELECT DISTINCT p FROM ({S.positions_sql('kept', 1, HASHES, 'm1')}))")
     ctes.append(f"b3 AS (SELECT DISTINCT p FROM ({S.positions_sql('kept2', 3, HASHES, 'm3')}))")
     for i, q in ((1, "A"), (2, "q1"), (3, "q2")):
@@ -353,7 +353,7 @@ ORACLE_SQL = {
     "measure_false_negatives": measured_sql("SELECT count(*) AS n_positive, sum(CASE WHEN accepted THEN 0 ELSE 1 END)::BIGINT AS n_false_neg FROM measured WHERE class = 'positive'"),
     "measure_probe_work": measured_sql("SELECT class, count(*) AS n, round(avg(layers_probed), 9) AS avg_layers FROM measured GROUP BY class"),
     "measure_hash_work": measured_sql(f"SELECT class, sum(layers_probed * {HASHES})::BIGINT AS n_hashes FROM measured GROUP BY class"),
-    "measure_bits": stack_sql("join", THREE, "SELECT n_bits, n_pos, round(n_bits / n_pos, 9) AS bits_per_key FROM (SELECT (SELECT m FROM m1) + (SELECT m FROM m2) + (SELECT m FROM m3) AS n_bits, (SELECT count(*) FROM P) AS n_pos)"),
+    "measure_bits": stack_sql("join", THREE, "SELECT n_bits, n_pos, round(n_bits / n_pos, 9) AS bits_per_key FROM (SELECT " + S.size_sql() + " AS n_bits, (SELECT count(*) FROM P) AS n_pos)"),
     "measure_layer_profile": stack_sql("join", THREE, "SELECT 1 AS layer, (SELECT count(*) FROM s1) AS n_items, NULL::DOUBLE AS share UNION ALL SELECT 2, (SELECT count(*) FROM s2), NULL UNION ALL SELECT 3, (SELECT count(*) FROM s3), round((SELECT count(*) FROM s3) / (SELECT count(*) FROM s1), 9)"),
     "dedup_seen_before": probed_sql("digest"),
     "vector_membership": probed_sql("vector"),

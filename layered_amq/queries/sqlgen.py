@@ -40,12 +40,28 @@ def stack_ctes(positives: str, frequent: str, asked: str, bits: Sequence[int], h
     return out
 
 
-def verdict_sql(layers: int, prefix: str = "", key: str = "a.key") -> tuple[str, str, str]:
-    """accepted, layers_probed and decided_by of an asked key, from which q<l> have it."""
-    conditions = [f"{key} NOT IN (SELECT key FROM {prefix}q{i})" for i in range(1, layers + 1)]
-    accepted = " ".join(f"WHEN {c} THEN {'true' if i % 2 == 0 else 'false'}" for i, c in enumerate(conditions, 1))
-    probed = " ".join(f"WHEN {c} THEN {i}" for i, c in enumerate(conditions, 1))
-    return f"CASE {accepted} ELSE true END", f"CASE {probed} ELSE {layers} END", f"CASE {probed} ELSE 0 END"
+def verdict_sql(layers: int, prefix: str = "", key: str = "a.key", stops: bool = True) -> tuple[str, str, str]:
+    """accepted, layers_probed and decided_by of an asked key, from which q<l> have it.
+
+    A stack ends before the first negative layer that would be empty, unless it is of fixed length.
+    """
+
+    def whole(n: int) -> tuple[str, str, str]:
+        conditions = [f"{key} NOT IN (SELECT key FROM {prefix}q{i})" for i in range(1, n + 1)]
+        accepted = " ".join(f"WHEN {c} THEN {'true' if i % 2 == 0 else 'false'}" for i, c in enumerate(conditions, 1))
+        probed = " ".join(f"WHEN {c} THEN {i}" for i, c in enumerate(conditions, 1))
+        return f"CASE {accepted} ELSE true END", f"CASE {probed} ELSE {n} END", f"CASE {probed} ELSE 0 END"
+
+    cut = [(f"NOT EXISTS (SELECT 1 FROM {prefix}s{even})", whole(even - 1)) for even in range(2, layers, 2) if stops]
+    full = whole(layers)
+    if not cut:
+        return full
+    return tuple("CASE " + " ".join(f"WHEN {c} THEN {w[i]}" for c, w in cut) + f" ELSE {full[i]} END" for i in range(3))
+
+
+def size_sql(prefix: str = "") -> str:
+    """Bits of a stack of three layers; without surviving negatives it has only the first."""
+    return f"(SELECT m FROM {prefix}m1) + CASE WHEN NOT EXISTS (SELECT 1 FROM {prefix}s2) THEN 0 ELSE (SELECT m FROM {prefix}m2) + (SELECT m FROM {prefix}m3) END"
 
 
 JOIN_CTES = [
