@@ -35,7 +35,12 @@ def halves(d: Column) -> tuple[Column, Column]:
 
 def positions(key: Column, n_bits: int | Column, n_hashes: int, seed: int, family: str = "fast") -> list[Column]:
     """The bit positions of a key, from 0 below n_bits."""
-    h1, h2 = halves(digest(key, seed, family))
+    return positions_of(digest(key, seed, family), n_bits, n_hashes)
+
+
+def positions_of(d: Column, n_bits: int | Column, n_hashes: int) -> list[Column]:
+    """The bit positions of a digest."""
+    h1, h2 = halves(d)
     m = F.lit(n_bits).cast("long") if isinstance(n_bits, int) else n_bits
     return [F.pmod(h1 + F.lit(i).cast("long") * h2, m) for i in range(n_hashes)]
 

@@ -13,7 +13,7 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import positions
+from ..functions.hashing import digest, positions, positions_of
 
 MAX_BYTES = 64 << 20
 LITERAL_BYTES = 64 << 10
@@ -90,11 +90,16 @@ def words_literal(f: Bloom) -> Column:
 
 def contains(key: Column, f: Bloom, words: Column) -> Column:
     """Whether a filter may hold a key; false for null. Bits are tested in turn, the first unset one decides."""
+    return contains_digest(digest(key, f.seed, f.family), f, words)
+
+
+def contains_digest(d: Column, f: Bloom, words: Column) -> Column:
+    """As contains, for a column that already has the key's digest: it is then computed once and not for each bit."""
     test = F.lit(True)
-    for p in reversed(positions(key, f.n_bits, f.n_hashes, f.seed, f.family)):
+    for p in reversed(positions_of(d, f.n_bits, f.n_hashes)):
         bit = F.getbit(F.element_at(words, F.expr("1") + (p / 64).cast("int")), (p % 64).cast("int")) == 1
         test = F.when(bit, test).otherwise(F.lit(False))
-    return F.when(key.isNull(), F.lit(False)).otherwise(test)
+    return F.when(d.isNull(), F.lit(False)).otherwise(test)
 
 
 def probe_bloom(df: DataFrame, key: str, f: Bloom, out: str = "accepted") -> DataFrame:
@@ -102,7 +107,8 @@ def probe_bloom(df: DataFrame, key: str, f: Bloom, out: str = "accepted") -> Dat
     if f.n_words * 8 <= LITERAL_BYTES:
         return df.withColumn(out, contains(F.col(key), f, words_literal(f)))
     row = df.sparkSession.createDataFrame([(list(f.words),)], "_words array<bigint>")
-    return df.crossJoin(F.broadcast(row)).withColumn(out, contains(F.col(key), f, F.col("_words"))).drop("_words")
+    rows = df.withColumn("_g", digest(F.col(key), f.seed, f.family)).crossJoin(F.broadcast(row))
+    return rows.withColumn(out, contains_digest(F.col("_g"), f, F.col("_words"))).drop("_words", "_g")
 
 
 def counting_rows(keys: DataFrame, key: str, shape: Bloom, sign: int = 1) -> DataFrame:

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import digest
 from ..functions.metrics import check_layers
-from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, build_bloom, contains, counting_rows, counting_update, merge, plan_bloom, words_literal
+from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, build_bloom, contains, contains_digest, counting_rows, counting_update, merge, plan_bloom, words_literal
 
 
 @dataclass(frozen=True)
@@ -99,13 +99,15 @@ def surviving(df: DataFrame, key: str, layer: Bloom) -> DataFrame:
     if layer.n_words * 8 <= LITERAL_BYTES:
         return df.where(contains(F.col(key), layer, words_literal(layer)))
     row = df.sparkSession.createDataFrame([(list(layer.words),)], "_words array<bigint>")
-    return df.crossJoin(F.broadcast(row)).where(contains(F.col(key), layer, F.col("_words"))).drop("_words")
+    hashed = df.withColumn("_g", digest(F.col(key), layer.seed, layer.family)).crossJoin(F.broadcast(row))
+    return hashed.where(contains_digest(F.col("_g"), layer, F.col("_words"))).drop("_words", "_g")
 
 
-def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column]) -> Column:
+def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column], digests: Sequence[Column] | None = None) -> Column:
     """struct(accepted, layers_probed, decided_by) of a key; decided_by is 0 if no layer rejects it.
 
-    Each layer's hashes stand inside its own branch, so a key pays for the layers that it reaches.
+    Each layer's hashes stand inside its own branch, so a key pays for the layers that it
+    reaches; or digests holds them as columns, computed once for each key and layer.
     """
 
     def verdict(accepted: bool, probed: int, by: int) -> Column:
@@ -113,7 +115,8 @@ def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column]) -> C
 
     out = verdict(True, len(layers), 0)
     for i in range(len(layers), 0, -1):
-        out = F.when(contains(key, layers[i - 1], words[i - 1]), out).otherwise(verdict(i % 2 == 0, i, i))
+        hit = contains(key, layers[i - 1], words[i - 1]) if digests is None else contains_digest(digests[i - 1], layers[i - 1], words[i - 1])
+        out = F.when(hit, out).otherwise(verdict(i % 2 == 0, i, i))
     return F.when(key.isNull(), verdict(False, 0, 0)).otherwise(out)
 
 
@@ -121,16 +124,20 @@ def probe(df: DataFrame, key: str, lf: LayeredFilter, strategy: str = "auto") ->
     """Adds accepted, layers_probed and decided_by. A null key is never accepted.
 
     strategy: `literal` puts the words in the plan, where the predicate can be pushed down;
-    `broadcast` joins one row of words; `arrow` tests bits with numpy over a broadcast.
+    `broadcast` joins one row of words; `arrow` tests bits with numpy over a broadcast, with
+    digests computed in the engine, and is the fastest for filters too large for a literal.
     """
     if strategy == "auto":
-        strategy = "literal" if lf.n_bits // 8 <= LITERAL_BYTES else "broadcast"
+        # A nested test of many bits outgrows one generated method, and is then interpreted.
+        strategy = "literal" if lf.n_bits // 8 <= LITERAL_BYTES else "arrow"
     if strategy == "literal":
         out = df.withColumn("_d", decision(F.col(key), lf.layers, [words_literal(f) for f in lf.layers]))
     elif strategy == "broadcast":
         names = [f"_w{i}" for i in range(len(lf.layers))]
         row = df.sparkSession.createDataFrame([tuple(list(f.words) for f in lf.layers)], ", ".join(f"{n} array<bigint>" for n in names))
-        out = df.crossJoin(F.broadcast(row)).withColumn("_d", decision(F.col(key), lf.layers, [F.col(n) for n in names])).drop(*names)
+        hashed = df.withColumns({f"_g{i}": digest(F.col(key), f.seed, f.family) for i, f in enumerate(lf.layers)})
+        verdict = decision(F.col(key), lf.layers, [F.col(n) for n in names], [F.col(f"_g{i}") for i in range(len(names))])
+        out = hashed.crossJoin(F.broadcast(row)).withColumn("_d", verdict)
     elif strategy == "arrow":
         return _probe_arrow(df, key, lf)
     else:
