@@ -348,13 +348,14 @@ def prefix_membership(spark, sf_dir):
 
 
 def kmer_language_score(spark, sf_dir):
-    """Character 5-grams of French texts in a filter; the share that other texts have of them, by language."""
-    docs = W.table(spark, sf_dir, "documents").where("text is not null").select("doc_id", "lang", F.lower(F.substring("text", 1, 200)).alias("t"))
-    grams = docs.where("length(t) >= 5").select("doc_id", "lang", F.explode(F.transform(F.sequence(F.lit(1), F.length("t") - 4), lambda i: F.substring(F.col("t"), i, F.lit(5)))).alias("key"))
-    p = grams.where("lang = 'fr' and doc_id % 2 = 0").select("key").distinct()
+    """Character 5-grams of all French texts in a filter; the share that the texts of each language have of them."""
+    docs = W.table(spark, sf_dir, "documents").where("text is not null").select("lang", F.lower("text").alias("t"))
+    # Neighbours that don't overlap, from each of five starts: every place once, in time linear in the text.
+    cut = F.concat(*[F.regexp_extract_all(F.substring("t", k, 2**31 - 1), F.lit("(?s).{5}"), F.lit(0)) for k in range(1, 6)])
+    grams = docs.select("lang", F.explode(cut).alias("key")).groupBy("lang", "key").agg(F.count("*").alias("c")).persist()
+    p = grams.where("lang = 'fr'").select("key")
     f = B.build_bloom(p, "key", B.Bloom(max(64, 10 * p.count()), 7, 1, "portable"))
-    rows = B.probe_bloom(grams.where("doc_id % 2 = 1"), "key", f)
-    return rows.groupBy("lang").agg(F.count("*").alias("n"), F.sum(F.col("accepted").cast("long")).alias("n_accepted"))
+    return B.probe_bloom(grams, "key", f).groupBy("lang").agg(F.sum("c").alias("n"), F.sum(F.when(F.col("accepted"), F.col("c")).otherwise(0)).alias("n_accepted"))
 
 
 def verify_orders(spark, sf_dir):
