@@ -103,7 +103,7 @@ def _screen(buckets: int, words: int, percent: int):
                 s = s[: n - _ceil(n, percent) + _ceil(n, 5)]
                 token.append(s)
                 doc.append(np.full(len(s), i, np.int64))
-                size.append(np.full(len(s), int(np.log(max(1, n)) / _CLASS), np.uint8))
+                size.append(np.full(len(s), int(np.log(max(1, n)) / _CLASS), np.uint16))
             # The least shingles are low hashes; mixed again, they spread over all buckets.
             token, doc, size = _mix(np.concatenate(token) + _U(1)), np.concatenate(doc), np.concatenate(size)
             if not len(token):
@@ -122,11 +122,14 @@ def _screen(buckets: int, words: int, percent: int):
 
 
 def _deal_planes(token, doc, size, several, buckets: int) -> Iterator[pa.RecordBatch]:
-    """Payloads of one plane for each field, so that equal high bytes lie together and shrink."""
+    """Payloads of one plane for each field, so that equal high bytes lie together and shrink.
+
+    The last plane has `several` in its lowest bit, and above it what of the size class goes beyond a byte.
+    """
     to = (token >> _U(40)) * _U(buckets) >> _U(24)
     cuts = np.append(np.flatnonzero(np.append(True, to[1:] != to[:-1])), len(to))
     short = token << _U(8) >> _U(16)
-    planes = ((short >> _U(32)).astype("<u2"), short.astype("<u4"), doc.view(np.uint64).astype("<u4"), (doc.view(np.uint64) >> _U(32)).astype("<u4"), size, several.astype(np.uint8))
+    planes = ((short >> _U(32)).astype("<u2"), short.astype("<u4"), doc.view(np.uint64).astype("<u4"), (doc.view(np.uint64) >> _U(32)).astype("<u4"), size.astype(np.uint8), (size >> 8 << 1 | several).astype(np.uint8))
     payload = [b"".join(p[a:b].tobytes() for p in planes) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
     yield _rows(to[cuts[:-1]].astype(np.int32), payload)
 
@@ -158,8 +161,8 @@ def _planes(payloads: list[bytes]) -> tuple[np.ndarray, ...]:
             got.append(np.frombuffer(p, kind, n, at))
             at += n * np.dtype(kind).itemsize
         parts.append(got)
-    a, b, c, d, size, several = (np.concatenate(x) for x in zip(*parts, strict=True))
-    return a.astype(np.uint64) << _U(32) | b, (c.astype(np.uint64) | d.astype(np.uint64) << _U(32)).view(np.int64), size, several
+    a, b, c, d, size, rest = (np.concatenate(x) for x in zip(*parts, strict=True))
+    return a.astype(np.uint64) << _U(32) | b, (c.astype(np.uint64) | d.astype(np.uint64) << _U(32)).view(np.int64), size.astype(np.uint16) | rest.astype(np.uint16) >> 1 << 8, rest & 1
 
 
 def _judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
