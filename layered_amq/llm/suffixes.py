@@ -53,6 +53,8 @@ _BYTES = np.random.Generator(np.random.PCG64(20240229)).integers(1, 1 << 63, 256
 RUN = np.dtype([("to", "<u8"), ("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("seen", "u1")])
 START = np.dtype([("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("seen", "u1")])
 PIECE = 512 << 10
+#: Bits for a place beside a hash where least hashes are looked for; longer texts are looked through in parts.
+PLACE_BITS = 24
 WHOLE, SHARED = 1, 2
 
 
@@ -65,10 +67,31 @@ def _mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> _U(32))
 
 
+def _anchors(grams: np.ndarray, bits: int) -> np.ndarray:
+    """For each window of WINDOW hashes the place of the least, by all but the lowest `bits` bits; of equal ones the first.
+
+    Places are counted within parts of as many windows as the bits have room for; parts share WINDOW - 1 hashes.
+    """
+    count = len(grams) - WINDOW + 1
+    out = np.empty(count, np.int64)
+    step = (1 << bits) - WINDOW + 1
+    for begin in range(0, count, step):
+        part = grams[begin : begin + step + WINDOW - 1]
+        low = (part >> _U(bits) << _U(bits)) | np.arange(len(part), dtype=np.uint64)
+        w = 1
+        while 2 * w <= WINDOW:
+            low = np.minimum(low[:-w], low[w:])
+            w *= 2
+        n = len(part) - WINDOW + 1
+        low = np.minimum(low[:n], low[WINDOW - w : WINDOW - w + n])
+        out[begin : begin + n] = (low & _U((1 << bits) - 1)).astype(np.int64) + begin
+    return out
+
+
 class Text:
-    """Anchors and hashes of documents laid end to end (at most 16 MB of them)."""
+    """Anchors and hashes of documents laid end to end, of any length."""
 
-    def __init__(self, raws: list[bytes]):
+    def __init__(self, raws: list[bytes], bits: int = PLACE_BITS):
         self.sizes = np.array([len(r) for r in raws], dtype=np.int64)
         self.begins = np.cumsum(self.sizes) - self.sizes
         t = np.frombuffer(b"".join(raws), np.uint8)
@@ -83,15 +106,7 @@ class Text:
         self.h64, self.h4, self.h32 = h[64], h[4], h[32]
         grams = _mix(h[32][: n - ANCHOR + 1] * _power(8) + h[8][32 : 32 + n - ANCHOR + 1])
         self.grams = grams
-        at = np.arange(len(grams), dtype=np.uint64)
-        low = (grams >> _U(24) << _U(24)) | at
-        w = 1
-        while 2 * w <= WINDOW:
-            low = np.minimum(low[:-w], low[w:])
-            w *= 2
-        rest = WINDOW - w
-        low = np.minimum(low[: n - LENGTH + 1], low[rest : rest + n - LENGTH + 1])
-        anchor = (low & _U((1 << 24) - 1)).astype(np.int64)
+        anchor = _anchors(grams, bits)
         doc = np.repeat(np.arange(len(raws)), self.sizes)[: n - LENGTH + 1]
         ok = np.arange(n - LENGTH + 1) + LENGTH <= (self.begins + self.sizes)[doc]
         new = np.empty(len(anchor), bool)

@@ -1,6 +1,10 @@
 """Documents and lines of any size take part in the corpus operators."""
 
-from layered_amq.llm import jaccard
+import random
+
+import numpy as np
+
+from layered_amq.llm import jaccard, suffixes
 
 
 def test_jaccard_of_documents_with_very_many_shingles(spark):
@@ -10,3 +14,24 @@ def test_jaccard_of_documents_with_very_many_shingles(spark):
     rows = [(1, "a few words that nobody else has"), (2, " ".join(words)), (3, " ".join(near)), (4, " ".join(other)), (5, "a few words that nobody else has")]
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()}
     assert got == {1: (3, 1), 2: (319_996, 2), 3: (319_996, 2), 4: (300_496, 4), 5: (3, 1)}
+
+
+def random_text(seed, n_bytes):
+    return random.Random(seed).randbytes(n_bytes // 2).hex()
+
+
+def test_anchors_of_long_texts_are_within_their_strings():
+    raw = random_text(1, 40_000).encode()
+    whole, parts = suffixes.Text([raw]), suffixes.Text([raw], bits=8)
+    for name in ("first", "last", "place"):
+        assert np.array_equal(getattr(whole, name), getattr(parts, name))
+    low = np.array([whole.grams[i : i + suffixes.WINDOW].argmin() + i for i in range(len(raw) - suffixes.LENGTH + 1)])
+    assert np.array_equal(np.repeat(whole.place, whole.last - whole.first + 1), low)
+
+
+def test_passages_beyond_16_mb_of_a_document(spark):
+    passage = random_text(2, 3_000)
+    long = random_text(3, 17 << 20) + "|"
+    rows = [(1, passage), (2, long + passage), (3, "~" + passage[50:1_000])]
+    got = {r.doc_id: list(r.spans) for r in suffixes.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", "spans").collect()}
+    assert got == {1: [], 2: [len(long), len(long) + 3_000], 3: [1, 951]}
