@@ -1,8 +1,9 @@
 """Line dedup: exact repeats, and near repeats by a segment-partition edit join.
 
 A line goes if an equal line comes earlier (in a document of smaller id, or above it in the
-same one), or if a line within `EDITS` edits of it does, judged on the input. Lines of fewer
-than `LEAST` characters always stay; those of fewer than `LEAST_NEAR` only exact repeats remove.
+same one), or if a line within `EDITS` edits of it does, judged on the input. Empty lines always
+stay; lines of no more than `EDITS` characters, which any others as short are within reach of,
+only exact repeats remove.
 
 The join of distinct lines: each is split into EDITS + 1 segments of even length. Two lines
 within EDITS edits share a segment of the shorter at a place in the longer that lengths and
@@ -33,8 +34,8 @@ from .common import keyed_text, materialise, parts
 from .packed import SCHEMA, bucket_count, deal, gather
 
 EDITS = 2
-LEAST = 12
-LEAST_NEAR = 24
+LEAST = 1
+LEAST_NEAR = EDITS + 1
 LINES = 500
 NULL_ID = -(1 << 63)
 
@@ -55,7 +56,7 @@ def digest(line: str) -> bytes:
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple[int, int, str, bytes]]]:
-    """(doc, number, line, digest) of the lines long enough, from about 2 MB of text at a time."""
+    """(doc, number, line, digest) of the lines that aren't empty, from about 2 MB of text at a time."""
     for part in parts(batches, limit=2 << 20):
         yield [
             (NULL_ID if doc is None else doc, no, line, digest(line))
@@ -162,7 +163,7 @@ def segment_entries(lines: list[str], names: np.ndarray, edits: int = EDITS) ->
             # Shifts that a match with i edits before it, or edits - i after it, can have.
             for shift in range(max(-i, less - (edits - i)), min(i, less + edits - i) + 1):
                 at = begin + shift
-                ok = (at >= 0) & (at + length <= seg.size)
+                ok = (at >= 0) & (at + length <= seg.size) & (size > edits)
                 add(every[ok], at[ok], length[ok], size[ok], i, 1)
     return np.concatenate(parts)
 
@@ -170,7 +171,7 @@ def segment_entries(lines: list[str], names: np.ndarray, edits: int = EDITS) ->
 def _deal_entries(buckets: int, edits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lines in _chunks(batches):
-            first = {d: line for *_, line, d in lines if len(line) >= LEAST_NEAR}
+            first = {d: line for *_, line, d in lines if len(line) > edits}
             if not first:
                 continue
             both = np.frombuffer(b"".join(first), "<u8").reshape(-1, 2)
@@ -263,7 +264,7 @@ def _wanted_lines(bits, size: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lines in _chunks(batches):
-            first = {d: line for *_, line, d in lines if len(line) >= LEAST_NEAR}
+            first = {d: line for *_, line, d in lines}
             if not first:
                 continue
             both = np.frombuffer(b"".join(first), "<u8").reshape(-1, 2)

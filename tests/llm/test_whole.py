@@ -4,7 +4,7 @@ import random
 
 import numpy as np
 
-from layered_amq.llm import jaccard, suffixes
+from layered_amq.llm import jaccard, lines, suffixes
 
 
 def test_jaccard_of_documents_with_very_many_shingles(spark):
@@ -35,3 +35,9 @@ def test_passages_beyond_16_mb_of_a_document(spark):
     rows = [(1, passage), (2, long + passage), (3, "~" + passage[50:1_000])]
     got = {r.doc_id: list(r.spans) for r in suffixes.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", "spans").collect()}
     assert got == {1: [], 2: [len(long), len(long) + 3_000], 3: [1, 951]}
+
+
+def test_short_lines_are_judged(spark):
+    rows = [(1, "Les.\nA.\n\nZ"), (2, "Les.\nA.\n\nquite different"), (3, "Lex!\nsome other line 1"), (4, "some other lime 2"), (5, "Z\nY")]
+    got = {r.doc_id: (r.text, r.n_exact, r.n_near) for r in lines.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()}
+    assert got == {1: ("Les.\nA.\n\nZ", 0, 0), 2: ("\nquite different", 2, 0), 3: ("some other line 1", 0, 1), 4: ("", 0, 1), 5: ("Y", 1, 0)}
