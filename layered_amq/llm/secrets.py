@@ -6,7 +6,7 @@ identifiers: a run whose mean log-likelihood ratio per step is at least `thresho
 of kind `random`, unless it overlaps a base span.
 
 Both models are trained from labelled samples (sample string, label int: 1 random, 0 ordinary).
-The default sample is digests in several alphabets for 1, and for 0 the words, and pairs of
+The default sample is digests in several alphabets, and in the form of UUIDs, for 1, and for 0 the words, and pairs of
 words joined as identifiers, of about `SAMPLE_DOCS` documents (a fixed share by a hash of the
 id) that no base pattern hits.
 
@@ -32,7 +32,8 @@ ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST = 8, 16, 32
 #: Runs judged by the models.
 RUN_LEAST = 20
 RUN = rf"[A-Za-z0-9+/_-]{{{RUN_LEAST},}}"
-THRESHOLD = 2.75
+#: By recall for each alphabet: see README.
+THRESHOLD = 1.0
 SAMPLE_DOCS = 2_000
 SAMPLE_RANDOM = 4_000
 #: Characters beyond these share one class, number 0.
@@ -90,12 +91,16 @@ def default_sample(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_rando
     """(sample, label): random strings from digests, and words of a bounded number of documents."""
     spark = docs.sparkSession
     digest = F.sha2(F.concat(F.lit("sample-"), F.col("id").cast("string")), 256)
+    parted = F.concat_ws("-", *[F.substring(digest, at, n) for at, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))])
     random = spark.range(sample_random).select(
         F.explode(F.array(
             F.substring(digest, 1, 40),
             F.upper(F.conv(F.substring(digest, 1, 15), 16, 36)),
             F.conv(F.substring(digest, 16, 15), 16, 36),
             F.translate(F.base64(F.unhex(digest)), "=\r\n", ""),
+            F.upper(F.substring(digest, 1, 40)),
+            parted,
+            F.upper(parted),
         )).alias("sample"), F.lit(1).alias("label"),
     )
     share = 1_000_000 * sample_docs // max(1, docs.count())

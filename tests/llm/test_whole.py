@@ -1,10 +1,11 @@
 """Documents and lines of any size take part in the corpus operators."""
 
 import random
+import uuid
 
 import numpy as np
 
-from layered_amq.llm import jaccard, lines, suffixes
+from layered_amq.llm import jaccard, lines, secrets, suffixes
 
 
 def test_jaccard_of_documents_with_very_many_shingles(spark):
@@ -41,3 +42,20 @@ def test_short_lines_are_judged(spark):
     rows = [(1, "Les.\nA.\n\nZ"), (2, "Les.\nA.\n\nquite different"), (3, "Lex!\nsome other line 1"), (4, "some other lime 2"), (5, "Z\nY")]
     got = {r.doc_id: (r.text, r.n_exact, r.n_near) for r in lines.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()}
     assert got == {1: ("Les.\nA.\n\nZ", 0, 0), 2: ("\nquite different", 2, 0), 3: ("some other line 1", 0, 1), 4: ("", 0, 1), 5: ("Y", 1, 0)}
+
+
+def test_secrets_of_each_alphabet_are_found(spark):
+    rng = random.Random(11)
+    some = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))
+    kinds = {
+        "upper hex": lambda: some("0123456789ABCDEF", 40), "long upper hex": lambda: some("0123456789ABCDEF", 64), "uuid": lambda: str(uuid.UUID(int=rng.getrandbits(128), version=4)),
+        "upper uuid": lambda: str(uuid.UUID(int=rng.getrandbits(128), version=4)).upper(), "hex": lambda: some("0123456789abcdef", 28), "letters": lambda: some("abcdefghijklmnopqrstuvwxyz", 24),
+    }
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").where("text is not null")
+    table = secrets.train(secrets.default_sample(docs, sample_random=1_000))
+    rows = [(i, f"see {make()} now") for i, make in enumerate(make for make in kinds.values() for _ in range(100))]
+    found = secrets.secret_spans(spark.createDataFrame(rows, "doc_id long, text string"), table).where("size(random) > 0").select("doc_id").collect()
+    recall = {kind: sum(r.doc_id // 100 == i for r in found) / 100 for i, kind in enumerate(kinds)}
+    assert min(recall.values()) >= 0.95, recall
+    plain = spark.createDataFrame([(1, "read_documents_from_the_store internationalisation/of/identifiers countDistinctKeysByLanguage")], "doc_id long, text string")
+    assert secrets.secret_spans(plain, table).first().random == []
