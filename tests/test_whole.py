@@ -32,3 +32,11 @@ def test_kmer_score_reads_whole_texts_of_all_documents(spark, tmp_path):
     accepted = accepts(set(grams["fr"]))
     want = {lang: (sum(c.values()), sum(n for g, n in c.items() if accepted(g))) for lang, c in grams.items() if c}
     assert {r.lang: (r.n, r.n_accepted) for r in relational.kmer_language_score(spark, str(tmp_path)).collect()} == want
+
+
+def test_udtf_traces_every_key(spark):
+    sf = "/root/testdata/sf0.01"
+    keys = {r.o_custkey for r in spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey").distinct().collect()}
+    got = {tuple(r) for r in relational.udtf_layer_trace(spark, sf).collect()}
+    assert {k for k, _, _ in got} == keys and max(keys) > 200
+    assert got == {tuple(r) for r in relational.layer_trace(spark, sf).collect()}
