@@ -305,7 +305,7 @@ def _allowed(percent: int):
 def candidate_links(docs: DataFrame, prints: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """(a, b): links that connect what is linked; prints is _digests' table with `rep`, the least id of equal sets."""
     spark = docs.sparkSession
-    screened = docs.mapInArrow(_screen(bucket_count(spark), words, percent), "bucket int, payload binary, doc long, size int, count long")
+    screened = docs.mapInArrow(_screen(bucket_count(docs), words, percent), "bucket int, payload binary, doc long, size int, count long")
     counts = screened.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_judge, "doc long, size int, count long")
     enough = F.greatest(F.lit(1.0), F.floor(F.lit(0.05 * percent / 100) * F.pow(F.lit(1.05), F.col("size")) - 1e-9))
     flagged = counts.groupBy("doc").agg(F.sum("count").alias("count"), F.max("size").alias("size")).where(F.col("count") >= enough).select("doc")

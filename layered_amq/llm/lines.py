@@ -7,14 +7,22 @@ only exact repeats remove.
 
 The join of distinct lines: each is split into EDITS + 1 segments of even length. Two lines
 within EDITS edits share a segment of the shorter at a place in the longer that lengths and
-segment number restrict to a few; index entries and probes meet by a hash of (length, segment
-number, content). A pair goes on if parity sketches of its letter pairs differ in at most
-4 * EDITS bits, as more edits differ by more; texts of what is left are compared by a banded
-bit-parallel edit distance.
+segment number restrict to a few; index entries and probes meet in lists by a hash of (length,
+segment number, content). A line is a member of a list if one of the list's other lines has a
+parity sketch of letter pairs that differs in at most 4 * EDITS bits, as more edits differ by
+more. A list's members, with their texts, are then read in order of place, and each looks for
+one earlier line by a banded bit-parallel edit distance: what comes out is at most one row for
+each line and list, however many of its lines are near to one another. Lists of over LIST
+entries skip the sketches: their members are split by segments of what is left of them, as
+lines that share a segment are near only if the rests are.
+
+Entries name a line by 64 bits, which only brings lines together; what decides is the text,
+and 128 bits for equal lines.
 
 Defined results: null or empty text is one empty line and stays; a null id sorts first; rows
-that repeat an id with the same text are one document, and each gets its result; an empty
-table gives an empty result; lines of any length take part whole.
+that repeat an id with the same text are one document, and each gets its result (with other
+texts, a line number that goes in one of them goes in all); an empty table gives an empty
+result; lines of any length take part whole.
 """
 
 from __future__ import annotations
@@ -41,8 +49,11 @@ NULL_ID = -(1 << 63)
 
 _U = np.uint64
 PLACE = np.dtype([("key", "<u8"), ("rest", "<u8"), ("doc", "<i8"), ("no", "<u4"), ("size", "<u4"), ("seen", "u1")])
-ENTRY = np.dtype([("segment", "<u8"), ("line", "<u8"), ("sketch", "<u4"), ("probe", "u1")])
-PAIR = "a long, b long"
+#: kind: a number into kinds(), index entries first.
+ENTRY = np.dtype([("segment", "<u8"), ("line", "<u8"), ("sketch", "<u4"), ("kind", "u1")])
+#: Entries of a list beyond which it is split.
+LIST = 20_000
+ITEM = "segment long, doc long, no long, kind int, text string, rest string"
 
 
 def _mix(h: np.ndarray) -> np.ndarray:
@@ -87,7 +98,7 @@ def _deal_places(buckets: int):
 
 
 def _judge_places(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-    """Rows (line, doc, no, size, exact): first places of lines, and places of exact repeats."""
+    """Rows (line, more, doc, no, exact): first places of lines, and places of exact repeats."""
     every = np.concatenate(batches)
     seen, every = every[every["seen"] == 1], every[every["seen"] == 0]
     every = every[np.lexsort((every["no"], every["doc"], every["rest"], every["key"]))]
@@ -100,19 +111,24 @@ def _judge_places(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
     exact = np.concatenate([later, np.ones(len(seen), bool)])
     if len(out):
         line = (out["key"] ^ _mix(out["rest"])).view(np.int64)
-        yield pa.RecordBatch.from_arrays([pa.array(line), pa.array(out["doc"]), pa.array(out["no"].astype(np.int64)), pa.array(out["size"].astype(np.int64)), pa.array(exact)], names=["line", "doc", "no", "size", "exact"])
+        yield pa.RecordBatch.from_arrays([pa.array(line), pa.array(out["rest"].view(np.int64)), pa.array(out["doc"]), pa.array(out["no"].astype(np.int64)), pa.array(exact)], names=["line", "more", "doc", "no", "exact"])
 
 
-def cuts(size: np.ndarray, edits: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """(begin, length) of each of edits + 1 segments of even length; the longer ones come last."""
+def cut(size: np.ndarray, i: int, edits: int) -> tuple[np.ndarray, np.ndarray]:
+    """(begin, length) of segment i of edits + 1 of even length; the longer ones come last."""
     parts = edits + 1
-    short, long = size // parts, size % parts
-    out, begin = [], np.zeros_like(size)
-    for i in range(parts):
-        length = short + (i >= parts - long)
-        out.append((begin, length))
-        begin = begin + length
-    return out
+    short, longer = size // parts, parts - size % parts
+    return short * i + np.maximum(0, i - longer), short + (i >= longer)
+
+
+def kinds(edits: int) -> list[tuple[int, int, int, int]]:
+    """(role, less, segment, shift) of each kind of entry: role -1 for the index, else as `less`.
+
+    A probe looks for lines that are `less` shorter; its shifts are those that a match with i
+    edits before it, or edits - i after it, can have.
+    """
+    index = [(-1, 0, i, 0) for i in range(edits + 1)]
+    return index + [(less, less, i, shift) for less in range(edits + 1) for i in range(edits + 1) for shift in range(max(-i, less - (edits - i)), min(i, less + edits - i) + 1)]
 
 
 class Segments:
@@ -136,7 +152,7 @@ class Segments:
         bit = _U(1) << (_mix(letter[:-1] * _U(3) + letter[1:]) >> _U(59)) if n > 2 else np.zeros(0, np.uint64)
         # Pairs across a line's end belong to no line.
         bit = np.append(bit, _U(0))
-        bit[self.begin + self.size - 1] = 0
+        bit[(self.begin + self.size - 1)[self.size > 0]] = 0
         self.sketch = np.bitwise_xor.reduceat(bit, self.begin).astype(np.uint32)
 
     def hashes(self, which: np.ndarray, begin: np.ndarray, length: np.ndarray, size: np.ndarray, segment: int) -> np.ndarray:
@@ -145,26 +161,25 @@ class Segments:
         return _mix(h ^ _mix(size.astype(np.uint64) * _U(64) + _U(segment)))
 
 
-def segment_entries(lines: list[str], names: np.ndarray, edits: int = EDITS) -> np.ndarray:
-    """Index entries of each line, and probes for lines as long or up to `edits` shorter."""
+def segment_entries(lines: list[str], names: np.ndarray, edits: int = EDITS, role: np.ndarray | None = None, within: np.ndarray | None = None) -> np.ndarray:
+    """Entries of each line: for the index, and probes for lines as long or up to `edits` shorter.
+
+    role: only entries of this role for each line. within: the list that each line is split from.
+    """
     seg, every = Segments(lines), np.arange(len(lines))
     parts: list[np.ndarray] = []
-
-    def add(which, begin, length, size, i, probe):
+    for kind, (wanted, less, i, shift) in enumerate(kinds(edits)):
+        which = every if role is None else np.flatnonzero(role == wanted)
+        size = seg.size[which] - less
+        begin, length = cut(size, i, edits)
+        at = begin + shift
+        ok = (at >= 0) & (at + length <= seg.size[which]) & (size > edits)
+        which, at, length, size = which[ok], at[ok], length[ok], size[ok]
         e = np.zeros(len(which), ENTRY)
-        e["segment"], e["line"], e["sketch"], e["probe"] = seg.hashes(which, begin, length, size, i), names[which], seg.sketch[which], probe
+        e["segment"], e["line"], e["sketch"], e["kind"] = seg.hashes(which, at, length, size, i), names[which], seg.sketch[which], kind
+        if within is not None:
+            e["segment"] = _mix(e["segment"] + within[which])
         parts.append(e)
-
-    for i, (begin, length) in enumerate(cuts(seg.size, edits)):
-        add(every, begin, length, seg.size, i, 0)
-    for less in range(edits + 1):
-        size = seg.size - less
-        for i, (begin, length) in enumerate(cuts(size, edits)):
-            # Shifts that a match with i edits before it, or edits - i after it, can have.
-            for shift in range(max(-i, less - (edits - i)), min(i, less + edits - i) + 1):
-                at = begin + shift
-                ok = (at >= 0) & (at + length <= seg.size) & (size > edits)
-                add(every[ok], at[ok], length[ok], size[ok], i, 1)
     return np.concatenate(parts)
 
 
@@ -183,34 +198,36 @@ def _deal_entries(buckets: int, edits: int):
     return run
 
 
-def _meet(edits: int):
-    """Pairs of different lines that share a segment and have close sketches."""
+def _meet(edits: int, limit: int):
+    """(segment, line, kind, long): the members of lists that have lines with close sketches, or too many for a look."""
 
     def answer(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         every = np.concatenate(batches)
-        every = every[np.lexsort((every["line"], every["probe"], every["segment"]))]
-        same = (every["segment"][1:] == every["segment"][:-1]) & (every["line"][1:] == every["line"][:-1]) & (every["probe"][1:] == every["probe"][:-1])
+        every = every[np.lexsort((every["line"], every["kind"], every["segment"]))]
+        same = (every["segment"][1:] == every["segment"][:-1]) & (every["line"][1:] == every["line"][:-1]) & (every["kind"][1:] == every["kind"][:-1])
         every = every[np.append(True, ~same)]
         starts = np.append(np.flatnonzero(np.append(True, every["segment"][1:] != every["segment"][:-1])), len(every))
         sizes = np.diff(starts)
-        found = []
+        member, long = np.zeros(len(every), bool), np.zeros(len(every), bool)
         for s, n in zip(starts[:-1][sizes > 1], sizes[sizes > 1], strict=True):
             group = every[s : s + n]
-            split = int(np.searchsorted(group["probe"], 1))
+            split = int(np.searchsorted(group["kind"], edits + 1))
             held, probes = group[:split], group[split:]
             if not split or split == n or n == 2 and held["line"][0] == probes["line"][0]:
                 continue
+            if n > limit:
+                member[s : s + n] = long[s : s + n] = True
+                continue
             step = max(1, 2_000_000 // split)
             for k in range(0, len(probes), step):
                 p = probes[k : k + step]
-                i, j = np.nonzero(np.bitwise_count(held["sketch"][:, None] ^ p["sketch"][None, :]) <= 4 * edits)
-                a, b = held["line"][i], p["line"][j]
-                differ = a != b
-                if differ.any():
-                    found.append(np.stack([np.minimum(a, b)[differ], np.maximum(a, b)[differ]], 1))
-        if found:
-            pairs = np.unique(np.concatenate(found), axis=0).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
+                close = np.bitwise_count(held["sketch"][:, None] ^ p["sketch"][None, :]) <= 4 * edits
+                close &= held["line"][:, None] != p["line"][None, :]
+                member[s : s + split] |= close.any(axis=1)
+                member[s + split + k : s + split + k + len(p)] |= close.any(axis=0)
+        if member.any():
+            m = every[member]
+            yield pa.RecordBatch.from_arrays([pa.array(m["segment"].view(np.int64)), pa.array(m["line"].view(np.int64)), pa.array(m["kind"].astype(np.int32)), pa.array(long[member])], names=["segment", "line", "kind", "long"])
 
     return answer
 
@@ -260,7 +277,7 @@ def within(a: str, b: str, edits: int) -> bool:
 
 
 def _wanted_lines(bits, size: int):
-    """(line, text) of the lines that the filter has, once a batch."""
+    """(line, more, text) of the lines that the filter has, once a batch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lines in _chunks(batches):
@@ -271,47 +288,115 @@ def _wanted_lines(bits, size: int):
             names = both[:, 0] ^ _mix(both[:, 1])
             at = np.flatnonzero(in_bloom(bits.value, size, names))
             texts = list(first.values())
-            yield pa.RecordBatch.from_arrays([pa.array(names[at].view(np.int64)), pa.array([texts[i] for i in at], pa.string())], names=["line", "text"])
+            yield pa.RecordBatch.from_arrays([pa.array(names[at].view(np.int64)), pa.array(both[at, 1].view(np.int64)), pa.array([texts[i] for i in at], pa.string())], names=["line", "more", "text"])
 
     return run
 
 
-def _verify(edits: int):
+def first_near(texts: list[str], edits: int) -> list[int]:
+    """Of different lines in order of place, the numbers of those that an earlier one is near to."""
+    size, sketch, out = np.array([len(t) for t in texts]), Segments(texts).sketch, []
+    for j in range(1, len(texts)):
+        differ = np.bitwise_count(sketch[:j] ^ sketch[j])
+        maybe = np.flatnonzero((differ <= 4 * edits) & (np.abs(size[:j] - size[j]) <= edits))
+        # The first line and those of the closest sketches are tried first; one is enough.
+        maybe = maybe[np.lexsort((maybe, np.where(maybe == 0, 0, differ[maybe])))]
+        if any(within(texts[i], texts[j], edits) for i in maybe):
+            out.append(j)
+    return out
+
+
+def _witness(edits: int):
+    """(doc, no) of lines that an earlier one of their list is near to; rows are ordered by list and place."""
+
+    def told(group: list[tuple[int, int, str]]) -> list[tuple[int, int]]:
+        if len(group) < 2:
+            return []
+        group = [g for g, before in zip(group, [None, *group], strict=False) if before is None or g[:2] != before[:2]]
+        return [group[j][:2] for j in first_near([g[2] for g in group], edits)]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in parts(batches, 2):
-            keep = [within(x, y, edits) for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield batch.filter(pa.array(keep, pa.bool_())).select(["a", "b"])
+        key, group = None, []
+        for batch in batches:
+            found = []
+            for segment, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if segment != key:
+                    found += told(group)
+                    key, group = segment, []
+                group.append(tuple(row))
+            yield _places(found)
+        yield _places(told(group))
 
     return run
 
 
-def line_links(docs: DataFrame, edits: int = EDITS) -> DataFrame:
-    """(a, b): pairs of different lines within `edits` edits, by 64-bit names; docs is (doc_id, text)."""
-    spark = docs.sparkSession
-    buckets = bucket_count(spark)
-    pairs = gather(docs.mapInArrow(_deal_entries(buckets, edits), SCHEMA), ENTRY, _meet(edits), PAIR)
-    pairs = materialise(pairs.distinct(), "line-pairs")
-    lines = pairs.select(F.explode(F.array("a", "b")).alias("line"))
-    bits, size = bloom_of(lines, "line")
-    texts = docs.mapInArrow(_wanted_lines(bits, size), "line long, text string").groupBy("line").agg(F.first("text").alias("text"))
-    texts = materialise(texts.join(lines.distinct(), "line", "left_semi"), "line-texts")
-    both = pairs.join(texts.select(F.col("line").alias("a"), F.col("text").alias("x")), "a").join(texts.select(F.col("line").alias("b"), F.col("text").alias("y")), "b")
-    return both.select("a", "b", "x", "y").mapInArrow(_verify(edits), PAIR)
+def _places(found: list[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([d for d, _ in found], pa.int64()), pa.array([n for _, n in found], pa.int64())], names=["doc", "no"])
+
+
+def _split(edits: int):
+    """Entries by segments of what is left of each line without the shared segment; as they were (kind -1) where that is too short."""
+    known = kinds(edits)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in parts(batches, 4, 2 << 20):
+            segment, doc, no, kind, text, rest = (c.to_pylist() for c in batch.columns)
+            role, left = np.array([known[k][0] for k in kind]), []
+            for k, r in zip(kind, rest, strict=True):
+                _, less, i, shift = known[k]
+                begin, length = (int(x) for x in cut(np.int64(len(r) - less), i, edits))
+                left.append(r[: begin + shift] + r[begin + shift + length :])
+            stuck = np.array([len(x) for x in left]) - np.maximum(role, 0) <= edits
+            go = np.flatnonzero(~stuck)
+            cols: list[list] = [[], []]
+            for lo in range(0, len(go), LINES):
+                at = go[lo : lo + LINES]
+                e = segment_entries([left[i] for i in at], at.astype(np.uint64), edits, role[at], np.array([segment[i] for i in at], np.int64).view(np.uint64))
+                cols[0] += zip(e["segment"].view(np.int64).tolist(), e["line"].tolist(), e["kind"].tolist(), strict=True)
+            cols[0] += [(segment[i], i, -1) for i in np.flatnonzero(stuck).tolist()]
+            of = [i for _, i, _ in cols[0]]
+            out = [pa.array([x[0] for x in cols[0]], pa.int64()), pa.array([doc[i] for i in of], pa.int64()), pa.array([no[i] for i in of], pa.int64()), pa.array([x[2] for x in cols[0]], pa.int32()), pa.array([text[i] for i in of], pa.string()), pa.array([left[i] for i in of], pa.string())]
+            yield pa.RecordBatch.from_arrays(out, names=["segment", "doc", "no", "kind", "text", "rest"])
+
+    return run
 
 
-def line_marks(docs: DataFrame, edits: int = EDITS) -> DataFrame:
+def near_lines(docs: DataFrame, first: DataFrame, edits: int = EDITS, limit: int = LIST) -> DataFrame:
+    """(doc, no) of lines that are first of their kind and have an earlier one within `edits` edits.
+
+    docs is (doc_id, text); first is (line, more, doc, no), the first place of every distinct line.
+    """
+    buckets = bucket_count(docs)
+    members = gather(docs.mapInArrow(_deal_entries(buckets, edits), SCHEMA), ENTRY, _meet(edits, limit), "segment long, line long, kind int, long boolean")
+    members = materialise(members, "line-members")
+    lines = members.select("line")
+    bits, size = bloom_of(lines, "line")
+    texts = docs.mapInArrow(_wanted_lines(bits, size), "line long, more long, text string").groupBy("line", "more").agg(F.first("text").alias("text"))
+    texts = texts.join(lines.distinct(), "line", "left_semi").join(first, ["line", "more"])
+    work = members.join(texts, "line").select("segment", "doc", "no", "kind", "text", F.col("text").alias("rest"), "long")
+    work = materialise(work, "line-lists")
+    short, long, found = work.where("not long"), work.where("long").drop("long"), []
+    while True:
+        lists = short.select("segment", "doc", "no", "text").repartition("segment").sortWithinPartitions("segment", "doc", "no")
+        found.append(lists.mapInArrow(_witness(edits), "doc long, no long"))
+        if long.isEmpty():
+            break
+        work = materialise(long.mapInArrow(_split(edits), ITEM), "line-lists")
+        many = materialise(work.where("kind >= 0").groupBy("segment").count().where(F.col("count") > limit).select("segment"), "line-long")
+        short, long = work.join(many, "segment", "left_anti"), work.where("kind >= 0").join(many, "segment", "left_semi")
+    out = found[0]
+    for more in found[1:]:
+        out = out.unionByName(more)
+    return out.distinct()
+
+
+def line_marks(docs: DataFrame, edits: int = EDITS, limit: int = LIST) -> DataFrame:
     """(doc, exact, near): the numbers of each document's lines to remove, by reason."""
-    buckets = bucket_count(docs.sparkSession)
-    places = gather(docs.mapInArrow(_deal_places(buckets), SCHEMA), PLACE, _judge_places, "line long, doc long, no long, size long, exact boolean")
+    buckets = bucket_count(docs)
+    places = gather(docs.mapInArrow(_deal_places(buckets), SCHEMA), PLACE, _judge_places, "line long, more long, doc long, no long, exact boolean")
     places = materialise(places, "line-places")
-    first = places.where("not exact").select("line", "doc", "no")
-    links = line_links(docs, edits)
-    # A link removes its later line; what matters of a place is its order.
-    left = first.select(F.col("line").alias("a"), F.struct("doc", "no").alias("pa"))
-    right = first.select(F.col("line").alias("b"), F.struct("doc", "no").alias("pb"))
-    later = links.join(left, "a").join(right, "b").select(F.greatest("pa", "pb").alias("p")).distinct()
-    near = later.select(F.col("p.doc").alias("doc"), F.col("p.no").alias("no"), F.lit(False).alias("exact"))
-    marks = places.where("exact").select("doc", "no", "exact").unionByName(near)
+    near = near_lines(docs, places.where("not exact").drop("exact"), edits, limit)
+    marks = places.where("exact").select("doc", "no", "exact").unionByName(near.withColumn("exact", F.lit(False)))
     return materialise(marks.groupBy("doc").agg(F.collect_set(F.when(F.col("exact"), F.col("no"))).alias("exact"), F.collect_set(F.when(~F.col("exact"), F.col("no"))).alias("near")), "line-marks")
 
 

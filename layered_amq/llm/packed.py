@@ -11,14 +11,21 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 
 SCHEMA = "bucket int, payload binary"
 
 
-def bucket_count(spark: SparkSession) -> int:
-    """Four for each shuffle partition, so buckets grow with what the session is set up for."""
-    return max(128, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+#: Bytes of input for a bucket, and the range of bucket counts: below, tasks would idle; above, payloads would be single records.
+BUCKET_BYTES = 16 << 20
+FEWEST, MOST = 128, 1 << 16
+
+
+def bucket_count(df: DataFrame) -> int:
+    """By the estimated size of the input, and at least four for each shuffle partition."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    least = max(FEWEST, 4 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return max(least, min(MOST, size // BUCKET_BYTES))
 
 
 def deal(records: np.ndarray, key: str, buckets: int) -> Iterator[pa.RecordBatch]:

@@ -327,7 +327,7 @@ def removed_spans(raw: bytes, codes: np.ndarray, starts: np.ndarray, length: int
 def repeated_passages(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_bytes, n_removed, spans (flat array of begin, end), kept (remaining bytes)."""
     spark = df.sparkSession
-    buckets = bucket_count(spark)
+    buckets = bucket_count(docs)
     docs = keyed_text(df, id_col, text_col)
     marks = gather(docs.mapInArrow(_deal_runs(buckets), SCHEMA), RUN, _judge_runs, "doc long, marks binary")
     marks = materialise(marks.groupBy("doc").agg(F.collect_list("marks").alias("marks")), "runs")

@@ -147,6 +147,30 @@ def test_line_dedup(spark):
     assert got == brute_lines(rows)
 
 
+def test_long_lists_are_split(spark):
+    rng = random.Random(12)
+    head, tail = "a long beginning that all of these share, ", " and a shared end"
+    texts = [head + "".join(rng.choice("abcdefgh") for _ in range(rng.randrange(4, 9))) + (tail if rng.random() < 0.7 else "") for _ in range(300)] + ["abc" * rng.randrange(1, 5) for _ in range(20)]
+    texts += ["".join(rng.choice("abc") for _ in range(rng.randrange(3, 7))) for _ in range(60)]
+    rows = [(i, "\n".join(rng.choice(texts) for _ in range(3))) for i in range(150)]
+    want = {i: t for i, t in brute_lines(rows).items()}
+    for limit in (4, 40, lines.LIST):
+        marks = {r.doc: {*r.exact, *r.near} for r in lines.line_marks(frame(spark, rows).select("doc_id", "text"), limit=limit).collect()}
+        assert {i: "\n".join(x for no, x in enumerate(t.split("\n")) if no not in marks.get(i, ())) for i, t in rows} == want
+
+
+def test_one_row_for_each_line_of_a_group_of_near_copies(spark):
+    rng = random.Random(13)
+    base = "".join(rng.choice("abcdefgh ") for _ in range(60))
+    texts = [base] + [base[:k] + "#" + base[k + 1 :] for k in range(60)] + [base[:k] + "+" + base[k:] for k in range(60)]
+    rows = [(i, t) for i, t in enumerate(texts)]
+    docs = frame(spark, rows)
+    first = docs.select("doc_id").count()
+    marks = lines.line_marks(docs)
+    assert first == 121 and {r.doc: list(r.near) for r in marks.collect()} == {i: [0] for i in range(1, 121)}
+    assert lines.first_near([t for _, t in rows], 2) == list(range(1, 121))
+
+
 def test_line_dedup_on_odd_rows(spark):
     got = lines.dedup_lines(odd_frame(spark))
     assert got.columns[: len(odd_frame(spark).columns)] == odd_frame(spark).columns
