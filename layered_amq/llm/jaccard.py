@@ -363,5 +363,7 @@ def jaccard_components(df: DataFrame, words: int = WORDS, percent: int = PERCENT
 def keep_one(df: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of `df` whose id is that of their component."""
     found = jaccard_components(df, words, percent, id_col, text_col)
-    kept = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.coalesce("doc_id", F.lit(NULL_ID)).alias("_kept")).distinct()
-    return df.join(kept, F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)) == F.col("_kept"), "left_semi")
+    kept = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.coalesce("doc_id", F.lit(NULL_ID)).alias("kept")).distinct()
+    # Names of ours can't clash: the columns that pass through are numbered.
+    through = df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("kept"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(df.columns)])
+    return through.join(kept, "kept", "left_semi").select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(df.columns)])

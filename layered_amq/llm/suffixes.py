@@ -1,28 +1,30 @@
-"""Repeated passages of at least 100 bytes, by a logarithmic family of sampled suffix indexes.
+"""Repeated passages of at least 100 bytes, by a logarithmic family of sampled suffix arrays.
 
 Which bytes go: each byte covered by a 100-byte string that also starts earlier, in a document
 of smaller id or earlier in the same one. Overlaps count; strings are judged on the input.
 
 Suffixes are sampled by content: of the 40-byte strings inside a 100-byte string, the one with
 the least hash is its anchor, so equal 100-byte strings have equal anchors at equal places.
-Neighbouring starts with one anchor make a run; a run is known by its anchor and by a
-fingerprint of the text that its 100-byte strings cover.
-
-1. Each batch of documents makes a suffix index of its runs, ordered by anchor and
-   fingerprint, with the first place of each. Indexes are dealt by anchor; where they meet,
-   they are merge-scanned against the levels already there, and levels of equal size class
-   merge. A run whose fingerprint has an earlier place is repeated as a whole.
-2. Where an anchor has several fingerprints, the first run of each is compared start by
-   start in a second family, whose entries are its 100-byte strings.
+Neighbouring starts with one anchor make a run, of up to 160 bytes around it.
+
+1. Hashes of anchors are counted, once for each batch of documents. A run whose anchor occurs
+   once holds nothing repeated; the others go on with their bytes.
+2. Each batch makes a suffix array: the suffixes at its anchors as far as their runs go, in the
+   order of their bytes, then of the bytes before them, each with its first place. Arrays are
+   dealt by anchor. Where they meet, a family of sorted levels takes one batch after the other,
+   levels of equal size merge, and each batch is scanned against the levels: a run that is
+   there with an earlier place is repeated as a whole. Neighbours that agree in their anchor and
+   not in all of their run are compared start by start, again in order of bytes.
 3. Marks are joined with the texts, and covered bytes are cut.
 
-Entries are compared by hashes of 64 bits for the anchor and 64 more for the fingerprint (64
-for a 100-byte string). A string occurs once for each batch in what is dealt, however often it
-is in the batch. Order of indexes is by hash, not alphabetical: only equality counts here.
+Bytes decide everywhere; hashes choose anchors and buckets, and rule out what is there once. A
+run occurs once for each batch in what is dealt, however often it is in the batch. The runs of
+the `HOT` most frequent anchors are dealt start by start, by a hash of the 100-byte string, so
+an anchor that very many different passages share is in no bucket of its own.
 
 Defined results: null or empty text has nothing to remove; a null id sorts first; rows that
-repeat an id with the same text are one document, and each gets its result; an empty table
-gives an empty result.
+repeat an id with the same text are one document, and each gets its result (with other texts,
+a place that goes in one of them goes in all); an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -36,7 +38,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keyed_text, materialise, parts
+from .common import keyed_text, materialise, parts, tidy
 from .packed import SCHEMA, bucket_count, deal, gather
 
 LENGTH = 100
@@ -48,14 +50,21 @@ _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _BYTES = np.random.Generator(np.random.PCG64(20240229)).integers(1, 1 << 63, 256, dtype=np.uint64)
 
-#: key: of a run, its anchor and text; of a start, its 100-byte string. at: the run's number, or the start.
-#: seen: an earlier place is in the same batch. to: the value by which an entry is dealt.
-RUN = np.dtype([("to", "<u8"), ("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("seen", "u1")])
-START = np.dtype([("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("seen", "u1")])
+BEFORE = LENGTH - ANCHOR
+#: An anchor's hash, the number of its run in a document, and how often its batch has it; 0: told by the batch itself.
+GRAM = np.dtype([("key", "<u8"), ("doc", "<i8"), ("at", "<u4"), ("count", "<u4")])
+#: A sampled suffix: up to LENGTH bytes from the anchor on, up to BEFORE bytes before it, both filled up with zeros,
+#: and their lengths; its document, and the anchor's place there.
+SUFFIX = np.dtype([("text", f"S{LENGTH + BEFORE + 2}"), ("doc", "<i8"), ("at", "<u4")])
+SENT = "bucket int, payload binary, doc long, marks binary"
+MARKS = "doc long, marks binary"
+#: Occurrences from which an anchor may be hot, the most hot anchors (so a broadcast of 8 MB at most), and starts compared at once.
+FREQUENT = 20_000
+HOT = 1_000_000
+STARTS = 400_000
 PIECE = 512 << 10
 #: Bits for a place beside a hash where least hashes are looked for; longer texts are looked through in parts.
 PLACE_BITS = 24
-WHOLE, SHARED = 1, 2
 
 
 def _power(n: int) -> np.uint64:
@@ -94,16 +103,15 @@ class Text:
     def __init__(self, raws: list[bytes], bits: int = PLACE_BITS):
         self.sizes = np.array([len(r) for r in raws], dtype=np.int64)
         self.begins = np.cumsum(self.sizes) - self.sizes
-        t = np.frombuffer(b"".join(raws), np.uint8)
+        t = self.bytes = np.frombuffer(b"".join(raws), np.uint8)
         n = len(t)
         self.first = self.last = self.place = self.doc = np.zeros(0, np.int64)
         if n < LENGTH or not (self.sizes >= LENGTH).any():
             return
         h1 = _BYTES[t]
         h = {1: h1}
-        for w in (1, 2, 4, 8, 16, 32):
+        for w in (1, 2, 4, 8, 16):
             h[2 * w] = h[w][:-w] * _power(w) + h[w][w:]
-        self.h64, self.h4, self.h32 = h[64], h[4], h[32]
         grams = _mix(h[32][: n - ANCHOR + 1] * _power(8) + h[8][32 : 32 + n - ANCHOR + 1])
         self.grams = grams
         anchor = _anchors(grams, bits)
@@ -117,66 +125,134 @@ class Text:
         stop = np.flatnonzero(ok & np.append(new[1:] | ~ok[1:], True))
         self.first, self.last, self.place, self.doc = firsts, stop, anchor[firsts], doc[firsts]
 
-    def strings(self, at: np.ndarray) -> np.ndarray:
-        """Hashes of the 100-byte strings that start there."""
-        return _mix((self.h64[at] * _power(32) + self.h32[at + 64]) * _power(4) + self.h4[at + 96])
-
-    def runs(self, ids: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(self.first), RUN)
-        if len(out):
-            # Anchors are least hashes; mixed again, they spread over all buckets.
-            out["to"] = _mix(self.grams[self.place] + _U(1))
-            shape = (self.place - self.first) * 128 + (self.last - self.first)
-            text = _mix(self.strings(self.first) * _U(3) + self.strings(self.last) * _U(0x94D049BB133111EB) + shape.astype(np.uint64))
-            out["key"] = _mix(text + out["to"])
-            out["doc"] = ids[self.doc]
-            out["at"] = np.arange(len(out)) - np.searchsorted(self.doc, self.doc)
-        return out
+    def grams_of_runs(self) -> np.ndarray:
+        """Anchors are least hashes; mixed again, they spread over all buckets."""
+        return _mix(self.grams[self.place] + _U(1)) if len(self.first) else np.zeros(0, np.uint64)
+
+    def numbers(self) -> np.ndarray:
+        """The number of each run in its document."""
+        return np.arange(len(self.first)) - np.searchsorted(self.doc, self.doc)
+
+    def suffixes(self, which: np.ndarray, ids: np.ndarray) -> np.ndarray:
+        """The sampled suffixes of some runs."""
+        place, after = self.place[which], (self.last - self.place)[which] + LENGTH
+        return _records(self.around(place), after, (self.place - self.first)[which], ids[self.doc[which]], place - self.begins[self.doc[which]])
+
+    def starts(self, which: np.ndarray, ids: np.ndarray) -> np.ndarray:
+        """Every start of some runs, as a suffix of 100 bytes with nothing before it."""
+        size = (self.last - self.first)[which] + 1
+        at = np.repeat(self.first[which] - (np.cumsum(size) - size), size) + np.arange(size.sum())
+        doc, n = np.repeat(self.doc[which], size), len(at)
+        return _records(self.around(at), np.full(n, LENGTH), np.zeros(n, np.int64), ids[doc], at - self.begins[doc])
+
+    def around(self, at: np.ndarray) -> np.ndarray:
+        """Rows of BEFORE bytes before each place and LENGTH from it on."""
+        t = np.concatenate([np.zeros(BEFORE, np.uint8), self.bytes, np.zeros(LENGTH, np.uint8)])
+        return np.lib.stride_tricks.sliding_window_view(t, BEFORE + LENGTH)[at]
+
+
+def _records(rows: np.ndarray, after: np.ndarray, before: np.ndarray, doc: np.ndarray, at: np.ndarray) -> np.ndarray:
+    col = np.arange(BEFORE + LENGTH)
+    rows = rows * ((col >= BEFORE - before[:, None]) & (col < BEFORE + after[:, None]))
+    out = np.zeros(len(rows), SUFFIX)
+    text = np.concatenate([rows[:, BEFORE:], rows[:, :BEFORE], after[:, None].astype(np.uint8), before[:, None].astype(np.uint8)], axis=1)
+    out["text"] = text.reshape(-1).view(SUFFIX["text"])
+    out["doc"], out["at"] = doc, at
+    return out
+
+
+def _widths(records: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes of the texts, bytes from the anchor on, bytes before it)."""
+    text = np.ascontiguousarray(records["text"]).view(np.uint8).reshape(-1, LENGTH + BEFORE + 2)
+    return text, text[:, -2].astype(np.int64), text[:, -1].astype(np.int64)
+
+
+def suffix_array(records: np.ndarray) -> np.ndarray:
+    """Suffixes in the order of their bytes, each with its first place."""
+    order = np.lexsort((records["at"], records["doc"]))
+    every = records[order[np.argsort(records["text"][order], kind="stable")]]
+    return every[np.append(True, every["text"][1:] != every["text"][:-1])] if len(every) else every
+
+
+def merge(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """One suffix array of two: the sort finds two ordered parts and merges them; of equal suffixes the earlier place stays."""
+    every = np.concatenate([a, b])
+    every = every[np.argsort(every["text"], kind="stable")]
+    twice = np.flatnonzero(every["text"][1:] == every["text"][:-1])
+    x, y = every[twice], every[twice + 1]
+    swap = (y["doc"] < x["doc"]) | (y["doc"] == x["doc"]) & (y["at"] < x["at"])
+    every[twice[swap]] = y[swap]
+    keep = np.ones(len(every), bool)
+    keep[twice + 1] = False
+    return every[keep]
 
 
 class IndexFamily:
-    """Sorted levels of entries, each key with its first place; levels of one size class merge."""
+    """Levels of sorted suffixes, each with its first place; levels of one size class merge."""
 
     def __init__(self):
         self.levels: list[np.ndarray] = []
 
-    def add(self, batch: np.ndarray) -> None:
-        self.levels.append(first_places(batch))
+    def add(self, array: np.ndarray) -> None:
+        """Take the suffix array of a batch."""
+        self.levels.append(array)
         while len(self.levels) > 1 and len(self.levels[-2]) < 2 * len(self.levels[-1]):
             b, a = self.levels.pop(), self.levels.pop()
-            self.levels.append(first_places(np.concatenate([a, b])))
+            self.levels.append(merge(a, b))
+
+    def earlier(self, array: np.ndarray) -> np.ndarray:
+        """Scan an array against the levels: whether a suffix is there with an earlier place."""
+        out = np.zeros(len(array), bool)
+        for level in self.levels:
+            at = np.minimum(np.searchsorted(level["text"], array["text"]), len(level) - 1)
+            met = level[at]
+            before = (met["doc"] < array["doc"]) | (met["doc"] == array["doc"]) & (met["at"] < array["at"])
+            out |= (met["text"] == array["text"]) & before
+        return out
 
     def merged(self) -> np.ndarray:
-        return first_places(np.concatenate(self.levels)) if len(self.levels) > 1 else self.levels[0]
+        out = self.levels[-1]
+        for level in self.levels[-2::-1]:
+            out = merge(level, out)
+        return out
+
 
+def marks_of_runs(records: np.ndarray) -> np.ndarray:
+    """Marks of all starts of a run: the first of them, and in the low byte how many."""
+    _, after, before = _widths(records)
+    return (records["at"] - before).astype(np.uint64) << _U(8) | (after + before - LENGTH + 1).astype(np.uint64)
 
-def met_before(entries: np.ndarray, to: str) -> np.ndarray:
-    """A batch's entries by key, all but the first of each marked as seen and dealt by document instead.
 
-    They need no answer from elsewhere, so however often a batch has a key, it sends it once.
+def repeated_starts(first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(documents, marks) of starts with an earlier equal string, of suffixes in order with none repeated as a whole.
+
+    Only suffixes that agree in their anchor with a neighbour can have such starts.
     """
-    entries = entries[np.argsort(entries["key"], kind="stable")]
-    same = entries["key"][1:] == entries["key"][:-1]
-    if same.any():
-        met = np.flatnonzero(np.append(same, False) | np.append(False, same))
-        part = entries[met]
-        entries[met] = part[np.lexsort((part["at"], part["doc"], part["key"]))]
-        seen = np.append(False, same) & np.append(False, _later(entries[1:], entries[:-1]))
-        entries["seen"] = seen
-        entries[to][seen] = _mix(entries["doc"][seen].astype(np.uint64))
-    return entries
-
-
-def first_places(entries: np.ndarray) -> np.ndarray:
-    """Sorted by key, one entry for each: that of the first place. Places are ordered only where keys meet."""
-    entries = entries[np.argsort(entries["key"], kind="stable")]
-    same = entries["key"][1:] == entries["key"][:-1]
-    if not same.any():
-        return entries
-    met = np.flatnonzero(np.append(same, False) | np.append(False, same))
-    part = entries[met]
-    entries[met] = part[np.lexsort((part["at"], part["doc"], part["key"]))]
-    return entries[np.append(True, ~same)]
+    if len(first) < 2:
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    text, after, before = _widths(first)
+    same = (text[1:, :ANCHOR] == text[:-1, :ANCHOR]).all(axis=1)
+    some = np.flatnonzero(np.append(same, False) | np.append(False, same))
+    size = (after + before - LENGTH + 1)[some]
+    group = np.cumsum(~np.append(False, same))[some]
+    docs, marks = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)]
+    # Whole groups of an anchor, of about STARTS starts at a time.
+    part = (np.cumsum(size) - size) // STARTS
+    part = np.maximum.accumulate(np.where(np.append(True, group[1:] != group[:-1])[: len(some)], part, 0))
+    cuts = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])[: len(some)]), len(some))
+    for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+        rows, n = some[lo:hi], size[lo:hi]
+        flat = np.concatenate([text[rows, LENGTH : LENGTH + BEFORE], text[rows, :LENGTH]], axis=1).reshape(-1)
+        of = np.repeat(np.arange(len(rows)), n)
+        at = BEFORE - np.repeat(before[rows] + np.cumsum(n) - n, n) + np.arange(n.sum())
+        strings = np.lib.stride_tricks.sliding_window_view(flat, LENGTH)[of * (BEFORE + LENGTH) + at].reshape(-1).view(f"S{LENGTH}")
+        doc, place = first["doc"][rows][of], first["at"][rows].astype(np.int64)[of] + at - BEFORE
+        order = np.lexsort((place, doc))
+        order = order[np.argsort(strings[order], kind="stable")]
+        again = order[1:][strings[order[1:]] == strings[order[:-1]]]
+        docs.append(doc[again])
+        marks.append(place[again].astype(np.uint64) << _U(8) | _U(1))
+    return np.concatenate(docs), np.concatenate(marks)
 
 
 def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, list[bytes]]]:
@@ -185,16 +261,53 @@ def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, list
         yield ids, [t.encode("utf-8", "surrogatepass") for t in part.column(1).to_pylist()]
 
 
-def _deal_runs(buckets: int):
+def _deal_grams(buckets: int):
+    """Anchors by hash, each once for a batch; of those that the batch has more often, all others as told, dealt by document."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, raws in _texts(batches):
-            runs = [Text(raws[lo:hi]).runs(ids[lo:hi]) for lo, hi in _pieces(raws)]
-            if runs:
-                yield from deal(met_before(np.concatenate(runs), "to"), "to", buckets)
+            held = []
+            for lo, hi in _pieces(raws):
+                text = Text(raws[lo:hi])
+                out = np.zeros(len(text.first), GRAM)
+                out["key"], out["doc"], out["at"] = text.grams_of_runs(), ids[lo:hi][text.doc], text.numbers()
+                held.append(out)
+            every = np.concatenate(held) if held else np.zeros(0, GRAM)
+            every = every[np.argsort(every["key"], kind="stable")]
+            if not len(every):
+                continue
+            starts = np.flatnonzero(np.append(True, every["key"][1:] != every["key"][:-1]))
+            every["count"][starts] = np.diff(np.append(starts, len(every)))
+            told = every["count"] == 0
+            every["key"][told] = _mix(every["doc"][told].astype(np.uint64))
+            yield from deal(every, "key", buckets)
 
     return run
 
 
+def _judge_grams(frequent: int):
+    """(doc, marks) with the numbers of runs whose anchor occurs again; (key, count) of frequent anchors."""
+
+    def answer(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        every = np.concatenate(batches)
+        told, every = every[every["count"] == 0], every[every["count"] > 0]
+        every = every[np.argsort(every["key"], kind="stable")]
+        if len(every):
+            starts = np.flatnonzero(np.append(True, every["key"][1:] != every["key"][:-1]))
+            count = np.add.reduceat(every["count"].astype(np.int64), starts)
+            some = np.flatnonzero(count >= frequent)
+            if len(some):
+                n = len(some)
+                yield pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary()), pa.array(every["key"][starts[some]].view(np.int64)), pa.array(count[some])], names=["doc", "marks", "key", "count"])
+            every = every[np.repeat(count > 1, np.diff(np.append(starts, len(every))))]
+        every = np.concatenate([every, told])
+        if len(every):
+            rows = _by_doc(every["doc"], every["at"].astype("<u4"))
+            yield pa.RecordBatch.from_arrays([*rows.columns, pa.nulls(rows.num_rows, pa.int64()), pa.nulls(rows.num_rows, pa.int64())], names=["doc", "marks", "key", "count"])
+
+    return answer
+
+
 def _pieces(raws: list[bytes], limit: int = PIECE) -> Iterator[tuple[int, int]]:
     """Ranges of documents of about `limit` bytes together."""
     lo, held = 0, 0
@@ -216,83 +329,105 @@ def _by_doc(doc: np.ndarray, values: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(doc[starts]), pa.array([values[a:b].tobytes() for a, b in zip(starts, ends, strict=True)], pa.binary())], names=["doc", "marks"])
 
 
-def _first(batches: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """The merged family of a bucket's batches; its other entries, with each one's place in the family; those seen before."""
-    family, new = IndexFamily(), []
-    for b in batches:
-        new.append(b[b["seen"] == 0])
-        family.add(new[-1])
-    first, every, seen = family.merged(), np.concatenate(new), np.concatenate([b[b["seen"] == 1] for b in batches])
-    return first, every, np.searchsorted(first["key"], every["key"]), seen
-
-
-def _later(every: np.ndarray, first: np.ndarray) -> np.ndarray:
-    return (every["doc"] != first["doc"]) | (every["at"] != first["at"])
-
-
-def _judge_runs(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-    """Marks of runs: repeated as a whole, or first of their text where the anchor has others."""
-    first, every, group, seen = _first(batches)
-    order = np.argsort(first["to"], kind="stable")
-    anchor = first["to"][order]
-    same = anchor[1:] == anchor[:-1]
-    shared = np.empty(len(first), bool)
-    shared[order] = np.append(same, False) | np.append(False, same)
-    status = np.where(_later(every, first[group]), WHOLE, np.where(shared[group], SHARED, 0)) if len(first) else np.zeros(0)
-    every, status = np.concatenate([every, seen]), np.append(status, np.full(len(seen), WHOLE)).astype(np.uint64)
-    told = status > 0
-    if told.any():
-        yield _by_doc(every["doc"][told], (status[told] << _U(32)) | every["at"][told].astype(np.uint64))
-
-
-def _judge_starts(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-    """Starts whose string has an earlier place."""
-    first, every, group, seen = _first(batches)
-    again = np.concatenate([every[_later(every, first[group])] if len(first) else every, seen])
-    if len(again):
-        yield _by_doc(again["doc"], again["at"].astype("<u4"))
-
-
 def _unpack(marks: list[bytes] | None, dtype: str) -> np.ndarray:
     return np.frombuffer(b"".join(marks or []), dtype)
 
 
-def _deal_starts(buckets: int):
-    """From (doc, z, marks): the 100-byte strings of the runs to be compared start by start."""
+def _sent(records: np.ndarray, key: np.ndarray, buckets: int) -> Iterator[pa.RecordBatch]:
+    """A batch's suffix array, dealt by key and compressed; what it has itself at an earlier place is told at once."""
+    order = np.lexsort((records["at"], records["doc"]))
+    order = order[np.argsort(records["text"][order], kind="stable")]
+    records, key = records[order], key[order]
+    head = np.append(True, records["text"][1:] != records["text"][:-1])
+    of = np.flatnonzero(head)[np.cumsum(head) - 1]
+    again = ~head & ((records["doc"] != records["doc"][of]) | (records["at"] != records["at"][of]))
+    if again.any():
+        told = _by_doc(records["doc"][again], marks_of_runs(records[again]))
+        to = (_mix(told.column(0).to_numpy().view(np.uint64)) >> _U(40)).astype(np.int32) % buckets
+        yield pa.RecordBatch.from_arrays([pa.array(to), pa.nulls(len(to), pa.binary()), *told.columns], names=["bucket", "payload", "doc", "marks"])
+    records, key = records[head], key[head]
+    to = ((key >> _U(32)) * _U(buckets) >> _U(32)).astype(np.int32)
+    order = np.argsort(to, kind="stable")
+    records, to = records[order], to[order]
+    cuts = np.append(np.flatnonzero(np.append(True, to[1:] != to[:-1])), len(to))
+    pack = zstandard.ZstdCompressor(level=1)
+    payload = [pack.compress(records[a:b].tobytes()) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+    n = len(payload)
+    yield pa.RecordBatch.from_arrays([pa.array(to[cuts[:-1]]), pa.array(payload, pa.binary()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names=["bucket", "payload", "doc", "marks"])
+
+
+def _deal_suffixes(buckets: int, hot):
+    """From (doc, z, marks): suffix arrays of the runs that are marked."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        unzip = zstandard.ZstdDecompressor()
-        for batch in parts(batches, limit=2 << 20):
-            held: list[np.ndarray] = []
-            for doc, z, marks in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                codes = _unpack(marks, "<u8")
-                wanted = (codes[codes >> _U(32) == SHARED] & _U(0xFFFFFFFF)).astype(np.int64)
-                if not len(wanted):
-                    continue
-                text = Text([unzip.decompress(z)])
-                wanted = wanted[wanted < len(text.first)]
-                first, size = text.first[wanted], text.last[wanted] - text.first[wanted] + 1
-                at = np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
-                part = np.zeros(len(at), START)
-                part["key"], part["doc"], part["at"] = text.strings(at), doc, at
-                held.append(part)
-                if sum(map(len, held)) > 500_000:
-                    yield from deal(met_before(np.concatenate(held), "key"), "key", buckets)
-                    held = []
-            if held:
-                yield from deal(met_before(np.concatenate(held), "key"), "key", buckets)
+        unzip, frequent = zstandard.ZstdDecompressor(), np.frombuffer(hot.value, "<u8")
+        for batch in parts(batches, limit=1 << 20):
+            ids = batch.column(0).to_numpy()
+            raws = [unzip.decompress(z) for z in batch.column(1).to_pylist()]
+            marked = [np.sort(_unpack(m, "<u4")) for m in batch.column(2).to_pylist()]
+            records, keys = [], []
+            for lo, hi in _pieces(raws):
+                text = Text(raws[lo:hi])
+                # A run's number in its document, counted on through the piece.
+                base = np.searchsorted(text.doc, np.arange(hi - lo + 1))
+                which = np.concatenate([m[m < base[i + 1] - base[i]] + base[i] for i, m in enumerate(marked[lo:hi])]).astype(np.int64)
+                key = text.grams_of_runs()[which]
+                common = frequent[np.minimum(np.searchsorted(frequent, key), len(frequent) - 1)] == key if len(frequent) else np.zeros(len(key), bool)
+                for some in np.array_split(which[~common], len(which) // 20_000 + 1):
+                    records.append(text.suffixes(some, ids[lo:hi]))
+                keys.append(key[~common])
+                if common.any():
+                    one = text.starts(which[common], ids[lo:hi])
+                    records.append(one)
+                    keys.append(np.array([int.from_bytes(hashlib.blake2b(x, digest_size=8).digest(), "little") for x in one["text"].tolist()], np.uint64))
+            if sum(map(len, records)):
+                yield from _sent(np.concatenate(records), np.concatenate(keys), buckets)
 
     return run
 
 
+def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc, marks): what batches told, and what the families of the buckets find."""
+    unzip = zstandard.ZstdDecompressor()
+
+    def answer(payloads: list[bytes]) -> Iterator[pa.RecordBatch]:
+        arrays = [np.frombuffer(unzip.decompress(p), SUFFIX) for p in payloads]
+        family = IndexFamily()
+        for a in arrays:
+            family.add(a)
+        docs, marks = repeated_starts(family.merged())
+        for a in arrays:
+            again = a[family.earlier(a)]
+            docs, marks = np.append(docs, again["doc"]), np.append(marks, marks_of_runs(again))
+        if len(docs):
+            yield _by_doc(docs, marks)
+        tidy()
+
+    bucket, held = None, []
+    for batch in batches:
+        told = batch.filter(batch.column(2).is_valid())
+        if told.num_rows:
+            yield told.select(["doc", "marks"])
+        for b, payload in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            if not payload.is_valid:
+                continue
+            if b != bucket:
+                if held:
+                    yield from answer(held)
+                bucket, held = b, []
+            held.append(payload.as_py())
+    if held:
+        yield from answer(held)
+
+
 def _cut(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unzip = zstandard.ZstdDecompressor()
         for batch in parts(batches, limit=2 << 20):
             out: dict[str, list] = {"doc_id": [], "n_bytes": [], "n_removed": [], "spans": [], "kept": []}
-            for doc, z, marks, starts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for doc, z, marks in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 raw = unzip.decompress(z) if z else b""
-                spans = removed_spans(raw, _unpack(marks, "<u8"), _unpack(starts, "<u4"), length)
+                spans = removed_spans(len(raw), _unpack(marks, "<u8"), length)
                 kept, at = [], 0
                 for a, b in spans:
                     kept.append(raw[at:a])
@@ -306,37 +441,32 @@ def _cut(length: int):
     return run
 
 
-def removed_spans(raw: bytes, codes: np.ndarray, starts: np.ndarray, length: int = LENGTH) -> list[tuple[int, int]]:
-    """Maximal byte ranges covered by repeated strings."""
-    begin, end = [starts.astype(np.int64)], [starts.astype(np.int64) + length]
-    whole = (codes[codes >> _U(32) == WHOLE] & _U(0xFFFFFFFF)).astype(np.int64)
-    if len(whole):
-        text = Text([raw])
-        whole = whole[whole < len(text.first)]
-        begin.append(text.first[whole])
-        end.append(text.last[whole] + length)
-    b, e = np.concatenate(begin), np.concatenate(end)
-    if not len(b):
+def removed_spans(size: int, marks: np.ndarray, length: int = LENGTH) -> list[tuple[int, int]]:
+    """Maximal byte ranges covered by repeated strings, in a text of `size` bytes."""
+    begin = (marks >> _U(8)).astype(np.int64)
+    end = np.minimum(begin + (marks & _U(255)).astype(np.int64) - 1 + length, size)
+    begin, end = begin[begin < end], end[begin < end]
+    if not len(begin):
         return []
-    order = np.argsort(b, kind="stable")
-    b, e = b[order], np.maximum.accumulate(e[order])
+    order = np.argsort(begin, kind="stable")
+    b, e = begin[order], np.maximum.accumulate(end[order])
     new = np.append(True, b[1:] > e[:-1])
     return list(zip(b[new].tolist(), np.append(e[:-1][new[1:]], e[-1]).tolist(), strict=True))
 
 
-def repeated_passages(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_passages(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", frequent: int = FREQUENT) -> DataFrame:
     """doc_id, n_bytes, n_removed, spans (flat array of begin, end), kept (remaining bytes)."""
-    spark = df.sparkSession
-    buckets = bucket_count(docs)
     docs = keyed_text(df, id_col, text_col)
-    marks = gather(docs.mapInArrow(_deal_runs(buckets), SCHEMA), RUN, _judge_runs, "doc long, marks binary")
-    marks = materialise(marks.groupBy("doc").agg(F.collect_list("marks").alias("marks")), "runs")
+    buckets = bucket_count(docs)
+    runs = materialise(gather(docs.mapInArrow(_deal_grams(buckets), SCHEMA), GRAM, _judge_grams(frequent), "doc long, marks binary, key long, count long"), "anchors")
+    common = runs.where("key is not null").orderBy(F.desc("count")).limit(HOT).select("key").toArrow().column(0).to_numpy()
+    hot = df.sparkSession.sparkContext.broadcast(np.sort(common.view(np.uint64)).tobytes())
+    runs = runs.where("doc is not null").groupBy("doc").agg(F.collect_list("marks").alias("marks"))
     zipped = docs.mapInArrow(_zip, "doc long, z binary")
-    shared = zipped.join(marks, "doc").mapInArrow(_deal_starts(buckets), SCHEMA)
-    starts = gather(shared, START, _judge_starts, "doc long, marks binary")
-    starts = starts.groupBy("doc").agg(F.collect_list("marks").alias("starts"))
-    every = materialise(marks.join(starts, "doc", "left"), "marks")
-    return zipped.join(every, "doc", "left").mapInArrow(_cut(LENGTH), "doc_id long, n_bytes long, n_removed long, spans array<long>, kept binary")
+    sent = zipped.join(runs, "doc").mapInArrow(_deal_suffixes(buckets, hot), SENT)
+    marks = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_meet, MARKS)
+    marks = materialise(marks.groupBy("doc").agg(F.collect_list("marks").alias("marks")), "marks")
+    return zipped.join(marks, "doc", "left").mapInArrow(_cut(LENGTH), "doc_id long, n_bytes long, n_removed long, spans array<long>, kept binary")
 
 
 def _zip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

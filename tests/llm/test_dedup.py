@@ -83,16 +83,43 @@ def test_repeated_passages_on_odd_rows(spark):
     assert suffixes.passage_digests(empty_frame(spark)).count() == 0
 
 
-def test_index_family_merges_geometrically():
+def made_suffixes(rng, n, doc):
     import numpy as np
 
-    family = suffixes.IndexFamily()
-    for i in range(33):
-        e = np.zeros(100, suffixes.START)
-        e["key"], e["doc"] = np.arange(100) * 7 + i, i
-        family.add(e)
+    out = np.zeros(n, suffixes.SUFFIX)
+    out["text"] = [bytes(rng.choice(b"ab\x00") for _ in range(160)) + b"\x64\x3c" if rng.random() < 0.5 else b"a" * 160 + bytes([100, rng.randrange(3)]) for _ in range(n)]
+    out["doc"], out["at"] = doc, [rng.randrange(1000) for _ in range(n)]
+    return out
+
+
+def test_index_family_merges_geometrically():
+    rng = random.Random(21)
+    family, every = suffixes.IndexFamily(), []
+    for i in rng.sample(range(33), 33):
+        every.append(suffixes.suffix_array(made_suffixes(rng, 100, i)))
+        family.add(every[-1])
     sizes = [len(x) for x in family.levels]
     assert len(sizes) <= 8 and all(a >= 2 * b for a, b in zip(sizes, sizes[1:], strict=False))
+    first = {}
+    for a in every:
+        for r in a.tolist():
+            first[r[0]] = min(first.get(r[0], r[1:]), r[1:])
+    assert {r[0]: r[1:] for r in family.merged().tolist()} == first and [r[0] for r in family.merged().tolist()] == sorted(first)
+    for a in every:
+        assert family.earlier(a).tolist() == [first[r[0]] < r[1:] for r in a.tolist()]
+
+
+def test_passages_of_frequent_anchors_go_start_by_start(spark):
+    rng = random.Random(22)
+    word = lambda n: "".join(rng.choice("abcdefgh\x00é") for _ in range(n))
+    common = word(45)
+    tails = [word(70) for _ in range(5)]
+    rows = [(i, word(rng.randrange(80)) + common + rng.choice(tails)[: rng.randrange(71)] + word(rng.randrange(40))) for i in range(120)]
+    rows += [(500 + i, rows[i][1]) for i in range(10)]
+    want = suffixes.brute_removed([(i, t.encode()) for i, t in rows])
+    for frequent in (2, 50, suffixes.FREQUENT):
+        got = {r.doc_id: r for r in suffixes.repeated_passages(frame(spark, rows), frequent=frequent).collect()}
+        assert {i: list(zip(r.spans[::2], r.spans[1::2], strict=True)) for i, r in got.items()} == want
 
 
 def distance(a, b):
@@ -227,7 +254,7 @@ def test_jaccard_on_odd_rows(spark):
 
 
 def test_keep_one_keeps_columns(spark):
-    df = spark.createDataFrame([r for r in odd_rows() if r[0] is not None], ODD).dropDuplicates(["doc_id"])
+    df = spark.createDataFrame([r for r in odd_rows() if r[0] is not None], ODD).dropDuplicates(["doc_id"]).withColumnRenamed("z", "_kept")
     out = jaccard.keep_one(df)
     assert out.columns == df.columns
     want = brute_components([(r.doc_id, r.text or "") for r in df.collect()])
@@ -236,7 +263,7 @@ def test_keep_one_keeps_columns(spark):
 
 def test_components(spark):
     rng = random.Random(9)
-    links = [(rng.randrange(300), rng.randrange(300)) for _ in range(180)] + [(1000 + i, 1001 + i) for i in range(70)]
+    links = [(rng.randrange(300), rng.randrange(300)) for _ in range(180)] + [(1000 + i, 1001 + i) for i in range(70)] + [(3000 + i, 2999 + i) for i in range(70)]
     got = {r.node: r.label for r in connected_components(spark.createDataFrame(links, "a long, b long")).collect()}
     parent = {x: x for p in links for x in p}
     for _ in range(80):
@@ -244,3 +271,15 @@ def test_components(spark):
             parent[a] = parent[b] = min(parent[a], parent[b])
     assert got == {x: v for x, v in parent.items() if any(a != b and x in (a, b) for a, b in links)}
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
+    assert connected_components(spark.createDataFrame([(None, 1), (2, None), (5, 5)], "a long, b long")).count() == 0
+
+
+def test_components_of_a_rising_chain_take_few_rounds(spark, monkeypatch):
+    written = []
+    from layered_amq.llm import components
+
+    real = components.materialise
+    monkeypatch.setattr(components, "materialise", lambda df, name: written.append(name) or real(df, name))
+    links = spark.range(500).selectExpr("id a", "id + 1 b")
+    assert {r.label for r in connected_components(links).collect()} == {0}
+    assert written.count("edges") <= 22
