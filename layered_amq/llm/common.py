@@ -24,17 +24,22 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A folder that the driver and all executors see.
+    """The folder that the driver and all executors see: what the session names in `spark.checkpoint.dir`.
 
-    The cluster names it in `spark.checkpoint.dir`; only where that is unset (tests on one
-    machine) a folder under the warehouse is used.
+    Unset, a session on one machine uses a folder under its warehouse; on a cluster it is an error, as a folder
+    of our choice might be each machine's own.
     """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = spark.conf.get("spark.sql.warehouse.dir") + "/llm-work"
     return base.rstrip("/")
 
 
+_WRITTEN: list[str] = []
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
     """Write `df` once to the shared folder and read it back.
 
@@ -44,9 +49,28 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/llm-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _WRITTEN.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def clean(spark: SparkSession) -> int:
+    """Delete the intermediate tables that this driver has written; frames that read them are done with. Returns their number."""
+    for path in _WRITTEN:
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    n = len(_WRITTEN)
+    _WRITTEN.clear()
+    return n
+
+
+def share_of(rows: int, wanted: int) -> tuple[int, int]:
+    """(threshold, range) so that about `wanted` of so many rows have a number below the threshold, if numbers are even in the range.
+
+    The range is 2^62, so a share is never cut to nothing, however many rows there are.
+    """
+    return min(1 << 62, (1 << 62) * wanted // max(1, rows)), 1 << 62
+
+
 def keyed_text(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Columns (doc_id long, text string), null text as empty."""
     ship_package(df.sparkSession)

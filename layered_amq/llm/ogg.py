@@ -149,19 +149,34 @@ def parse_ogg(media: bytes) -> Parsed:
 
 
 def packet_ends(s: Stream) -> list[int]:
-    """The granule position at the end of each packet of a sound stream.
+    """The granule position at the end of each packet; -1 where no later page of the stream states one.
 
-    A page states it for its last packet only; those before count back by their samples.
+    A page states it for its last packet only; those before count back by their samples. A
+    packet of the index stands for as many samples as its length field says.
     """
+    index = bool(s.packets) and s.packets[0].startswith(INDEX)
     ends, nxt, back = [0] * len(s.packets), -1, 0
     for i in range(len(s.packets) - 1, -1, -1):
+        p = s.packets[i]
         if s.granules[i] >= 0:
             nxt, back = s.granules[i], 0
         ends[i] = nxt - back if nxt >= 0 else -1
-        back += len(s.packets[i]) if not s.packets[i].startswith(SOUND) else 0
+        if index and i:
+            back += struct.unpack_from("<I", p)[0] if len(p) >= 4 else 0
+        elif i or not p.startswith(SOUND):
+            back += len(p)
     return ends
 
 
+def stream_rate(s: Stream) -> int | None:
+    """Samples a second by the stream's header; None without a header of ours."""
+    head = s.packets[0] if s.packets else b""
+    for mark in (SOUND, INDEX):
+        if head.startswith(mark) and len(head) >= len(mark) + 4:
+            return struct.unpack_from("<I", head, len(mark))[0] or None
+    return None
+
+
 def read_payload(media: bytes) -> tuple[bytes, str]:
     """The payload of the sound stream, and a feature string of the whole file."""
     got = parse_ogg(media)
@@ -200,7 +215,11 @@ def ogg_media(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def ogg_packets(df: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
-    """One row per packet of a media column, demultiplexed: serial, number, times in microseconds, bytes."""
+    """One row per packet of a media column, demultiplexed: serial, number, times in microseconds, bytes.
+
+    Times are granule positions over the rate in the stream's header; null where the stream
+    has lost its header or no page states a position.
+    """
     schema = "doc_id long, serial long, packet_no int, start_us long, end_us long, data binary"
     import pyarrow as pa
     from pyspark.sql import functions as F
@@ -214,8 +233,8 @@ def ogg_packets(df: DataFrame, id_col: str = "doc_id", media_col: str = "media")
             rows = []
             for doc, media in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 for s in parse_ogg(media or b"").streams.values():
-                    ends = packet_ends(s) if s.packets and s.packets[0].startswith(SOUND) else s.granules
-                    us = [e * 1_000_000 // RATE if e >= 0 else None for e in ends]
+                    rate = stream_rate(s)
+                    us = [e * 1_000_000 // rate if rate and e >= 0 else None for e in packet_ends(s)]
                     rows += [(doc, s.serial, i, us[i - 1] if i else 0, us[i], p) for i, p in enumerate(s.packets)]
             cols = list(zip(*rows, strict=True)) or [[] for _ in arrow]
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, arrow, strict=True)], schema=arrow)

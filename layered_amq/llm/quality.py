@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship_package
-from .common import keyed_text, map_rows, parts
+from .common import keyed_text, map_rows, parts, share_of
 
 BITS = 18
 MAX_ROWS = 12_000
@@ -94,8 +94,8 @@ def training_ids(labels: DataFrame, label_col: str, max_rows: int = MAX_ROWS, id
     rows = labels.select(F.col(id_col).cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("label"))
     rows = rows.where(F.col("doc_id").isNotNull() & F.col("label").isNotNull() & ~held_out(F.col("doc_id")))
     rows = rows.groupBy("doc_id").agg(F.max("label").alias("label"))
-    share = 1_000_000 * max_rows // max(1, rows.count())
-    return rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < share)
+    below, numbers = share_of(rows.count(), max_rows)
+    return rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(numbers)) < below)
 
 
 def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", max_rows: int = MAX_ROWS, epochs: int = 6, bits: int = BITS) -> np.ndarray:

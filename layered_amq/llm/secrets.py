@@ -21,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import keyed_text
+from .common import keyed_text, share_of
 
 # The base patterns, and the least length of what counts.
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -33,35 +33,56 @@ ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST = 8, 16, 32
 RUN_LEAST = 20
 RUN = rf"[A-Za-z0-9+/_-]{{{RUN_LEAST},}}"
 #: By recall for each alphabet: see README.
-THRESHOLD = 1.0
+THRESHOLD = 0.9
 SAMPLE_DOCS = 2_000
 SAMPLE_RANDOM = 4_000
 #: Characters beyond these share one class, number 0.
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_-"
 SIZE = len(ALPHABET) + 1
 KINDS = ("assign", "access", "hex", "random")
+CHUNK = 64
+
+
+def _let(value: Column, use) -> Column:
+    """use(value), the value evaluated once: inside a function of each array element it would be evaluated for each."""
+    return F.transform(F.array(value), use)[0]
+
+
+def _chunked(items: Column) -> Column:
+    """An array that isn't empty, in arrays of CHUNK."""
+    return F.transform(F.sequence(F.lit(0), F.floor((F.size(items) - 1) / CHUNK).cast("int")), lambda k: F.slice(items, k * CHUNK + 1, CHUNK))
 
 
 def _matches(text: str, pattern: str, hint: str | None = None) -> Column:
     """array<struct<start, end, found>> of a pattern's matches, by what lies between them.
 
-    hint: a cheaper pattern without which there is no match.
+    hint: a cheaper pattern without which there is no match. Offsets are summed chunk by chunk: an array that grows
+    match by match is copied for each.
     """
     quoted = pattern.replace("\\", "\\\\").replace("'", "\\'")
-    found = F.expr(f"regexp_extract_all({text}, '{quoted}', 0)")
-    between = F.expr(f"split({text}, '{quoted}', -1)")
-    gaps = F.zip_with(F.slice(between, 1, F.size(found)), found, lambda a, b: F.struct(F.length(a).alias("gap"), b.alias("found")))
     none = F.expr("cast(array() as array<struct<start:int,end:int,found:string>>)")
-    placed = F.aggregate(
-        gaps,
-        F.struct(F.lit(0).alias("at"), none.alias("spans")),
-        lambda acc, g: F.struct(
-            (acc["at"] + g["gap"] + F.length(g["found"])).alias("at"),
-            F.concat(acc["spans"], F.array(F.struct((acc["at"] + g["gap"]).alias("start"), (acc["at"] + g["gap"] + F.length(g["found"])).alias("end"), g["found"].alias("found")))).alias("spans"),
-        ),
-        lambda acc: acc["spans"],
-    )
-    return F.when(F.col(text).rlike(hint or pattern), placed).otherwise(none)
+    width = lambda g: g["gap"] + F.length(g["found"])
+
+    def place(chunk: Column, at: Column) -> Column:
+        return F.aggregate(
+            chunk,
+            F.struct(at.alias("at"), none.alias("spans")),
+            lambda acc, g: F.struct(
+                (acc["at"] + width(g)).alias("at"),
+                F.concat(acc["spans"], F.array(F.struct((acc["at"] + g["gap"]).alias("start"), (acc["at"] + width(g)).alias("end"), g["found"].alias("found")))).alias("spans"),
+            ),
+            lambda acc: acc["spans"],
+        )
+
+    def placed(chunks: Column) -> Column:
+        widths = F.transform(chunks, lambda c: F.aggregate(c, F.lit(0), lambda acc, g: acc + width(g)))
+        begins = F.aggregate(widths, F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<int>)").alias("all")), lambda acc, w: F.struct((acc["at"] + w).alias("at"), F.concat(acc["all"], F.array(acc["at"])).alias("all")), lambda acc: acc["all"])
+        return F.flatten(F.zip_with(chunks, begins, place))
+
+    pairs = F.struct(F.expr(f"regexp_extract_all({text}, '{quoted}', 0)").alias("found"), F.expr(f"split({text}, '{quoted}', -1)").alias("between"))
+    gaps = _let(pairs, lambda p: F.zip_with(F.slice(p["between"], 1, F.size(p["found"])), p["found"], lambda a, b: F.struct(F.length(a).alias("gap"), b.alias("found"))))
+    spans = _let(gaps, lambda g: F.when(F.size(g) > 0, _let(_chunked(g), placed)).otherwise(none))
+    return F.when(F.col(text).rlike(hint or pattern), spans).otherwise(none)
 
 
 def base_spans(df: DataFrame, text: str = "text") -> DataFrame:
@@ -103,8 +124,8 @@ def default_sample(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_rando
             F.upper(parted),
         )).alias("sample"), F.lit(1).alias("label"),
     )
-    share = 1_000_000 * sample_docs // max(1, docs.count())
-    chosen = base_spans(docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < share)).where((F.size("assign") == 0) & (F.size("access") == 0) & (F.size("hex") == 0))
+    below, numbers = share_of(docs.count(), sample_docs)
+    chosen = base_spans(docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(numbers)) < below)).where((F.size("assign") == 0) & (F.size("access") == 0) & (F.size("hex") == 0))
     found = chosen.select(F.regexp_extract_all("text", F.lit(r"[A-Za-z0-9+/_-]{2,}"), 0).alias("w"))
     nxt = F.slice(F.col("w"), F.lit(2), F.greatest(F.size("w") - 1, F.lit(0)))
     both = F.slice(F.col("w"), F.lit(1), F.size(nxt))
@@ -116,7 +137,9 @@ def default_sample(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_rando
 def train(sample: DataFrame) -> list[float]:
     """Log-likelihood ratio of each character pair, add-half smoothed: SIZE * SIZE values.
 
-    What reaches the driver is at most two counts for each pair of the fixed alphabet.
+    A step to the same character is no sign of a random string (rules and padding are made of
+    them), so it counts 0 at most. What reaches the driver is at most two counts for each pair
+    of the fixed alphabet.
     """
     counts = sample.select("label", F.explode(steps(F.col("sample"))).alias("step")).groupBy("label", "step").count().collect()
     table = [[0.5] * (SIZE * SIZE) for _ in range(2)]
@@ -126,7 +149,7 @@ def train(sample: DataFrame) -> list[float]:
     for t in table:
         rows = [sum(t[i * SIZE : (i + 1) * SIZE]) for i in range(SIZE)]
         rates.append([math.log(v / rows[i // SIZE]) for i, v in enumerate(t)])
-    return [round(a - b, 6) for a, b in zip(rates[1], rates[0], strict=True)]
+    return [min(0.0, round(a - b, 6)) if i % (SIZE + 1) == 0 else round(a - b, 6) for i, (a, b) in enumerate(zip(rates[1], rates[0], strict=True))]
 
 
 def ratio(word: Column, table: list[float]) -> Column:
@@ -139,12 +162,17 @@ def ratio(word: Column, table: list[float]) -> Column:
 def mark_spans(docs: DataFrame, table: list[float], threshold: float = THRESHOLD) -> DataFrame:
     """Adds one array of (start, end, found) for each kind to a frame with a text column that has no nulls."""
     docs = base_spans(docs).withColumn("runs", _matches("text", RUN))
-    docs = docs.withColumn("base", F.concat("assign", "access", "hex"))
+    place = lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"))
+    base = F.array_sort(F.transform(F.concat("assign", "access", "hex"), place))
+    meets = lambda r, b: (b["start"] < r["end"]) & (r["start"] < b["end"])
 
-    def clear(r: Column) -> Column:
-        return ~F.exists(F.col("base"), lambda b: (b["start"] < r["end"]) & (r["start"] < b["end"]))
+    def clear(both: Column) -> Column:
+        """Runs that no base span meets: only chunks of base spans whose range a run meets are looked through."""
+        ranged = F.transform(_chunked(both["base"]), lambda c: F.struct(F.array_min(F.transform(c, lambda m: m["start"])).alias("start"), F.array_max(F.transform(c, lambda m: m["end"])).alias("end"), c.alias("spans")))
+        return _let(F.struct(ranged.alias("ranges"), both["runs"].alias("runs")), lambda x: F.filter(x["runs"], lambda r: ~F.exists(x["ranges"], lambda c: meets(r, c) & F.exists(c["spans"], lambda b: meets(r, b)))))
 
-    return docs.withColumn("random", F.filter("runs", lambda r: clear(r) & (ratio(r["found"], table) >= threshold))).drop("runs", "base")
+    runs = _let(F.struct(base.alias("base"), F.col("runs").alias("runs")), lambda both: F.when(F.size(both["base"]) == 0, both["runs"]).when(F.size(both["runs"]) == 0, both["runs"]).otherwise(clear(both)))
+    return docs.withColumn("random", F.filter(runs, lambda r: ratio(r["found"], table) >= threshold)).drop("runs")
 
 
 def secret_spans(df: DataFrame, table: list[float], threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -42,6 +42,69 @@ def test_base_spans_and_added_ones(spark):
         assert extra == (["k3J9xQ2mZ8vT5bN7wL1pR4sD", "Zq8Xv2Lk9Pw3Rt7Yb1Nc6Ms"] if r.doc_id == 10**6 + 12 else [])
 
 
+def test_very_many_runs_in_one_text(spark):
+    import time
+
+    rng = np.random.default_rng(5)
+    texts = [" ".join("".join(rng.choice(list("0123456789abcdef"), 32)) + " " + "".join(rng.choice(list("ABCDEFGHJKLMNPQRSTUVWXYZ23456789"), 24)) for _ in range(n)) for n in (100, 8_000)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    table = [1.0] * secrets.SIZE**2
+    began = time.time()
+    got = {r.doc_id: r for r in secrets.secret_report(docs, table).collect()}
+    assert time.time() - began < 60
+    assert [(got[i].n_hex, got[i].n_random) for i in (0, 1)] == [(100, 100), (8_000, 8_000)]
+    want = [f"{'hex' if len(m[0]) == 32 else 'random'}:{m.start()}:{m.end()}" for m in re.finditer(r"\S+", texts[1])]
+    assert got[1].spans.split(",") == want
+
+
+def test_added_spans_are_the_runs_above_the_threshold(spark):
+    """Every run's score by a plain sum over its steps."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").where("text is not null")
+    docs = docs.unionByName(spark.createDataFrame([(10**6 + i, t) for i, t in enumerate(CASES)], "doc_id long, text string"))
+    table = secrets.train(secrets.default_sample(docs, sample_random=500))
+    rank = {c: i + 1 for i, c in enumerate(secrets.ALPHABET)}
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    for threshold in (-2.0, 1.0):
+        for r in secrets.secret_report(docs, table, threshold).collect():
+            base, want = base_spans(texts[r.doc_id]), []
+            for m in re.finditer(secrets.RUN, texts[r.doc_id]):
+                codes = [rank.get(c, 0) for c in m[0]]
+                mean = sum(table[a * secrets.SIZE + b] for a, b in zip(codes, codes[1:])) / (len(codes) - 1)
+                if mean >= threshold and not any(s < m.end() and m.start() < e for s, _, e in base):
+                    want.append(f"random:{m.start()}:{m.end()}")
+            assert [x for x in r.spans.split(",") if x.startswith("random")] == want
+
+
+def test_samples_of_very_many_rows_are_not_empty():
+    from layered_amq.llm.common import share_of
+
+    for rows in (1, 10**4, 5 * 10**10, 10**13):
+        below, numbers = share_of(rows, 2_000)
+        assert 0 < below <= numbers and abs(below / numbers * rows - min(rows, 2_000)) < 1
+
+
+def test_training_is_follow_the_regularised_leader():
+    """Weights against the update rule written out for one coordinate at a time."""
+    rng = np.random.default_rng(3)
+    rows = [(np.sort(rng.choice(16, 5, replace=False)), rng.integers(1, 4, 5), int(rng.integers(0, 2))) for _ in range(60)]
+    model, z, n = quality.Ftrl(16, alpha=0.7, beta=1.0, l1=0.05, l2=0.3), [0.0] * 17, [0.0] * 17
+    weight = lambda i: 0.0 if abs(z[i]) <= 0.05 else -(z[i] - (0.05 if z[i] > 0 else -0.05)) / ((1.0 + n[i] ** 0.5) / 0.7 + 0.3)
+    for at, counts, label in rows:
+        model.learn(at, counts, label)
+        logs = [float(np.log1p(c)) for c in counts]
+        size = sum(v * v for v in logs) ** 0.5
+        x = {int(i): v / size for i, v in zip(at, logs)} | {16: 1.0}
+        w = {i: weight(i) for i in x}
+        p = 1 / (1 + np.exp(-sum(w[i] * v for i, v in x.items())))
+        for i, v in x.items():
+            g = (p - label) * v
+            z[i] += g - ((n[i] + g * g) ** 0.5 - n[i] ** 0.5) / 0.7 * w[i]
+            n[i] += g * g
+    assert np.allclose(model.weights(), [weight(i) for i in range(17)], atol=1e-12)
+    at, counts, _ = rows[0]
+    assert abs(quality.score(model.weights(), at, counts) - 1 / (1 + np.exp(-(weight(16) + sum(weight(int(i)) * v for i, v in zip(at, quality.values(counts))))))) < 1e-12
+
+
 def test_secrets_odd_rows(spark):
     table = [0.0] * secrets.SIZE**2
     assert secrets.secret_report(odd_frame(spark), table).count() == len(odd_rows())

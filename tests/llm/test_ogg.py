@@ -54,6 +54,16 @@ def test_timestamps_rise(spark):
     assert ends == sorted(ends) and max(r.end_us for r in rows) == 20_160 * 125
 
 
+def test_times_of_both_streams_by_the_rate_in_the_header(spark):
+    payload = b"s" * 50_112
+    df = spark.createDataFrame([(1, ogg.write_ogg(payload, rate=16_000, packet=1_000)), (2, None), (3, b"")], "doc_id long, media binary")
+    rows = ogg.ogg_packets(df).orderBy("serial", "packet_no").collect()
+    want = [0] + [min(i * 1_000, len(payload)) * 1_000_000 // 16_000 for i in range(1, 52)]
+    for serial in {r.serial for r in rows}:
+        own = [r for r in rows if r.serial == serial]
+        assert [r.end_us for r in own] == want and [r.start_us for r in own] == [0, *want[:-1]]
+
+
 def test_digests(spark):
     got = ogg.ogg_digests(odd_frame(spark)).collect()
     assert len(got) == len(odd_rows())
