@@ -42,7 +42,7 @@ def positions_of(d: Column, n_bits: int | Column, n_hashes: int) -> list[Column]
     """The bit positions of a digest."""
     h1, h2 = halves(d)
     m = F.lit(n_bits).cast("long") if isinstance(n_bits, int) else n_bits
-    return [F.pmod(h1 + F.lit(i).cast("long") * h2, m) for i in range(n_hashes)]
+    return [(h1 if i == 0 else h1 + F.lit(i).cast("long") * h2) % m for i in range(n_hashes)]
 
 
 def fingerprint(key: Column, bits: int, seed: int, family: str = "fast") -> Column:

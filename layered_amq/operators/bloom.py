@@ -84,7 +84,9 @@ def merge(a: Bloom, b: Bloom) -> Bloom:
 
 
 def words_literal(f: Bloom) -> Column:
-    """The words as a folded literal: for filters up to LITERAL_BYTES."""
+    """The words as a folded literal: for filters up to LITERAL_BYTES, as they travel with every task."""
+    if f.n_words * 8 > LITERAL_BYTES:
+        raise ValueError(f"{f.n_words * 8} bytes are too many for a literal; probe by a broadcast or by shards")
     return F.split(F.lit(",".join(map(str, f.words))), ",").cast("array<bigint>")
 
 
@@ -95,17 +97,24 @@ def contains(key: Column, f: Bloom, words: Column) -> Column:
 
 def contains_digest(d: Column, f: Bloom, words: Column) -> Column:
     """As contains, for a column that already has the key's digest: it is then computed once and not for each bit."""
-    test = F.lit(True)
-    for p in reversed(positions_of(d, f.n_bits, f.n_hashes)):
-        bit = F.getbit(F.element_at(words, F.expr("1") + (p / 64).cast("int")), (p % 64).cast("int")) == 1
-        test = F.when(bit, test).otherwise(F.lit(False))
-    return F.when(d.isNull(), F.lit(False)).otherwise(test)
+    test = None
+    for p in positions_of(d, f.n_bits, f.n_hashes):
+        bit = F.getbit(F.get(words, F.shiftright(p, 6).cast("int")), p.bitwiseAND(F.lit(63).cast("long")).cast("int")) == 1
+        test = bit if test is None else test & bit
+    return F.coalesce(test, F.lit(False))
+
+
+def contains_each(d: Column, f: Bloom, words: Column) -> Column:
+    """As contains_digest, by a function over the positions: little code, for layers that few keys reach."""
+    held = lambda p: F.getbit(F.get(words, F.shiftright(p, 6).cast("int")), p.bitwiseAND(F.lit(63).cast("long")).cast("int")) == 1
+    return F.coalesce(F.forall(F.array(*positions_of(d, f.n_bits, f.n_hashes)), held), F.lit(False))
 
 
 def probe_bloom(df: DataFrame, key: str, f: Bloom, out: str = "accepted") -> DataFrame:
     """Adds whether the filter accepts each key: literal words if small, else a one-row broadcast."""
     if f.n_words * 8 <= LITERAL_BYTES:
-        return df.withColumn(out, contains(F.col(key), f, words_literal(f)))
+        hashed = df.withColumn("_g", digest(F.col(key), f.seed, f.family))
+        return hashed.withColumn(out, contains_digest(F.col("_g"), f, words_literal(f))).drop("_g")
     row = df.sparkSession.createDataFrame([(list(f.words),)], "_words array<bigint>")
     rows = df.withColumn("_g", digest(F.col(key), f.seed, f.family)).crossJoin(F.broadcast(row))
     return rows.withColumn(out, contains_digest(F.col("_g"), f, F.col("_words"))).drop("_words", "_g")

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import digest
 from ..functions.metrics import check_layers
-from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, build_bloom, contains, contains_digest, counting_rows, counting_update, merge, plan_bloom, words_literal
+from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, build_bloom, contains, contains_digest, contains_each, counting_rows, counting_update, merge, plan_bloom, probe_bloom, words_literal
 
 
 @dataclass(frozen=True)
@@ -96,18 +96,20 @@ def build_layered(positives: DataFrame, frequent: DataFrame, specs: Sequence[Lay
 
 def surviving(df: DataFrame, key: str, layer: Bloom) -> DataFrame:
     """Rows whose key a layer accepts."""
-    if layer.n_words * 8 <= LITERAL_BYTES:
-        return df.where(contains(F.col(key), layer, words_literal(layer)))
-    row = df.sparkSession.createDataFrame([(list(layer.words),)], "_words array<bigint>")
-    hashed = df.withColumn("_g", digest(F.col(key), layer.seed, layer.family)).crossJoin(F.broadcast(row))
-    return hashed.where(contains_digest(F.col("_g"), layer, F.col("_words"))).drop("_words", "_g")
+    return probe_bloom(df, key, layer, "_ok").where("_ok").drop("_ok")
 
 
-def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column], digests: Sequence[Column] | None = None) -> Column:
+def _each(layer: Bloom, words: Column):
+    return lambda d: contains_each(d, layer, words)
+
+
+def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column], first: Column | None = None) -> Column:
     """struct(accepted, layers_probed, decided_by) of a key; decided_by is 0 if no layer rejects it.
 
     Each layer's hashes stand inside its own branch, so a key pays for the layers that it
-    reaches; or digests holds them as columns, computed once for each key and layer.
+    reaches. The first layer's bits are compiled; `first` holds its digest as a column. Of later
+    layers, that few negatives reach, digest and bits are a function of one value: one
+    expression of all bits would outgrow what is compiled.
     """
 
     def verdict(accepted: bool, probed: int, by: int) -> Column:
@@ -115,7 +117,11 @@ def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column], dige
 
     out = verdict(True, len(layers), 0)
     for i in range(len(layers), 0, -1):
-        hit = contains(key, layers[i - 1], words[i - 1]) if digests is None else contains_digest(digests[i - 1], layers[i - 1], words[i - 1])
+        layer, held = layers[i - 1], words[i - 1]
+        if i == 1:
+            hit = contains_digest(digest(key, layer.seed, layer.family) if first is None else first, layer, held)
+        else:
+            hit = F.transform(F.array(digest(key, layer.seed, layer.family)), _each(layer, held))[0]
         out = F.when(hit, out).otherwise(verdict(i % 2 == 0, i, i))
     return F.when(key.isNull(), verdict(False, 0, 0)).otherwise(out)
 
@@ -123,59 +129,66 @@ def decision(key: Column, layers: Sequence[Bloom], words: Sequence[Column], dige
 def probe(df: DataFrame, key: str, lf: LayeredFilter, strategy: str = "auto") -> DataFrame:
     """Adds accepted, layers_probed and decided_by. A null key is never accepted.
 
-    strategy: `literal` puts the words in the plan, where the predicate can be pushed down;
-    `broadcast` joins one row of words; `arrow` tests bits with numpy over a broadcast, with
-    digests computed in the engine, and is the fastest for filters too large for a literal.
+    strategy: `literal` puts the words in the plan; `broadcast` joins one row of words; `arrow`
+    tests bits with numpy over a broadcast, with digests computed in the engine, and is the
+    fastest for filters too large for a literal.
     """
     if strategy == "auto":
-        # A nested test of many bits outgrows one generated method, and is then interpreted.
         strategy = "literal" if lf.n_bits // 8 <= LITERAL_BYTES else "arrow"
-    if strategy == "literal":
-        out = df.withColumn("_d", decision(F.col(key), lf.layers, [words_literal(f) for f in lf.layers]))
-    elif strategy == "broadcast":
-        names = [f"_w{i}" for i in range(len(lf.layers))]
-        row = df.sparkSession.createDataFrame([tuple(list(f.words) for f in lf.layers)], ", ".join(f"{n} array<bigint>" for n in names))
-        hashed = df.withColumns({f"_g{i}": digest(F.col(key), f.seed, f.family) for i, f in enumerate(lf.layers)})
-        verdict = decision(F.col(key), lf.layers, [F.col(n) for n in names], [F.col(f"_g{i}") for i in range(len(names))])
-        out = hashed.crossJoin(F.broadcast(row)).withColumn("_d", verdict)
-    elif strategy == "arrow":
+    head = digest(F.col(key), lf.layers[0].seed, lf.layers[0].family)
+    if strategy in ("literal", "broadcast"):
+        words = [F.col(f"_w{i}") for i in range(len(lf.layers))]
+        rows = df.withColumn("_g", head)
+        if strategy == "literal":
+            words = [words_literal(f) for f in lf.layers]
+        else:
+            row = df.sparkSession.createDataFrame([tuple(list(f.words) for f in lf.layers)], ", ".join(f"_w{i} array<bigint>" for i in range(len(words))))
+            rows = rows.crossJoin(F.broadcast(row))
+        out = rows.withColumn("_d", decision(F.col(key), lf.layers, words, F.col("_g")))
+        return out.select(*df.columns, "_d.accepted", "_d.layers_probed", "_d.decided_by")
+    if strategy == "arrow":
         return _probe_arrow(df, key, lf)
-    else:
-        raise ValueError(f"unknown strategy {strategy!r}")
-    return out.select(*df.columns, "_d.accepted", "_d.layers_probed", "_d.decided_by")
+    raise ValueError(f"unknown strategy {strategy!r}")
 
 
 def predicate(key: Column, lf: LayeredFilter) -> Column:
-    """The filter as a boolean expression for WHERE; for filters small enough to be literals."""
+    """The filter as a boolean expression for WHERE, which can be pushed below joins; for filters small enough to be literals."""
     return decision(key, lf.layers, [words_literal(f) for f in lf.layers])["accepted"]
 
 
 def _probe_arrow(df: DataFrame, key: str, lf: LayeredFilter) -> DataFrame:
-    shapes = [(f.n_bits, f.n_hashes, f.seed, f.family) for f in lf.layers]
+    """Digests as plain longs to Python, the number of the deciding layer back; each layer tests the keys that are left."""
+    shapes = [(f.n_bits, f.n_hashes) for f in lf.layers]
     words = df.sparkSession.sparkContext.broadcast([np.array([w & (1 << 64) - 1 for w in f.words], np.uint64) for f in lf.layers])
 
-    @F.pandas_udf("accepted boolean, layers_probed int, decided_by int")
-    def decide(digests: pd.Series) -> pd.DataFrame:
-        n = len(digests)
-        alive = digests.notna().to_numpy()
-        accepted, probed, by = np.zeros(n, bool), np.zeros(n, np.int32), np.zeros(n, np.int32)
-        if alive.any():
-            d = np.array([x if x is not None else [0] * len(shapes) for x in digests], np.int64)
-            for i, (n_bits, n_hashes, _, _) in enumerate(shapes):
-                h1, h2 = d[:, i] & ((1 << 30) - 1), (d[:, i] >> 30) | 1
-                hit = np.ones(n, bool)
-                for k in range(n_hashes):
-                    p = (h1 + k * h2) % n_bits
-                    hit &= (words.value[i][p >> 6] >> (p & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
-                out = alive & ~hit
-                probed[alive] = i + 1
-                by[out], accepted[out] = i + 1, i % 2 == 1
-                alive &= hit
-            accepted[alive] = True
-        return pd.DataFrame({"accepted": accepted, "layers_probed": probed, "decided_by": by})
-
-    all_digests = F.when(F.col(key).isNotNull(), F.array(*[digest(F.col(key), s, fam) for _, _, s, fam in shapes]))
-    return df.withColumn("_d", decide(all_digests)).select(*df.columns, "_d.accepted", "_d.layers_probed", "_d.decided_by")
+    @F.pandas_udf("int")
+    def decide(*digests: pd.Series) -> pd.Series:
+        by = np.zeros(len(digests[0]), np.int32)
+        by[digests[0].to_numpy() < 0] = -1
+        left = np.flatnonzero(by == 0)
+        for i, ((n_bits, n_hashes), held) in enumerate(zip(shapes, words.value, strict=True)):
+            d = digests[i].to_numpy()[left]
+            h1, h2 = d & ((1 << 30) - 1), (d >> 30) | 1
+            hit = np.ones(len(left), bool)
+            at = np.arange(len(left))
+            for k in range(n_hashes):
+                # Only keys whose bits were all set so far are tested further.
+                p = (h1[at] + k * h2[at]) % n_bits
+                ok = (held[p >> 6] >> (p & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
+                hit[at[~ok]] = False
+                at = at[ok]
+            by[left[~hit]] = i + 1
+            left = left[hit]
+        return pd.Series(by)
+
+    digests = [F.coalesce(digest(F.col(key), f.seed, f.family), F.lit(-1).cast("long")) for f in lf.layers]
+    return _verdict(df.withColumn("_by", decide(*digests)), df.columns, len(lf.layers))
+
+
+def _verdict(df: DataFrame, own: list[str], layers: int) -> DataFrame:
+    """accepted, layers_probed and decided_by of `_by`: the layer that rejects a key, 0 if none does, -1 for a null key."""
+    by = F.col("_by")
+    return df.select(*own, ((by == 0) | (by > 0) & (by % 2 == 0)).alias("accepted"), F.when(by == 0, F.lit(layers)).otherwise(F.greatest(by, F.lit(0))).alias("layers_probed"), F.greatest(by, F.lit(0)).alias("decided_by"))
 
 
 def insert(lf: LayeredFilter, positives: DataFrame, key: str) -> LayeredFilter:

@@ -4,7 +4,8 @@ The sweep looks at sizes of the frequent set in the order of popularity only, an
 that can't be better by more than a tolerance. For each size an inner search finds the best
 rates: one rate for all layers of an endless stack, cut to a finite one; or whole numbers of
 fingerprint bits, a pair of layers at a time. All of it runs on the driver over a handful of
-numbers; the only thing read from data is the collapsed share curve.
+numbers; the only thing read from data is the collapsed share curve. Equal rates under a bit
+budget are solved for all sizes at once, as arrays.
 """
 
 from __future__ import annotations
@@ -13,6 +14,7 @@ import math
 from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -110,14 +112,15 @@ def _descend(base: M.Base, r: float, budget: float, start: float) -> float:
 
 def truncate(a: float, r: float, psi: float, eps: float, base: M.Base, most: int = 101) -> int:
     """The smallest odd number of layers with every measure within eps of the endless stack's."""
-
-    def measures(t: int) -> list[float]:
-        rates = [a] * t
-        return [M.efpr(rates, psi), M.bits_total(rates, r, base), M.efpb(rates), *M.probe_cost(rates)]
-
-    far = measures(most)
+    rest, bits = 1 - a, base.bits(a)
     for t in range(1, most, 2):
-        if all(abs(x - y) <= eps for x, y in zip(measures(t), far, strict=True)):
+        # What the layers from t + 1 on would change: `pos` and `neg` are reaches of the next positive and negative layer.
+        pos, neg = a ** ((t - 1) // 2) * a, a ** ((t + 1) // 2)
+        off = (
+            abs(psi * neg + (1 - psi) * a ** (t + 1) / (1 + a)), bits * (pos + r * neg) / rest, a ** (t + 1) / (1 + a),
+            (a ** ((t - 1) // 2) + pos) / rest, 2 * neg / rest, a**t / rest,
+        )
+        if max(off) <= eps:
             return t
     return most
 
@@ -142,23 +145,26 @@ def inner_equal(base: M.Base, r: float, psi: float, c: Constraint, eps: float, m
     return rates
 
 
-def inner_discrete(base: M.Base, r: float, psi: float, c: Constraint, eps: float, most_bits: int = 40, max_pairs: int = 4) -> tuple[float, ...]:
+def inner_discrete(base: M.Base, r: float, psi: float, c: Constraint, eps: float, most_bits: int = 40, max_pairs: int = 4, best: float = math.inf, grid: float = 1.0) -> tuple[float, ...]:
     """Whole fingerprint bits: breadth first over pairs of a negative and a positive layer.
 
     A state is what is spent, the accepted mass of other negatives so far, and the three
     reaches. It ends if that mass is no better than the best, if nothing is left to spend, if
     the queries that reach further are fewer than eps, or if another state is better in all.
+    At most 400 states are kept of a level, the most promising ones.
+
+    best: an error that is known to be met elsewhere; where nothing is better by eps, there is
+    no result. grid: steps of rates in bits, so a base without whole bits can be searched too.
     """
     budget = c.bits_per_key
-    s = lambda k: (c_const + k) / base.f
-    c_const = base.c
-    best, best_rates = math.inf, None
+    choices = [(grid * k, base.bits(2.0 ** (-grid * k))) for k in range(1, round(most_bits / grid) + 1)]
+    best_rates = None
     states = []
-    for k in range(1, most_bits + 1):
-        if s(k) > budget + 1e-12:
+    for k, cost in choices:
+        if cost > budget + 1e-12:
             break
         a = 2.0**-k
-        states.append((s(k), 0.0, 1.0, a, a, (k,)))
+        states.append((cost, 0.0, 1.0, a, a, (k,)))
     for depth in range(max_pairs + 1):
         grown = []
         for bits, mass, rp, rf, ri, ks in states:
@@ -168,16 +174,16 @@ def inner_discrete(base: M.Base, r: float, psi: float, c: Constraint, eps: float
                 best, best_rates = total, tuple(rates)
             if depth == max_pairs or psi * rf + (1 - psi) * ri < eps:
                 continue
-            for kn in range(1, most_bits + 1):
-                after = bits + r * s(kn) * rf
+            for kn, cost_n in choices:
+                after = bits + r * cost_n * rf
                 if after > budget + 1e-12:
                     break
                 an = 2.0**-kn
                 kept = mass + (1 - psi) * ri * (1 - an)
                 if kept >= best - eps:
-                    continue
-                for kp in range(1, most_bits + 1):
-                    spent = after + s(kp) * rp * an
+                    break  # it rises with kn
+                for kp, cost_p in choices:
+                    spent = after + cost_p * rp * an
                     if spent > budget + 1e-12:
                         break
                     ap = 2.0**-kp
@@ -186,7 +192,7 @@ def inner_discrete(base: M.Base, r: float, psi: float, c: Constraint, eps: float
         if not states:
             break
     if best_rates is None:
-        raise InfeasibleBudget(f"no stack of {base.name} layers fits {budget} bits a key")
+        raise InfeasibleBudget(f"no stack of {base.name} layers fits {budget} bits a key, or none is better than what is known")
     return best_rates
 
 
@@ -275,11 +281,73 @@ def flat_rate(base: M.Base, c: Constraint) -> float:
     return a
 
 
-def tune(points: Sequence[tuple[int, float]], n_pos: int, c: Constraint, base: str = "bloom", eps: float = 1e-4, polished: bool = False, method: str = "bisect") -> Plan:
-    """Error within eps of the best equal-rate (or discrete) stack: a third of eps each for sweep, search and cut."""
+def rates_for_budget(base: M.Base, r: np.ndarray, budget: float, rounds: int = 30) -> np.ndarray:
+    """rate_for_budget for many ratios at once; nan where nothing fits.
+
+    Newton's steps on the logarithm of the rate, from the flat filter's rate upwards: the size
+    falls with the rate there, and where its slope ends before it fits, it never does.
+    """
+    x = np.full(len(r), math.log(2.0) * (base.c - base.f * budget))
+    live = np.ones(len(r), bool)
+    for _ in range(rounds):
+        a = np.exp(x)
+        flat, grow = (base.c - x / math.log(2.0)) / base.f, (1 + r * a) / (1 - a)
+        over = flat * grow - budget
+        slope = -grow / (math.log(2.0) * base.f) + flat * a * (r + 1) / (1 - a) ** 2
+        live &= (slope < 0) | (over <= 0)
+        step = np.where(live & (slope < 0), -over / np.where(slope < 0, slope, -1.0), 0.0)
+        x = np.minimum(x + np.minimum(step, 1.0), -1e-3)
+        if np.abs(step).max(initial=0.0) < 1e-13:
+            break
+    a = np.exp(x)
+    return np.where(live & ((base.c - x / math.log(2.0)) / base.f * (1 + r * a) / (1 - a) <= budget + 1e-9), a, np.nan)
+
+
+def _sweep_equal(points: Sequence[tuple[int, float]], n_pos: int, base: M.Base, c: Constraint, eps: float) -> list[tuple[float, int, float, float]]:
+    """(error of the endless stack, m, psi, rate) of every size that fits, the best first."""
+    m, psi = np.array(points, float).T
+    a = rates_for_budget(base, m / n_pos, c.bits_per_key)
+    error = (1 - psi) * a / (1 + a)
+    order = np.argsort(np.where(np.isnan(error), np.inf, error), kind="stable")
+    return [(float(error[i]), int(m[i]), float(psi[i]), float(a[i])) for i in order[: int((~np.isnan(error)).sum())][:64]]
+
+
+def _tune_equal(points: Sequence[tuple[int, float]], n_pos: int, base: M.Base, c: Constraint, eps: float, polished: bool) -> Plan:
+    """Equal rates under a bit budget and nothing else: all sizes at once, then the best is cut (and polished)."""
+    found = [p for p in _sweep_equal(points, n_pos, base, c, eps)] if points else []
+    a = flat_rate(base, c)
+    best = Plan((a,), 0, 0.0, base.name, a, base.bits(a))
+    for _, m, psi, rate in found[: 8 if polished else 1]:
+        r = m / n_pos
+        rates = (rate,) * truncate(rate, r, psi, eps / 3, base)
+        if polished:
+            rates = polish(rates, r, psi, base, c, tolerance=eps / 3)
+        got = Plan(rates, m, psi, base.name, M.efpr(rates, psi), M.bits_total(rates, r, base))
+        if got.efpr < best.efpr - 1e-15:
+            best = got
+    return best
+
+
+def tune(points: Sequence[tuple[int, float]], n_pos: int, c: Constraint, base: str = "bloom", eps: float = 1e-4, polished: bool = False, method: str = "bisect", grid: float | None = None) -> Plan:
+    """The best size of the frequent set and the best rates for it.
+
+    Equal rates: within eps of the best equal-rate stack, a third of it each for the sweep, the
+    search and the cut. Whole bits, or a grid of rates for any base (steps in bits): as near as
+    the capped search of `inner_discrete` gets. polished: the best equal-rate stacks, each with
+    rates of its own for its layers.
+    """
     b = M.BASES[base]
-    if b.discrete:
-        return sweep(points, n_pos, b, c, lambda r, psi: inner_discrete(b, r, psi, c, eps / 3), eps / 3)
+    if b.discrete or grid is not None:
+        known = [math.inf]
+
+        def search(r: float, psi: float) -> tuple[float, ...]:
+            rates = inner_discrete(b, r, psi, c, eps / 3, best=known[0], grid=grid or 1.0)
+            known[0] = min(known[0], M.efpr(rates, psi))
+            return rates
+
+        return sweep(points, n_pos, b, c, search, eps / 3)
+    if c.bits_per_key is not None and c.max_efpb is None and c.max_checks is None and method == "bisect":
+        return _tune_equal(points, n_pos, b, c, eps, polished)
 
     def inner(r: float, psi: float) -> tuple[float, ...]:
         rates = inner_equal(b, r, psi, c, eps / 3, method)

@@ -490,7 +490,7 @@ ORACLE_SQL = {
     "filter_params_map": stack_sql("join", THREE, " UNION ALL ".join(f"SELECT {i} AS layer, (SELECT m FROM m{i}) AS bits, 4::BIGINT AS hashes, 2 AS n_params" for i in (1, 2, 3))),
     "json_packet_key": "SELECT event_id, user_id * 100 + CAST(json_extract_string(props, '$.k') AS BIGINT) AS key FROM events",
     "sql_function_probe": stack_sql("join", THREE, f"SELECT a.key, {_ACC} AS accepted FROM A a"),
-    "udtf_layer_trace": _trace_sql("WHERE key <= 200"),
+    "udtf_layer_trace": _trace_sql(),
     "layer_trace": _trace_sql(),
     "stream_probe": _packet_stream("SELECT event_id, accepted FROM pe"),
     "stream_tumbling_fpr": _packet_stream("SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, sum(CASE WHEN accepted THEN 1 ELSE 0 END)::BIGINT AS n_accepted FROM pe GROUP BY 1"),
@@ -501,8 +501,10 @@ ORACLE_SQL = {
     "stream_late_dropped": "SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n FROM events WHERE ts >= '2024-01-16' GROUP BY 1 HAVING date_trunc('day', min(ts))::TIMESTAMP + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY",
     "cache_admission": _admission_sql(),
     "prefix_membership": _prefix_sql(),
-    "kmer_language_score": S.with_sql(["d AS (SELECT doc_id, lang, lower(substr(text, 1, 200)) AS t FROM documents WHERE text IS NOT NULL)", "g AS (SELECT doc_id, lang, substr(t, i, 5) AS key FROM (SELECT doc_id, lang, t, unnest(range(1, length(t) - 3)) AS i FROM d WHERE length(t) >= 5))",
-        *_flat_ctes("SELECT DISTINCT key FROM g WHERE lang = 'fr' AND doc_id % 2 = 0", "SELECT DISTINCT key FROM g WHERE doc_id % 2 = 1")], "SELECT lang, count(*) AS n, sum(CASE WHEN key IN (SELECT key FROM q1) THEN 1 ELSE 0 END)::BIGINT AS n_accepted FROM g WHERE doc_id % 2 = 1 GROUP BY lang"),
+    # Texts are cut into overlapping parts first: taking characters from far inside a long text is slow.
+    "kmer_language_score": S.with_sql(["d AS (SELECT lang, lower(text) AS t FROM documents WHERE length(text) >= 5)", "c AS (SELECT lang, substr(t, 256 * k + 1, 260) AS part FROM (SELECT lang, t, unnest(range((length(t) - 5) // 256 + 1)) AS k FROM d))",
+        "g AS (SELECT lang, key, count(*) AS c FROM (SELECT lang, substr(part, i, 5) AS key FROM (SELECT lang, part, unnest(range(1, least(256, length(part) - 4) + 1)) AS i FROM c)) GROUP BY ALL)",
+        *_flat_ctes("SELECT DISTINCT key FROM g WHERE lang = 'fr'", "SELECT DISTINCT key FROM g")], "SELECT lang, sum(c)::BIGINT AS n, sum(CASE WHEN key IN (SELECT key FROM q1) THEN c ELSE 0 END)::BIGINT AS n_accepted FROM g GROUP BY lang"),
     "verify_orders": S.with_sql(_flat_ctes("SELECT o_orderkey AS key FROM orders", "SELECT DISTINCT l_orderkey AS key FROM lineitem"), "SELECT count(*) AS n, sum(CASE WHEN l_orderkey IN (SELECT key FROM q1) THEN 1 ELSE 0 END)::BIGINT AS n_accepted FROM lineitem"),
     "lsm_runs_skipped": _lsm_sql(),
     "bulk_rebuild": stack_sql("join", THREE, f"SELECT count(*) AS n, sum(CASE WHEN {_ACC} THEN 1 ELSE 0 END)::BIGINT AS n_rebuilt, true AS answered FROM A a"),

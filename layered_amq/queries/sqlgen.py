@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Sequence
 
 
@@ -122,4 +123,5 @@ CONVERSATION_CTES = [
 
 
 def with_sql(ctes: Sequence[str], select: str) -> str:
-    return "WITH " + ",\n".join(ctes) + "\n" + select
+    """Each relation is computed once: inlined, the layers of a deep stack would be computed again and again."""
+    return "WITH " + ",\n".join(re.sub(r"^(\w+) AS \(", r"\1 AS MATERIALIZED (", c, count=1) for c in ctes) + "\n" + select
