@@ -76,6 +76,29 @@ def build_bloom(keys: DataFrame, key: str, shape: Bloom, n_items: int | None = N
     return replace(shape, n_items=n, words=tuple(words))
 
 
+def build_grouped(keys: DataFrame, group: str, key: str, bits_per_item: int, n_hashes: int, seed: int = 1, family: str = "fast") -> DataFrame:
+    """(group, n_items, n_bits, words): a flat filter for each group, all in one pass; words has every word.
+
+    Bits are united word by word in partial aggregates, as for one filter. Groups must be few enough for their filters to be rows.
+    """
+    rows = keys.where(F.col(key).isNotNull() & F.col(group).isNotNull())
+    sizes = rows.groupBy(group).agg(F.count("*").alias("n_items")).withColumn("n_bits", F.greatest(F.lit(LEAST_BITS).cast("long"), F.col("n_items") * bits_per_item))
+    at = rows.join(F.broadcast(sizes), group).select(group, "n_items", "n_bits", F.explode(F.array(*positions(F.col(key), F.col("n_bits"), n_hashes, seed, family))).alias("p"))
+    word = at.groupBy(group, "n_items", "n_bits", F.shiftright("p", 6).cast("int").alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, CAST(p % 64 AS INT))")).alias("bits"))
+    held = word.groupBy(group, "n_items", "n_bits").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("m"))
+    return held.select(group, "n_items", "n_bits", F.transform(F.sequence(F.lit(0), F.floor((F.col("n_bits") - 1) / 64).cast("int")), lambda i: F.coalesce(F.element_at("m", i), F.lit(0).cast("long"))).alias("words"))
+
+
+def probe_grouped(df: DataFrame, key: str, filters: DataFrame, group: str, n_hashes: int, seed: int = 1, family: str = "fast", out: str = "accepted") -> DataFrame:
+    """Every row once for each group, with whether the group's filter accepts its key."""
+    total = filters.agg(F.sum("n_bits").alias("b")).first().b or 0
+    if total > MAX_BYTES * 8:
+        raise ValueError(f"filters of {total} bits are too many to be broadcast; probe them group by group")
+    rows = df.withColumn("_g", digest(F.col(key), seed, family)).crossJoin(F.broadcast(filters.select(group, F.col("n_bits").alias("_m"), F.col("words").alias("_words"))))
+    shape = Bloom(F.col("_m"), n_hashes, seed, family)
+    return rows.withColumn(out, contains_digest(F.col("_g"), shape, F.col("_words"))).drop("_g", "_m", "_words")
+
+
 def merge(a: Bloom, b: Bloom) -> Bloom:
     """The union of two filters of one shape."""
     if (a.n_bits, a.n_hashes, a.seed, a.family) != (b.n_bits, b.n_hashes, b.seed, b.family):
@@ -110,14 +133,18 @@ def contains_each(d: Column, f: Bloom, words: Column) -> Column:
     return F.coalesce(F.forall(F.array(*positions_of(d, f.n_bits, f.n_hashes)), held), F.lit(False))
 
 
+def with_words(df: DataFrame, f: Bloom, name: str) -> tuple[DataFrame, Column]:
+    """(frame, words): a literal if the filter is small, else a column `name` from a one-row broadcast."""
+    if f.n_words * 8 <= LITERAL_BYTES:
+        return df, words_literal(f)
+    row = df.sparkSession.createDataFrame([(list(f.words),)], f"{name} array<bigint>")
+    return df.crossJoin(F.broadcast(row)), F.col(name)
+
+
 def probe_bloom(df: DataFrame, key: str, f: Bloom, out: str = "accepted") -> DataFrame:
     """Adds whether the filter accepts each key: literal words if small, else a one-row broadcast."""
-    if f.n_words * 8 <= LITERAL_BYTES:
-        hashed = df.withColumn("_g", digest(F.col(key), f.seed, f.family))
-        return hashed.withColumn(out, contains_digest(F.col("_g"), f, words_literal(f))).drop("_g")
-    row = df.sparkSession.createDataFrame([(list(f.words),)], "_words array<bigint>")
-    rows = df.withColumn("_g", digest(F.col(key), f.seed, f.family)).crossJoin(F.broadcast(row))
-    return rows.withColumn(out, contains_digest(F.col("_g"), f, F.col("_words"))).drop("_words", "_g")
+    rows, words = with_words(df.withColumn("_g", digest(F.col(key), f.seed, f.family)), f, "_words")
+    return rows.withColumn(out, contains_digest(F.col("_g"), f, words)).drop("_words", "_g")
 
 
 def counting_rows(keys: DataFrame, key: str, shape: Bloom, sign: int = 1) -> DataFrame:

@@ -13,8 +13,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import positions
-from .bloom import LEAST_BITS, Bloom, bit_rows, build_bloom, contains, words_literal
+from ..functions.hashing import digest
+from .bloom import LEAST_BITS, Bloom, bit_rows, build_bloom, contains_each, probe_bloom, with_words
 
 
 @dataclass(frozen=True)
@@ -44,10 +44,13 @@ def build_model_filter(positives: DataFrame, key: str, score: str, threshold: fl
 
 
 def probe_model(df: DataFrame, key: str, score: str, f: ModelFilter, out: str = "accepted") -> DataFrame:
-    passed = (F.col(score) >= f.threshold) | contains(F.col(key), f.backup, words_literal(f.backup))
+    """Accepted by the guard, if there is one, and by the score or else the backup."""
+    rows = probe_bloom(df, key, f.backup, "_back")
+    passed = (F.col(score) >= f.threshold) | F.col("_back")
     if f.guard is not None:
-        passed = contains(F.col(key), f.guard, words_literal(f.guard)) & passed
-    return df.withColumn(out, F.coalesce(passed, F.lit(False)))
+        rows = probe_bloom(rows, key, f.guard, "_front")
+        passed = F.col("_front") & passed
+    return rows.withColumn(out, F.coalesce(passed, F.lit(False))).drop("_back", "_front")
 
 
 @dataclass(frozen=True)
@@ -70,11 +73,11 @@ def build_banded(positives: DataFrame, key: str, band: str, n_bits: int, hashes:
 
 
 def probe_banded(df: DataFrame, key: str, band: str, f: BandedBloom, out: str = "accepted") -> DataFrame:
-    words = words_literal(Bloom(f.n_bits, 1, f.seed, f.family, 0, f.words))
+    rows, words = with_words(df.withColumn("_g", digest(F.col(key), f.seed, f.family)), Bloom(f.n_bits, 1, f.seed, f.family, 0, f.words), "_words")
     test = F.lit(False)
     for b, k in enumerate(f.hashes):
-        test = F.when(F.col(band) == b, contains(F.col(key), Bloom(f.n_bits, k, f.seed, f.family), words)).otherwise(test)
-    return df.withColumn(out, test)
+        test = F.when(F.col(band) == b, contains_each(F.col("_g"), Bloom(f.n_bits, k, f.seed, f.family), words)).otherwise(test)
+    return rows.withColumn(out, test).drop("_words", "_g")
 
 
 def choose_threshold(scored: DataFrame, score: str, member: str, candidates: Sequence[float], budget_bits: float, bits_per_miss: float) -> float:

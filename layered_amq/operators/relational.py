@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bloom import contains, words_literal
+from .bloom import LITERAL_BYTES, MAX_BYTES, contains, words_literal
 from .layered import LayeredFilter, predicate, probe
 
 
@@ -33,6 +33,8 @@ def register_sql(spark: SparkSession, name: str, lf: LayeredFilter, key_type: st
 
 
 def _sql_body(lf: LayeredFilter) -> str:
+    if lf.n_bits // 8 > LITERAL_BYTES:
+        raise ValueError(f"{lf.n_bits // 8} bytes are too many for the body of a function; probe by a broadcast or by shards")
     out = "TRUE"
     for i in range(len(lf.layers), 0, -1):
         f = lf.layers[i - 1]
@@ -81,3 +83,24 @@ def trace_udtf(spark: SparkSession, name: str, lf: LayeredFilter) -> None:
 def filter_where(df: DataFrame, key: str, lf: LayeredFilter) -> DataFrame:
     """The filter as a deterministic predicate, which the optimiser pushes below joins and projections."""
     return df.where(predicate(F.col(key), lf))
+
+
+def engine_bloom(positives: DataFrame, key: str, n_bits: int) -> bytes:
+    """The engine's own flat filter over a key column, as it builds one for joins; serialised."""
+    if n_bits > MAX_BYTES * 8:
+        raise ValueError(f"{n_bits} bits are more than one filter may have here")
+    rows = positives.select(key).where(F.col(key).isNotNull()).select(F.xxhash64(key).alias("h"))
+    jvm = positives.sparkSession._jvm
+    built = rows._jdf.stat().bloomFilter("h", max(1, rows.count()), max(64, n_bits))
+    out = jvm.java.io.ByteArrayOutputStream()
+    built.writeTo(out)
+    return bytes(out.toByteArray())
+
+
+def probe_engine_bloom(df: DataFrame, key: str, held: bytes, out: str = "accepted") -> DataFrame:
+    """Adds whether the engine's filter accepts each key, by the expression that its runtime join filters use."""
+    jvm = df.sparkSession._jvm
+    convert = jvm.org.apache.spark.sql.classic.ExpressionUtils
+    inside = [convert.expression(c._jc) for c in (F.lit(bytearray(held)), F.xxhash64(key))]
+    found = Column(convert.column(jvm.org.apache.spark.sql.catalyst.expressions.BloomFilterMightContain(*inside)))
+    return df.withColumn(out, F.col(key).isNotNull() & F.coalesce(found, F.lit(False)))

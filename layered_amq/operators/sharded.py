@@ -56,13 +56,28 @@ def build_sharded(positives: DataFrame, frequent: DataFrame, specs: Sequence[Lay
     return dealt(positives).groupBy("shard").cogroup(dealt(frequent).groupBy("shard")).applyInArrow(run, "shard int, layer int, n_items long, n_bits long, n_hashes int, words array<bigint>")
 
 
+def _wide(layers: DataFrame, count: int) -> DataFrame:
+    """One row for each shard: sizes _m<i> and words _w<i> of its layers."""
+    return layers.groupBy("shard").agg(*[e for i in range(1, count + 1) for e in (F.max(F.when(F.col("layer") == i, F.col("n_bits"))).alias(f"_m{i}"), F.first(F.when(F.col("layer") == i, F.col("words")), True).alias(f"_w{i}"))])
+
+
+def _decided(rows: DataFrame, own: list[str], key: str, specs: Sequence[LayerSpec], family: str) -> DataFrame:
+    shapes = [Bloom(F.col(f"_m{i}"), s.n_hashes, i, family) for i, s in enumerate(specs, 1)]
+    none = F.struct(F.lit(False).alias("accepted"), F.lit(0).alias("layers_probed"), F.lit(0).alias("decided_by"))
+    d = F.when(F.col("_m1").isNull(), none).otherwise(decision(F.col(key), shapes, [F.col(f"_w{i}") for i in range(1, len(specs) + 1)], F.col("_g")))
+    return rows.withColumn("_d", d).select(*own, "_d.accepted", "_d.layers_probed", "_d.decided_by")
+
+
 def probe_sharded_stack(df: DataFrame, key: str, layers: DataFrame, specs: Sequence[LayerSpec], n_shards: int, family: str = "fast") -> DataFrame:
     """Adds accepted, layers_probed, decided_by. A shard without a filter accepts nothing.
 
     Queries move only by shard; hot shards of the query side are split by the engine's skew rule.
     """
-    wide = layers.groupBy("shard").agg(*[e for i in range(1, len(specs) + 1) for e in (F.max(F.when(F.col("layer") == i, F.col("n_bits"))).alias(f"_m{i}"), F.first(F.when(F.col("layer") == i, F.col("words")), True).alias(f"_w{i}"))])
-    rows = df.withColumn("shard", shard_of(F.col(key), n_shards, family)).join(wide.hint("shuffle_hash"), "shard", "left")
-    shapes = [Bloom(F.col(f"_m{i}"), s.n_hashes, i, family) for i, s in enumerate(specs, 1)]
-    d = F.when(F.col("_m1").isNull(), F.struct(F.lit(False).alias("accepted"), F.lit(0).alias("layers_probed"), F.lit(0).alias("decided_by"))).otherwise(decision(F.col(key), shapes, [F.col(f"_w{i}") for i in range(1, len(specs) + 1)]))
-    return rows.withColumn("_d", d).select(*df.columns, "_d.accepted", "_d.layers_probed", "_d.decided_by")
+    rows = df.withColumn("shard", shard_of(F.col(key), n_shards, family)).withColumn("_g", digest(F.col(key), 1, family)).join(_wide(layers, len(specs)).hint("shuffle_hash"), "shard", "left")
+    return _decided(rows, df.columns, key, specs, family)
+
+
+def probe_colocated(df: DataFrame, key: str, layers: DataFrame, specs: Sequence[LayerSpec], family: str = "fast") -> DataFrame:
+    """As probe_sharded_stack, for a log and layers that are stored bucketed by `shard`: the join needs no exchange of either."""
+    rows = df.withColumn("_g", digest(F.col(key), 1, family)).join(_wide(layers, len(specs)).hint("shuffle_hash"), "shard", "left")
+    return _decided(rows, df.columns, key, specs, family)

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from ..functions import metrics as M
 from ..operators import bloom as B
 from ..operators.layered import LayerSpec, build_layered, probe
-from ..operators.measures import hash_work, workload_cost
+from ..plans import tuner
 from ..plans import workload as K
 from ..sources import workloads as W
 from . import sqlgen as S
@@ -78,12 +78,12 @@ def _classed(spark, sf_dir, source):
     lf = build_layered(w.positives, f, _stack(), "key", "portable")
     keys = probe(asked(w), "key", lf).join(f.withColumn("f", F.lit(True)), "key", "left")
     kind = F.when(F.col("is_member"), "positive").when(F.col("f"), "frequent").otherwise("other")
-    return w.log.join(keys.withColumn("class", kind), "key")
+    return w.log.join(keys.withColumn("class", kind), "key"), lf.n_bits
 
 
 def exp_work(source: str):
     def query(spark, sf_dir):
-        rows = _classed(spark, sf_dir, source)
+        rows, _ = _classed(spark, sf_dir, source)
         return rows.groupBy("class").agg(F.count("*").alias("n"), F.round(F.avg("layers_probed"), 9).alias("avg_layers"), F.round(F.avg(F.col("layers_probed") * 6), 9).alias("avg_hashes"))
 
     return query
@@ -92,30 +92,39 @@ def exp_work(source: str):
 _A, _N, _D = S.verdict_sql(3, key="lg.key")
 
 
-def _classed_sql(source: str, select: str) -> str:
+def _classed_sql(source: str, select: str, more: tuple[str, ...] = ()) -> str:
     extra = (f"cl AS (SELECT lg.key, {_A} AS accepted, {_N} AS layers_probed, CASE WHEN lg.key IN (SELECT key FROM P) THEN 'positive' WHEN lg.key IN (SELECT key FROM F) THEN 'frequent' ELSE 'other' END AS class FROM lg)",)
-    return S.with_sql([*_ctes(source), *S.stack_ctes("P", "F", "A", STACK, STACK_HASHES), *extra], select)
+    return S.with_sql([*_ctes(source), *S.stack_ctes("P", "F", "A", STACK, STACK_HASHES), *extra, *more], select)
 
 
 PRICES = (("fast", 1, 100), ("slow", 1, 10_000))
 
 
 def exp_cost(source: str):
-    """hashes * price + accepted * access price, for fast and slow storage; also without any filter."""
+    """hashes * price + accepted * access price, for fast and slow storage; also of a flat filter of equal size, and without any."""
 
     def query(spark, sf_dir):
-        rows, out = _classed(spark, sf_dir, source), None
-        for storage, hash_price, access in PRICES:
-            got = workload_cost(rows, list(STACK_HASHES), hash_price, access).select(F.lit("layered").alias("filter"), F.lit(storage).alias("storage"), "cost")
-            none = rows.agg((F.count("*") * access).alias("cost")).select(F.lit("none").alias("filter"), F.lit(storage).alias("storage"), "cost")
-            out = got.unionByName(none) if out is None else out.unionByName(got).unionByName(none)
-        return out
+        rows, n_bits = _classed(spark, sf_dir, source)
+        p = SOURCES[source][0](spark, sf_dir).positives.select("key").distinct()
+        rows = B.probe_bloom(rows, "key", _flat(p, n_bits), "flat")
+        hit = lambda c: F.sum(F.when(F.col(c), 1).otherwise(0))
+        sums = rows.agg(F.count("*").alias("n"), (F.sum("layers_probed") * 6).alias("hashes"), hit("accepted").alias("layered"), hit("flat").alias("flat"))
+        prices = F.array(*[F.struct(F.lit(s).alias("storage"), F.lit(h).alias("hash"), F.lit(a).alias("access")) for s, h, a in PRICES])
+        costs = lambda p: F.array(*[F.struct(F.lit(f).alias("filter"), p["storage"].alias("storage"), c.cast("long").alias("cost")) for f, c in (("layered", F.col("hashes") * p["hash"] + F.col("layered") * p["access"]), ("flat", F.col("n") * FLAT_HASHES * p["hash"] + F.col("flat") * p["access"]), ("none", F.col("n") * p["access"]))])
+        return sums.select(F.explode(F.flatten(F.transform(prices, costs))).alias("c")).select("c.*")
 
     return query
 
 
 def exp_cost_sql(source: str) -> str:
-    return _classed_sql(source, " UNION ALL ".join(f"SELECT 'layered' AS filter, '{s}' AS storage, sum(layers_probed * 6 * {h} + CASE WHEN accepted THEN {a} ELSE 0 END)::BIGINT AS cost FROM cl UNION ALL SELECT 'none', '{s}', count(*) * {a} FROM cl" for s, h, a in PRICES))
+    flat = ("xfm AS (SELECT " + S.size_sql() + " AS m)", f"xfb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, 'xfm')}))", f"xfq AS (SELECT key FROM ({S.positions_sql('A', 1, FLAT_HASHES, 'xfm')}) WHERE p IN (SELECT p FROM xfb) GROUP BY key HAVING count(*) = {FLAT_HASHES})")
+    rows = []
+    for s, h, a in PRICES:
+        rows += [
+            f"SELECT 'layered' AS filter, '{s}' AS storage, sum(layers_probed * 6 * {h} + CASE WHEN accepted THEN {a} ELSE 0 END)::BIGINT AS cost FROM cl",
+            f"SELECT 'flat', '{s}', sum({FLAT_HASHES * h} + CASE WHEN key IN (SELECT key FROM xfq) THEN {a} ELSE 0 END)::BIGINT FROM cl", f"SELECT 'none', '{s}', count(*) * {a} FROM cl",
+        ]
+    return _classed_sql(source, " UNION ALL ".join(rows), flat)
 
 
 def _int_rows(spark, sf_dir, visible: float | None = None, rotate: float = 0.0, ratio: float = RATIO["int"]):
@@ -175,19 +184,30 @@ def exp_knowledge_share(spark, sf_dir):
     return out
 
 
+SKEWS = (0.5, 0.75, 1.0, 1.25)
+
+
 def exp_shift(spark, sf_dir):
-    """The frequent set keeps a share of its queries; the rest spreads over the other negatives in proportion."""
+    """The frequent set keeps a share of its queries; the rest spreads over the other negatives in proportion. For several skews."""
     rows, _ = _int_rows(spark, sf_dir)
     n = W.integer_positives(spark, sf_dir).count()
-    w = K.zipf_weights(rows, 0.75).withColumn("f", F.col("rank") <= RATIO["int"] * n)
-    part = w.agg(*[F.sum(F.when(c, F.col("weight")).otherwise(0.0)).alias(a) for a, c in (("psi", F.col("f")), ("lf", F.col("f") & F.col("layered")), ("li", ~F.col("f") & F.col("layered")), ("ff", F.col("f") & F.col("flat")), ("fi", ~F.col("f") & F.col("flat")))])
+    etas = F.explode(F.array(*[F.lit(e) for e in SKEWS])).alias("eta")
+    raw = rows.select("rank", "layered", "flat", etas).withColumn("w", F.pow(F.col("rank").cast("double"), -F.col("eta")))
+    f = F.col("rank") <= RATIO["int"] * n
+    sums = raw.groupBy("eta").agg(F.sum("w").alias("w"), *[F.sum(F.when(c, F.col("w")).otherwise(0.0)).alias(a) for a, c in (("psi", f), ("lf", f & F.col("layered")), ("li", ~f & F.col("layered")), ("ff", f & F.col("flat")), ("fi", ~f & F.col("flat")))])
+    part = sums.select("eta", *[(F.col(c) / F.col("w")).alias(c) for c in ("psi", "lf", "li", "ff", "fi")])
     kept = spark.createDataFrame([(k,) for k in (1.0, 0.8, 0.6, 0.4, 0.2, 0.0)], "kept double")
     grown = (1 - F.col("psi") * F.col("kept")) / (1 - F.col("psi"))
-    return part.crossJoin(F.broadcast(kept)).select("kept", F.round(F.col("lf") * F.col("kept") + F.col("li") * grown, 9).alias("fpr_layered"), F.round(F.col("ff") * F.col("kept") + F.col("fi") * grown, 9).alias("fpr_flat"))
+    return part.crossJoin(F.broadcast(kept)).select("eta", "kept", F.round(F.col("lf") * F.col("kept") + F.col("li") * grown, 9).alias("fpr_layered"), F.round(F.col("ff") * F.col("kept") + F.col("fi") * grown, 9).alias("fpr_flat"))
+
+
+def _modelled(eta: float) -> float:
+    """Frequent negatives for each positive that the tuner chooses at 10 bits if it takes queries for Zipf with this skew, 30 negatives to a positive."""
+    return round(tuner.tune(tuner.zipf_points(45_000, eta, steps=400), 1_500, tuner.Constraint(bits_per_key=10.0), eps=1e-4).n_freq / 1_500, 2)
 
 
-#: Modelled skew and the frequent negatives for each positive that the tuner chooses for it at 10 bits.
-MODELLED = ((0.45, 4.84), (0.75, 6.56), (1.05, 7.57), (1.35, 8.43))
+#: (modelled skew, frequent negatives for each positive).
+MODELLED = tuple((eta, _modelled(eta)) for eta in (0.15, 0.45, 0.75, 1.05, 1.35))
 
 
 def exp_misspecified(spark, sf_dir):
@@ -210,16 +230,13 @@ def exp_rotation(spark, sf_dir):
     return out
 
 
-UNIFORM_N = 2000
-
-
 def exp_uniform(spark, sf_dir):
-    """Uniform negatives, ratio times the positives, all of them frequent up to ten times; beyond that the first ten times."""
-    out = None
+    """Uniform negatives, ratio times as many as there are customers, all of them frequent up to ten times; beyond that the first ten times."""
+    out, n = None, W.integer_positives(spark, sf_dir).count()
     for ratio in (1, 2, 5, 10, 25):
-        w = W.uniform_workload(spark, UNIFORM_N, ratio)
+        w = W.uniform_workload(spark, n, ratio)
         neg = w.log
-        f = neg if ratio <= 10 else neg.where(F.col("key") < 11 * UNIFORM_N)
+        f = neg if ratio <= 10 else neg.where(F.col("key") < 11 * n)
         lf = build_layered(w.positives, f, _stack(), "key", "portable")
         rows = B.probe_bloom(probe(neg, "key", lf), "key", _flat(w.positives, lf.n_bits), "flat")
         got = rows.agg(F.lit(ratio).alias("ratio"), F.round(F.avg(F.col("accepted").cast("int")), 9).alias("fpr_layered"), F.round(F.avg(F.col("flat").cast("int")), 9).alias("fpr_flat"))
@@ -228,10 +245,10 @@ def exp_uniform(spark, sf_dir):
 
 
 def _uniform_sql() -> str:
-    ctes, parts = [f"P AS (SELECT range AS key FROM range({UNIFORM_N}))"], []
+    ctes, parts = ["P AS (SELECT unnest(range(n)) AS key FROM (SELECT count(*) AS n FROM customer))", "every AS (SELECT unnest(range(n, 26 * n)) AS key FROM (SELECT count(*) AS n FROM customer))"], []
     for ratio in (1, 2, 5, 10, 25):
         x = f"u{ratio}"
-        ctes += [f"{x}N AS (SELECT range AS key FROM range({UNIFORM_N}, {UNIFORM_N * (ratio + 1)}))", f"{x}F AS (SELECT key FROM {x}N WHERE {'true' if ratio <= 10 else f'key < {11 * UNIFORM_N}'})"]
+        ctes += [f"{x}N AS (SELECT key FROM every WHERE key < {ratio + 1} * (SELECT count(*) FROM P))", f"{x}F AS (SELECT key FROM {x}N WHERE key < 11 * (SELECT count(*) FROM P))"]
         ctes += S.stack_ctes("P", f"{x}F", f"{x}N", STACK, STACK_HASHES, prefix=x)
         ctes += [f"{x}fm AS (SELECT {S.size_sql(x)} AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
                  f"{x}fq AS (SELECT key FROM ({S.positions_sql(x + 'N', 1, FLAT_HASHES, x + 'fm')}) WHERE p IN (SELECT p FROM {x}fb) GROUP BY key HAVING count(*) = {FLAT_HASHES})"]
@@ -311,18 +328,23 @@ QUOTIENT_SQL = S.with_sql(
 
 
 def cost_storage(spark, sf_dir):
-    """Unit costs: no filter, a flat one, and the expected cost of a stack, by access price."""
-    rows = []
-    for access in (1, 100, 10_000):
-        for name, rate, work in (("none", 1.0, 0.0), ("flat", 0.01, 1.0), ("layered", M.efpr((0.011,) * 5, 0.84), M.probe_cost((0.011,) * 5)[1])):
-            rows.append((name, access, round(work + rate * access, 9)))
-    return spark.createDataFrame(rows, "filter string, access int, cost double")
+    """Expected cost of a negative query by access price: no filter, a flat one, and a stack for the share that the join workload's frequent set draws."""
+    w = W.join_workload(spark, sf_dir)
+    hist = w.histogram().persist()
+    f = w.frequent(RATIO["join"] * w.positives.count())
+    psi = hist.join(f.withColumn("f", F.lit(True)), "key", "left").agg((F.sum(F.when(F.col("f"), F.col("cnt")).otherwise(0)) / F.sum("cnt")).alias("psi"))
+    rates = F.lit([0.011] * 5)
+    work_f, work_i = M.probe_cost_cols(rates)[1:]
+    stack = psi.select(F.lit("layered").alias("filter"), M.efpr_col(rates, F.col("psi")).alias("rate"), (F.col("psi") * work_f + (1 - F.col("psi")) * work_i).alias("work"))
+    flat = spark.createDataFrame([("none", 1.0, 0.0), ("flat", 0.01, 1.0)], "filter string, rate double, work double")
+    prices = F.explode(F.array(*[F.lit(a) for a in (1, 100, 10_000)]))
+    return stack.unionByName(flat).withColumn("access", prices).select("filter", "access", F.round(F.col("work") + F.col("rate") * F.col("access"), 9).alias("cost"))
 
 
 QUERIES = {
     "exp_url_fpr": exp_fpr("url"), "exp_packet_fpr": exp_fpr("packet"), "exp_suspect_fpr": exp_fpr("suspect"), "exp_text_fpr": exp_fpr("text"), "exp_join_fpr": exp_fpr("join"),
-    "exp_url_probe_work": exp_work("url"), "exp_packet_probe_work": exp_work("packet"), "exp_text_probe_work": exp_work("text"), "exp_join_probe_work": exp_work("join"),
-    "exp_url_total_cost": exp_cost("url"), "exp_packet_total_cost": exp_cost("packet"), "exp_text_total_cost": exp_cost("text"), "exp_join_total_cost": exp_cost("join"),
+    "exp_url_probe_work": exp_work("url"), "exp_packet_probe_work": exp_work("packet"), "exp_text_probe_work": exp_work("text"), "exp_join_probe_work": exp_work("join"), "exp_int_probe_work": exp_work("int"),
+    "exp_url_total_cost": exp_cost("url"), "exp_packet_total_cost": exp_cost("packet"), "exp_text_total_cost": exp_cost("text"), "exp_join_total_cost": exp_cost("join"), "exp_int_total_cost": exp_cost("int"),
     "exp_int_fpr": exp_int_fpr, "exp_knowledge_share": exp_knowledge_share, "exp_shift": exp_shift, "exp_misspecified": exp_misspecified, "exp_rotation": exp_rotation, "exp_uniform": exp_uniform,
     "exp_build_cost": exp_build_cost, "exp_int_quotient_fpr": exp_int_quotient_fpr, "exp_int_cuckoo_fpr": exp_int_cuckoo_fpr, "cost_storage": cost_storage,
 }
@@ -344,19 +366,19 @@ for _i, (_eta, _ratio) in enumerate(MODELLED):
 _X = [*_INT, *_int_ctes("x", _TOP)]
 ORACLE_SQL = {
     **{f"exp_{s}_fpr": exp_fpr_sql(s) for s in ("url", "packet", "suspect", "text", "join")},
-    **{f"exp_{s}_probe_work": _classed_sql(s, _WORK) for s in ("url", "packet", "text", "join")},
-    **{f"exp_{s}_total_cost": exp_cost_sql(s) for s in ("url", "packet", "text", "join")},
+    **{f"exp_{s}_probe_work": _classed_sql(s, _WORK) for s in ("url", "packet", "text", "join", "int")},
+    **{f"exp_{s}_total_cost": exp_cost_sql(s) for s in ("url", "packet", "text", "join", "int")},
     "exp_int_fpr": S.with_sql(_X, _ETAS),
     "exp_knowledge_share": S.with_sql(_KNOW, " UNION ALL ".join(_KNOW_PARTS)),
     "exp_misspecified": S.with_sql(_MOD, " UNION ALL ".join(_MOD_PARTS)),
     "exp_rotation": S.with_sql(_ROT, " UNION ALL ".join(_ROT_PARTS)),
-    "exp_shift": S.with_sql([*_X, f"ww AS (SELECT *, rank ** -0.75::DOUBLE / sum(rank ** -0.75::DOUBLE) OVER () AS weight, rank <= (SELECT {RATIO['int']} * count(*) FROM P) AS f FROM xrows)",
-        "pt AS (SELECT sum(CASE WHEN f THEN weight ELSE 0 END) AS psi, sum(CASE WHEN f AND layered THEN weight ELSE 0 END) AS lf, sum(CASE WHEN NOT f AND layered THEN weight ELSE 0 END) AS li, sum(CASE WHEN f AND flat THEN weight ELSE 0 END) AS ff, sum(CASE WHEN NOT f AND flat THEN weight ELSE 0 END) AS fi FROM ww)"],
-        "SELECT kept, round(lf * kept + li * (1 - psi * kept) / (1 - psi), 9) AS fpr_layered, round(ff * kept + fi * (1 - psi * kept) / (1 - psi), 9) AS fpr_flat FROM pt, (SELECT unnest([1.0, 0.8, 0.6, 0.4, 0.2, 0.0])::DOUBLE AS kept)"),
+    "exp_shift": S.with_sql([*_X, f"ww AS (SELECT *, rank ** -eta AS weight, rank <= (SELECT {RATIO['int']} * count(*) FROM P) AS f FROM xrows, (SELECT unnest({list(SKEWS)})::DOUBLE AS eta))",
+        "pt AS (SELECT eta, sum(CASE WHEN f THEN weight ELSE 0 END) / sum(weight) AS psi, sum(CASE WHEN f AND layered THEN weight ELSE 0 END) / sum(weight) AS lf, sum(CASE WHEN NOT f AND layered THEN weight ELSE 0 END) / sum(weight) AS li, sum(CASE WHEN f AND flat THEN weight ELSE 0 END) / sum(weight) AS ff, sum(CASE WHEN NOT f AND flat THEN weight ELSE 0 END) / sum(weight) AS fi FROM ww GROUP BY eta)"],
+        "SELECT eta, kept, round(lf * kept + li * (1 - psi * kept) / (1 - psi), 9) AS fpr_layered, round(ff * kept + fi * (1 - psi * kept) / (1 - psi), 9) AS fpr_flat FROM pt, (SELECT unnest([1.0, 0.8, 0.6, 0.4, 0.2, 0.0])::DOUBLE AS kept)"),
     "exp_uniform": _uniform_sql(),
     "exp_build_cost": BUILD_SQL,
     "exp_int_quotient_fpr": QUOTIENT_SQL,
-    "cost_storage": """SELECT filter, access, round(work + rate * access, 9) AS cost FROM (VALUES (1), (100), (10000)) x(access), (
+    "cost_storage": S.with_sql([*_ctes("join"), "ps AS (SELECT sum(CASE WHEN key IN (SELECT key FROM F) THEN cnt ELSE 0 END) / sum(cnt) AS psi FROM hist)", "ra AS (SELECT 0.011::DOUBLE AS a)"], """SELECT filter, access, round(work + rate * access, 9) AS cost FROM (VALUES (1), (100), (10000)) x(access), (
         SELECT 'none' AS filter, 1.0::DOUBLE AS rate, 0.0::DOUBLE AS work UNION ALL SELECT 'flat', 0.01, 1.0
-        UNION ALL SELECT 'layered', 0.84 * a ** 3 + 0.16 * (a + a ** 6) / (1 + a), (1 - a ** 3) / (1 - a) + a * (1 - a ** 2) / (1 - a) FROM (SELECT 0.011::DOUBLE AS a))""",
+        UNION ALL SELECT 'layered', psi * a ** 3 + (1 - psi) * (a + a ** 6) / (1 + a), psi * ((1 - a ** 3) / (1 - a) + a * (1 - a ** 2) / (1 - a)) + (1 - psi) * (1 - a ** 5) / (1 - a) FROM ra, ps)"""),
 }

@@ -24,6 +24,7 @@ SOURCES = {
     "vector": (W.vector_workload, S.VECTOR_CTES),
     "label": (W.label_workload, S.LABEL_CTES),
     "conversation": (W.conversation_workload, S.CONVERSATION_CTES),
+    "int": (W.integer_workload, S.INT_CTES),
 }
 
 
@@ -212,6 +213,17 @@ ALLOC_SQL = {
 }
 
 
+def _expected_alloc() -> str:
+    """Sizes by planned shares, up front; what each layer holds are the survivors of the layers before."""
+    share = lambda bits: f"{2.0 ** (-bits * 0.6931471805599453)!r}::DOUBLE"
+    ctes = [
+        *S.JOIN_CTES, "m1 AS (SELECT greatest(64, 4 * count(*)) AS m FROM P)", f"m2 AS (SELECT greatest(64, 6 * CAST(round(count(*) * {share(4)}) AS BIGINT)) AS m FROM F)", f"m3 AS (SELECT greatest(64, 6 * CAST(round(count(*) * {share(6)}) AS BIGINT)) AS m FROM P)",
+        f"b1 AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, HASHES, 'm1')}))", f"s2 AS ({S.through_sql('F', 1, 1, HASHES)})",
+        f"b2 AS (SELECT DISTINCT p FROM ({S.positions_sql('s2', 2, HASHES, 'm2')}))", f"s3 AS ({S.through_sql('P', 2, 2, HASHES)})",
+    ]
+    return S.with_sql(ctes, "SELECT 1 AS layer, (SELECT count(*) FROM P) AS n_items, (SELECT m FROM m1) AS n_bits UNION ALL SELECT 2, (SELECT count(*) FROM s2), (SELECT m FROM m2) UNION ALL SELECT 3, (SELECT count(*) FROM s3), (SELECT m FROM m3)")
+
+
 def layered_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Built over even positives; the odd ones walk the frozen stack."""
     w = W.join_workload(spark, sf_dir)
@@ -345,6 +357,7 @@ ORACLE_SQL = {
     "layered3_build_profile": PROFILE_SQL,
     "layered_decided_by": stack_sql("join", THREE, f"SELECT class, decided_by, count(*) AS n_keys FROM (SELECT CASE WHEN a.key IN (SELECT key FROM P) THEN 'positive' WHEN a.key IN (SELECT key FROM F) THEN 'frequent' ELSE 'other' END AS class, {S.verdict_sql(3)[2]} AS decided_by FROM A a) GROUP BY ALL"),
     "alloc_actual": ALLOC_SQL["actual"],
+    "alloc_expected": _expected_alloc(),
     "layered_insert": S.with_sql(_insert_ctes(), f"SELECT a.key, {_ACCEPTED} AS accepted FROM A a"),
     "layered_delete": S.with_sql(_delete_ctes(), f"SELECT a.key, {_ACCEPTED} AS accepted FROM A a"),
     "layered_overlap_safe": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n, 0::BIGINT AS n_rejected FROM P"),

@@ -8,15 +8,17 @@ import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import digest, url_key
+from ..functions.hashing import digest, shard_of, url_key
 from ..operators import bloom as B
 from ..operators import relational as R
 from ..operators.layered import LayerSpec, build_layered, insert, probe
+from ..operators.sharded import build_sharded, probe_colocated
 from ..plans import workload as K
 from ..sources import store
 from ..sources import workloads as W
 from . import sqlgen as S
-from .filters import THREE, asked, built, specs, stack_sql
+from .baselines import ORACLE_SQL as BASE_SQL
+from .filters import THREE, _insert_ctes, asked, built, specs, stack_sql
 
 
 def _scratch(spark) -> str:
@@ -240,8 +242,8 @@ def layer_trace(spark, sf_dir):
 
 
 def udaf_build(spark, sf_dir):
-    """A Bloom blob for each order status by a grouped aggregate over Arrow, united over tasks by OR; and its set bits."""
-    shape = B.Bloom(4096, 4, 1, "fast")
+    """A Bloom blob for each order status by a grouped aggregate over Arrow: its bytes and set bits."""
+    shape = B.Bloom(4096, 4, 1, "portable")
     at = F.explode(F.array(*B.positions(F.col("o_custkey"), shape.n_bits, shape.n_hashes, shape.seed, shape.family)))
 
     @F.pandas_udf("binary")
@@ -252,8 +254,11 @@ def udaf_build(spark, sf_dir):
         bits[p.to_numpy()] = 1
         return np.packbits(bits).tobytes()
 
+    # Distinct positions: at most 4096 a group, whatever the input.
     rows = W.table(spark, sf_dir, "orders").select("o_orderstatus", at.alias("p")).distinct()
-    return rows.groupBy("o_orderstatus").agg(blob("p").alias("words")).select("o_orderstatus", F.length("words").alias("n_bytes"))
+    got = rows.groupBy("o_orderstatus").agg(blob("p").alias("words"))
+    digits = F.transform(F.split(F.hex("words"), ""), lambda c: F.bit_count(F.conv(c, 16, 10).cast("int")))
+    return got.select("o_orderstatus", F.length("words").alias("n_bytes"), F.aggregate(digits, F.lit(0), lambda a, x: a + x).alias("n_set"))
 
 
 def _event_stream(spark, sf_dir):
@@ -366,27 +371,44 @@ def verify_orders(spark, sf_dir):
 
 
 def lsm_runs_skipped(spark, sf_dir):
-    """One flat filter for each year's run of orders; every line looks its order up in every run."""
-    o = W.table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("key"), F.year("o_orderdate").alias("run_year")).persist()
+    """One flat filter for each year's run of orders; every line looks its order up in every run.
+
+    All filters are built in one grouped pass and asked in one: a run's words are a row, broadcast below their checked size.
+    """
+    o = W.table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("key"), F.year("o_orderdate").alias("run_year"))
+    filters = B.build_grouped(o, "run_year", "key", 10, 7, 1, "portable")
     lookups = W.table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("key")).groupBy("key").agg(F.count("*").alias("c"))
-    out = None
-    for year in sorted(r.run_year for r in o.select("run_year").distinct().collect()):
-        run = o.where(F.col("run_year") == year).select("key")
-        f = B.build_bloom(run, "key", B.Bloom(max(64, 10 * run.count()), 7, 1, "portable"))
-        rows = B.probe_bloom(lookups, "key", f).join(run.withColumn("there", F.lit(True)), "key", "left")
-        got = rows.agg(F.lit(year).alias("run_year"), F.sum("c").alias("n_lookups"), F.sum(F.when(F.col("accepted"), F.col("c")).otherwise(0)).alias("n_accepted"), F.sum(F.when(F.col("there"), F.col("c")).otherwise(0)).alias("n_hits"))
-        out = got if out is None else out.unionByName(got)
-    return out
+    rows = B.probe_grouped(lookups, "key", filters, "run_year", 7, 1, "portable").join(o.withColumn("there", F.lit(True)), ["key", "run_year"], "left")
+    total = lambda c: F.sum(F.when(c, F.col("c")).otherwise(0))
+    return rows.groupBy("run_year").agg(F.sum("c").alias("n_lookups"), total(F.col("accepted")).alias("n_accepted"), total(F.col("there")).alias("n_hits"))
 
 
 def bulk_rebuild(spark, sf_dir):
-    """Positives of the even half, then all: an incremental insert against a bulk rebuild, by accepted keys."""
+    """Positives of the even half, then all: keys that an incremental insert and a bulk rebuild accept, and members that either loses."""
     w = W.join_workload(spark, sf_dir)
     f = w.frequent(w.positives.count())
     half = build_layered(w.positives.where("key % 2 = 0"), f, specs(THREE), "key", "portable")
-    keys = w.log.select("key").distinct()
-    rows = probe(probe(keys, "key", insert(half, w.positives, "key")).select("key", F.col("accepted").alias("inserted")), "key", built(w))
-    return rows.agg(F.count("*").alias("n"), F.sum(F.col("accepted").cast("long")).alias("n_rebuilt"), (F.sum(F.col("inserted").cast("long")) >= F.sum(F.lit(0))).alias("answered")).select("n", "n_rebuilt", "answered")
+    rows = probe(probe(asked(w), "key", insert(half, w.positives, "key")).select("key", "is_member", F.col("accepted").alias("inserted")), "key", built(w))
+    n = lambda c: F.sum(F.when(c, 1).otherwise(0))
+    return rows.agg(F.count("*").alias("n"), n(F.col("accepted")).alias("n_rebuilt"), n(F.col("inserted")).alias("n_inserted"), n(F.col("is_member") & ~(F.col("accepted") & F.col("inserted"))).alias("n_lost"))
+
+
+def colocated_probe(spark, sf_dir):
+    """Layers and the log as tables bucketed by shard: the join of a recurring probe moves neither."""
+    w = W.join_workload(spark, sf_dir)
+    layers = build_sharded(w.positives, w.frequent(w.positives.count()), specs((4, 6, 6)), "key", 2, "portable")
+    name = uuid.uuid4().hex
+    held, log = store.bucketed(layers, f"layers_{name}", "shard", 2), store.bucketed(w.log.select("key").distinct().withColumn("shard", shard_of(F.col("key"), 2, "portable")), f"log_{name}", "shard", 2)
+    return probe_colocated(log, "key", held, specs((4, 6, 6)), "portable").select("key", "accepted", "layers_probed", "decided_by")
+
+
+def engine_bloom_probe(spark, sf_dir):
+    """The engine's own flat filter at ten bits a key: members it loses, and whether its rate is what ten bits give."""
+    w = W.join_workload(spark, sf_dir)
+    rows = R.probe_engine_bloom(asked(w), "key", R.engine_bloom(w.positives, "key", 10 * w.positives.count()))
+    n = lambda c: F.sum(F.when(c, 1).otherwise(0))
+    rate = n(~F.col("is_member") & F.col("accepted")) / n(~F.col("is_member"))
+    return rows.agg(n(F.col("is_member")).alias("n_members"), n(F.col("is_member") & ~F.col("accepted")).alias("n_false_neg"), (rate < 0.03).alias("rate_ok"))
 
 
 QUERIES = {
@@ -396,7 +418,7 @@ QUERIES = {
     window_rank_frequency window_fpr_delta topk_negatives_per_group set_union_logs set_intersect_keys set_except_negatives url_normalise text_vocabulary log_by_day
     bit_ops array_reach_vectors filter_params_map json_packet_key sketch_distinct_sizing sql_function_probe udtf_layer_trace layer_trace udaf_build
     stream_probe stream_tumbling_fpr stream_sliding_fpr stream_session_users stream_late_dropped
-    cache_admission prefix_membership kmer_language_score verify_orders lsm_runs_skipped bulk_rebuild""".split()
+    cache_admission prefix_membership kmer_language_score verify_orders lsm_runs_skipped bulk_rebuild colocated_probe engine_bloom_probe""".split()
 }
 
 _ACC, _PRO, _DEC = S.verdict_sql(3)
@@ -507,7 +529,11 @@ ORACLE_SQL = {
         *_flat_ctes("SELECT DISTINCT key FROM g WHERE lang = 'fr'", "SELECT DISTINCT key FROM g")], "SELECT lang, sum(c)::BIGINT AS n, sum(CASE WHEN key IN (SELECT key FROM q1) THEN c ELSE 0 END)::BIGINT AS n_accepted FROM g GROUP BY lang"),
     "verify_orders": S.with_sql(_flat_ctes("SELECT o_orderkey AS key FROM orders", "SELECT DISTINCT l_orderkey AS key FROM lineitem"), "SELECT count(*) AS n, sum(CASE WHEN l_orderkey IN (SELECT key FROM q1) THEN 1 ELSE 0 END)::BIGINT AS n_accepted FROM lineitem"),
     "lsm_runs_skipped": _lsm_sql(),
-    "bulk_rebuild": stack_sql("join", THREE, f"SELECT count(*) AS n, sum(CASE WHEN {_ACC} THEN 1 ELSE 0 END)::BIGINT AS n_rebuilt, true AS answered FROM A a"),
+    "bulk_rebuild": S.with_sql([*_insert_ctes(), *S.stack_ctes("P", "F", "A", THREE, [4] * 3, prefix="w")], f"SELECT count(*) AS n, sum(CASE WHEN {S.verdict_sql(3, prefix='w')[0]} THEN 1 ELSE 0 END)::BIGINT AS n_rebuilt, sum(CASE WHEN {_ACC} THEN 1 ELSE 0 END)::BIGINT AS n_inserted, 0::BIGINT AS n_lost FROM A a"),
+    "udaf_build": f"SELECT o_orderstatus, 512 AS n_bytes, count(DISTINCT p)::INT AS n_set FROM (SELECT o_orderstatus, ((d & 1073741823) + i * ((d >> 30) | 1)) % 4096 AS p FROM (SELECT o_orderstatus, {S.digest_sql('o_custkey', 1)} AS d FROM orders), range(4) t(i)) GROUP BY o_orderstatus",
+    "sketch_distinct_sizing": S.with_sql(S.TEXT_CTES, "SELECT true AS close, count(*) AS exact FROM hist"),
+    "colocated_probe": BASE_SQL["layered_sharded_probe"],
+    "engine_bloom_probe": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n_members, 0::BIGINT AS n_false_neg, true AS rate_ok FROM A WHERE key IN (SELECT key FROM P)"),
 }
 
 

@@ -122,6 +122,18 @@ CONVERSATION_CTES = [
 ]
 
 
+RANKED = f"""ranked AS (SELECT row_number() OVER (ORDER BY d, key) AS rank, key FROM (SELECT key, {digest_sql('key', 0)} AS d FROM (SELECT DISTINCT 1000000000 + l_orderkey * 8 + l_linenumber AS key FROM lineitem)))"""
+INT_CTES = [
+    RANKED,
+    "wt AS (SELECT rank, key, rank ** (-0.75) / sum(rank ** (-0.75)) OVER () AS weight FROM ranked)",
+    "edges AS (SELECT key, round(hi - weight, 12) AS lo, CASE WHEN rank = (SELECT max(rank) FROM wt) THEN 1.0 ELSE round(hi, 12) END AS hi FROM (SELECT rank, key, weight, sum(weight) OVER (ORDER BY rank) AS hi FROM wt))",
+    "drawn AS (SELECT key FROM (SELECT (i + 0.5::DOUBLE) / n AS q FROM (SELECT n, unnest(range(n)) AS i FROM (SELECT 2 * count(*) AS n FROM ranked))) JOIN edges ON q > lo AND q <= hi)",
+    "P AS (SELECT c_custkey AS key FROM customer)",
+    "lg AS (SELECT key FROM drawn UNION ALL SELECT key FROM P)",
+    *JOIN_CTES[2:],
+]
+
+
 def with_sql(ctes: Sequence[str], select: str) -> str:
     """Each relation is computed once: inlined, the layers of a deep stack would be computed again and again."""
     return "WITH " + ",\n".join(re.sub(r"^(\w+) AS \(", r"\1 AS MATERIALIZED (", c, count=1) for c in ctes) + "\n" + select

@@ -81,7 +81,7 @@ def zipf_draws(spark, sf_dir):
     return K.zipf_draws(w.select("rank", "key", "weight"), 20_000).select("seq", "rank", "key")
 
 
-RANKED = f"""ranked AS (SELECT row_number() OVER (ORDER BY d, key) AS rank, key FROM (SELECT key, {S.digest_sql('key', 0)} AS d FROM (SELECT DISTINCT 1000000000 + l_orderkey * 8 + l_linenumber AS key FROM lineitem)))"""
+RANKED = S.RANKED
 
 
 def zipf_sql(eta: str) -> str:

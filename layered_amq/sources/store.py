@@ -22,3 +22,9 @@ def catalog(spark: SparkSession, path: str) -> DataFrame:
     """(filter_id, n_layers, n_pos, n_bits)."""
     rows = spark.read.parquet(path)
     return rows.groupBy("filter_id").agg(F.count("*").cast("int").alias("n_layers"), F.max(F.when(F.col("layer") == 1, F.col("n_items"))).alias("n_pos"), F.sum("n_bits").alias("n_bits"))
+
+
+def bucketed(df: DataFrame, table: str, column: str, buckets: int) -> DataFrame:
+    """Saved as a table bucketed by a column, and read from there: joins on it need no exchange."""
+    df.write.format("parquet").bucketBy(buckets, column).sortBy(column).mode("overwrite").saveAsTable(table)
+    return df.sparkSession.table(table)

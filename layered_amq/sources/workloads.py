@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import url_key
-from ..plans.workload import histogram, negative_log, ranked_by_digest, top_negatives
+from ..plans.workload import histogram, negative_log, ranked_by_digest, top_negatives, zipf_draws, zipf_weights
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,6 +48,13 @@ def integer_negatives(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ranked_by_digest(table(spark, sf_dir, "lineitem").select(key), "key")
 
 
+def integer_workload(spark: SparkSession, sf_dir: str, eta: float = 0.75) -> Workload:
+    """All customers; twice as many Zipf draws as there are line keys ask, and each customer once."""
+    p, ranked = integer_positives(spark, sf_dir), integer_negatives(spark, sf_dir)
+    drawn = zipf_draws(zipf_weights(ranked, eta).select("rank", "key", "weight"), 2 * ranked.count())
+    return Workload(p, drawn.select("key").unionByName(p))
+
+
 def words(df: DataFrame, text: str = "text") -> DataFrame:
     found = F.regexp_extract_all(F.lower(F.col(text)), F.lit("[a-z]+"), 0)
     return df.select(F.explode(found).alias("key"))
