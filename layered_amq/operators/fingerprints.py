@@ -2,8 +2,10 @@
 
 The quotient filter is kept as relational rows (quotient, remainder, count): membership is the
 presence of a fingerprint, deletion a negative count, and no size has to be a power of two.
-Cuckoo and xor tables are built shard by shard where the keys are, as displacement and peeling
-go one after the other; shards are sized so that each fits a task.
+
+Stacks of any kind are stored as a table with a row for each shard and layer: all layers of a
+shard are built in one task, as displacement and peeling need its keys together, and a probe
+brings a shard's queries to its rows. `shards_for` takes the number of shards from the keys.
 """
 
 from __future__ import annotations
@@ -89,7 +91,8 @@ SPREAD = 2654435761
 
 
 def cuckoo_buckets(n: int) -> int:
-    return max(1, math.ceil(n / (SLOTS * LOAD)))
+    """Two more than the load asks for, as few keys fill few buckets unevenly."""
+    return math.ceil(n / (SLOTS * LOAD)) + 2
 
 
 class CuckooTable:
@@ -125,6 +128,31 @@ class CuckooTable:
         self.stash.append((fp, b))
         return False
 
+    def fill(self, digests: np.ndarray, rounds: int = 4000) -> bool:
+        """Insert into an empty table, all at once: in each round keys take free slots of their bucket, then one in each full bucket takes another's slot, which goes on to its other bucket."""
+        fp, at, _ = self.parts(digests)
+        used, rng = np.zeros(self.m, np.int64), np.random.default_rng(1)
+        for k in range(rounds):
+            order = np.argsort(at, kind="stable")
+            fp, at = fp[order], at[order]
+            head = np.append(True, at[1:] != at[:-1])[: len(at)]
+            rank = np.arange(len(at)) - np.flatnonzero(head)[np.cumsum(head) - 1] if len(at) else at
+            slot = used[at] + rank
+            ok = slot < SLOTS
+            self.slots[at[ok], slot[ok]] = fp[ok]
+            np.add.at(used, at[ok], 1)
+            fp, at, rank = fp[~ok], at[~ok], rank[~ok]
+            if not len(fp):
+                return True
+            if k:
+                one = np.append(True, at[1:] != at[:-1])
+                slot = rng.integers(0, SLOTS, int(one.sum()))
+                victim = self.slots[at[one], slot]
+                self.slots[at[one], slot] = fp[one]
+                fp[one] = victim
+            at = (fp * SPREAD % self.m - at) % self.m
+        return False
+
     def delete(self, d: int) -> bool:
         fp, b, other = (int(x[0]) for x in self.parts(np.array([d])))
         for at in (b, other):
@@ -148,7 +176,7 @@ def build_cuckoo(digests: np.ndarray, bits: int, n_buckets: int | None = None) -
     m = n_buckets or cuckoo_buckets(len(digests))
     while True:
         table = CuckooTable(m, bits)
-        if all(table.insert(int(d)) for d in digests):
+        if table.fill(np.asarray(digests, np.int64)):
             return table
         m = max(m + 1, math.ceil(m * 1.05))
 
@@ -232,3 +260,129 @@ def probe_sharded(positives: DataFrame, queries: DataFrame, key: str, kind: str,
         })
 
     return dealt(positives).groupBy("shard").cogroup(dealt(queries).groupBy("shard")).applyInArrow(run, f"shard int, key {kind_of_key}, accepted boolean, n_items long, load double")
+
+
+class FingerprintSet:
+    """A quotient filter's fingerprints, ascending."""
+
+    def __init__(self, digests: np.ndarray, bits: int):
+        self.bits, self.n = bits, len(digests)
+        self.held = np.unique(np.asarray(digests, np.int64) & ((1 << bits) - 1))
+
+    def contains(self, digests: np.ndarray) -> np.ndarray:
+        if not len(self.held):
+            return np.zeros(len(digests), bool)
+        fp = np.asarray(digests, np.int64) & ((1 << self.bits) - 1)
+        return self.held[np.minimum(np.searchsorted(self.held, fp), len(self.held) - 1)] == fp
+
+
+KINDS = ("quotient", "cuckoo", "xor")
+SHARD_KEYS = 1_000_000
+STACK_SCHEMA = "shard int, layer int, n_items long, size long, seed long, load double, cells binary"
+
+
+def shards_for(n_keys: int, per_shard: int = SHARD_KEYS) -> int:
+    return max(1, -(-n_keys // per_shard))
+
+
+def make_table(kind: str, digests: np.ndarray, bits: int):
+    if kind == "cuckoo":
+        return build_cuckoo(np.sort(digests), bits)
+    return XorTable(digests, bits) if kind == "xor" else FingerprintSet(digests, bits)
+
+
+def _stored(kind: str, table) -> tuple[int, int, float, bytes]:
+    """(size, seed, load, cells)."""
+    if kind == "cuckoo":
+        return table.m, 0, table.load, table.slots.astype("<i8").tobytes()
+    if kind == "xor":
+        return table.block, table.seed, table.n / max(1, len(table.cells)), table.cells.astype("<i8").tobytes()
+    return len(table.held), 0, table.n / (1 << table.bits), table.held.astype("<i8").tobytes()
+
+
+def _loaded(kind: str, bits: int, size: int, seed: int, cells: bytes):
+    values = np.frombuffer(cells, "<i8").copy()
+    if kind == "cuckoo":
+        table = CuckooTable(size, bits)
+        table.slots = values.reshape(size, SLOTS)
+        return table
+    table = object.__new__(XorTable if kind == "xor" else FingerprintSet)
+    table.bits = bits
+    if kind == "xor":
+        table.block, table.seed, table.cells = size, seed, values
+    else:
+        table.held = values
+    return table
+
+
+def _dealt(df: DataFrame, key: str, n_shards: int, layers: int, family: str) -> DataFrame:
+    rows = df.select(key).where(F.col(key).isNotNull()).distinct()
+    return rows.select(shard_of(F.col(key), n_shards, family).alias("shard"), F.col(key), *[digest(F.col(key), i + 1, family).alias(f"_d{i}") for i in range(layers)])
+
+
+def _row(shard: int, layer: int, n: int, kind: str, table) -> tuple:
+    return shard, layer, n, *_stored(kind, table)
+
+
+def _as_table(rows: list[tuple]) -> pa.Table:
+    kinds = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.binary())
+    cols = list(zip(*rows, strict=True)) or [[]] * len(kinds)
+    return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["shard", "layer", "n_items", "size", "seed", "load", "cells"])
+
+
+def build_stack(positives: DataFrame, frequent: DataFrame, key: str, kind: str, bits: tuple[int, ...], n_shards: int = 1, family: str = "fast") -> DataFrame:
+    """STACK_SCHEMA: the layers of every shard that has keys; one layer is a flat filter. A shard's stack has all its layers, empty ones too."""
+    if kind not in KINDS:
+        raise ValueError(f"fingerprint filter {kind!r} is not one of {KINDS}")
+    ship_package(positives.sparkSession)
+    count = len(bits)
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        sides = [np.stack([t.column(f"_d{i}").to_numpy() for i in range(count)], 1) for t in (left, right)]
+        shard, out = (left if left.num_rows else right).column("shard")[0].as_py(), []
+        for i, b in enumerate(bits):
+            held, other = sides[i % 2], sides[1 - i % 2]
+            table = make_table(kind, held[:, i], b)
+            out.append(_row(shard, i + 1, len(held), kind, table))
+            sides[1 - i % 2] = other[table.contains(other[:, i])] if len(held) else other[:0]
+        return _as_table(out)
+
+    both = [_dealt(df, key, n_shards, count, family).groupBy("shard") for df in (positives, frequent)]
+    return both[0].cogroup(both[1]).applyInArrow(run, STACK_SCHEMA)
+
+
+def probe_stack(df: DataFrame, key: str, stack: DataFrame, kind: str, bits: tuple[int, ...], n_shards: int = 1, family: str = "fast") -> DataFrame:
+    """(key, accepted, layers_probed, decided_by) of the distinct keys of `df`; a shard without a filter accepts nothing, as does an empty layer."""
+    ship_package(df.sparkSession)
+    count, kind_of_key = len(bits), df.schema[key].dataType.simpleString()
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        n = left.num_rows
+        by, left_over = np.zeros(n, np.int32), np.arange(n)
+        if not right.num_rows:
+            by[:], left_over = 1, left_over[:0]
+        for row in sorted(right.to_pylist(), key=lambda r: r["layer"]):
+            i = row["layer"] - 1
+            d = left.column(f"_d{i}").to_numpy()[left_over]
+            hit = _loaded(kind, bits[i], row["size"], row["seed"], row["cells"]).contains(d) if row["n_items"] and len(d) else np.zeros(len(d), bool)
+            by[left_over[~hit]] = i + 1
+            left_over = left_over[hit]
+        return pa.table({key: left.column(key), "accepted": pa.array((by == 0) | (by % 2 == 0)), "layers_probed": pa.array(np.where(by == 0, count, by).astype(np.int32)), "decided_by": pa.array(by)})
+
+    asked = _dealt(df, key, n_shards, count, family).groupBy("shard")
+    return asked.cogroup(stack.groupBy("shard")).applyInArrow(run, f"{key} {kind_of_key}, accepted boolean, layers_probed int, decided_by int")
+
+
+def delete_keys(stack: DataFrame, gone: DataFrame, key: str, bits: int, n_shards: int = 1, family: str = "fast") -> DataFrame:
+    """A flat cuckoo filter (one layer) without keys that were inserted; each takes one slot with its fingerprint away."""
+    ship_package(stack.sparkSession)
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = []
+        for row in left.to_pylist():
+            table = _loaded("cuckoo", bits, row["size"], row["seed"], row["cells"])
+            n = sum(table.delete(int(d)) for d in right.column("_d0").to_numpy())
+            out.append(_row(row["shard"], row["layer"], row["n_items"] - n, "cuckoo", table))
+        return _as_table(out)
+
+    return stack.groupBy("shard").cogroup(_dealt(gone, key, n_shards, 1, family).groupBy("shard")).applyInArrow(run, STACK_SCHEMA)

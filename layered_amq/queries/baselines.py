@@ -49,18 +49,35 @@ def xor_probe(spark, sf_dir):
 
 
 def layered_cuckoo_probe(spark, sf_dir):
-    """A stack of cuckoo tables, layer by layer over survivors: what is stored, and lost members."""
+    """A stored stack of cuckoo tables: what it says of every key."""
     w = W.join_workload(spark, sf_dir)
-    held = [w.positives.select("key").distinct(), w.frequent(w.positives.count())]
-    rows = []
-    for i in range(3):
-        got = P.probe_sharded(held[i % 2], held[1 - i % 2].unionByName(held[i % 2]), "key", "cuckoo", CUCKOO_BITS, 1, i + 1, "portable").persist()
-        stats = got.where("key is null").agg(F.sum("n_items").alias("n"), F.max("load").alias("l")).first()
-        accepted = got.where("accepted").select("key")
-        lost = held[i % 2].join(accepted, "key", "left_anti").count()
-        rows.append((i + 1, stats.n, lost, stats.l <= 1.0))
-        held[1 - i % 2] = held[1 - i % 2].join(accepted, "key", "left_semi")
-    return spark.createDataFrame(rows, "layer int, n_items long, n_false_neg long, load_ok boolean")
+    bits = (CUCKOO_BITS,) * 3
+    stack = P.build_stack(w.positives, w.frequent(w.positives.count()), "key", "cuckoo", bits, 1, "portable")
+    return P.probe_stack(w.log, "key", stack, "cuckoo", bits, 1, "portable").select("key", "accepted", "decided_by")
+
+
+def layered_xor_probe(spark, sf_dir):
+    """A stored stack of xor tables: members it loses, and whether its rate is under that of one table of its first layer."""
+    w = W.join_workload(spark, sf_dir)
+    f, bits = w.frequent(4 * w.positives.count()), (8, 8, 8)
+    n = P.shards_for(w.positives.count())
+    stack, one = (P.build_stack(w.positives, x, "key", "xor", b, n, "portable") for x, b in ((f, bits), (f.limit(0), bits[:1])))
+    rows = P.probe_stack(w.log, "key", stack, "xor", bits, n, "portable").select("key", "accepted")
+    rows = rows.join(P.probe_stack(w.log, "key", one, "xor", bits[:1], n, "portable").select("key", F.col("accepted").alias("flat")), "key")
+    rows = rows.join(w.positives.withColumn("m", F.lit(True)), "key", "left").join(w.log.groupBy("key").agg(F.count("*").alias("cnt")), "key")
+    no = F.col("m").isNull()
+    fp = lambda c: F.sum(F.when(no & F.col(c), F.col("cnt")).otherwise(0))
+    return rows.agg(F.count("m").alias("n_members"), F.sum(F.when(F.col("m") & ~F.col("accepted"), 1).otherwise(0)).alias("n_false_neg"), (fp("accepted") <= fp("flat")).alias("no_worse"))
+
+
+def cuckoo_delete(spark, sf_dir):
+    """A stored cuckoo table without the odd members: the even ones stay, and little of the odd ones is still accepted."""
+    w = W.join_workload(spark, sf_dir)
+    held = P.build_stack(w.positives, w.positives.limit(0), "key", "cuckoo", (12,), 2, "portable")
+    left = P.delete_keys(held, w.positives.where("key % 2 = 1"), "key", 12, 2, "portable")
+    rows = P.probe_stack(w.positives, "key", left, "cuckoo", (12,), 2, "portable")
+    even = F.col("key") % 2 == 0
+    return rows.agg(F.count("*").alias("n_keys"), F.sum(F.when(even & ~F.col("accepted"), 1).otherwise(0)).alias("n_false_neg"), (F.avg(F.when(~even, F.col("accepted").cast("int"))) < 0.05).alias("odd_ones_gone"))
 
 
 SHARDS = 2
@@ -148,7 +165,7 @@ def model_fitted_int(spark, sf_dir):
 
 QUERIES = {
     "quotient_build": quotient_build, "quotient_probe": quotient_probe, "layered_quotient_probe": layered_quotient_probe, "cuckoo_probe": cuckoo_probe, "xor_probe": xor_probe,
-    "layered_cuckoo_probe": layered_cuckoo_probe, "layered_sharded_probe": layered_sharded_probe, "model_filter_probe": model_filter_probe, "guarded_filter_probe": guarded_filter_probe,
+    "layered_cuckoo_probe": layered_cuckoo_probe, "layered_xor_probe": layered_xor_probe, "cuckoo_delete": cuckoo_delete, "layered_sharded_probe": layered_sharded_probe, "model_filter_probe": model_filter_probe, "guarded_filter_probe": guarded_filter_probe,
     "banded_bloom_probe": banded_bloom_probe, "weighted_bloom_probe": weighted_bloom_probe, "model_fitted_text": model_fitted_text, "model_fitted_int": model_fitted_int,
 }
 
@@ -168,12 +185,27 @@ for _i, _b in enumerate(STACK_BITS, 1):
     _asked = f"q{_i}"
 
 
-def _pair(source: str, seed: int, buckets: str) -> str:
+def _pair(source: str, seed: int, buckets: str, bits: int = CUCKOO_BITS) -> str:
     """A fingerprint and the smaller of its two buckets: all that membership depends on."""
-    return f"SELECT key, fp, least(b, ((fp * {P.SPREAD} % m - b) % m + m) % m) AS pair FROM (SELECT key, m, d & {(1 << CUCKOO_BITS) - 1} AS fp, (d >> 20) % m AS b FROM (SELECT key, {S.digest_sql('key', seed)} AS d FROM {source}), {buckets})"
+    return f"SELECT key, fp, least(b, ((fp * {P.SPREAD} % m - b) % m + m) % m) AS pair FROM (SELECT key, m, d & {(1 << bits) - 1} AS fp, (d >> 20) % m AS b FROM (SELECT key, {S.digest_sql('key', seed)} AS d FROM {source}), {buckets})"
+
+
+def _cuckoo_ctes(bits: tuple[int, ...], layers: int = 3, x: str = "c", held=("P", "F"), asked: str = "A") -> list[str]:
+    """A stack of cuckoo tables in one shard: s<l> is what layer l holds, q<l> the asked keys that pass layers 1 to l."""
+    out, sides = [], list(held)
+    for i in range(1, layers + 1):
+        mine, other = (i - 1) % 2, i % 2
+        out.append(f"{x}s{i} AS (SELECT key FROM {sides[mine]})")
+        out.append(f"{x}mb{i} AS (SELECT CAST(ceil(count(*) / 3.8) AS BIGINT) + 2 AS m FROM {x}s{i})")
+        out.append(f"{x}pr{i} AS (SELECT DISTINCT fp, pair FROM ({_pair(f'{x}s{i}', i, f'{x}mb{i}', bits[i - 1])}))")
+        passing = lambda rel, i=i: f"SELECT key FROM ({_pair(rel, i, f'{x}mb{i}', bits[i - 1])}) WHERE (fp, pair) IN (SELECT fp, pair FROM {x}pr{i})"
+        out.append(f"{x}o{i} AS ({passing(sides[other])})")
+        out.append(f"{x}q{i} AS ({passing(asked)})")
+        sides[other], asked = f"{x}o{i}", f"{x}q{i}"
+    return out
 
 
-_MB = "mb AS (SELECT greatest(1, CAST(ceil(count(*) / 3.8) AS BIGINT)) AS m FROM P)"
+_MB = "mb AS (SELECT CAST(ceil(count(*) / 3.8) AS BIGINT) + 2 AS m FROM P)"
 _SCORE = "(CASE WHEN regexp_matches(regexp_extract(key, '^[^/]*'), 'casino|pills|bets|adult') THEN 3 ELSE 0 END + CASE WHEN regexp_matches(key, '^(m|blog)\\.') THEN 1 ELSE 0 END + CASE WHEN regexp_matches(key, '[0-9]$') THEN 1 ELSE 0 END)"
 _MODEL = [*S.URL_CTES, f"miss AS (SELECT key FROM P WHERE {_SCORE} < 4)", "m2 AS (SELECT greatest(64, 8 * count(*)) AS m FROM miss)", f"b2 AS (SELECT DISTINCT p FROM ({S.positions_sql('miss', 2, 4, 'm2')}))", f"back AS ({S.through_sql('A', 2, 2, 4)})"]
 _GUARD = ["m1 AS (SELECT greatest(64, 4 * count(*)) AS m FROM P)", f"b1 AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, 4, 'm1')}))", f"front AS ({S.through_sql('A', 1, 1, 4)})"]
@@ -197,6 +229,9 @@ ORACLE_SQL = {
     "quotient_probe": S.with_sql(S.JOIN_CTES, f"SELECT key, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P) AS accepted, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P WHERE key % 2 = 0) AS after_delete FROM A"),
     "layered_quotient_probe": S.with_sql(_Q, "SELECT a.key, " + ", ".join(f"{x} AS {n}" for x, n in zip(S.verdict_sql(3, stops=False)[::2], ("accepted", "decided_by"), strict=True)) + " FROM A a"),
     "cuckoo_probe": S.with_sql([*S.JOIN_CTES, _MB, f"ps AS ({_pair('P', 1, 'mb')})", f"qs AS ({_pair('A', 1, 'mb')})"], "SELECT key, (fp, pair) IN (SELECT fp, pair FROM ps) AS accepted FROM qs"),
+    "layered_cuckoo_probe": S.with_sql([*S.JOIN_CTES, *_cuckoo_ctes((CUCKOO_BITS,) * 3)], "SELECT a.key, " + ", ".join(f"{x} AS {n}" for x, n in zip(S.verdict_sql(3, prefix="c", stops=False)[::2], ("accepted", "decided_by"), strict=True)) + " FROM A a"),
+    "layered_xor_probe": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n_members, 0::BIGINT AS n_false_neg, true AS no_worse FROM A WHERE key IN (SELECT key FROM P)"),
+    "cuckoo_delete": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n_keys, 0::BIGINT AS n_false_neg, true AS odd_ones_gone FROM P"),
     "xor_probe": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n_members, 0::BIGINT AS n_false_neg, true AS rate_ok FROM A WHERE key IN (SELECT key FROM P)"),
     "layered_sharded_probe": _sharded_sql(),
     "model_filter_probe": S.with_sql(_MODEL, f"SELECT key, {_SCORE}::INT AS score, {_SCORE} >= 4 OR key IN (SELECT key FROM back) AS accepted FROM A"),

@@ -283,37 +283,46 @@ BUILD_SQL = S.with_sql(_BUILD_CTES, "SELECT 0 AS share, (SELECT count(*) FROM P)
 
 
 QUOTIENT = (18, 18, 16)
+CUCKOO = (6, 8, 10)
+
+
+def _by_skew(rows, **more):
+    """The shares of false positives for each skew."""
+    rows = rows.persist()
+    out = None
+    for eta in SKEWS:
+        got = _weighted(rows, eta).select(*[F.lit(v).alias(k) for k, v in more.items()], F.lit(eta).alias("eta"), "fpr_layered", "fpr_flat")
+        out = got if out is None else out.unionByName(got)
+    return out
 
 
 def exp_int_quotient_fpr(spark, sf_dir):
-    """Quotient layers against a single one of the first layer's fingerprints."""
+    """Quotient layers against a single one of the first layer's fingerprints, for several skews."""
     from ..operators import fingerprints as P
 
     p = W.integer_positives(spark, sf_dir)
-    ranked = W.integer_negatives(spark, sf_dir).persist()
+    ranked = W.integer_negatives(spark, sf_dir)
     stack = P.build_quotient_stack(p, ranked.where(F.col("rank") <= RATIO["int"] * p.count()).select("key"), QUOTIENT, "key", "portable")
     one = P.build_quotient_stack(p, p.limit(0), (QUOTIENT[0],), "key", "portable")
     rows = P.probe_quotient_stack(ranked, "key", stack).select("rank", "key", F.col("accepted").alias("layered"))
     rows = P.probe_quotient_stack(rows, "key", one).select("rank", "layered", F.col("accepted").alias("flat"))
-    return _weighted(rows, 0.75)
+    return _by_skew(rows)
 
 
 def exp_int_cuckoo_fpr(spark, sf_dir):
-    """A stack of cuckoo layers against one cuckoo table with a bit more, over integer negatives (error classes only)."""
+    """Stored stacks of cuckoo tables against one table of the first layer's fingerprints, for several lengths of these and several skews."""
     from ..operators import fingerprints as P
 
     p = W.integer_positives(spark, sf_dir)
-    ranked = W.integer_negatives(spark, sf_dir).persist()
+    ranked = W.integer_negatives(spark, sf_dir)
     hot = ranked.where(F.col("rank") <= RATIO["int"] * p.count()).select("key")
-    ask = lambda held, q, seed, bits: P.probe_sharded(held, q, "key", "cuckoo", bits, 4, seed, "portable").where("accepted").select("key").persist()
-    n1 = ask(p, ranked.select("key").unionByName(p), 1, 8)
-    p2 = ask(hot.join(n1, "key", "left_semi"), n1.unionByName(p).distinct(), 2, 8)
-    n3 = ask(p.join(p2, "key", "left_semi"), p2, 3, 8)
-    flat = ask(p, ranked.select("key"), 4, 8)
-    accepted = n1.join(p2, "key", "left_anti").unionByName(n3)
-    rows = ranked.join(accepted.withColumn("layered", F.lit(True)), "key", "left").join(flat.withColumn("flat", F.lit(True)), "key", "left")
-    rows = rows.select("rank", F.coalesce("layered", F.lit(False)).alias("layered"), F.coalesce("flat", F.lit(False)).alias("flat"))
-    return _weighted(rows, 0.75)
+    out = None
+    for bits in CUCKOO:
+        asked = lambda frequent, b: P.probe_stack(ranked, "key", P.build_stack(p, frequent, "key", "cuckoo", b, 1, "portable"), "cuckoo", b, 1, "portable").select("key", "accepted")
+        rows = ranked.join(asked(hot, (bits, 8, 8)).withColumnRenamed("accepted", "layered"), "key").join(asked(hot.limit(0), (bits,)).withColumnRenamed("accepted", "flat"), "key")
+        got = _by_skew(rows, bits=bits)
+        out = got if out is None else out.unionByName(got)
+    return out
 
 
 _M = [(1 << b) - 1 for b in QUOTIENT]
@@ -323,10 +332,22 @@ QUOTIENT_SQL = S.with_sql(
      f"w2 AS (SELECT DISTINCT {S.digest_sql('key', 2)} & {_M[1]} AS fp FROM f2)", f"w3 AS (SELECT DISTINCT {S.digest_sql('key', 3)} & {_M[2]} AS fp FROM P WHERE ({S.digest_sql('key', 2)} & {_M[1]}) IN (SELECT fp FROM w2))",
      f"w0 AS (SELECT DISTINCT {S.digest_sql('key', 1)} & {_M[0]} AS fp FROM P)",
      f"xrows AS (SELECT rank, CASE WHEN ({S.digest_sql('key', 1)} & {_M[0]}) NOT IN (SELECT fp FROM w1) THEN false WHEN ({S.digest_sql('key', 2)} & {_M[1]}) NOT IN (SELECT fp FROM w2) THEN true ELSE ({S.digest_sql('key', 3)} & {_M[2]}) IN (SELECT fp FROM w3) END AS layered, ({S.digest_sql('key', 1)} & {_M[0]}) IN (SELECT fp FROM w0) AS flat FROM ranked)"],
-    f"SELECT {_share_sql('x', 0.75, 'layered')} AS fpr_layered, {_share_sql('x', 0.75, 'flat')} AS fpr_flat",
+    " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eta, {_share_sql('x', e, 'layered')} AS fpr_layered, {_share_sql('x', e, 'flat')} AS fpr_flat" for e in SKEWS),
 )
 
 
+def _cuckoo_sql() -> str:
+    from .baselines import _cuckoo_ctes
+
+    ctes, parts = [*_INT, f"F AS ({_TOP})"], []
+    for bits in CUCKOO:
+        x, y = f"k{bits}", f"l{bits}"
+        ctes += [*_cuckoo_ctes((bits, 8, 8), 3, x, asked="N"), *_cuckoo_ctes((bits,), 1, y, asked="N")]
+        ctes.append(f"{x}rows AS (SELECT rank, {S.verdict_sql(3, prefix=x, key='ranked.key', stops=False)[0]} AS layered, key IN (SELECT key FROM {y}q1) AS flat FROM ranked)")
+        parts += [f"SELECT {bits} AS bits, {e}::DOUBLE AS eta, {_share_sql(x, e, 'layered')} AS fpr_layered, {_share_sql(x, e, 'flat')} AS fpr_flat" for e in SKEWS]
+    return S.with_sql(ctes, " UNION ALL ".join(parts))
+
+
 def cost_storage(spark, sf_dir):
     """Expected cost of a negative query by access price: no filter, a flat one, and a stack for the share that the join workload's frequent set draws."""
     w = W.join_workload(spark, sf_dir)
@@ -378,6 +399,7 @@ ORACLE_SQL = {
     "exp_uniform": _uniform_sql(),
     "exp_build_cost": BUILD_SQL,
     "exp_int_quotient_fpr": QUOTIENT_SQL,
+    "exp_int_cuckoo_fpr": _cuckoo_sql(),
     "cost_storage": S.with_sql([*_ctes("join"), "ps AS (SELECT sum(CASE WHEN key IN (SELECT key FROM F) THEN cnt ELSE 0 END) / sum(cnt) AS psi FROM hist)", "ra AS (SELECT 0.011::DOUBLE AS a)"], """SELECT filter, access, round(work + rate * access, 9) AS cost FROM (VALUES (1), (100), (10000)) x(access), (
         SELECT 'none' AS filter, 1.0::DOUBLE AS rate, 0.0::DOUBLE AS work UNION ALL SELECT 'flat', 0.01, 1.0
         UNION ALL SELECT 'layered', psi * a ** 3 + (1 - psi) * (a + a ** 6) / (1 + a), psi * ((1 - a ** 3) / (1 - a) + a * (1 - a ** 2) / (1 - a)) + (1 - psi) * (1 - a ** 5) / (1 - a) FROM ra, ps)"""),
