@@ -15,22 +15,24 @@ from . import sqlgen as S
 from .workload import zipf_sql
 
 SPECS = tuple(LayerSpec(b, 4) for b in (8, 6, 6))
-DRAWS, CAPACITY, EVERY = 20_000, 150, 1000
 
 
-def draws(spark, sf_dir, n=DRAWS):
-    w = K.zipf_weights(W.integer_negatives(spark, sf_dir), 1.0)
-    return K.zipf_draws(w.select("rank", "key", "weight"), n).select("seq", "rank", "key")
+def sizes(spark, sf_dir) -> tuple[int, int, int]:
+    """(draws, capacity, window) by the number of positives."""
+    n = W.integer_positives(spark, sf_dir).count()
+    return 12 * n, n // 10, 2 * n // 3
 
 
 def mixed(spark, sf_dir):
     """Draws in an order that isn't that of popularity: seq is spread by a fixed multiplier."""
-    d = draws(spark, sf_dir).withColumn("seq", (F.col("seq") * 7919 + 13) % DRAWS)
-    return d.persist()
+    n = sizes(spark, sf_dir)[0]
+    w = K.zipf_weights(W.integer_negatives(spark, sf_dir), 1.0)
+    d = K.zipf_draws(w.select("rank", "key", "weight"), n).select("seq", "rank", "key")
+    return d.withColumn("seq", (F.col("seq") * 7919 + 13) % n)
 
 
 def _replay(spark, sf_dir):
-    return A.replay(mixed(spark, sf_dir).select("seq", "key"), W.integer_positives(spark, sf_dir), SPECS, CAPACITY, "key", "portable")
+    return A.replay(mixed(spark, sf_dir).select("seq", "key"), W.integer_positives(spark, sf_dir), SPECS, sizes(spark, sf_dir)[1], "key", "portable")
 
 
 def adaptive_replay(spark, sf_dir):
@@ -45,11 +47,11 @@ def adaptive_phase_breakdown(spark, sf_dir):
 
 def adaptive_fill_curve(spark, sf_dir):
     p = W.integer_positives(spark, sf_dir)
-    return A.fill_curve(mixed(spark, sf_dir).select("seq", "key"), p, A.first_layer(p, SPECS[0], "key", "portable"), EVERY)
+    return A.fill_curve(mixed(spark, sf_dir).select("seq", "key"), p, A.first_layer(p, SPECS[0], "key", "portable"), sizes(spark, sf_dir)[2])
 
 
 def adaptive_monitor(spark, sf_dir):
-    rows = A.watch(A.windows_of(_replay(spark, sf_dir).served, EVERY), 0.02)
+    rows = A.watch(A.windows_of(_replay(spark, sf_dir).served, sizes(spark, sf_dir)[2]), 0.02)
     return rows.select("window_id", "n", "n_fp", F.round("fpr", 9).alias("fpr"), F.round("prev_fpr", 9).alias("prev_fpr"), "alarm")
 
 
@@ -59,7 +61,7 @@ def _reversed_half(spark, sf_dir):
     n = ranked.count()
     back = ranked.select((F.lit(n + 1) - F.col("rank")).alias("rank"), F.col("key"))
     first = mixed(spark, sf_dir)
-    second = first.drop("key").join(back, "rank").select((F.col("seq") + DRAWS).alias("seq"), "key")
+    second = first.drop("key").join(back, "rank").select((F.col("seq") + sizes(spark, sf_dir)[0]).alias("seq"), "key")
     return first.select("seq", "key"), second
 
 
@@ -67,10 +69,11 @@ def adaptive_shift_replay(spark, sf_dir):
     """Learn on one half; after the reversal drop the upper layers and learn again: one rebuild."""
     p = W.integer_positives(spark, sf_dir)
     first, second = _reversed_half(spark, sf_dir)
-    one = A.replay(first, p, SPECS, CAPACITY, "key", "portable")
-    stale = probe(second, "key", one.filter).where(F.col("seq") < DRAWS + EVERY)
+    n, capacity, every = sizes(spark, sf_dir)
+    one = A.replay(first, p, SPECS, capacity, "key", "portable")
+    stale = probe(second.where(F.col("seq") < n + every), "key", one.filter)
     stale_rows = stale.select("seq", "key", F.lit("stale").alias("phase"), F.col("accepted").alias("is_fp"))
-    again = A.replay(second.where(F.col("seq") >= DRAWS + EVERY), p, SPECS, CAPACITY, "key", "portable", A.rebuild_same_shape(one.filter))
+    again = A.replay(second.where(F.col("seq") >= n + every), p, SPECS, capacity, "key", "portable", A.rebuild_same_shape(one.filter))
     served = one.served.withColumn("phase", F.concat(F.lit("first_"), "phase")).unionByName(stale_rows).unionByName(again.served.withColumn("phase", F.concat(F.lit("second_"), "phase")))
     return served.groupBy("phase").agg(F.min("seq").alias("first_seq"), F.max("seq").alias("last_seq"), F.sum(F.col("is_fp").cast("long")).alias("n_fp"))
 
@@ -80,7 +83,7 @@ def adaptive_vs_static(spark, sf_dir):
     p = W.integer_positives(spark, sf_dir)
     log = mixed(spark, sf_dir).select("seq", "key")
     one = A.first_layer(p, SPECS[0], "key", "portable")
-    top = W.integer_negatives(spark, sf_dir).where(F.col("rank") <= 10 * CAPACITY).select("key")
+    top = W.integer_negatives(spark, sf_dir).where(F.col("rank") <= 10 * sizes(spark, sf_dir)[1]).select("key")
     static = build_layered(p, top, SPECS, "key", "portable")
     fp = lambda name, lf: probe(log, "key", lf).agg(F.lit(name).alias("filter"), F.sum(F.col("accepted").cast("long")).alias("n_fp"))
     adaptive = _replay(spark, sf_dir).served.agg(F.lit("adaptive").alias("filter"), F.sum(F.col("is_fp").cast("long")).alias("n_fp"))
@@ -95,7 +98,7 @@ def adaptive_expected_capture(spark, sf_dir):
 
 
 def adaptive_capacity_grid(spark, sf_dir):
-    """The watched queries that the quick strategy chooses grow with the lifetime."""
+    """How many queries the quick strategy watches, its first rate and its expected error, by lifetime."""
     from ..functions.metrics import BASES
 
     hist = W.join_workload(spark, sf_dir).histogram()
@@ -105,7 +108,7 @@ def adaptive_capacity_grid(spark, sf_dir):
     rows = []
     for life in (1_000, 10_000, 100_000):
         watched, rates, error = A.quick_capacity(shape, float(u), n, life, 10.0, BASES["bloom"])
-        rows.append((life, watched, rates[0], error))
+        rows.append((life, watched, rates[0], round(error, 9)))
     return spark.createDataFrame(rows, "lifetime long, watched long, first_rate double, error double")
 
 
@@ -130,8 +133,10 @@ QUERIES = {
 }
 
 
-DRAWS_SQL = zipf_sql("1.0") + f""", e AS (SELECT rank, key, round(hi - weight, 12) AS lo, CASE WHEN rank = (SELECT max(rank) FROM w) THEN 1.0 ELSE round(hi, 12) END AS hi FROM (SELECT rank, key, weight, sum(weight) OVER (ORDER BY rank) AS hi FROM w)),
-    lg AS (SELECT (i * 7919 + 13) % {DRAWS} AS seq, rank, key FROM (SELECT i, (i + 0.5::DOUBLE) / {DRAWS} AS q FROM range({DRAWS}) t(i)) JOIN e ON q > lo AND q <= hi)"""
+DRAWS_SQL = zipf_sql("1.0") + """, e AS (SELECT rank, key, round(hi - weight, 12) AS lo, CASE WHEN rank = (SELECT max(rank) FROM w) THEN 1.0 ELSE round(hi, 12) END AS hi FROM (SELECT rank, key, weight, sum(weight) OVER (ORDER BY rank) AS hi FROM w)),
+    sz AS (SELECT 12 * count(*) AS n, count(*) // 10 AS cap, 2 * count(*) // 3 AS win FROM customer),
+    lg AS (SELECT (i * 7919 + 13) % n AS seq, rank, key FROM (SELECT i, n, (i + 0.5::DOUBLE) / n AS q FROM (SELECT n, unnest(range(n)) AS i FROM sz)) JOIN e ON q > lo AND q <= hi)"""
+DRAWS, CAPACITY, EVERY = (f"(SELECT {c} FROM sz)" for c in ("n", "cap", "win"))
 
 
 def _learn(prefix: str, log: str, p: str = "P", since: int = -1) -> list[str]:
@@ -158,19 +163,26 @@ def _learn(prefix: str, log: str, p: str = "P", since: int = -1) -> list[str]:
 
 _P = "P AS (SELECT c_custkey AS key FROM customer)"
 _ONE = [DRAWS_SQL, _P, *_learn("r", "lg")]
-_FIRSTS = "SELECT i * 1000 AS seq, (SELECT count(*) FROM rfirst WHERE first < i * 1000) AS n_distinct_fp FROM range(1, 21) t(i)"
+_FIRSTS = "SELECT i * win AS seq, (SELECT count(*) FROM rfirst WHERE first < i * win) AS n_distinct_fp FROM (SELECT win, unnest(range(1, (SELECT max(seq) FROM lg) // win + 2)) AS i FROM sz)"
 _SHIFT = [*_ONE, f"lg2 AS (SELECT seq + {DRAWS} AS seq, r2.key FROM lg JOIN (SELECT (SELECT max(rank) FROM ranked) + 1 - rank AS rank, key FROM ranked) r2 USING (rank))",
           "late AS (SELECT DISTINCT key FROM lg2)", f"t1 AS ({S.through_sql('late', 1, 1, 4, 'r')})", f"t2 AS ({S.through_sql('t1', 2, 2, 4, 'r')})", f"t3 AS ({S.through_sql('t2', 3, 3, 4, 'r')})",
-          f"lg3 AS (SELECT * FROM lg2 WHERE seq >= {DRAWS + EVERY})", *_learn("y", "lg3"),
-          f"everything AS (SELECT seq, 'first_' || phase AS phase, is_fp FROM rserved UNION ALL SELECT seq, 'stale', key IN (SELECT key FROM t1) AND (key NOT IN (SELECT key FROM t2) OR key IN (SELECT key FROM t3)) FROM lg2 WHERE seq < {DRAWS + EVERY} UNION ALL SELECT seq, 'second_' || phase, is_fp FROM yserved)"]
+          f"lg3 AS (SELECT * FROM lg2 WHERE seq >= {DRAWS} + {EVERY})", *_learn("y", "lg3"),
+          f"everything AS (SELECT seq, 'first_' || phase AS phase, is_fp FROM rserved UNION ALL SELECT seq, 'stale', key IN (SELECT key FROM t1) AND (key NOT IN (SELECT key FROM t2) OR key IN (SELECT key FROM t3)) FROM lg2 WHERE seq < {DRAWS} + {EVERY} UNION ALL SELECT seq, 'second_' || phase, is_fp FROM yserved)"]
 _BY = "SELECT phase, count(*) AS n_queries, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM rserved GROUP BY phase"
 ORACLE_SQL = {
     "adaptive_replay": S.with_sql(_ONE, _BY),
     "adaptive_phase_breakdown": S.with_sql(_ONE, f"SELECT phase, n_queries, n_fp, n_queries * 4 + n_fp * 100 AS cost FROM ({_BY})"),
     "adaptive_fill_curve": S.with_sql(_ONE, _FIRSTS),
-    "adaptive_monitor": S.with_sql(_ONE, "SELECT window_id, n, n_fp, round(fpr, 9) AS fpr, round(lag(fpr) OVER (ORDER BY window_id), 9) AS prev_fpr, abs(fpr - 0.02) > 0.5 * 0.02 AS alarm FROM (SELECT seq // 1000 AS window_id, count(*) AS n, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp, avg(CASE WHEN is_fp THEN 1.0::DOUBLE ELSE 0.0 END) AS fpr FROM rserved GROUP BY 1)"),
+    "adaptive_monitor": S.with_sql(_ONE, "SELECT window_id, n, n_fp, round(fpr, 9) AS fpr, round(lag(fpr) OVER (ORDER BY window_id), 9) AS prev_fpr, abs(fpr - 0.02) > 0.5 * 0.02 AS alarm FROM (SELECT seq // (SELECT win FROM sz) AS window_id, count(*) AS n, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp, avg(CASE WHEN is_fp THEN 1.0::DOUBLE ELSE 0.0 END) AS fpr FROM rserved GROUP BY 1)"),
     "adaptive_shift_replay": S.with_sql(_SHIFT, "SELECT phase, min(seq) AS first_seq, max(seq) AS last_seq, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM everything GROUP BY phase"),
-    "adaptive_vs_static": S.with_sql([*_ONE, f"tops AS (SELECT key FROM ranked WHERE rank <= {10 * CAPACITY})", *S.stack_ctes("P", "tops", "rA", (8, 6, 6), [4] * 3, prefix="u")],
+    "adaptive_vs_static": S.with_sql([*_ONE, f"tops AS (SELECT key FROM ranked WHERE rank <= 10 * {CAPACITY})", *S.stack_ctes("P", "tops", "rA", (8, 6, 6), [4] * 3, prefix="u")],
         "SELECT 'flat' AS filter, sum(CASE WHEN key IN (SELECT key FROM rq1) THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM lg UNION ALL SELECT 'static', sum(CASE WHEN key IN (SELECT key FROM uq1) AND (key NOT IN (SELECT key FROM uq2) OR key IN (SELECT key FROM uq3)) THEN 1 ELSE 0 END)::BIGINT FROM lg UNION ALL SELECT 'adaptive', sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT FROM rserved"),
+    "adaptive_capacity_grid": S.with_sql([*S.JOIN_CTES, "un AS (SELECT sum(cnt) AS q, sum(CASE WHEN cnt = 1 THEN 1 ELSE 0 END) / sum(cnt) AS u FROM hist)",
+        "lf AS (SELECT lifetime, i, greatest(1, CAST(round(pow(lifetime::DOUBLE, i / 40)) AS BIGINT)) AS watched FROM (SELECT unnest([1000, 10000, 100000]) AS lifetime), range(1, 40) t(i))",
+        "sh AS (SELECT cnt, count(*) AS n, (1 - u) * cnt / q AS f, u FROM hist, un GROUP BY cnt, q, u)",
+        "ob AS (SELECT lifetime, i, watched, sum(n * f * (1 - (1 - f) ** watched)) AS psi, (sum(n * (1 - (1 - f) ** watched)) + max(u) * watched) / max(n_pos) AS r FROM lf, sh, (SELECT count(*) AS n_pos FROM P) GROUP BY lifetime, i, watched)",
+        "st AS (SELECT k1, k2, k3, pow(2, -k1 / 4) AS a1, pow(2, -k2) AS a2, pow(2, -k3) AS a3 FROM range(2, 60) x(k1), range(1, 13) y(k2), range(1, 13) z(k3))",
+        "er AS (SELECT lifetime, i, k1, k2, k3, watched, a1, watched / lifetime * a1 + (1 - watched / lifetime) * (psi * a1 * a3 + (1 - psi) * (a1 * a2 * a3 + a1 * (1 - a2))) AS error FROM ob, st WHERE (k1 / 4 + k3 * a2 + r * k2 * a1) / ln(2) <= 10)"],
+        "SELECT lifetime::BIGINT AS lifetime, first(watched ORDER BY round(error, 12), i, k1, k2, k3)::BIGINT AS watched, first(a1 ORDER BY round(error, 12), i, k1, k2, k3) AS first_rate, round(min(error), 9) AS error FROM er GROUP BY lifetime"),
     "adaptive_expected_capture": S.with_sql(S.JOIN_CTES, "SELECT n_obs, round(sum(f * (1 - (1 - f) ** n_obs)), 9) AS psi, round(sum(1 - (1 - f) ** n_obs) + max(u) * n_obs, 6) AS n_freq FROM (SELECT (1 - u) * cnt / q AS f, u FROM hist, (SELECT sum(cnt) AS q, sum(CASE WHEN cnt = 1 THEN 1 ELSE 0 END) / sum(cnt) AS u FROM hist)), (SELECT unnest([100, 1000, 10000]) AS n_obs) GROUP BY n_obs"),
 }

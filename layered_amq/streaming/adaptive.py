@@ -9,6 +9,7 @@ be of any size, and a replay over a stored log gives what a stream gives for the
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Window
@@ -18,6 +19,7 @@ from pyspark.sql.streaming import StreamingQuery
 from ..functions import metrics as M
 from ..operators.bloom import build_bloom
 from ..operators.layered import LayeredFilter, LayerSpec, build_layered, probe, surviving
+from ..plans import workload as K
 
 
 @dataclass
@@ -57,12 +59,31 @@ def rebuild_same_shape(lf: LayeredFilter) -> LayeredFilter:
     return LayeredFilter(lf.layers[:1])
 
 
+def stored(df: DataFrame, folder: str | None = None) -> DataFrame:
+    """Written once to a shared folder and read from there, so what was captured outlives its batch."""
+    spark = df.sparkSession
+    base = folder or spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
+    path = f"{base.rstrip('/')}/captured-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def checked(log: DataFrame, positives: DataFrame, lf: LayeredFilter, key: str) -> DataFrame:
+    """The log with _fp: accepted and not a member. Only accepted keys are joined with the members."""
+    out = probe(log, key, lf).drop("layers_probed", "decided_by")
+    hits = out.where("accepted").join(positives.select(key, F.lit(True).alias("_member")).distinct(), key, "left")
+    rejected = out.where("not accepted").withColumn("_fp", F.lit(False))
+    return rejected.unionByName(hits.withColumn("_fp", F.col("_member").isNull()).drop("_member")).drop("accepted")
+
+
 @dataclass
 class AdaptiveFilter:
     """positives (key) is static; `capacity` distinct false positives fill the next negative layer.
 
     expected is the rate foreseen while collecting and afterwards. A second alarm in a row asks
-    for remodelling: on_remodel(recent log) returns a new capacity and expectation.
+    for remodelling: on_remodel(recent negative log) returns a new capacity and expectation, as
+    `quick_remodel` does. Captured keys are kept as a table under `folder`, by default in the
+    shared folder that the session names.
     """
 
     positives: DataFrame
@@ -73,6 +94,7 @@ class AdaptiveFilter:
     family: str = "fast"
     monitor: Monitor = field(default_factory=Monitor)
     on_remodel: object = None
+    folder: str | None = None
 
     def __post_init__(self):
         M.check_layers(len(self.specs))
@@ -84,22 +106,20 @@ class AdaptiveFilter:
 
         A batch that was processed before (a restart) is answered and not learned from again.
         """
-        spark, key = batch.sparkSession, self.key
+        key = self.key
         number = self.batch if batch_id is None else batch_id
         out = probe(batch, key, self.filter)
         if number < self.batch:
             return out
-        members = self.positives.select(key, F.lit(True).alias("_member")).distinct()
-        checked = out.join(members, key, "left").persist()
-        wrong = F.col("accepted") & F.col("_member").isNull()
-        n, fp = checked.agg(F.sum(F.when(F.col("_member").isNull(), 1).otherwise(0)), F.sum(F.when(wrong, 1).otherwise(0))).first()
-        n, fp = n or 0, fp or 0
+        out = out.persist()
+        # What the filter rejects is surely absent, so only accepted keys are looked up.
+        wrong = out.where("accepted").select(key).join(self.positives.select(key).distinct(), key, "left_anti").persist()
+        fp = wrong.count()
+        n = out.where("not accepted").count() + fp
         collecting, action = len(self.filter.layers) < len(self.specs), "serve"
         if collecting:
-            fresh = checked.where(wrong).select(key).distinct()
-            pool = fresh if self.pool is None else self.pool.unionByName(fresh).distinct()
-            # The pool is at most the capacity and one batch's false positives.
-            self.pool = spark.createDataFrame(pool.collect(), pool.schema)
+            fresh = wrong.distinct()
+            self.pool = stored(fresh if self.pool is None else self.pool.unionByName(fresh).distinct(), self.folder)
             action = "collect"
             if self.pool.count() >= self.capacity:
                 i = len(self.filter.layers)
@@ -109,13 +129,14 @@ class AdaptiveFilter:
             self.alarms += 1
             self.filter, self.pool, action = rebuild_same_shape(self.filter), None, "rebuild"
             if self.alarms > 1 and self.on_remodel is not None:
-                self.capacity, self.expected = self.on_remodel(checked.where("_member is null").select(key))
+                self.capacity, self.expected = self.on_remodel(out.where("not accepted").select(key).unionByName(wrong))
                 action = "remodel"
         else:
             self.alarms = 0
         self.log.append((number, len(self.filter.layers), n, fp, action))
         self.batch = number + 1
-        checked.unpersist()
+        wrong.unpersist()
+        out.unpersist()
         return out
 
     def attach(self, stream: DataFrame, checkpoint: str, sink=None) -> StreamingQuery:
@@ -149,18 +170,17 @@ def replay(log: DataFrame, positives: DataFrame, specs: tuple[LayerSpec, ...], c
     at most as many as false positives; the log itself is never put in one order.
     """
     one = start or first_layer(positives, specs[0], key, family)
-    members = positives.select(key, F.lit(True).alias("_member")).distinct()
-    checked = probe(log, key, one).join(members, key, "left").withColumn("_fp", F.col("accepted") & F.col("_member").isNull()).drop("layers_probed", "decided_by")
-    firsts = checked.where("_fp").groupBy(key).agg(F.min("seq").alias("first"))
+    seen = checked(log, positives, one, key)
+    firsts = seen.where("_fp").groupBy(key).agg(F.min("seq").alias("first"))
     filled = firsts.orderBy("first", key).limit(capacity).agg(F.max("first").alias("at"), F.count("*").alias("n")).first()
     if filled.n < capacity:
-        return Replay(checked.select("seq", key, F.lit("collect").alias("phase"), F.col("_fp").alias("is_fp")), None, one, None)
+        return Replay(seen.select("seq", key, F.lit("collect").alias("phase"), F.col("_fp").alias("is_fp")), None, one, None)
     at = filled.at
     captured = firsts.where(F.col("first") <= at).select(key)
     three = extend(one, captured, positives, specs[1:3], key, family)
-    later = probe(checked.where(F.col("seq") > at).drop("accepted"), key, three).withColumn("is_fp", F.col("accepted") & F.col("_member").isNull())
-    served = checked.where(F.col("seq") <= at).select("seq", key, F.lit("collect").alias("phase"), F.col("_fp").alias("is_fp"))
-    return Replay(served.unionByName(later.select("seq", key, F.lit("serve").alias("phase"), "is_fp")), at, three, captured)
+    later = checked(log.where(F.col("seq") > at), positives, three, key)
+    served = seen.where(F.col("seq") <= at).select("seq", key, F.lit("collect").alias("phase"), F.col("_fp").alias("is_fp"))
+    return Replay(served.unionByName(later.select("seq", key, F.lit("serve").alias("phase"), F.col("_fp").alias("is_fp"))), at, three, captured)
 
 
 def phase_breakdown(served: DataFrame) -> DataFrame:
@@ -169,8 +189,7 @@ def phase_breakdown(served: DataFrame) -> DataFrame:
 
 def fill_curve(log: DataFrame, positives: DataFrame, one: LayeredFilter, every: int, key: str = "key") -> DataFrame:
     """(seq, n_distinct_fp) at each multiple of `every` queries."""
-    members = positives.select(key, F.lit(True).alias("_member")).distinct()
-    fp = probe(log, key, one).join(members, key, "left").where(F.col("accepted") & F.col("_member").isNull())
+    fp = probe(log, key, one).where("accepted").join(positives.select(key).distinct(), key, "left_anti")
     firsts = fp.groupBy(key).agg(F.min("seq").alias("first"))
     per = firsts.groupBy((F.floor(F.col("first") / every) + 1).alias("w")).agg(F.count("*").alias("n"))
     last = log.agg(F.max("seq").alias("m")).first().m
@@ -221,3 +240,16 @@ def quick_capacity(shape: list[tuple[int, int]], unseen: float, n_pos: int, life
     if best is None:
         raise ValueError("no three layers fit the budget")
     return best
+
+
+def quick_remodel(n_pos: int, lifetime: int, budget: float, base: M.Base):
+    """on_remodel: the recent negatives' rank-frequency shape gives the queries to watch, and so a new capacity and new rates."""
+
+    def remodel(recent: DataFrame) -> tuple[int, tuple[float, float]]:
+        hist = K.histogram(recent, recent.columns[0])
+        mass = K.unseen_mass(hist).first()
+        shape = [(r.cnt, r.n_keys) for r in K.rank_frequency(hist).collect()]
+        watched, rates, error = quick_capacity(shape, float(mass.unseen), n_pos, lifetime, budget, base)
+        return max(1, round(rates[0] * watched)), (rates[0], error)
+
+    return remodel
