@@ -10,6 +10,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass, field, replace
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -69,11 +70,30 @@ def build_bloom(keys: DataFrame, key: str, shape: Bloom, n_items: int | None = N
     """The filter with its words; its size is checked before anything is collected."""
     if shape.n_bits > MAX_BYTES * 8:
         raise ValueError(f"{shape.n_bits} bits are more than one filter may have here; build a sharded one")
-    words = [0] * shape.n_words
-    for row in bit_rows(keys, key, shape).collect():
-        words[row.word] = row.bits
+    words = words_of(bit_rows(keys, key, shape), shape.n_words)
     n = keys.where(F.col(key).isNotNull()).count() if n_items is None else n_items
-    return replace(shape, n_items=n, words=tuple(words))
+    return replace(shape, n_items=n, words=words)
+
+
+def words_of(rows: DataFrame, n_words: int) -> tuple[int, ...]:
+    """All words of (word, bits) rows, as columns and not as rows of objects; missing ones are 0."""
+    got = rows.toArrow()
+    words = np.zeros(n_words, np.int64)
+    words[got.column("word").to_numpy()] = got.column("bits").to_numpy()
+    return tuple(words.tolist())
+
+
+def bloom_of_digests(digests: np.ndarray, shape: Bloom) -> tuple[Bloom, np.ndarray]:
+    """The filter of some keys' digests, and its bits as bytes of 0 and 1."""
+    bits = np.zeros(shape.n_words * 64, np.uint8)
+    bits[positions_in(digests, shape).ravel()] = 1
+    return replace(shape, n_items=len(digests), words=tuple(np.packbits(bits, bitorder="little").view("<i8").tolist())), bits
+
+
+def positions_in(digests: np.ndarray, shape: Bloom) -> np.ndarray:
+    """A row of bit positions for each digest."""
+    h1, h2 = digests & ((1 << 30) - 1), (digests >> 30) | 1
+    return np.stack([(h1 + i * h2) % shape.n_bits for i in range(shape.n_hashes)], 1)
 
 
 def build_grouped(keys: DataFrame, group: str, key: str, bits_per_item: int, n_hashes: int, seed: int = 1, family: str = "fast") -> DataFrame:

@@ -18,7 +18,11 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import digest
 from ..functions.metrics import check_layers
-from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, build_bloom, contains, contains_digest, contains_each, counting_rows, counting_update, merge, plan_bloom, probe_bloom, words_literal
+from .bloom import LEAST_BITS, LITERAL_BYTES, Bloom, bloom_of_digests, build_bloom, contains, contains_digest, contains_each, counting_rows, counting_update, merge, plan_bloom, positions_in, probe_bloom, words_literal
+
+
+#: Survivors of either side up to which the rest of a stack is built on the driver: at most a few MB of digests.
+LOCAL_KEYS = 100_000
 
 
 @dataclass(frozen=True)
@@ -29,6 +33,11 @@ class LayerSpec:
     n_hashes: int | None = None
     rate: float | None = None
 
+    @property
+    def share(self) -> float:
+        """The planned share of the other side's keys that pass."""
+        return self.rate if self.rate is not None else 2.0 ** (-self.bits_per_item * 0.6931471805599453)
+
     def shape(self, n_items: int, seed: int, family: str) -> Bloom:
         if self.bits_per_item is None:
             return plan_bloom(n_items, rate=self.rate, seed=seed, family=family)
@@ -79,6 +88,9 @@ def build_layered(positives: DataFrame, frequent: DataFrame, specs: Sequence[Lay
             side = i % 2
             if side == 1 and counts[1] == 0:
                 break
+            if i and max(counts) <= LOCAL_KEYS:
+                layers += _finished(sides, key, list(specs), i, counts, expected, family, allocation, first_seed)
+                break
             n = counts[side] if allocation == "actual" else round(expected[side])
             shape = spec.shape(n, first_seed + i, family)
             layer = build_bloom(sides[side], key, shape, counts[side])
@@ -87,13 +99,31 @@ def build_layered(positives: DataFrame, frequent: DataFrame, specs: Sequence[Lay
                 passed = surviving(sides[1 - side], key, layer).persist()
                 held.append(passed)
                 sides[1 - side], counts[1 - side] = passed, passed.count()
-                expected[1 - side] *= spec.rate if spec.rate is not None else 2.0 ** (-spec.bits_per_item * 0.6931471805599453)
+                expected[1 - side] *= spec.share
     finally:
         for frame in held:
             frame.unpersist()
     return LayeredFilter(tuple(layers[: len(layers) - (len(layers) % 2 == 0)]))
 
 
+def _finished(sides: list[DataFrame], key: str, specs: list[LayerSpec], start: int, counts: list[int], expected: list[float], family: str, allocation: str, first_seed: int) -> list[Bloom]:
+    """The layers from `start` on, over so few survivors that their digests are built here and not by a job for each layer."""
+    rest = range(start, len(specs))
+    held = [np.stack([c.to_numpy() for c in s.select(*[digest(F.col(key), first_seed + i, family).alias(f"d{i}") for i in rest]).toArrow().columns], 1) for s in sides]
+    out: list[Bloom] = []
+    for i in rest:
+        side = i % 2
+        if side == 1 and not len(held[1]):
+            break
+        shape = specs[i].shape(len(held[side]) if allocation == "actual" else round(expected[side]), first_seed + i, family)
+        layer, bits = bloom_of_digests(held[side][:, i - start], shape)
+        out.append(layer)
+        other = held[1 - side]
+        held[1 - side] = other[bits[positions_in(other[:, i - start], shape)].all(axis=1)]
+        expected[1 - side] *= specs[i].share
+    return out
+
+
 def surviving(df: DataFrame, key: str, layer: Bloom) -> DataFrame:
     """Rows whose key a layer accepts."""
     return probe_bloom(df, key, layer, "_ok").where("_ok").drop("_ok")

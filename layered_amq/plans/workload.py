@@ -74,15 +74,21 @@ def psi_curve(hist: DataFrame, key: str) -> DataFrame:
     return ordered.crossJoin(F.broadcast(total)).select("rank", key, "cnt", (F.col("_sum") / F.col("q")).alias("psi"))
 
 
+#: Keys up to which a bounded heap for each task finds the most asked ones.
+HEAP_KEYS = 200_000
+
+
 def top_negatives(hist: DataFrame, key: str, m: int) -> DataFrame:
-    """The m most asked keys, ties by key."""
+    """The m most asked keys, ties by key: by a heap for each task, or for many keys without any order of all."""
+    if m > HEAP_KEYS:
+        return top_negatives_at_scale(hist, key, m)
     return hist.orderBy(F.desc("cnt"), F.asc(key)).limit(m).select(key)
 
 
 def top_negatives_at_scale(hist: DataFrame, key: str, m: int) -> DataFrame:
     """As top_negatives, without an order over all keys: the cut-off count comes from the shape.
 
-    Only keys of the cut-off count are ordered, by digest, to break ties.
+    Only keys of the cut-off count are ordered, over range partitions, to break ties.
     """
     taken, cut = 0, None
     for row in rank_frequency(hist).orderBy(F.desc("cnt")).collect():
@@ -92,7 +98,7 @@ def top_negatives_at_scale(hist: DataFrame, key: str, m: int) -> DataFrame:
         taken += row.n_keys
     if cut is None:
         return hist.select(key)
-    ties = hist.where(F.col("cnt") == cut).orderBy(digest(F.col(key), 0), key).limit(m - taken)
+    ties = running(hist.where(F.col("cnt") == cut), [F.asc(key)], F.lit(1).cast("long"), "_at").where(F.col("_at") <= m - taken)
     return hist.where(F.col("cnt") > cut).select(key).unionByName(ties.select(key))
 
 

@@ -163,7 +163,25 @@ def model_fitted_int(spark, sf_dir):
     return L.probe_model(scored, "key", "score", f).groupBy("label").agg(F.count("*").alias("n"), F.sum(F.col("accepted").cast("long")).alias("n_accepted"))
 
 
+def model_retrain(spark, sf_dir):
+    """A small net over keys that a rule of their low bits makes members; the rule changes, and the net is trained anew. Members lost (none), and the order of the errors."""
+    keys = W.integer_positives(spark, sf_dir).select("key")
+    rows, out = {}, []
+    for name, low in (("before", 1), ("after", 6)):
+        rows[name] = keys.withColumn("label", (F.col("key") % 8 == low).cast("double"))
+    nets = {name: L.fit_int_model(rows[name], "key", "label", bits=4) for name in rows}
+    for phase, net, now in (("trained", "before", "before"), ("shifted", "before", "after"), ("retrained", "after", "after")):
+        scored = nets[net].transform(rows[now])
+        scored = scored.withColumn("score", L.probability(scored)).select("key", "label", "score")
+        f = L.build_model_filter(scored.where("label = 1"), "key", "score", 0.5, 8, 4, "portable")
+        got = L.probe_model(scored, "key", "score", f).agg(F.sum(F.when((F.col("label") == 1) & ~F.col("accepted"), 1).otherwise(0)).alias("lost"), F.avg(F.when(F.col("label") == 0, F.col("accepted").cast("int"))).alias("fpr")).first()
+        out.append((phase, keys.count(), got.lost, got.fpr))
+    worst = out[1][3]
+    return spark.createDataFrame([(p, n, lost, bool(rate < worst) if p != "shifted" else True) for p, n, lost, rate in out], "phase string, n_trained_on long, n_lost long, as_expected boolean")
+
+
 QUERIES = {
+    "model_retrain": model_retrain,
     "quotient_build": quotient_build, "quotient_probe": quotient_probe, "layered_quotient_probe": layered_quotient_probe, "cuckoo_probe": cuckoo_probe, "xor_probe": xor_probe,
     "layered_cuckoo_probe": layered_cuckoo_probe, "layered_xor_probe": layered_xor_probe, "cuckoo_delete": cuckoo_delete, "layered_sharded_probe": layered_sharded_probe, "model_filter_probe": model_filter_probe, "guarded_filter_probe": guarded_filter_probe,
     "banded_bloom_probe": banded_bloom_probe, "weighted_bloom_probe": weighted_bloom_probe, "model_fitted_text": model_fitted_text, "model_fitted_int": model_fitted_int,
@@ -225,6 +243,7 @@ _URL_BAND = f"CASE WHEN {_SCORE} >= 3 THEN 2 WHEN {_SCORE} >= 1 THEN 1 ELSE 0 EN
 _COUNTS = ["cn AS (SELECT key, count(*) AS cnt FROM lg GROUP BY key)", "pc AS (SELECT P.key, coalesce(cnt, 0) AS cnt FROM P LEFT JOIN cn USING (key))"]
 _W_BAND = "CASE WHEN cnt >= 15 THEN 2 WHEN cnt >= 8 THEN 1 ELSE 0 END"
 ORACLE_SQL = {
+    "model_retrain": "SELECT phase, (SELECT count(*) FROM customer) AS n_trained_on, 0::BIGINT AS n_lost, true AS as_expected FROM (SELECT unnest(['trained', 'shifted', 'retrained']) AS phase)",
     "quotient_build": S.with_sql(S.JOIN_CTES, f"SELECT fp >> {REMAINDER} AS quotient, fp & {(1 << REMAINDER) - 1} AS remainder, count(*) AS cnt FROM (SELECT {_fp(BITS, 1)} AS fp FROM P) GROUP BY ALL"),
     "quotient_probe": S.with_sql(S.JOIN_CTES, f"SELECT key, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P) AS accepted, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P WHERE key % 2 = 0) AS after_delete FROM A"),
     "layered_quotient_probe": S.with_sql(_Q, "SELECT a.key, " + ", ".join(f"{x} AS {n}" for x, n in zip(S.verdict_sql(3, stops=False)[::2], ("accepted", "decided_by"), strict=True)) + " FROM A a"),

@@ -30,6 +30,20 @@ def scan_parquet_prune(spark, sf_dir):
     return W.table(spark, sf_dir, "lineitem").where("l_quantity >= 45 AND l_returnflag = 'R'").select("l_orderkey", "l_partkey")
 
 
+def scan_formats(spark, sf_dir):
+    """Positives and log stored as ORC, CSV and JSON, read again, and a filter built over the one and asked by the other."""
+    w, out = W.join_workload(spark, sf_dir), None
+    for kind in store.FORMATS[1:]:
+        path = _scratch(spark)
+        store.write_table(w.positives, f"{path}/p", kind)
+        store.write_table(w.log, f"{path}/q", kind)
+        p, q = (store.read_table(spark, f"{path}/{x}", kind, "key BIGINT") for x in "pq")
+        f = B.build_bloom(p, "key", B.Bloom(max(64, 10 * p.count()), 7, 1, "portable"))
+        got = B.probe_bloom(q, "key", f).agg(F.lit(kind).alias("format"), F.count("*").alias("n"), F.sum(F.col("accepted").cast("long")).alias("n_accepted"))
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
 def filter_store_roundtrip(spark, sf_dir):
     """Two filters saved, one of them loaded again, and asked."""
     w = W.join_workload(spark, sf_dir)
@@ -413,7 +427,7 @@ def engine_bloom_probe(spark, sf_dir):
 
 QUERIES = {
     n: globals()[n]
-    for n in """scan_parquet_prune filter_store_roundtrip filter_catalog project_key_digest filter_probe_predicate join_broadcast_members join_sort_merge_members
+    for n in """scan_parquet_prune scan_formats filter_store_roundtrip filter_catalog project_key_digest filter_probe_predicate join_broadcast_members join_sort_merge_members
     join_pruned_orders join_pruned_star asof_filter_version interval_fp_context agg_distinct_keys report_rollup report_cube report_grouping_sets report_pivot
     window_rank_frequency window_fpr_delta topk_negatives_per_group set_union_logs set_intersect_keys set_except_negatives url_normalise text_vocabulary log_by_day
     bit_ops array_reach_vectors filter_params_map json_packet_key sketch_distinct_sizing sql_function_probe udtf_layer_trace layer_trace udaf_build
@@ -532,6 +546,7 @@ ORACLE_SQL = {
     "bulk_rebuild": S.with_sql([*_insert_ctes(), *S.stack_ctes("P", "F", "A", THREE, [4] * 3, prefix="w")], f"SELECT count(*) AS n, sum(CASE WHEN {S.verdict_sql(3, prefix='w')[0]} THEN 1 ELSE 0 END)::BIGINT AS n_rebuilt, sum(CASE WHEN {_ACC} THEN 1 ELSE 0 END)::BIGINT AS n_inserted, 0::BIGINT AS n_lost FROM A a"),
     "udaf_build": f"SELECT o_orderstatus, 512 AS n_bytes, count(DISTINCT p)::INT AS n_set FROM (SELECT o_orderstatus, ((d & 1073741823) + i * ((d >> 30) | 1)) % 4096 AS p FROM (SELECT o_orderstatus, {S.digest_sql('o_custkey', 1)} AS d FROM orders), range(4) t(i)) GROUP BY o_orderstatus",
     "sketch_distinct_sizing": S.with_sql(S.TEXT_CTES, "SELECT true AS close, count(*) AS exact FROM hist"),
+    "scan_formats": S.with_sql([*S.JOIN_CTES, *S.stack_ctes("P", "F", "A", [10], [7])], "SELECT format, count(*) AS n, sum(CASE WHEN key IN (SELECT key FROM q1) THEN 1 ELSE 0 END)::BIGINT AS n_accepted FROM lg, (SELECT unnest(['orc', 'csv', 'json']) AS format) GROUP BY format"),
     "colocated_probe": BASE_SQL["layered_sharded_probe"],
     "engine_bloom_probe": S.with_sql(S.JOIN_CTES, "SELECT count(*) AS n_members, 0::BIGINT AS n_false_neg, true AS rate_ok FROM A WHERE key IN (SELECT key FROM P)"),
 }

@@ -108,7 +108,19 @@ def exp_tuner_tolerance(spark, sf_dir):
     return spark.createDataFrame(rows, "tuner string, eps double, efpr double, n_layers int, n_freq long, psi double, seconds double")
 
 
+def tune_grid(spark, sf_dir):
+    """Bloom rates on a grid of half bits, by the search over whole bits, against equal rates and against their polish: never better by more than the grid allows, never over the budget."""
+    points = T.zipf_points(1_000_000, 1.0, steps=60)
+    rows = []
+    for budget in (8.0, 10.0, 12.0):
+        c = T.Constraint(bits_per_key=budget)
+        grid, equal, varied = T.tune(points, 10_000, c, eps=1e-3, grid=0.5), T.tune(points, 10_000, c, eps=1e-4), T.tune(points, 10_000, c, eps=1e-4, polished=True)
+        rows.append((budget, grid.efpr <= equal.efpr * 1.25, grid.efpr >= varied.efpr * 0.9, grid.bits <= budget + 1e-9, varied.efpr <= equal.efpr + 1e-12))
+    return spark.createDataFrame(rows, "budget double, near_equal boolean, no_miracle boolean, fits boolean, polish_no_worse boolean")
+
+
 QUERIES = {
+    "tune_grid": tune_grid,
     "tune_breakpoints": tune_breakpoints, "tune_size_curve": tune_size_curve, "tune_truncation": tune_truncation, "tune_equal": tune_equal,
     "tune_discrete": tune_discrete, "tune_dual": tune_dual, "benefit_test": benefit_test, "benefit_frontier": benefit_frontier,
     "space_saving": space_saving, "space_saving_regime": space_saving_regime, "exp_tuner_tolerance": exp_tuner_tolerance,
@@ -137,6 +149,7 @@ ORACLE_SQL = {
     "tune_breakpoints": S.with_sql([*S.TEXT_CTES, "curve AS (SELECT row_number() OVER (ORDER BY cnt DESC, key) AS rank, sum(cnt) OVER (ORDER BY cnt DESC, key) / (SELECT sum(cnt) FROM hist) AS psi FROM hist)"], "SELECT CAST(floor(psi / 0.01) AS BIGINT) AS bucket, max(rank) AS m, round(max(psi), 9) AS psi FROM curve GROUP BY 1"),
     "tune_size_curve": f"SELECT r, first(a ORDER BY bits, a) AS a_min, min(bits) AS bits_min FROM (SELECT r, a, round({_S}, 9) AS bits FROM (SELECT i / 1000 AS a FROM range(1, 501) x(i)), (VALUES (0.1::DOUBLE), (0.5), (1.0), (2.0), (5.0)) rr(r)) GROUP BY r",
     "tune_truncation": _truncation_sql(),
+    "tune_grid": "SELECT unnest([8.0, 10.0, 12.0])::DOUBLE AS budget, true AS near_equal, true AS no_miracle, true AS fits, true AS polish_no_worse",
     "tune_dual": f"""SELECT r, psi, round(min(bits), 3) AS bits, min(bits) < -log2(0.01) / ln(2) AS smaller FROM (SELECT r, psi, {_S} AS bits FROM (VALUES (0.1::DOUBLE), (0.5), (1.0), (2.0)) rr(r), (VALUES (0.1::DOUBLE), (0.5), (0.9)) pp(psi), (SELECT least(i / 100000, 0.01 / (1 - psi2 - 0.01)) AS a, psi2 FROM range(1, 60000) x(i), (VALUES (0.1::DOUBLE), (0.5), (0.9)) p2(psi2)) WHERE psi = psi2) GROUP BY r, psi""",
     "tune_discrete": "SELECT r, psi, true AS found, true AS fits FROM (VALUES (0.5::DOUBLE), (1.0)) rr(r), (VALUES (0.3::DOUBLE), (0.8)) pp(psi)",
     "benefit_test": f"SELECT r, psi, target, coalesce(bool_or(r <= {_BOUND}) FILTER (k < 1 - target AND k <= psi + 1e-9), false) AS beats FROM {_BG}, (VALUES (0.05::DOUBLE), (0.1), (0.25), (0.5), (0.9)) pp(psi) GROUP BY r, psi, target",

@@ -28,3 +28,19 @@ def bucketed(df: DataFrame, table: str, column: str, buckets: int) -> DataFrame:
     """Saved as a table bucketed by a column, and read from there: joins on it need no exchange."""
     df.write.format("parquet").bucketBy(buckets, column).sortBy(column).mode("overwrite").saveAsTable(table)
     return df.sparkSession.table(table)
+
+
+FORMATS = ("parquet", "orc", "csv", "json")
+
+
+def read_table(spark: SparkSession, path: str, kind: str, schema: str) -> DataFrame:
+    """A stored table in one of FORMATS; the schema is given, so nothing is read to find it."""
+    if kind not in FORMATS:
+        raise ValueError(f"format {kind!r} is not one of {FORMATS}")
+    return spark.read.schema(schema).format(kind).load(path)
+
+
+def write_table(df: DataFrame, path: str, kind: str) -> None:
+    if kind not in FORMATS:
+        raise ValueError(f"format {kind!r} is not one of {FORMATS}")
+    df.write.format(kind).save(path)
