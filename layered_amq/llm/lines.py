@@ -424,11 +424,13 @@ def _apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays(cols, names=["key", "text", "n_lines", "n_exact", "n_near", *batch.schema.names[4:]])
 
 
-def dedup_lines(df: DataFrame, edits: int = EDITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of `df`, its text without the lines that go, and n_lines, n_exact, n_near.
+def dedup_lines(df: DataFrame, edits: int = EDITS, id_col: str = "doc_id", text_col: str = "text", counts: tuple[str, str, str] = ("n_lines", "n_exact", "n_near")) -> DataFrame:
+    """All columns of `df`, its text without the lines that go, and the numbers of lines, of exact and of near repeats.
 
-    A null text stays null only in what it means: it comes out empty.
+    counts: the names of these numbers, which `df` must not have. A null text comes out empty.
     """
+    if clash := set(counts) & set(df.columns):
+        raise ValueError(f"columns {sorted(clash)} are there already; name the counts otherwise")
     ship_package(df.sparkSession)
     marks = line_marks(keyed_text(df, id_col, text_col), edits)
     others = [c for c in df.columns if c != text_col]
@@ -441,7 +443,7 @@ def dedup_lines(df: DataFrame, edits: int = EDITS, id_col: str = "doc_id", text_
     joined = zipped.join(marks.withColumnRenamed("doc", "key").hint("merge"), "key", "left").select("key", "z", "exact", "near", *types)
     out = joined.mapInArrow(_apply, f"key long, text string, n_lines long, n_exact long, n_near long{listed}")
     back = [F.col("text").alias(c) if c == text_col else F.col(f"c{others.index(c)}").alias(c) for c in df.columns]
-    return out.select(*back, "n_lines", "n_exact", "n_near")
+    return out.select(*back, *[F.col(c).alias(name) for c, name in zip(("n_lines", "n_exact", "n_near"), counts, strict=True)])
 
 
 def line_report(df: DataFrame, edits: int = EDITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -73,5 +73,40 @@ def test_packing(stages):
     assert all(per[r.doc_id] == r.doc_tokens for r in rows)
 
 
+def odd(spark):
+    from tests.llm.edge import odd_frame
+
+    return odd_frame(spark).withColumnRenamed("c0", "n_lines").withColumnRenamed("name", "lines").withColumnRenamed("row", "_kept").withColumnRenamed("key", "score").withColumnRenamed("z", "random").withColumnRenamed("exact", "label")
+
+
+@pytest.mark.parametrize("number", range(4))
+def test_stages_take_odd_rows_and_clashing_columns(spark, number):
+    """Nulls, empty and very long texts, repeats, columns with names of the stages' own."""
+    _, stage = pipeline.STAGES[number]
+    before = odd(spark)
+    rows = before.collect()
+    after = stage(spark, before, DATA)
+    assert after.schema.names == before.schema.names and [f.dataType for f in after.schema] == [f.dataType for f in before.schema]
+    got = after.collect()
+    assert {r.doc_id for r in got} <= {r.doc_id for r in rows}
+    others = [c for c in before.columns if c != "text"]
+    known = {tuple(r[c] for c in others) for r in rows}
+    assert all(tuple(r[c] for c in others) in known for r in got)
+    if number == 3:
+        assert len(got) == len(rows)
+
+
+def test_packing_takes_odd_rows(spark):
+    rows = pipeline.packing(spark, odd(spark), DATA).collect()
+    assert {r.doc_id for r in rows} == {r.doc_id for r in odd(spark).collect()}
+
+
+@pytest.mark.parametrize("number", range(5))
+def test_stages_take_empty_tables(spark, number):
+    from tests.llm.edge import empty_frame
+
+    assert pipeline.STAGES[number][1](spark, empty_frame(spark), DATA).count() == 0
+
+
 def test_run(spark, stages):
     assert pipeline.run(spark, DATA).count() == stages[-1][2].count()
