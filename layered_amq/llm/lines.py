@@ -14,7 +14,9 @@ more. A list's members, with their texts, are then read in order of place, and e
 one earlier line by a banded bit-parallel edit distance: what comes out is at most one row for
 each line and list, however many of its lines are near to one another. Lists of over LIST
 entries skip the sketches: their members are split by segments of what is left of them, as
-lines that share a segment are near only if the rests are.
+lines that share a segment are near only if the rests are. Segments that a sample of documents
+shows to have very many lines are split in the same way before they are dealt, so that no
+bucket gets them whole; the sample decides where lines meet and not what is found.
 
 Entries name a line by 64 bits, which only brings lines together; what decides is the text,
 and 128 bits for equal lines.
@@ -38,7 +40,7 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship_package
 from .bitset import bloom_of, in_bloom
-from .common import keyed_text, materialise, parts
+from .common import keyed_text, materialise, parts, share_of
 from .packed import SCHEMA, bucket_count, deal, gather
 
 EDITS = 2
@@ -51,8 +53,12 @@ _U = np.uint64
 PLACE = np.dtype([("key", "<u8"), ("rest", "<u8"), ("doc", "<i8"), ("no", "<u4"), ("size", "<u4"), ("seen", "u1")])
 #: kind: a number into kinds(), index entries first.
 ENTRY = np.dtype([("segment", "<u8"), ("line", "<u8"), ("sketch", "<u4"), ("kind", "u1")])
-#: Entries of a list beyond which it is split.
+#: Entries of a list beyond which it is split, documents sampled for lists to split beforehand, the estimated length from
+#: which they are, and the most of them (so a broadcast of 1 MB at most).
 LIST = 20_000
+SAMPLE_DOCS, HOT, HOT_MOST = 2_000, 200_000, 100_000
+#: Added to the kinds of entries that were split before they were dealt.
+SECOND = 100
 ITEM = "segment long, doc long, no long, kind int, text string, rest string"
 
 
@@ -183,17 +189,79 @@ def segment_entries(lines: list[str], names: np.ndarray, edits: int = EDITS, rol
     return np.concatenate(parts)
 
 
-def _deal_entries(buckets: int, edits: int):
+def _left(line: str, kind: tuple[int, int, int, int], edits: int) -> str:
+    """A line without the segment that an entry of this kind has of it."""
+    _, less, i, shift = kind
+    begin, length = (int(x) for x in cut(np.int64(len(line) - less), i, edits))
+    return line[: begin + shift] + line[begin + shift + length :]
+
+
+def _distinct(lines: list[tuple[int, int, str, bytes]], edits: int) -> tuple[list[str], np.ndarray]:
+    """A chunk's distinct lines that are long enough for the join, and their names."""
+    first = {d: line for *_, line, d in lines if len(line) > edits}
+    both = np.frombuffer(b"".join(first), "<u8").reshape(-1, 2)
+    return list(first.values()), both[:, 0] ^ _mix(both[:, 1])
+
+
+def _segment_counts(edits: int):
+    """(segment, n): index entries of each chunk's distinct lines, of segments that several have."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lines in _chunks(batches):
-            first = {d: line for *_, line, d in lines if len(line) > edits}
-            if not first:
+            texts, names = _distinct(lines, edits)
+            found = [segment_entries(texts[i : i + LINES], names[i : i + LINES], edits, np.full(len(texts[i : i + LINES]), -1))["segment"] for i in range(0, len(texts), LINES)]
+            segment, n = np.unique(np.concatenate(found) if found else np.zeros(0, np.uint64), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(segment[n > 1].view(np.int64)), pa.array(n[n > 1].astype(np.int64))], names=["segment", "n"])
+
+    return run
+
+
+def hot_segments(docs: DataFrame, edits: int, hot: int, sample_docs: int = SAMPLE_DOCS) -> np.ndarray:
+    """Segments of `hot` lines or more, as a sample of documents lets one expect; ascending."""
+    count = docs.count()
+    below, numbers = share_of(count, sample_docs)
+    least = max(2, hot * min(1.0, sample_docs / max(1, count)))
+    sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(numbers)) < below).mapInArrow(_segment_counts(edits), "segment long, n long")
+    found = sample.groupBy("segment").agg(F.sum("n").alias("n")).where(F.col("n") >= least).orderBy(F.desc("n")).limit(HOT_MOST)
+    return np.sort(found.select("segment").toArrow().column(0).to_numpy().view(np.uint64))
+
+
+def _deal_entries(buckets: int, edits: int, hot):
+    known = kinds(edits)
+
+    def again(e: np.ndarray, texts: list[str]) -> np.ndarray:
+        """Entries of hot segments in place of one by the segments of what is left; where that is too short, the entry stays."""
+        common = hot.value
+        is_hot = common[np.minimum(np.searchsorted(common, e["segment"]), len(common) - 1)] == e["segment"]
+        at = np.flatnonzero(is_hot)
+        left = [_left(texts[i], known[k], edits) for i, k in zip(e["line"][at].tolist(), e["kind"][at].tolist(), strict=True)]
+        role = np.array([known[k][0] for k in e["kind"][at].tolist()], np.int64)
+        go = np.array([len(x) for x in left], np.int64) - np.maximum(role, 0) > edits
+        if not go.any():
+            return e
+        at, left, role = at[go], [x for x, g in zip(left, go, strict=True) if g], role[go]
+        more = [segment_entries(left[i : i + LINES], e["line"][at[i : i + LINES]], edits, role[i : i + LINES], e["segment"][at[i : i + LINES]]) for i in range(0, len(left), LINES)]
+        more = np.concatenate(more)
+        more["kind"] += SECOND
+        keep = np.ones(len(e), bool)
+        keep[at] = False
+        return np.concatenate([e[keep], more])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for lines in _chunks(batches):
+            texts, names = _distinct(lines, edits)
+            if not texts:
                 continue
-            both = np.frombuffer(b"".join(first), "<u8").reshape(-1, 2)
-            names, texts = both[:, 0] ^ _mix(both[:, 1]), list(first.values())
+            out = []
             # A few hundred lines at a time: the hashes of that many letters fit a core's cache.
-            steps = range(0, len(texts), LINES)
-            yield from deal(np.concatenate([segment_entries(texts[i : i + LINES], names[i : i + LINES], edits) for i in steps]), "segment", buckets)
+            for i in range(0, len(texts), LINES):
+                part = texts[i : i + LINES]
+                e = segment_entries(part, np.arange(len(part), dtype=np.uint64), edits)
+                if len(hot.value):
+                    e = again(e, part)
+                e["line"] = names[i : i + LINES][e["line"].astype(np.int64)]
+                out.append(e)
+            yield from deal(np.concatenate(out), "segment", buckets)
 
     return run
 
@@ -203,7 +271,7 @@ def _meet(edits: int, limit: int):
 
     def answer(batches: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         every = np.concatenate(batches)
-        every = every[np.lexsort((every["line"], every["kind"], every["segment"]))]
+        every = every[np.lexsort((every["line"], every["kind"], every["segment"]))]  # index entries first, as their kinds are
         same = (every["segment"][1:] == every["segment"][:-1]) & (every["line"][1:] == every["line"][:-1]) & (every["kind"][1:] == every["kind"][:-1])
         every = every[np.append(True, ~same)]
         starts = np.append(np.flatnonzero(np.append(True, every["segment"][1:] != every["segment"][:-1])), len(every))
@@ -211,12 +279,13 @@ def _meet(edits: int, limit: int):
         member, long = np.zeros(len(every), bool), np.zeros(len(every), bool)
         for s, n in zip(starts[:-1][sizes > 1], sizes[sizes > 1], strict=True):
             group = every[s : s + n]
-            split = int(np.searchsorted(group["kind"], edits + 1))
+            second = int(group["kind"][0] >= SECOND) * SECOND
+            split = int(np.searchsorted(group["kind"], second + edits + 1))
             held, probes = group[:split], group[split:]
             if not split or split == n or n == 2 and held["line"][0] == probes["line"][0]:
                 continue
             if n > limit:
-                member[s : s + n] = long[s : s + n] = True
+                member[s : s + n], long[s : s + n] = True, not second
                 continue
             step = max(1, 2_000_000 // split)
             for k in range(0, len(probes), step):
@@ -341,11 +410,7 @@ def _split(edits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in parts(batches, 4, 2 << 20):
             segment, doc, no, kind, text, rest = (c.to_pylist() for c in batch.columns)
-            role, left = np.array([known[k][0] for k in kind]), []
-            for k, r in zip(kind, rest, strict=True):
-                _, less, i, shift = known[k]
-                begin, length = (int(x) for x in cut(np.int64(len(r) - less), i, edits))
-                left.append(r[: begin + shift] + r[begin + shift + length :])
+            role, left = np.array([known[k][0] for k in kind]), [_left(r, known[k], edits) for k, r in zip(kind, rest, strict=True)]
             stuck = np.array([len(x) for x in left]) - np.maximum(role, 0) <= edits
             go = np.flatnonzero(~stuck)
             cols: list[list] = [[], []]
@@ -361,13 +426,14 @@ def _split(edits: int):
     return run
 
 
-def near_lines(docs: DataFrame, first: DataFrame, edits: int = EDITS, limit: int = LIST) -> DataFrame:
+def near_lines(docs: DataFrame, first: DataFrame, edits: int = EDITS, limit: int = LIST, hot: int = HOT) -> DataFrame:
     """(doc, no) of lines that are first of their kind and have an earlier one within `edits` edits.
 
     docs is (doc_id, text); first is (line, more, doc, no), the first place of every distinct line.
     """
     buckets = bucket_count(docs)
-    members = gather(docs.mapInArrow(_deal_entries(buckets, edits), SCHEMA), ENTRY, _meet(edits, limit), "segment long, line long, kind int, long boolean")
+    common = docs.sparkSession.sparkContext.broadcast(hot_segments(docs, edits, hot))
+    members = gather(docs.mapInArrow(_deal_entries(buckets, edits, common), SCHEMA), ENTRY, _meet(edits, limit), "segment long, line long, kind int, long boolean")
     members = materialise(members, "line-members")
     lines = members.select("line")
     bits, size = bloom_of(lines, "line")
@@ -390,12 +456,12 @@ def near_lines(docs: DataFrame, first: DataFrame, edits: int = EDITS, limit: int
     return out.distinct()
 
 
-def line_marks(docs: DataFrame, edits: int = EDITS, limit: int = LIST) -> DataFrame:
+def line_marks(docs: DataFrame, edits: int = EDITS, limit: int = LIST, hot: int = HOT) -> DataFrame:
     """(doc, exact, near): the numbers of each document's lines to remove, by reason."""
     buckets = bucket_count(docs)
     places = gather(docs.mapInArrow(_deal_places(buckets), SCHEMA), PLACE, _judge_places, "line long, more long, doc long, no long, exact boolean")
     places = materialise(places, "line-places")
-    near = near_lines(docs, places.where("not exact").drop("exact"), edits, limit)
+    near = near_lines(docs, places.where("not exact").drop("exact"), edits, limit, hot)
     marks = places.where("exact").select("doc", "no", "exact").unionByName(near.withColumn("exact", F.lit(False)))
     return materialise(marks.groupBy("doc").agg(F.collect_set(F.when(F.col("exact"), F.col("no"))).alias("exact"), F.collect_set(F.when(~F.col("exact"), F.col("no"))).alias("near")), "line-marks")
 

@@ -181,8 +181,8 @@ def test_long_lists_are_split(spark):
     texts += ["".join(rng.choice("abc") for _ in range(rng.randrange(3, 7))) for _ in range(60)]
     rows = [(i, "\n".join(rng.choice(texts) for _ in range(3))) for i in range(150)]
     want = {i: t for i, t in brute_lines(rows).items()}
-    for limit in (4, 40, lines.LIST):
-        marks = {r.doc: {*r.exact, *r.near} for r in lines.line_marks(frame(spark, rows).select("doc_id", "text"), limit=limit).collect()}
+    for limit, hot in ((4, lines.HOT), (40, lines.HOT), (lines.LIST, lines.HOT), (40, 2), (lines.LIST, 30)):
+        marks = {r.doc: {*r.exact, *r.near} for r in lines.line_marks(frame(spark, rows).select("doc_id", "text"), limit=limit, hot=hot).collect()}
         assert {i: "\n".join(x for no, x in enumerate(t.split("\n")) if no not in marks.get(i, ())) for i, t in rows} == want
 
 
