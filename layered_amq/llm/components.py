@@ -15,15 +15,16 @@ from .common import materialise
 def connected_components(links: DataFrame) -> DataFrame:
     """(node, label): the least node of each node's component; links is (a, b), longs.
 
-    Each round every node points to the least of itself and its neighbours, by a hash that
-    differs from round to round, and links are redrawn between what their ends point to, until
-    none is left. So a share of the nodes that are left goes in every round, whatever order
-    the ids of a chain have. Labels follow the pointers; the least node is found at the end.
+    Each round every node points to the least of itself and its neighbours, and links are redrawn
+    between what their ends point to, until none is left. The first round goes by id, as links
+    mostly lead to the least of a group; the others go by a hash that differs from round to
+    round, so a share of the nodes that are left goes in each, whatever order the ids of a chain
+    have. Labels follow the pointers; the least node is found at the end.
     """
     edges = materialise(links.select("a", "b").where("a <> b").distinct(), "edges")
     labels, turn = None, 0
     while not edges.isEmpty():
-        order = lambda c, t=turn: F.struct(F.xxhash64(F.col(c), F.lit(t)).alias("h"), F.col(c).alias("id"))
+        order = lambda c, t=turn: F.struct((F.xxhash64(F.col(c), F.lit(t)) if t else F.lit(0).cast("long")).alias("h"), F.col(c).alias("id"))
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min(order("b")).alias("p")).select(F.col("a").alias("node"), F.least(F.col("p"), order("a"))["id"].alias("to"))
         least = materialise(least, "least")

@@ -1,6 +1,6 @@
 """N-gram Jaccard join: grouped prefixes over sets of five-word shingles, similarity .8 or more.
 
-1. Screening, over all documents: two linked sets of n <= m shingles share at least .05 n of
+1. Sets are cut from all texts once. Screening, over all documents: two linked sets of n <= m shingles share at least .05 n of
    the least .25 n (and a bit) by hash of each. A document goes on only if so many of its least
    shingles are in other documents of a size within reach. Equal sets are one from here on.
 2. Shingles are ordered by frequency class, the rarest first, then by hash; the classes come
@@ -88,22 +88,31 @@ def _docs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int], list[s
     _WORDS.clear()
 
 
-def _screen(buckets: int, words: int, percent: int):
-    """Least shingles of each document, dealt by shingle: one record for each shingle and size class of a batch.
+CUT = "bucket int, payload binary, doc long, size int, count long, n long, one long, two long"
 
-    What a batch knows by itself (documents that share a shingle and a class) goes as counts.
+
+def _cut(buckets: int, words: int, percent: int):
+    """Every set once: size and fingerprint of each, as rows (doc, n, one, two), and for the screening its least shingles.
+
+    These are dealt by shingle: one record for each shingle and size class of a batch. What a
+    batch knows by itself (documents that share a shingle and a class) goes as counts.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, texts in _docs(batches):
-            token, doc, size = [], [], []
+            token, doc, size = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], [np.zeros(0, np.uint16)]
+            sizes, prints = [], []
             for i, text in zip(ids, texts, strict=True):
                 s = shingles(text, words)
                 n = len(s)
+                sizes.append(n)
+                prints.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest())
                 s = s[: n - _ceil(n, percent) + _ceil(n, 5)]
                 token.append(s)
                 doc.append(np.full(len(s), i, np.int64))
                 size.append(np.full(len(s), int(np.log(max(1, n)) / _CLASS), np.uint16))
+            both = np.frombuffer(b"".join(prints), "<i8").reshape(-1, 2)
+            yield _rows(doc=np.array(ids, np.int64), n=np.array(sizes, np.int64), one=both[:, 0].copy(), two=both[:, 1].copy())
             # The least shingles are low hashes; mixed again, they spread over all buckets.
             token, doc, size = _mix(np.concatenate(token) + _U(1)), np.concatenate(doc), np.concatenate(size)
             if not len(token):
@@ -131,26 +140,21 @@ def _deal_planes(token, doc, size, several, buckets: int) -> Iterator[pa.RecordB
     short = token << _U(8) >> _U(16)
     planes = ((short >> _U(32)).astype("<u2"), short.astype("<u4"), doc.view(np.uint64).astype("<u4"), (doc.view(np.uint64) >> _U(32)).astype("<u4"), size.astype(np.uint8), (size >> 8 << 1 | several).astype(np.uint8))
     payload = [b"".join(p[a:b].tobytes() for p in planes) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-    yield _rows(to[cuts[:-1]].astype(np.int32), payload)
+    yield _rows(bucket=to[cuts[:-1]].astype(np.int32), payload=payload)
 
 
-def _rows(bucket, payload, doc=None, size=None, count=None) -> pa.RecordBatch:
-    n = len(bucket) if bucket is not None else len(doc)
-    none = lambda kind: pa.nulls(n, kind)
-    return pa.RecordBatch.from_arrays(
-        [
-            none(pa.int32()) if bucket is None else pa.array(bucket), none(pa.binary()) if payload is None else pa.array(payload, pa.binary()),
-            none(pa.int64()) if doc is None else pa.array(doc), none(pa.int32()) if size is None else pa.array(size.astype(np.int32)), none(pa.int64()) if count is None else pa.array(count),
-        ],
-        names=["bucket", "payload", "doc", "size", "count"],
-    )
+def _rows(**columns) -> pa.RecordBatch:
+    """A batch of CUT, null where no values are given."""
+    count = len(next(iter(columns.values())))
+    kinds = {"bucket": pa.int32(), "payload": pa.binary(), "doc": pa.int64(), "size": pa.int32(), "count": pa.int64(), "n": pa.int64(), "one": pa.int64(), "two": pa.int64()}
+    return pa.RecordBatch.from_arrays([pa.array(columns[c], k) if c in columns else pa.nulls(count, k) for c, k in kinds.items()], names=list(kinds))
 
 
 def _told(doc: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Counts by document, as rows that belong to a bucket of their document."""
     if len(doc):
         ids, at, count = np.unique(doc, return_index=True, return_counts=True)
-        yield _rows((_mix(ids.view(np.uint64)) >> _U(40)).astype(np.int32), None, ids, size[at], count.astype(np.int64))
+        yield _rows(bucket=(_mix(ids.view(np.uint64)) >> _U(40)).astype(np.int32), doc=ids, size=size[at].astype(np.int32), count=count.astype(np.int64))
 
 
 def _planes(payloads: list[bytes]) -> tuple[np.ndarray, ...]:
@@ -196,18 +200,6 @@ def _judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from answer(held)
 
 
-def _digests(words: int):
-    """(doc, n, one, two): size and fingerprint of each set."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, texts in _docs(batches):
-            sets = [shingles(t, words) for t in texts]
-            prints = np.frombuffer(b"".join(hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets), "<i8").reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(list(map(len, sets)), pa.int64()), pa.array(prints[:, 0].copy()), pa.array(prints[:, 1].copy())], names=["doc", "n", "one", "two"])
-
-    return run
-
-
 def _zip_wanted(bits, size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pack = zstandard.ZstdCompressor(level=3)
@@ -302,10 +294,16 @@ def _allowed(percent: int):
     return (F.least(n, m) * 100 >= F.greatest(n, m) * percent) & (most >= need)
 
 
-def candidate_links(docs: DataFrame, prints: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """(a, b): links that connect what is linked; prints is _digests' table with `rep`, the least id of equal sets."""
+def prints_of(cut: DataFrame) -> DataFrame:
+    """(doc, n, one, two): size and fingerprint of each document's set."""
+    return cut.where("n is not null").select("doc", "n", "one", "two")
+
+
+def candidate_links(docs: DataFrame, cut: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """(a, b): links that connect what is linked; cut is the table that `_cut` makes of docs. Of equal sets the least id stands for all."""
     spark = docs.sparkSession
-    screened = docs.mapInArrow(_screen(bucket_count(docs), words, percent), "bucket int, payload binary, doc long, size int, count long")
+    prints = prints_of(cut)
+    screened = cut.where("bucket is not null").select("bucket", "payload", "doc", "size", "count")
     counts = screened.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_judge, "doc long, size int, count long")
     enough = F.greatest(F.lit(1.0), F.floor(F.lit(0.05 * percent / 100) * F.pow(F.lit(1.05), F.col("size")) - 1e-9))
     flagged = counts.groupBy("doc").agg(F.sum("count").alias("count"), F.max("size").alias("size")).where(F.col("count") >= enough).select("doc")
@@ -350,8 +348,9 @@ def candidate_links(docs: DataFrame, prints: DataFrame, words: int = WORDS, perc
 def jaccard_components(df: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id."""
     docs = keyed_text(df, id_col, text_col)
-    prints = materialise(docs.mapInArrow(_digests(words), "doc long, n long, one long, two long"), "prints")
-    labels = connected_components(candidate_links(docs, prints, words, percent))
+    cut = materialise(docs.mapInArrow(_cut(bucket_count(docs), words, percent), CUT), "sets-cut")
+    prints = prints_of(cut)
+    labels = connected_components(candidate_links(docs, cut, words, percent))
     reps = prints.where("n > 0").groupBy("one", "two", "n").agg(F.min("doc").alias("rep"))
     reps = reps.join(labels, F.col("rep") == F.col("node"), "left").select(F.col("one").alias("r1"), F.col("two").alias("r2"), F.col("n").alias("rn"), F.coalesce("label", "rep").alias("component"))
     reps = materialise(reps, "components")
