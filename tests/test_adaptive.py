@@ -47,3 +47,33 @@ def test_watching_longer_pays_for_longer_lives():
     got = [A.quick_capacity(shape, 0.2, 2000, life, 10.0, BASES["bloom"]) for life in (1_000, 100_000)]
     assert got[0][0] <= got[1][0]
     assert got[1][2] <= got[0][2] + 1e-9
+
+
+def test_only_accepted_keys_are_looked_up(spark):
+    p = spark.range(500).select(F.col("id").alias("key"))
+    log = log_of(spark, 3000, 0)
+    one = A.first_layer(p, SPECS[0], "key")
+    got = A.checked(log, p, one, "key").collect()
+    members = set(range(500))
+    accepted = {r.key for r in probe(log, "key", one).where("accepted").collect()}
+    assert len(got) == 3000 and all(r._fp == (r.key in accepted and r.key not in members) for r in got)
+
+
+def test_second_alarm_remodels(spark):
+    from layered_amq.functions import metrics as M
+
+    p = spark.range(500).select(F.col("id").alias("key"))
+    asked = []
+    inner = A.quick_remodel(500, 50_000, 10.0, M.BASES["bloom"])
+
+    def remodel(recent):
+        asked.append(recent.count())
+        return inner(recent)
+
+    af = A.AdaptiveFilter(p, "key", SPECS, 20, (0.1, 1e-6), monitor=A.Monitor(least=100), on_remodel=remodel)
+    for i in range(12):
+        af.process(log_of(spark, 3000, 10_000 + 40 * i).select("key"))
+    actions = [r[4] for r in af.log]
+    assert actions.count("rebuild") >= 1 and "remodel" in actions and asked and min(asked) > 1000
+    assert af.capacity != 20 and 0 < af.expected[1] < af.expected[0] < 1
+    assert probe(p, "key", af.filter).where("not accepted").count() == 0

@@ -157,3 +157,101 @@ def test_store(spark, tmp_path):
 def test_merge_needs_one_shape(spark):
     with pytest.raises(ValueError):
         B.merge(B.Bloom(64, 1, 1), B.Bloom(128, 1, 1))
+
+
+@pytest.mark.parametrize("kind", P.KINDS)
+@pytest.mark.parametrize("shards", [1, 4])
+def test_stored_fingerprint_stacks(spark, kind, shards):
+    p, f, bits = keys(spark, 0, 3000), keys(spark, 10_000, 14_000), (16, 14, 14) if kind == "quotient" else (9, 8, 8)
+    stack = P.build_stack(p, f, "key", kind, bits, shards).persist()
+    assert stack.count() == 3 * shards
+    got = P.probe_stack(p.unionByName(f).unionByName(keys(spark, 50_000, 80_000)), "key", stack, kind, bits, shards).persist()
+    assert got.where("key < 3000 and not accepted").count() == 0
+    first = P.probe_stack(f, "key", P.build_stack(p, f.limit(0), "key", kind, bits[:1], shards), kind, bits[:1], shards).where("accepted").count()
+    assert got.where("key between 10000 and 13999 and accepted").count() < max(10, first / 2)
+    assert got.where("key >= 50000 and accepted").count() < 30_000 * 0.15
+    assert P.probe_stack(p, "key", stack.where("shard < 0"), kind, bits, shards).where("accepted").count() == 0
+    with pytest.raises(ValueError):
+        P.build_stack(p, f, "key", "cuckoo2", bits)
+
+
+def test_vectorised_insertion_fills_tables(spark):
+    rng = np.random.default_rng(8)
+    for n in (0, 1, 3, 17, 200, 5000):
+        held = rng.integers(0, 1 << 60, n)
+        table = P.build_cuckoo(held, 12)
+        assert table.m == P.cuckoo_buckets(n) and (table.slots >= 0).sum() == n and table.contains(held).all()
+
+
+def test_strategies_agree(spark):
+    p, f = keys(spark, 0, 2000), keys(spark, 10_000, 13_000)
+    asked = keys(spark, 0, 20_000).unionByName(spark.createDataFrame([(None,)], "key long"))
+    for family in ("fast", "portable"):
+        lf = build_layered(p, f, RATES, "key", family)
+        rows = [sorted(map(str, probe(asked, "key", lf, s).collect())) for s in ("literal", "broadcast", "arrow")]
+        assert rows[0] == rows[1] == rows[2]
+        assert probe(asked, "key", lf).where("accepted and key < 2000").count() == 2000
+
+
+def test_building_here_or_there_is_the_same(spark, monkeypatch):
+    from layered_amq.operators import layered as Y
+
+    p, f = keys(spark, 0, 3000), keys(spark, 10_000, 16_000)
+    for allocation in ("actual", "expected"):
+        for specs in (RATES, [LayerSpec(4, 3), LayerSpec(6, 4), LayerSpec(6, 4)]):
+            monkeypatch.setattr(Y, "LOCAL_KEYS", 100_000)
+            here = build_layered(p, f, specs, "key", "portable", allocation)
+            monkeypatch.setattr(Y, "LOCAL_KEYS", -1)
+            assert build_layered(p, f, specs, "key", "portable", allocation) == here
+
+
+def test_large_filters_arent_literals(spark):
+    big = B.build_bloom(keys(spark, 0, 1000), "key", B.Bloom(B.LITERAL_BYTES * 8 + 64, 3, 1))
+    with pytest.raises(ValueError):
+        B.words_literal(big)
+    assert B.probe_bloom(keys(spark, 0, 1000), "key", big).where("not accepted").count() == 0
+    from layered_amq.operators.layered import LayeredFilter
+
+    with pytest.raises(ValueError):
+        R.register_sql(spark, "too_large", LayeredFilter((big,)))
+
+
+def test_grouped_filters(spark):
+    rows = keys(spark, 0, 900).withColumn("g", F.col("key") % 3)
+    filters = B.build_grouped(rows, "g", "key", 10, 7)
+    got = B.probe_grouped(keys(spark, 0, 900), "key", filters, "g", 7)
+    assert got.count() == 2700 and got.where("key % 3 = g and not accepted").count() == 0
+    for g in range(3):
+        alone = B.build_bloom(rows.where(F.col("g") == g).select("key"), "key", B.Bloom(3000, 7, 1))
+        held = filters.where(F.col("g") == g).first()
+        assert (tuple(held.words), held.n_items, held.n_bits) == (alone.words, 300, 3000)
+
+
+def test_engine_filter_loses_no_member(spark):
+    p = keys(spark, 0, 5000)
+    held = R.engine_bloom(p, "key", 50_000)
+    asked = keys(spark, 0, 50_000).unionByName(spark.createDataFrame([(None,)], "key long"))
+    got = R.probe_engine_bloom(asked, "key", held)
+    assert got.where("key < 5000 and not accepted").count() == 0 and got.where("key is null and accepted").count() == 0
+    assert got.where("key >= 5000 and accepted").count() < 45_000 * 0.02
+
+
+def test_colocated_probe_has_no_exchange(spark):
+    from layered_amq.functions.hashing import shard_of
+    from layered_amq.operators.sharded import probe_colocated
+
+    p, f, specs = keys(spark, 0, 2000), keys(spark, 10_000, 12_000), [LayerSpec(8, 5), LayerSpec(6, 4), LayerSpec(6, 4)]
+    layers = store.bucketed(build_sharded(p, f, specs, "key", 4), "colocated_layers", "shard", 4)
+    log = store.bucketed(keys(spark, 0, 5000).withColumn("shard", shard_of(F.col("key"), 4)), "colocated_log", "shard", 4)
+    got = probe_colocated(log, "key", layers, specs)
+    assert "Exchange" not in got._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(tuple, got.select("key", "accepted").collect())) == sorted(map(tuple, probe_sharded_stack(keys(spark, 0, 5000), "key", layers, specs, 4).select("key", "accepted").collect()))
+
+
+def test_top_negatives_with_and_without_an_order_are_the_same(spark, monkeypatch):
+    from layered_amq.plans import workload as K
+
+    hist = spark.range(3000).select(F.col("id").alias("key"), (F.lit(1) + F.col("id") % 7 % 4).alias("cnt")).persist()
+    for m in (0, 1, 500, 1700, 3000, 9000):
+        a = {r.key for r in K.top_negatives(hist, "key", m).collect()}
+        assert a == {r.key for r in K.top_negatives_at_scale(hist, "key", m).collect()} and len(a) == min(m, 3000)

@@ -102,3 +102,37 @@ def test_dual_target():
     plan = T.tune(T.zipf_points(100_000, 1.0, steps=300), 5_000, T.Constraint(max_efpr=0.005))
     assert plan.efpr <= 0.005 + 1e-4
     assert plan.bits < BLOOM.bits(0.005)
+
+
+def test_all_sizes_at_once_are_as_one_by_one():
+    import numpy as np
+
+    r = np.array([0.01, 0.2, 1.0, 3.0, 8.0, 60.0])
+    for budget in (4.0, 6.0, 10.0, 14.0):
+        got = T.rates_for_budget(BLOOM, r, budget)
+        for x, a in zip(r, got, strict=True):
+            if _fits(x, budget):
+                assert a == pytest.approx(T.rate_for_budget(BLOOM, x, budget), rel=1e-6)
+            else:
+                assert math.isnan(a)
+
+
+def test_cut_stacks_are_within_eps_of_endless_ones():
+    for a in (0.001, 0.02, 0.2):
+        for r, psi in ((0.1, 0.2), (2.0, 0.9)):
+            for eps in (1e-2, 1e-4):
+                t = T.truncate(a, r, psi, eps, BLOOM)
+
+                def off(n, a=a, r=r, psi=psi):
+                    here, far = ([M.efpr(x, psi), M.bits_total(x, r, BLOOM), M.efpb(x), *M.probe_cost(x)] for x in ((a,) * n, (a,) * 101))
+                    return max(abs(x - y) for x, y in zip(here, far, strict=True))
+
+                assert off(t) <= eps + 1e-9 and (t == 1 or off(t - 2) > eps - 1e-9)
+
+
+def test_rates_on_a_grid():
+    c = T.Constraint(bits_per_key=10.0)
+    points = T.zipf_points(1_000_000, 1.0, steps=60)
+    got = T.tune(points, 10_000, c, eps=1e-3, grid=0.5)
+    assert got.bits <= 10.0 + 1e-9 and all(abs(math.log2(a) * 2 - round(math.log2(a) * 2)) < 1e-9 for a in got.rates)
+    assert got.efpr <= T.tune(points, 10_000, c, eps=1e-4).efpr * 1.25
