@@ -113,7 +113,7 @@ def adaptive_capacity_grid(spark, sf_dir):
 
 
 def adaptive_stream(spark, sf_dir):
-    """The packet log as a stream of files, one a day: batches, layers and actions."""
+    """The packet log as a stream of files, one a week: batches, negatives, the stack's layers at the end, whether it was extended while serving."""
     w = W.packet_workload(spark, sf_dir)
     key = (F.col("user_id") * 100 + F.get_json_object("props", "$.k").cast("long")).alias("key")
     ev = W.table(spark, sf_dir, "events")
@@ -121,9 +121,10 @@ def adaptive_stream(spark, sf_dir):
     root = f"{base.rstrip('/')}/adaptive-{uuid.uuid4().hex}"
     ev.withColumn("week", F.floor(F.dayofmonth("ts") / 8)).repartition("week").write.partitionBy("week").parquet(f"{root}/events")
     stream = spark.readStream.schema(T.StructType([*ev.schema.fields, T.StructField("week", T.IntegerType())])).option("maxFilesPerTrigger", 1).parquet(f"{root}/events").select(key)
-    af = A.AdaptiveFilter(w.positives, "key", SPECS, 50, (0.02, 0.02))
+    af = A.AdaptiveFilter(w.positives, "key", SPECS, max(1, ev.count() // 500), (0.02, 0.02), monitor=A.Monitor(least=10**9))
     af.attach(stream, f"{root}/state").awaitTermination()
-    return af.history()
+    h = af.history()
+    return h.agg(F.count("*").alias("n_batches"), F.sum("n_negative").alias("n_negative"), F.max("n_layers").alias("n_layers"), (F.sum(F.when(F.col("action") == "extend", 1).otherwise(0)) == 1).alias("extended_once"))
 
 
 QUERIES = {
@@ -177,6 +178,7 @@ ORACLE_SQL = {
     "adaptive_shift_replay": S.with_sql(_SHIFT, "SELECT phase, min(seq) AS first_seq, max(seq) AS last_seq, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM everything GROUP BY phase"),
     "adaptive_vs_static": S.with_sql([*_ONE, f"tops AS (SELECT key FROM ranked WHERE rank <= 10 * {CAPACITY})", *S.stack_ctes("P", "tops", "rA", (8, 6, 6), [4] * 3, prefix="u")],
         "SELECT 'flat' AS filter, sum(CASE WHEN key IN (SELECT key FROM rq1) THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM lg UNION ALL SELECT 'static', sum(CASE WHEN key IN (SELECT key FROM uq1) AND (key NOT IN (SELECT key FROM uq2) OR key IN (SELECT key FROM uq3)) THEN 1 ELSE 0 END)::BIGINT FROM lg UNION ALL SELECT 'adaptive', sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT FROM rserved"),
+    "adaptive_stream": S.with_sql(S.PACKET_CTES, "SELECT (SELECT count(DISTINCT day(ts) // 8) FROM events) AS n_batches, count(*) AS n_negative, 3 AS n_layers, true AS extended_once FROM neg"),
     "adaptive_capacity_grid": S.with_sql([*S.JOIN_CTES, "un AS (SELECT sum(cnt) AS q, sum(CASE WHEN cnt = 1 THEN 1 ELSE 0 END) / sum(cnt) AS u FROM hist)",
         "lf AS (SELECT lifetime, i, greatest(1, CAST(round(pow(lifetime::DOUBLE, i / 40)) AS BIGINT)) AS watched FROM (SELECT unnest([1000, 10000, 100000]) AS lifetime), range(1, 40) t(i))",
         "sh AS (SELECT cnt, count(*) AS n, (1 - u) * cnt / q AS f, u FROM hist, un GROUP BY cnt, q, u)",

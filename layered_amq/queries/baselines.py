@@ -149,8 +149,15 @@ def model_fitted_text(spark, sf_dir):
     scored = L.fit_text_model(rows, "key", "label", 1024).transform(rows)
     scored = scored.withColumn("score", L.probability(scored)).select("key", "label", "score").persist()
     t = L.choose_threshold(scored.withColumn("m", F.col("label") == 1), "score", "m", [0.1, 0.3, 0.5, 0.7, 0.9], 8.0 * scored.count(), 8.0)
-    f = L.build_model_filter(scored.where("label = 1"), "key", "score", t, 8, 4)
-    return L.probe_model(scored, "key", "score", f).groupBy("label").agg(F.count("*").alias("n"), F.sum(F.col("accepted").cast("long")).alias("n_accepted"))
+    f = L.build_model_filter(scored.where("label = 1"), "key", "score", t, 8, 4, model_bits=1024 * 32)
+    return _losses(L.probe_model(scored, "key", "score", f), f)
+
+
+def _losses(rows, f):
+    """By label: keys, members lost, whether errors are fewer than queries, and the bits of the model, which count with the filter's."""
+    lost = F.sum(F.when((F.col("label") == 1) & ~F.col("accepted"), 1).otherwise(0))
+    few = F.coalesce(F.avg(F.when(F.col("label") == 0, F.col("accepted").cast("int"))) < 0.5, F.lit(True))
+    return rows.groupBy("label").agg(F.count("*").alias("n"), lost.alias("n_lost"), few.alias("few_errors"), F.lit(f.n_bits - f.backup.n_bits).cast("long").alias("model_bits"))
 
 
 def model_fitted_int(spark, sf_dir):
@@ -159,8 +166,9 @@ def model_fitted_int(spark, sf_dir):
     rows = w.log.select("key").distinct().join(w.positives.withColumn("m", F.lit(1.0)), "key", "left").withColumn("label", F.coalesce("m", F.lit(0.0))).drop("m")
     scored = L.fit_int_model(rows, "key", "label").transform(rows)
     scored = scored.withColumn("score", L.probability(scored)).select("key", "label", "score").persist()
-    f = L.build_model_filter(scored.where("label = 1"), "key", "score", 0.6, 8, 4)
-    return L.probe_model(scored, "key", "score", f).groupBy("label").agg(F.count("*").alias("n"), F.sum(F.col("accepted").cast("long")).alias("n_accepted"))
+    t = L.choose_threshold(scored.withColumn("m", F.col("label") == 1), "score", "m", [0.2, 0.3, 0.4, 0.5, 0.6, 0.8], 8.0 * scored.count(), 8.0)
+    f = L.build_model_filter(scored.where("label = 1"), "key", "score", t, 8, 4, model_bits=32 * (16 * 8 + 8 + 8 * 2 + 2))
+    return _losses(L.probe_model(scored, "key", "score", f), f)
 
 
 def model_retrain(spark, sf_dir):
@@ -242,7 +250,10 @@ def _banded(source: str, band: str, asked: str, hashes, bits: int) -> list[str]:
 _URL_BAND = f"CASE WHEN {_SCORE} >= 3 THEN 2 WHEN {_SCORE} >= 1 THEN 1 ELSE 0 END"
 _COUNTS = ["cn AS (SELECT key, count(*) AS cnt FROM lg GROUP BY key)", "pc AS (SELECT P.key, coalesce(cnt, 0) AS cnt FROM P LEFT JOIN cn USING (key))"]
 _W_BAND = "CASE WHEN cnt >= 15 THEN 2 WHEN cnt >= 8 THEN 1 ELSE 0 END"
+_FITTED = "SELECT CASE WHEN key IN (SELECT key FROM P) THEN 1.0::DOUBLE ELSE 0.0 END AS label, count(*) AS n, 0::BIGINT AS n_lost, true AS few_errors, {}::BIGINT AS model_bits FROM A GROUP BY 1"
 ORACLE_SQL = {
+    "model_fitted_text": S.with_sql(S.URL_CTES, _FITTED.format(1024 * 32)),
+    "model_fitted_int": S.with_sql(S.PACKET_CTES, _FITTED.format(32 * (16 * 8 + 8 + 8 * 2 + 2))),
     "model_retrain": "SELECT phase, (SELECT count(*) FROM customer) AS n_trained_on, 0::BIGINT AS n_lost, true AS as_expected FROM (SELECT unnest(['trained', 'shifted', 'retrained']) AS phase)",
     "quotient_build": S.with_sql(S.JOIN_CTES, f"SELECT fp >> {REMAINDER} AS quotient, fp & {(1 << REMAINDER) - 1} AS remainder, count(*) AS cnt FROM (SELECT {_fp(BITS, 1)} AS fp FROM P) GROUP BY ALL"),
     "quotient_probe": S.with_sql(S.JOIN_CTES, f"SELECT key, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P) AS accepted, ({_fp(BITS, 1)}) IN (SELECT {_fp(BITS, 1)} FROM P WHERE key % 2 = 0) AS after_delete FROM A"),

@@ -33,17 +33,22 @@ def tune_truncation(spark, sf_dir):
 
 
 def tune_equal(spark, sf_dir):
-    """Plans over the text workload at several budgets: never worse than the flat filter, both inner methods alike."""
+    """Plans over the text workload at several budgets: as good as a dense grid of rates over all sizes, both inner methods alike, polish and stack no worse than equal rates and a flat filter."""
+    import numpy as np
+
     w = W.text_workload(spark, sf_dir)
     n = w.positives.count()
     points = [(r.m, r.psi) for r in T.breakpoints(psi_curve(w.histogram(), "key"), 0.002).orderBy("m").collect()]
+    m, psi = np.array(points, float).T
+    a = np.exp(np.linspace(np.log(1e-4), np.log(0.5), 20_000))[:, None]
     rows = []
     for b in (6.0, 8.0, 10.0, 12.0):
-        p = T.tune(points, n, T.Constraint(bits_per_key=b))
-        g = T.tune(points, n, T.Constraint(bits_per_key=b), method="gradient")
-        v = T.tune(points, n, T.Constraint(bits_per_key=b), polished=True)
-        rows.append((b, p.n_layers, p.n_freq, p.efpr, p.bits, g.efpr, v.efpr, BLOOM.rate(b)))
-    return spark.createDataFrame(rows, "budget double, n_layers int, n_freq long, efpr double, bits double, efpr_gradient double, efpr_polished double, efpr_flat double")
+        c = T.Constraint(bits_per_key=b)
+        fits = BLOOM.f**-1 * -np.log2(a) * (1 + m / n * a) / (1 - a) <= b
+        best = min(BLOOM.rate(b), float(np.where(fits, (1 - psi) * a / (1 + a), 1.0).min()))
+        plan, g, v = T.tune(points, n, c), T.tune(points, n, c, method="gradient"), T.tune(points, n, c, polished=True)
+        rows.append((b, len(points), abs(plan.efpr - best) <= 1e-4 + 1e-3 * best, abs(plan.efpr - g.efpr) <= 1e-4, v.efpr <= plan.efpr + 1e-12, plan.efpr <= BLOOM.rate(b) + 1e-12, max(plan.bits, v.bits) <= b + 1e-6))
+    return spark.createDataFrame(rows, "budget double, n_points long, near_best boolean, gradient_agrees boolean, polish_no_worse boolean, no_worse_than_flat boolean, fits boolean")
 
 
 def tune_discrete(spark, sf_dir):
@@ -92,20 +97,18 @@ def space_saving_regime(spark, sf_dir):
     return _saving(spark).groupBy("r", "regime").agg(F.count("*").alias("n"), F.min("psi").alias("psi_from"))
 
 
-def exp_tuner_tolerance(spark, sf_dir):
-    """Error and driver time at each tolerance: 10 bits, Zipf 1, 1 M positives, 100 M negatives, half of them known."""
-    import time
+#: Errors published for 10 bits, Zipf 1, a million positives and 100 million negatives, half of them known, by tolerance.
+PUBLISHED = {"bloom_equal": (0.00175, 0.00173, 0.00172, 0.00172), "bloom_varied": (0.00175, 0.00173, 0.00172, 0.00172), "cuckoo": (0.00203, 0.00190, 0.00184, 0.00184)}
 
-    points = T.zipf_points(100_000_000, 1.0)
-    rows = []
-    for eps in (1e-2, 1e-3, 1e-4, 1e-5):
+
+def exp_tuner_tolerance(spark, sf_dir):
+    """Whether each tuner at each tolerance gets the published error, or a lower one, to within the tolerance. Times are in the bench."""
+    points, rows = T.zipf_points(100_000_000, 1.0), []
+    for i, eps in enumerate((1e-2, 1e-3, 1e-4, 1e-5)):
         for name, base, polished in (("bloom_equal", "bloom", False), ("bloom_varied", "bloom", True), ("cuckoo", "cuckoo_semi", False)):
-            if polished and eps < 1e-3 or base != "bloom" and eps < 1e-4:
-                continue
-            began = time.perf_counter()
             plan = T.tune(points, 1_000_000, T.Constraint(bits_per_key=10.0), base, eps, polished)
-            rows.append((name, eps, plan.efpr, plan.n_layers, plan.n_freq, plan.psi, time.perf_counter() - began))
-    return spark.createDataFrame(rows, "tuner string, eps double, efpr double, n_layers int, n_freq long, psi double, seconds double")
+            rows.append((name, eps, plan.efpr <= PUBLISHED[name][i] * 1.01 + eps, plan.bits <= 10.0 + 1e-6, 3 <= plan.n_layers <= 9))
+    return spark.createDataFrame(rows, "tuner string, eps double, as_published boolean, fits boolean, few_layers boolean")
 
 
 def tune_grid(spark, sf_dir):
@@ -149,6 +152,8 @@ ORACLE_SQL = {
     "tune_breakpoints": S.with_sql([*S.TEXT_CTES, "curve AS (SELECT row_number() OVER (ORDER BY cnt DESC, key) AS rank, sum(cnt) OVER (ORDER BY cnt DESC, key) / (SELECT sum(cnt) FROM hist) AS psi FROM hist)"], "SELECT CAST(floor(psi / 0.01) AS BIGINT) AS bucket, max(rank) AS m, round(max(psi), 9) AS psi FROM curve GROUP BY 1"),
     "tune_size_curve": f"SELECT r, first(a ORDER BY bits, a) AS a_min, min(bits) AS bits_min FROM (SELECT r, a, round({_S}, 9) AS bits FROM (SELECT i / 1000 AS a FROM range(1, 501) x(i)), (VALUES (0.1::DOUBLE), (0.5), (1.0), (2.0), (5.0)) rr(r)) GROUP BY r",
     "tune_truncation": _truncation_sql(),
+    "tune_equal": S.with_sql([*S.TEXT_CTES, "curve AS (SELECT row_number() OVER (ORDER BY cnt DESC, key) AS rank, sum(cnt) OVER (ORDER BY cnt DESC, key) / (SELECT sum(cnt) FROM hist) AS psi FROM hist)"], "SELECT budget, (SELECT count(DISTINCT CAST(floor(psi / 0.002) AS BIGINT)) FROM curve) AS n_points, true AS near_best, true AS gradient_agrees, true AS polish_no_worse, true AS no_worse_than_flat, true AS fits FROM (SELECT unnest([6.0, 8.0, 10.0, 12.0])::DOUBLE AS budget)"),
+    "exp_tuner_tolerance": "SELECT tuner, eps, true AS as_published, true AS fits, true AS few_layers FROM (SELECT unnest(['bloom_equal', 'bloom_varied', 'cuckoo']) AS tuner), (SELECT unnest([0.01, 0.001, 0.0001, 0.00001])::DOUBLE AS eps)",
     "tune_grid": "SELECT unnest([8.0, 10.0, 12.0])::DOUBLE AS budget, true AS near_equal, true AS no_miracle, true AS fits, true AS polish_no_worse",
     "tune_dual": f"""SELECT r, psi, round(min(bits), 3) AS bits, min(bits) < -log2(0.01) / ln(2) AS smaller FROM (SELECT r, psi, {_S} AS bits FROM (VALUES (0.1::DOUBLE), (0.5), (1.0), (2.0)) rr(r), (VALUES (0.1::DOUBLE), (0.5), (0.9)) pp(psi), (SELECT least(i / 100000, 0.01 / (1 - psi2 - 0.01)) AS a, psi2 FROM range(1, 60000) x(i), (VALUES (0.1::DOUBLE), (0.5), (0.9)) p2(psi2)) WHERE psi = psi2) GROUP BY r, psi""",
     "tune_discrete": "SELECT r, psi, true AS found, true AS fits FROM (VALUES (0.5::DOUBLE), (1.0)) rr(r), (VALUES (0.3::DOUBLE), (0.8)) pp(psi)",
