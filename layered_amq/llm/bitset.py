@@ -2,6 +2,8 @@
 
 It only saves what needn't be shuffled: beyond what its size suits, more passes, and exact
 joins follow everywhere.
+
+Null keys are left out; repeated keys change nothing; without keys the filter has none.
 """
 
 from __future__ import annotations

@@ -3,6 +3,8 @@
 Millions of small records (a hash, a document, an offset) cost less as a few arrays than as
 rows. A batch's records are dealt to buckets by the high bits of their first column; one task
 gets all arrays of a bucket and answers with rows of its own.
+
+Records have no nulls; no records make no payload, and an empty frame of payloads has no answers.
 """
 
 from __future__ import annotations
