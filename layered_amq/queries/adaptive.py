@@ -20,7 +20,7 @@ SPECS = tuple(LayerSpec(b, 4) for b in (8, 6, 6))
 def sizes(spark, sf_dir) -> tuple[int, int, int]:
     """(draws, capacity, window) by the number of positives."""
     n = W.integer_positives(spark, sf_dir).count()
-    return 12 * n, n // 10, 2 * n // 3
+    return 12 * n, n // 20, 2 * n // 3
 
 
 def mixed(spark, sf_dir):
@@ -83,7 +83,7 @@ def adaptive_vs_static(spark, sf_dir):
     p = W.integer_positives(spark, sf_dir)
     log = mixed(spark, sf_dir).select("seq", "key")
     one = A.first_layer(p, SPECS[0], "key", "portable")
-    top = W.integer_negatives(spark, sf_dir).where(F.col("rank") <= 10 * sizes(spark, sf_dir)[1]).select("key")
+    top = W.integer_negatives(spark, sf_dir).where(F.col("rank") <= 20 * sizes(spark, sf_dir)[1]).select("key")
     static = build_layered(p, top, SPECS, "key", "portable")
     fp = lambda name, lf: probe(log, "key", lf).agg(F.lit(name).alias("filter"), F.sum(F.col("accepted").cast("long")).alias("n_fp"))
     adaptive = _replay(spark, sf_dir).served.agg(F.lit("adaptive").alias("filter"), F.sum(F.col("is_fp").cast("long")).alias("n_fp"))
@@ -135,7 +135,7 @@ QUERIES = {
 
 
 DRAWS_SQL = zipf_sql("1.0") + """, e AS (SELECT rank, key, round(hi - weight, 12) AS lo, CASE WHEN rank = (SELECT max(rank) FROM w) THEN 1.0 ELSE round(hi, 12) END AS hi FROM (SELECT rank, key, weight, sum(weight) OVER (ORDER BY rank) AS hi FROM w)),
-    sz AS (SELECT 12 * count(*) AS n, count(*) // 10 AS cap, 2 * count(*) // 3 AS win FROM customer),
+    sz AS (SELECT 12 * count(*) AS n, count(*) // 20 AS cap, 2 * count(*) // 3 AS win FROM customer),
     lg AS (SELECT (i * 7919 + 13) % n AS seq, rank, key FROM (SELECT i, n, (i + 0.5::DOUBLE) / n AS q FROM (SELECT n, unnest(range(n)) AS i FROM sz)) JOIN e ON q > lo AND q <= hi)"""
 DRAWS, CAPACITY, EVERY = (f"(SELECT {c} FROM sz)" for c in ("n", "cap", "win"))
 
@@ -176,7 +176,7 @@ ORACLE_SQL = {
     "adaptive_fill_curve": S.with_sql(_ONE, _FIRSTS),
     "adaptive_monitor": S.with_sql(_ONE, "SELECT window_id, n, n_fp, round(fpr, 9) AS fpr, round(lag(fpr) OVER (ORDER BY window_id), 9) AS prev_fpr, abs(fpr - 0.02) > 0.5 * 0.02 AS alarm FROM (SELECT seq // (SELECT win FROM sz) AS window_id, count(*) AS n, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp, avg(CASE WHEN is_fp THEN 1.0::DOUBLE ELSE 0.0 END) AS fpr FROM rserved GROUP BY 1)"),
     "adaptive_shift_replay": S.with_sql(_SHIFT, "SELECT phase, min(seq) AS first_seq, max(seq) AS last_seq, sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM everything GROUP BY phase"),
-    "adaptive_vs_static": S.with_sql([*_ONE, f"tops AS (SELECT key FROM ranked WHERE rank <= 10 * {CAPACITY})", *S.stack_ctes("P", "tops", "rA", (8, 6, 6), [4] * 3, prefix="u")],
+    "adaptive_vs_static": S.with_sql([*_ONE, f"tops AS (SELECT key FROM ranked WHERE rank <= 20 * {CAPACITY})", *S.stack_ctes("P", "tops", "rA", (8, 6, 6), [4] * 3, prefix="u")],
         "SELECT 'flat' AS filter, sum(CASE WHEN key IN (SELECT key FROM rq1) THEN 1 ELSE 0 END)::BIGINT AS n_fp FROM lg UNION ALL SELECT 'static', sum(CASE WHEN key IN (SELECT key FROM uq1) AND (key NOT IN (SELECT key FROM uq2) OR key IN (SELECT key FROM uq3)) THEN 1 ELSE 0 END)::BIGINT FROM lg UNION ALL SELECT 'adaptive', sum(CASE WHEN is_fp THEN 1 ELSE 0 END)::BIGINT FROM rserved"),
     "adaptive_stream": S.with_sql(S.PACKET_CTES, "SELECT (SELECT count(DISTINCT day(ts) // 8) FROM events) AS n_batches, count(*) AS n_negative, 3 AS n_layers, true AS extended_once FROM neg"),
     "adaptive_capacity_grid": S.with_sql([*S.JOIN_CTES, "un AS (SELECT sum(cnt) AS q, sum(CASE WHEN cnt = 1 THEN 1 ELSE 0 END) / sum(cnt) AS u FROM hist)",

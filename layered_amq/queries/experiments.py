@@ -231,13 +231,12 @@ def exp_rotation(spark, sf_dir):
 
 
 def exp_uniform(spark, sf_dir):
-    """Uniform negatives, ratio times as many as there are customers, all of them frequent up to ten times; beyond that the first ten times."""
+    """Uniform negatives, ratio times as many as there are customers, all of them in the frequent set; a flat filter of the size that takes."""
     out, n = None, W.integer_positives(spark, sf_dir).count()
     for ratio in (1, 2, 5, 10, 25):
         w = W.uniform_workload(spark, n, ratio)
         neg = w.log
-        f = neg if ratio <= 10 else neg.where(F.col("key") < 11 * n)
-        lf = build_layered(w.positives, f, _stack(), "key", "portable")
+        lf = build_layered(w.positives, neg, _stack(), "key", "portable")
         rows = B.probe_bloom(probe(neg, "key", lf), "key", _flat(w.positives, lf.n_bits), "flat")
         got = rows.agg(F.lit(ratio).alias("ratio"), F.round(F.avg(F.col("accepted").cast("int")), 9).alias("fpr_layered"), F.round(F.avg(F.col("flat").cast("int")), 9).alias("fpr_flat"))
         out = got if out is None else out.unionByName(got)
@@ -248,7 +247,7 @@ def _uniform_sql() -> str:
     ctes, parts = ["P AS (SELECT unnest(range(n)) AS key FROM (SELECT count(*) AS n FROM customer))", "every AS (SELECT unnest(range(n, 26 * n)) AS key FROM (SELECT count(*) AS n FROM customer))"], []
     for ratio in (1, 2, 5, 10, 25):
         x = f"u{ratio}"
-        ctes += [f"{x}N AS (SELECT key FROM every WHERE key < {ratio + 1} * (SELECT count(*) FROM P))", f"{x}F AS (SELECT key FROM {x}N WHERE key < 11 * (SELECT count(*) FROM P))"]
+        ctes += [f"{x}N AS (SELECT key FROM every WHERE key < {ratio + 1} * (SELECT count(*) FROM P))", f"{x}F AS (SELECT key FROM {x}N)"]
         ctes += S.stack_ctes("P", f"{x}F", f"{x}N", STACK, STACK_HASHES, prefix=x)
         ctes += [f"{x}fm AS (SELECT {S.size_sql(x)} AS m)", f"{x}fb AS (SELECT DISTINCT p FROM ({S.positions_sql('P', 1, FLAT_HASHES, x + 'fm')}))",
                  f"{x}fq AS (SELECT key FROM ({S.positions_sql(x + 'N', 1, FLAT_HASHES, x + 'fm')}) WHERE p IN (SELECT p FROM {x}fb) GROUP BY key HAVING count(*) = {FLAT_HASHES})"]
