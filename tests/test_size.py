@@ -8,3 +8,8 @@ SF = "/root/testdata/sf0.001"
 def test_streamed_answers_are_files(spark):
     got = Q.stream_probe(spark, SF)
     assert got.inputFiles() and got.count() == spark.read.parquet(f"{SF}/events.parquet").count()
+
+
+def test_closed_sessions_are_files(spark):
+    got = Q.stream_session_users(spark, SF)
+    assert got.inputFiles() and got.columns == ["user_id", "start", "n"]
