@@ -13,3 +13,24 @@ def test_streamed_answers_are_files(spark):
 def test_closed_sessions_are_files(spark):
     got = Q.stream_session_users(spark, SF)
     assert got.inputFiles() and got.columns == ["user_id", "start", "n"]
+
+
+def test_draws_take_work_in_proportion_to_ranks_and_draws(spark):
+    """No join that compares draws with ranks; popular ranks are dealt in blocks, and every draw falls where its edges say."""
+    import bisect
+
+    from layered_amq.plans import workload as K
+
+    n = 3 * K.DRAW_BLOCK + 17
+    for eta in (0.75, 1.25):
+        w = K.zipf_weights(spark.range(1, 400).selectExpr("id AS rank", "id * 10 AS key"), eta).select("rank", "key", "weight")
+        got = K.zipf_draws(w, n)
+        plan = got._jdf.queryExecution().optimizedPlan().toString()
+        assert "_slot" not in plan and "_q" not in plan
+        edges, total = [], 0.0
+        for r in w.orderBy("rank").collect():
+            total += r.weight
+            edges.append(round(total, 12))
+        edges[-1] = 1.0
+        want = [(i, 1 + bisect.bisect_left(edges, (i + 0.5) / n)) for i in range(n)]
+        assert sorted(map(tuple, got.select("seq", "rank").collect())) == want
