@@ -7,8 +7,8 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bloom import LITERAL_BYTES, MAX_BYTES, contains, words_literal
-from .layered import LayeredFilter, predicate, probe
+from .bloom import MAX_BYTES, contains, words_literal
+from .layered import LayeredFilter, fits_literal, predicate, probe, words_row
 
 
 def prune_join(left: DataFrame, right: DataFrame, left_key: str, right_key: str, lf: LayeredFilter, how: str = "inner") -> DataFrame:
@@ -23,23 +23,29 @@ def prune_join(left: DataFrame, right: DataFrame, left_key: str, right_key: str,
     return kept.join(right, F.col(left_key) == F.col(right_key), how)
 
 
-def register_sql(spark: SparkSession, name: str, lf: LayeredFilter, key_type: str = "BIGINT") -> None:
+def register_sql(spark: SparkSession, name: str, lf: LayeredFilter, key_type: str = "BIGINT", held: str | None = None) -> None:
     """A SQL function name(key) -> boolean for this session; its body is inlined into queries.
 
-    Digests of the fast family depend on the key's type, so it is fixed here.
+    Digests of the fast family depend on the key's type, so it is fixed here. The words are literals
+    of the body; those of filters too large for that are read from a view `held`, made here with a
+    column of words for each layer, by subqueries of one row.
     """
-    body = _sql_body(lf)
+    if held is None or fits_literal(lf):
+        body = _sql_body(lf, [f"CAST(split('{','.join(map(str, f.words))}', ',') AS ARRAY<BIGINT>)" for f in lf.layers] if fits_literal(lf) else None)
+    else:
+        words_row(spark, lf).createOrReplaceTempView(held)
+        body = _sql_body(lf, [f"(SELECT _w{i} FROM {held})" for i in range(len(lf.layers))])
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(k {key_type}) RETURNS BOOLEAN RETURN {body}")
 
 
-def _sql_body(lf: LayeredFilter) -> str:
-    if lf.n_bits // 8 > LITERAL_BYTES:
+def _sql_body(lf: LayeredFilter, held: list[str] | None) -> str:
+    if held is None:
         raise ValueError(f"{lf.n_bits // 8} bytes are too many for the body of a function; probe by a broadcast or by shards")
     out = "TRUE"
     for i in range(len(lf.layers), 0, -1):
         f = lf.layers[i - 1]
         digest = f"xxhash64(k, {f.seed}) & {(1 << 60) - 1}" if f.family == "fast" else f"CAST(conv(substring(md5(CAST(concat(CAST(k AS STRING), ':{f.seed}') AS BINARY)), 1, 15), 16, 10) AS BIGINT)"
-        words = f"CAST(split('{','.join(map(str, f.words))}', ',') AS ARRAY<BIGINT>)"
+        words = held[i - 1]
         tests = []
         for h in range(f.n_hashes):
             p = f"pmod((({digest}) & 1073741823) + {h}L * (shiftright({digest}, 30) | 1L), {f.n_bits}L)"
@@ -49,14 +55,17 @@ def _sql_body(lf: LayeredFilter) -> str:
 
 
 def layer_trace(df: DataFrame, key: str, lf: LayeredFilter) -> DataFrame:
-    """(key, layer, hit): one row for each layer that a key visits."""
-    rows = []
+    """(key, layer, hit): one row for each layer that a key visits. Words are literals if small, else columns of one broadcast row."""
+    words = [words_literal(f) for f in lf.layers] if fits_literal(lf) else [F.col(f"_w{i}") for i in range(len(lf.layers))]
+    rows, asked = [], df.select(key)
+    if not fits_literal(lf):
+        asked = asked.crossJoin(F.broadcast(words_row(df.sparkSession, lf)))
     still = F.col(key).isNotNull()
     for i, f in enumerate(lf.layers, 1):
-        hit = contains(F.col(key), f, words_literal(f))
+        hit = contains(F.col(key), f, words[i - 1])
         rows.append(F.when(still, F.struct(F.lit(i).alias("layer"), hit.alias("hit"))))
         still = still & hit
-    return df.select(key, F.explode(F.filter(F.array(*rows), lambda x: x.isNotNull())).alias("v")).select(key, "v.layer", "v.hit")
+    return asked.select(key, F.explode(F.filter(F.array(*rows), lambda x: x.isNotNull())).alias("v")).select(key, "v.layer", "v.hit")
 
 
 def trace_udtf(spark: SparkSession, name: str, lf: LayeredFilter) -> None:
@@ -81,8 +90,10 @@ def trace_udtf(spark: SparkSession, name: str, lf: LayeredFilter) -> None:
 
 
 def filter_where(df: DataFrame, key: str, lf: LayeredFilter) -> DataFrame:
-    """The filter as a deterministic predicate, which the optimiser pushes below joins and projections."""
-    return df.where(predicate(F.col(key), lf))
+    """The filter as a deterministic predicate, which the optimiser pushes below joins and projections; filters too large for literals are probed by their broadcast words."""
+    if fits_literal(lf):
+        return df.where(predicate(F.col(key), lf))
+    return probe(df, key, lf).where("accepted").select(*df.columns)
 
 
 def engine_bloom(positives: DataFrame, key: str, n_bits: int) -> bytes:

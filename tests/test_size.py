@@ -34,3 +34,25 @@ def test_draws_take_work_in_proportion_to_ranks_and_draws(spark):
         edges[-1] = 1.0
         want = [(i, 1 + bisect.bisect_left(edges, (i + 0.5) / n)) for i in range(n)]
         assert sorted(map(tuple, got.select("seq", "rank").collect())) == want
+
+
+def _large(spark):
+    """A stack of three layers, too large for literals, its keys and keys that it may reject."""
+    from pyspark.sql import functions as F
+
+    from layered_amq.operators.layered import LayerSpec, build_layered, fits_literal
+
+    ids = lambda a, b: spark.range(a, b).select(F.col("id").alias("key"))
+    lf = build_layered(ids(0, 70_000), ids(100_000, 160_000), [LayerSpec(7, 2), LayerSpec(6, 4), LayerSpec(6, 4)], "key", "portable")
+    assert not fits_literal(lf) and len(lf.layers) == 3
+    return lf, ids(60_000, 170_000).unionByName(spark.createDataFrame([(None,)], "key long"))
+
+
+def test_a_large_filter_is_a_predicate(spark):
+    from layered_amq.operators import relational as R
+    from layered_amq.operators.layered import probe
+
+    lf, asked = _large(spark)
+    got = R.filter_where(asked, "key", lf)
+    assert got.columns == ["key"]
+    assert sorted(r.key for r in got.collect()) == sorted(r.key for r in probe(asked, "key", lf).where("accepted").collect())
