@@ -56,3 +56,15 @@ def test_a_large_filter_is_a_predicate(spark):
     got = R.filter_where(asked, "key", lf)
     assert got.columns == ["key"]
     assert sorted(r.key for r in got.collect()) == sorted(r.key for r in probe(asked, "key", lf).where("accepted").collect())
+
+
+def test_a_large_filter_is_traced(spark):
+    from pyspark.sql import functions as F
+
+    from layered_amq.operators import relational as R
+    from layered_amq.operators.layered import probe
+
+    lf, asked = _large(spark)
+    got = R.layer_trace(asked, "key", lf).groupBy("key").agg(F.max("layer").alias("n"), F.count("*").alias("rows"), F.sum(F.when(F.col("hit"), 0).otherwise(1)).alias("miss"))
+    want = probe(asked, "key", lf).where("key is not null").select("key", "layers_probed", "layers_probed", F.when(F.col("decided_by") == 0, 0).otherwise(1))
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
