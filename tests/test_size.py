@@ -68,3 +68,14 @@ def test_a_large_filter_is_traced(spark):
     got = R.layer_trace(asked, "key", lf).groupBy("key").agg(F.max("layer").alias("n"), F.count("*").alias("rows"), F.sum(F.when(F.col("hit"), 0).otherwise(1)).alias("miss"))
     want = probe(asked, "key", lf).where("key is not null").select("key", "layers_probed", "layers_probed", F.when(F.col("decided_by") == 0, 0).otherwise(1))
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_a_large_filter_is_a_sql_function(spark):
+    from layered_amq.operators import relational as R
+    from layered_amq.operators.layered import probe
+
+    lf, asked = _large(spark)
+    R.register_sql(spark, "large_filter", lf, held="large_filter_words")
+    asked.createOrReplaceTempView("large_filter_keys")
+    got = spark.sql("SELECT key, large_filter(key) AS accepted FROM large_filter_keys")
+    assert sorted(map(tuple, got.collect()), key=repr) == sorted(map(tuple, probe(asked, "key", lf).select("key", "accepted").collect()), key=repr)
