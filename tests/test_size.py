@@ -79,3 +79,22 @@ def test_a_large_filter_is_a_sql_function(spark):
     asked.createOrReplaceTempView("large_filter_keys")
     got = spark.sql("SELECT key, large_filter(key) AS accepted FROM large_filter_keys")
     assert sorted(map(tuple, got.collect()), key=repr) == sorted(map(tuple, probe(asked, "key", lf).select("key", "accepted").collect()), key=repr)
+
+
+def test_grouped_filters_look_no_word_up_and_move_no_words_with_rows(spark):
+    from pyspark.sql import functions as F
+
+    from layered_amq.operators import bloom as B
+
+    rows = spark.range(3000).select(F.col("id").alias("key"), (F.col("id") % 3).cast("int").alias("g"))
+    filters = B.build_grouped(rows, "g", "key", 10, 7)
+    assert "map_from_entries" not in filters._jdf.queryExecution().optimizedPlan().toString()
+    asked = spark.range(6000).select(F.col("id").alias("key")).unionByName(spark.createDataFrame([(None,)], "key long"))
+    got = B.probe_grouped(asked, "key", filters, "g", 7)
+    assert "_words" not in got._jdf.queryExecution().optimizedPlan().toString() and got.columns == ["key", "g", "accepted"]
+    assert got.count() == 3 * 6001 and got.where("key is null and accepted").count() == 0
+    assert got.where("key < 3000 and key % 3 = g and not accepted").count() == 0
+    for f in filters.collect():
+        alone = B.Bloom(f.n_bits, 7, 1, "fast", f.n_items, tuple(f.words))
+        assert {r.key for r in got.where((F.col("g") == f.g) & F.col("accepted")).collect()} == {r.key for r in B.probe_bloom(asked, "key", alone).where("accepted").collect()}
+    assert B.probe_grouped(asked, "key", filters.limit(0), "g", 7).count() == 0
