@@ -1,5 +1,8 @@
 """What must not depend on the size of the input: where rows are held, and how much work a row takes."""
 
+import pytest
+
+import __spark_entry__ as entry
 from layered_amq.queries import relational as Q
 
 SF = "/root/testdata/sf0.001"
@@ -98,3 +101,13 @@ def test_grouped_filters_look_no_word_up_and_move_no_words_with_rows(spark):
         alone = B.Bloom(f.n_bits, 7, 1, "fast", f.n_items, tuple(f.words))
         assert {r.key for r in got.where((F.col("g") == f.g) & F.col("accepted")).collect()} == {r.key for r in B.probe_bloom(asked, "key", alone).where("accepted").collect()}
     assert B.probe_grouped(asked, "key", filters.limit(0), "g", 7).count() == 0
+
+
+#: Queries that made their data up on the driver.
+READ = ["array_reach_vectors"]
+
+
+@pytest.mark.parametrize("name", READ)
+def test_a_table_is_read(spark, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, "/nowhere").collect()
