@@ -104,7 +104,7 @@ def test_grouped_filters_look_no_word_up_and_move_no_words_with_rows(spark):
 
 
 #: Queries that made their data up on the driver.
-READ = ["array_reach_vectors", "benefit_frontier"]
+READ = ["array_reach_vectors", "benefit_frontier", "benefit_test"]
 
 
 @pytest.mark.parametrize("name", READ)
