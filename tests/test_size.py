@@ -104,7 +104,7 @@ def test_grouped_filters_look_no_word_up_and_move_no_words_with_rows(spark):
 
 
 #: Queries that made their data up on the driver.
-READ = ["array_reach_vectors", "benefit_frontier", "benefit_test", "bloom_plan", "exp_tuner_tolerance"]
+READ = ["array_reach_vectors", "benefit_frontier", "benefit_test", "bloom_plan", "exp_tuner_tolerance", "metric_base_size"]
 
 
 @pytest.mark.parametrize("name", READ)
