@@ -104,7 +104,7 @@ def test_grouped_filters_look_no_word_up_and_move_no_words_with_rows(spark):
 
 
 #: Queries that made their data up on the driver.
-READ = ["array_reach_vectors", "benefit_frontier", "benefit_test", "bloom_plan", "exp_tuner_tolerance", "metric_base_size", "metric_break_even", "metric_build_cost", "metric_efpb", "metric_efpr", "metric_efpr_equal"]
+READ = ["array_reach_vectors", "benefit_frontier", "benefit_test", "bloom_plan", "exp_tuner_tolerance", "metric_base_size", "metric_break_even", "metric_build_cost", "metric_efpb", "metric_efpr", "metric_efpr_equal", "metric_efpr_limit"]
 
 
 @pytest.mark.parametrize("name", READ)
