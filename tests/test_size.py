@@ -111,3 +111,19 @@ READ = ["array_reach_vectors", "benefit_frontier", "benefit_test", "bloom_plan",
 def test_a_table_is_read(spark, name):
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         entry.queries()[name](spark, "/nowhere").collect()
+
+
+def test_a_cuckoo_table_keeps_its_size_if_there_is_a_way(spark):
+    """Short fingerprints leave random moves wandering at a load of .95; chains of moves place the last ones."""
+    import hashlib
+
+    import numpy as np
+
+    from layered_amq.operators import fingerprints as P
+
+    for n in (45_000, 90_000):
+        held = np.array([int(hashlib.md5(f"{k}:1".encode()).hexdigest()[:15], 16) for k in range(n)])
+        table = P.build_cuckoo(np.sort(held), 6)
+        assert table.m == P.cuckoo_buckets(n) and (table.slots >= 0).sum() == n and table.contains(held).all()
+    # Nine copies of one fingerprint can't be in two buckets.
+    assert not P.CuckooTable(100, 6).fill(np.full(9, held[0]))
