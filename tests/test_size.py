@@ -18,6 +18,16 @@ def test_closed_sessions_are_files(spark):
     assert got.inputFiles() and got.columns == ["user_id", "start", "n"]
 
 
+def test_sessions_keep_their_state_on_disk(spark, monkeypatch, tmp_path):
+    """State of a stream is files of its checkpoint and a bounded cache; the session's own settings stay as they were."""
+    monkeypatch.setattr(Q, "_scratch", lambda spark: str(tmp_path / "s"))
+    before = {k: spark.conf.get(k, None) for k in Q.STATE_ON_DISK}
+    assert Q.stream_session_users(spark, SF).count() > 0
+    kinds = {p.suffix for p in (tmp_path / "s" / "state" / "state").rglob("*") if p.is_file() and not p.name.startswith(".")}
+    assert kinds & {".zip", ".changelog"} and ".delta" not in kinds
+    assert before == {k: spark.conf.get(k, None) for k in Q.STATE_ON_DISK}
+
+
 def test_draws_take_work_in_proportion_to_ranks_and_draws(spark):
     """No join that compares draws with ranks; popular ranks are dealt in blocks, and every draw falls where its edges say."""
     import bisect
