@@ -57,7 +57,7 @@ def _threshold(p, neg, n_bits: int) -> int:
 def _rows(spark, sf_dir, source: str):
     """One row: bits, queries, and for each filter its errors, hashes and scores over the negative queries."""
     w = SOURCES[source][0](spark, sf_dir)
-    counts = w.log.groupBy("key").agg(F.count("*").alias("cnt"))
+    counts = w.counts()
     p = w.positives.select("key").distinct().join(counts, "key", "left").select("key", F.coalesce("cnt", F.lit(0)).alias("cnt"), _score(source).alias("score")).persist()
     neg = w.histogram().withColumn("score", _score(source)).persist()
     n = p.count()
@@ -161,7 +161,7 @@ def tuned(source: str, budget: float = 10.0, eps: float = 1e-4):
         plan = tuner.tune(points, n, tuner.Constraint(bits_per_key=budget), eps=eps)
         lf = build_layered(p, K.top_negatives(neg, "key", plan.n_freq), [LayerSpec(rate=a) for a in plan.rates], "key", "portable")
         flat = B.build_bloom(p, "key", B.plan_bloom(n, bits_per_item=lf.n_bits / n, family="portable"), n)
-        rows = B.probe_bloom(probe(asked(w), "key", lf), "key", flat, "flat").join(w.log.groupBy("key").agg(F.count("*").alias("cnt")), "key")
+        rows = B.probe_bloom(probe(asked(w), "key", lf), "key", flat, "flat").join(w.counts(), "key")
         fp = lambda c: F.sum(F.when(F.col(c) & ~F.col("is_member"), F.col("cnt")).otherwise(0))
         lost = F.sum(F.when(F.col("is_member") & ~F.col("accepted"), 1).otherwise(0))
         # The built size varies about the planned one; small sets vary more.

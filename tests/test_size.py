@@ -49,6 +49,40 @@ def test_draws_take_work_in_proportion_to_ranks_and_draws(spark):
         assert sorted(map(tuple, got.select("seq", "rank").collect())) == want
 
 
+def test_ranks_and_counts_are_kept_along_partitions(spark):
+    """Ranks, running sums and counts of draws, from rows in any order and with copies, against plain Python; uses sort nothing again."""
+    import hashlib
+
+    from pyspark.sql import functions as F
+
+    from layered_amq.plans import workload as K
+
+    keys = [(k * 7919) % 3001 for k in range(5000)]
+    ranked = K.ranked_by_digest(spark.createDataFrame([(k,) for k in [*keys, None]], "key long").repartition(3), "key")
+    order = sorted(set(keys), key=lambda k: (int(hashlib.md5(f"{k}:0".encode()).hexdigest()[:15], 16), k))
+    assert sorted(map(tuple, ranked.collect())) == list(enumerate(order, 1))
+    plan = ranked._jdf.queryExecution().optimizedPlan().toString()
+    assert "Window" not in plan and "Aggregate" not in plan
+    w = K.zipf_weights(ranked, 0.75).select("rank", "key", "weight")
+    for rows in (w, w.repartition(5, "key")):
+        counts = {r.rank: r.cnt for r in K.zipf_counts(rows, 20_000).collect()}
+        draws = {r.rank: r["count"] for r in K.zipf_draws(rows, 20_000).groupBy("rank").count().collect()}
+        assert counts == draws and sum(counts.values()) == 20_000
+    got = K.running(ranked.repartition(7), [F.desc("rank")], F.col("rank"), "s", "at").orderBy("at").collect()
+    n = len(order)
+    assert [(r.rank, r["at"], r.s) for r in got] == [(n - i, i + 1, sum(range(n - i, n + 1))) for i in range(n)]
+
+
+def test_integer_queries_are_counted_not_made(spark):
+    from collections import Counter
+
+    from layered_amq.sources import workloads as W
+
+    w = W.integer_workload(spark, SF)
+    assert "Generate" not in w.counts()._jdf.queryExecution().logical().toString()
+    assert {r.key: r.cnt for r in w.counts().collect()} == Counter(r.key for r in w.log.collect())
+
+
 def _large(spark):
     """A stack of three layers, too large for literals, its keys and keys that it may reject."""
     from pyspark.sql import functions as F
