@@ -7,6 +7,7 @@ classifier could. The threshold is the one with the fewest expected errors.
 
 from __future__ import annotations
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..operators import bloom as B
@@ -54,32 +55,33 @@ def _threshold(p, neg, n_bits: int) -> int:
     return -min(errors)[1]
 
 
-def _rows(spark, sf_dir, source: str):
-    """One row: bits, queries, and for each filter its errors, hashes and scores over the negative queries."""
+def _rows(spark, sf_dir, source: str, none: bool = False):
+    """One row: bits, queries, and for each filter (and, if asked for, none at all) its errors, hashes and scores over the negative queries."""
     w = SOURCES[source][0](spark, sf_dir)
-    counts = w.counts()
+    counts = w.counts().persist()
     p = w.positives.select("key").distinct().join(counts, "key", "left").select("key", F.coalesce("cnt", F.lit(0)).alias("cnt"), _score(source).alias("score")).persist()
-    neg = w.histogram().withColumn("score", _score(source)).persist()
+    neg = K.negative_log(counts, w.positives, "key").withColumn("score", _score(source)).persist()
     n = p.count()
     lf = build_layered(p, K.top_negatives(neg, "key", RATIO[source] * n), _stack(), "key", "portable")
     bits, t = lf.n_bits, _threshold(p, neg, lf.n_bits)
     shape = lambda b, seed, k=HASHES: B.Bloom(max(64, b), k, seed, "portable")
-    missed = p.where(F.col("score") < t)
     half = bits // 2
-    rows = probe(neg, "key", lf).withColumnRenamed("accepted", "layered")
-    for name, frame, f in (("flat", p, shape(bits, 1, FLAT_HASHES)), ("back", missed, shape(bits - MODEL_BITS, 2)), ("front", p, shape(half, 1)), ("rest", missed, shape(bits - half - MODEL_BITS, 2))):
-        rows = B.probe_bloom(rows, "key", B.build_bloom(frame, "key", f, 0), name)
-    for name, band, hashes, b in (("banded", _by_score(), BANDS, bits - MODEL_BITS), ("weighted", _by_count(), WEIGHTS, bits)):
-        f = L.build_banded(p.withColumn("band", band), "key", "band", max(64, b), hashes, 1, "portable")
-        rows = L.probe_banded(rows.withColumn("band", band), "key", "band", f, name).drop("band")
     sure = F.col("score") >= t
+    one, zero, most = F.lit(1), F.lit(0), F.lit(HASHES)
+    unsure = F.when(sure, 0).otherwise(HASHES)
     of = lambda band, hashes: F.element_at(F.array(*[F.lit(h) for h in hashes]), band + 1)
-    one, zero = F.lit(1), F.lit(0)
+    shapes = {
+        "flat": (shape(bits, 1, FLAT_HASHES), F.lit(FLAT_HASHES)), "back": (shape(bits - MODEL_BITS, 2), unsure), "front": (shape(half, 1), most), "rest": (shape(bits - half - MODEL_BITS, 2), unsure),
+        "banded": (shape(bits - MODEL_BITS, 1, max(BANDS)), of(_by_score(), BANDS)), "weighted": (shape(bits, 1, max(WEIGHTS)), of(_by_count(), WEIGHTS)),
+    }
+    filters = B.build_together(p, "key", shapes)
+    rows = B.probe_together(probe(neg, "key", lf).withColumnRenamed("accepted", "layered"), "key", {name: (filters[name], hashes) for name, (_, hashes) in shapes.items()})
     work = {
         "layered": (F.col("layered"), F.col("layers_probed") * STACK_HASHES[0], zero), "flat": (F.col("flat"), F.lit(FLAT_HASHES), zero),
-        "model": (sure | F.col("back"), F.when(sure, 0).otherwise(HASHES), one),
+        "model": (sure | F.col("back"), unsure, one),
         "guarded": (F.col("front") & (sure | F.col("rest")), F.when(F.col("front") & ~sure, 2 * HASHES).otherwise(HASHES), F.when(F.col("front"), 1).otherwise(0)),
         "banded": (F.col("banded"), of(_by_score(), BANDS), one), "weighted": (F.col("weighted"), of(_by_count(), WEIGHTS), zero),
+        **({"none": (F.lit(True), zero, zero)} if none else {}),
     }
     total = lambda c: F.coalesce(F.sum(F.col("cnt") * c), F.lit(0))
     cells = [F.struct(F.lit(name).alias("filter"), F.lit(bits).cast("long").alias("n_bits"), total(one).alias("n_queries"), total(hit.cast("int")).alias("n_fp"), total(h).alias("n_hashes"), total(s).alias("n_scores")) for name, (hit, h, s) in work.items()]
@@ -95,15 +97,15 @@ def rival_cost(source: str):
     """Cost on fast and slow storage, also without a filter: what it is of the stack's, and whether it is the best rival's."""
 
     def query(spark, sf_dir):
-        rows = _rows(spark, sf_dir, source)
-        none = rows.where("filter = 'flat'").select(F.lit("none").alias("filter"), "n_bits", "n_queries", F.col("n_queries").alias("n_fp"), F.lit(0).cast("long").alias("n_hashes"), F.lit(0).cast("long").alias("n_scores"))
+        rows = _rows(spark, sf_dir, source, none=True)
         prices = spark.createDataFrame([(s, h, a) for s, h, a in PRICES], "storage string, hash int, access int")
         cost = F.col("n_hashes") * F.col("hash") + F.col("n_scores") * SCORE_PRICE * F.col("hash") + F.col("n_fp") * F.col("access")
-        priced = rows.unionByName(none).crossJoin(F.broadcast(prices)).select("storage", "filter", cost.alias("cost"))
-        # At most seven rows a storage: joined with two numbers each.
-        own = priced.groupBy("storage").agg(F.max(F.when(F.col("filter") == "layered", F.col("cost"))).alias("own"), F.min(F.when(F.col("filter") != "layered", F.col("cost"))).alias("least"))
+        priced = rows.crossJoin(F.broadcast(prices)).select("storage", "filter", cost.alias("cost"))
+        # Seven rows a storage, by a window: a join with their own aggregate would probe everything again.
+        each = Window.partitionBy("storage")
+        own, least = (f(F.when(c, F.col("cost"))).over(each) for f, c in ((F.max, F.col("filter") == "layered"), (F.min, F.col("filter") != "layered")))
         ratio = F.when(F.col("own") > 0, F.round(F.col("cost") / F.col("own"), 6))
-        return priced.join(F.broadcast(own), "storage").select("storage", "filter", "cost", ratio.alias("over_layered"), ((F.col("filter") != "layered") & (F.col("cost") == F.col("least"))).alias("best_rival"))
+        return priced.withColumns({"own": own, "least": least}).select("storage", "filter", "cost", ratio.alias("over_layered"), ((F.col("filter") != "layered") & (F.col("cost") == F.col("least"))).alias("best_rival"))
 
     return query
 

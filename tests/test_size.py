@@ -147,6 +147,48 @@ def test_grouped_filters_look_no_word_up_and_move_no_words_with_rows(spark):
     assert B.probe_grouped(asked, "key", filters.limit(0), "g", 7).count() == 0
 
 
+def test_filters_built_and_probed_together_are_the_single_ones(spark, monkeypatch):
+    """One pass for filters of several sizes and seeds, with hashes that differ by row, none among them, and in lots; keys may be null."""
+    from pyspark.sql import functions as F
+
+    from layered_amq.operators import bloom as B
+
+    rows = spark.range(3000).select(F.when(F.col("id") % 100 != 7, F.col("id")).alias("key"), (F.col("id") % 4).cast("int").alias("k")).repartition(3)
+    asked = spark.range(9000).select(F.when(F.col("id") % 100 != 7, F.col("id")).alias("key"), (F.col("id") % 4).cast("int").alias("k"))
+    shapes = {"all": (B.Bloom(30_000, 7, 1, "portable"), F.lit(7)), "some": (B.Bloom(9001, 3, 2, "portable"), F.col("k")), "small": (B.Bloom(64, 2, 1), F.when(F.col("k") == 1, 2))}
+    one = B.build_together(rows, "key", shapes)
+    assert one["all"].words == B.build_bloom(rows, "key", shapes["all"][0]).words
+    monkeypatch.setattr(B, "MAX_BYTES", 4000)
+    assert len(B._lots(shapes)) == 2 and B.build_together(rows, "key", shapes) == one
+    got = B.probe_together(asked, "key", {name: (one[name], hashes) for name, (_, hashes) in shapes.items()})
+    assert got.columns == ["key", "k", *shapes] and "_words" not in got._jdf.queryExecution().optimizedPlan().toString()
+    want = B.probe_bloom(asked.select("key"), "key", one["all"])
+    assert sorted(map(tuple, got.select("key", "all").collect()), key=repr) == sorted(map(tuple, want.collect()), key=repr)
+    for k in (1, 2, 3):
+        words = [0] * one["some"].n_words
+        for j in (1, 2, 3):
+            for r in B.bit_rows(rows.where(F.col("k") == j), "key", B.Bloom(9001, j, 2, "portable")).collect():
+                words[r.word] |= r.bits
+        assert one["some"].words == tuple(words)
+        alone = B.probe_bloom(asked.where(F.col("k") == k), "key", B.Bloom(9001, k, 2, "portable", 0, tuple(words)))
+        assert sorted(map(tuple, got.where(F.col("k") == k).select("key", "some").collect()), key=repr) == sorted(map(tuple, alone.select("key", "accepted").collect()), key=repr)
+    assert got.where("(key is null or k = 0) and some or (key is null or k <> 1) and small or key is null and all").count() == 0
+    with pytest.raises(ValueError, match="sharded"):
+        B.build_together(rows, "key", {"large": (B.Bloom(32_001, 7, 1), F.lit(7))})
+
+
+def test_rivals_move_no_words_with_rows_and_are_probed_once(spark, monkeypatch):
+    """Filters too large for literals stand beside the rows, not in them; costs come from one pass over the negative queries."""
+    from layered_amq.operators import bloom, layered
+
+    for module in (bloom, layered):
+        monkeypatch.setattr(module, "LITERAL_BYTES", 0)
+    for name in ("exp_packet_rivals", "exp_packet_rival_cost"):
+        plan = entry.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+        # Numpy tests the stack, then all other filters.
+        assert "_words" not in plan and plan.count("ArrowEvalPython") == 2
+
+
 #: Queries that made their data up on the driver.
 READ = ["array_reach_vectors", "benefit_frontier", "benefit_test", "bloom_plan", "exp_tuner_tolerance", "metric_base_size", "metric_break_even", "metric_build_cost", "metric_efpb", "metric_efpr", "metric_efpr_equal", "metric_efpr_limit"]
 
